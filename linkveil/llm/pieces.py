@@ -87,7 +87,7 @@ class PieceEncoder:
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         own = [table.pieces[i] for i in table.normal]
-        self.width, self.ids = table.longest, np.array(table.normal, np.int64)
+        self.width, self.ids = table.longest + 1, np.array(table.normal, np.int64)  # one more, so that no piece fills its key
         self.lengths = np.array([len(x) for x in own], np.int64)
         low, high = np.zeros((len(own), self.width), ">u4"), np.full((len(own), self.width), 0xFFFFFFFF, ">u4")
         for i, x in enumerate(own):
