@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 from array import array
 from functools import lru_cache
 
@@ -15,6 +16,10 @@ def default_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+# Words of these letters are one piece for the splitters of both vocabularies, and have no other normal form.
+LETTERS = "A-Za-zÀ-ÖØ-öø-ÿ"
+
+
 class WordEncoder:
     """Encodes texts word by word and joins the ids, which gives the ids of the whole text.
 
@@ -22,53 +27,52 @@ class WordEncoder:
     around a single line feed, each between two characters that aren't white space; the library's own
     splitting never looks across such a place. A text with any other white space goes to the library in
     long chunks cut at such blanks only. ``mode='word'`` (vocabularies that drop white space): cut at each
-    blank and line feed. The memo holds the ids of at most ``2 * memo`` words in two generations, so memory is
-    bounded however many words there are. Ids come as little-endian unsigned integers of ``dtype``.
+    blank and line feed. A word of plain letters, with a comma or full stop behind it or not, goes straight to the
+    library's model; any other word goes through all of its steps. The memo holds the ids of at most ``2 * memo``
+    words in two generations, so memory is bounded however many words there are. Ids come as little-endian unsigned
+    integers of ``dtype``.
     """
 
-    def __init__(self, path: str, mode: str, memo: int = 400_000):
+    def __init__(self, path: str, mode: str, memo: int = 350_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.no_padding()
         self.tokenizer.no_truncation()
-        self.mode, self.memo = mode, memo
+        self.mode, self.limit = mode, memo
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 65536 else "<u4")
         self.code = "H" if self.dtype.itemsize == 2 else "I"
-        self.young: dict[str, bytes | None] = {}
-        self.old: dict[str, bytes | None] = {}
-
-    def _ids(self, texts: list[str]) -> list[bytes]:
-        found = [array(self.code, e.ids) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-        return [x.tobytes() for x in found]
-
-    def _learn(self, words: set[str]) -> None:
-        if len(self.young) > self.memo:
-            self.old, self.young = self.young, {}
-        young, old, unknown = self.young, self.old, []
-        for word in words.difference(young):
-            if word in old:
-                young[word] = old[word]
-            elif self.mode == "word" or _safe(word):
-                unknown.append(word)
-            else:
-                young[word] = None
-        for i in range(0, len(unknown), 4096):
-            part = unknown[i : i + 4096]
-            young.update(zip(part, self._ids(part), strict=True))
+        self.plain = re.compile(f"({'' if mode == 'word' else ' ?'}[{LETTERS}]+)([.,]?)").fullmatch
+        self.marks = {x: self._ids(x) for x in ("", ".", ",")}
+        self.model = self.tokenizer.model
+        self.memo = _Memo(self._word, {})
+
+    def _ids(self, text: str) -> bytes:
+        return array(self.code, self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def _word(self, word: str) -> bytes | None:
+        """Ids of one word; None if they depend on its neighbours."""
+        found = self.plain(word)
+        if found is None:
+            return self._ids(word) if self.mode == "word" or _safe(word) else None
+        core, mark = found.groups()
+        if mark:
+            return self.memo[core] + self.marks[mark]
+        piece = (core.lower() if self.mode == "word" else core).encode().decode("latin-1").translate(BYTE_CHARS)
+        return array(self.code, [t.id for t in self.model.tokenize(piece)]).tobytes()
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text; '' gives none."""
-        if self.mode == "word":
-            cut = [text.replace("\n", " ").split(" ") for text in texts]
-        else:  # "\0" marks the cuts; a text that holds one itself isn't cut here
-            cut = [text.replace(" ", "\0 ").replace("\n", "\0\n\0").split("\0") if text and "\0" not in text else [] for text in texts]
-        self._learn(set().union(*cut))
-        get, out = self.young.__getitem__, []
-        for text, words in zip(texts, cut, strict=True):
-            try:
-                out.append(b"".join(map(get, words)) if words else self._long(text))
+        if len(self.memo) > self.limit:
+            self.memo = _Memo(self._word, self.memo)
+        get, out = self.memo.__getitem__, []
+        for text in texts:
+            if self.mode == "word":
+                out.append(b"".join(map(get, text.replace("\n", " ").split(" "))) if text else b"")
+                continue
+            try:  # "\0" marks the cuts; a text that holds one itself isn't cut here
+                out.append(self._long(text) if "\0" in text else b"".join(map(get, text.replace(" ", "\0 ").replace("\n", "\0\n\0").split("\0"))) if text else b"")
             except TypeError:
                 out.append(self._long(text))
         return out
@@ -78,11 +82,34 @@ class WordEncoder:
         out, first, at = [], 0, step
         while (at := text.find(" ", at)) >= 0:
             if at + 1 < len(text) and not text[at - 1].isspace() and not text[at + 1].isspace():
-                out += self._ids([text[first:at]])
+                out.append(self._ids(text[first:at]))
                 first, at = at, at + step
             else:
                 at += 1
-        return b"".join(out + self._ids([text[first:]]))
+        return b"".join([*out, self._ids(text[first:])])
+
+
+class _Memo(dict):
+    """Ids by word; the older generation ``old`` is asked before a word is encoded."""
+
+    def __init__(self, encode, old: dict):
+        super().__init__()
+        self.encode, self.old = encode, dict(old)
+
+    def __missing__(self, word: str) -> bytes | None:
+        ids = self.old[word] if word in self.old else self.encode(word)
+        self[word] = ids
+        return ids
+
+
+def _byte_chars() -> dict[int, int]:
+    """The byte-level alphabet: printable bytes stand for themselves, the others for code points from 256 on."""
+    printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = [b for b in range(256) if b not in set(printable)]
+    return {b: b for b in printable} | {b: 256 + i for i, b in enumerate(others)}
+
+
+BYTE_CHARS = _byte_chars()
 
 
 def _safe(word: str) -> bool:
