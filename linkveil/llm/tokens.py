@@ -43,7 +43,7 @@ class WordEncoder:
         self.mode, self.limit = mode, memo
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 65536 else "<u4")
         self.code = "H" if self.dtype.itemsize == 2 else "I"
-        self.plain = re.compile(f"({'' if mode == 'word' else ' ?'}[{LETTERS}]+)([.,]?)").fullmatch
+        self.plain = re.compile(f"[{LETTERS}]+").fullmatch
         self.marks = {x: self._ids(x) for x in ("", ".", ",")}
         self.model = self.tokenizer.model
         self.memo = _Memo(self._word, {})
@@ -53,13 +53,18 @@ class WordEncoder:
 
     def _word(self, word: str) -> bytes | None:
         """Ids of one word; None if they depend on its neighbours."""
-        found = self.plain(word)
-        if found is None:
+        mark = word[-1:] if word[-1:] in (".", ",") else ""
+        core = word[:-1] if mark else word
+        letters = core[1:] if self.mode == "byte" and core[:1] == " " else core
+        if not (letters.isascii() and letters.isalpha()) and not self.plain(letters):
             return self._ids(word) if self.mode == "word" or _safe(word) else None
-        core, mark = found.groups()
         if mark:
             return self.memo[core] + self.marks[mark]
-        piece = (core.lower() if self.mode == "word" else core).encode().decode("latin-1").translate(BYTE_CHARS)
+        piece = core.lower() if self.mode == "word" else core
+        if not letters.isascii():
+            piece = piece.encode().decode("latin-1").translate(BYTE_CHARS)
+        elif len(core) > len(letters):
+            piece = BLANK + letters
         return array(self.code, [t.id for t in self.model.tokenize(piece)]).tobytes()
 
     def encode(self, texts: list[str]) -> list[bytes]:
@@ -110,6 +115,7 @@ def _byte_chars() -> dict[int, int]:
 
 
 BYTE_CHARS = _byte_chars()
+BLANK = chr(BYTE_CHARS[32])
 
 
 def _safe(word: str) -> bool:
