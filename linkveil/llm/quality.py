@@ -5,7 +5,7 @@ language and source; pools of fewer than ``min_pool`` rows fall back to their la
 estimate starts at the medians and median deviations and takes concentration steps: the ``support`` share of rows with the
 smallest Mahalanobis distance gives the next mean and covariance. A last step reweights. A document is rejected if its
 distance exceeds the chi-square quantile ``cutoff``. Every step covers all rows of all pools in two aggregations with
-map-side combine (a mergeable quantile summary, then sums), so a pool of any size is never collected; the distance is
+map-side combine (counts by bin for the quantile, then sums), so a pool of any size is never collected; the distance is
 a built-in expression. Each statistic's variance has a floor (``floors``), as many are zero for most documents.
 
 Defined results: a null or empty text has no words and fails the fixed rules. Null languages and sources are pools of their
@@ -18,9 +18,8 @@ from collections.abc import Iterator
 from math import exp, lgamma, log, sqrt
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkveil.llm.arrow import WHITE_BYTES, narrow, slices
@@ -29,6 +28,7 @@ from linkveil.runtime import bounded_broadcast, ship, stage
 SYMBOLS = "#*$%&|<>"  # fixed value
 FEATURES = ("log_word_length", "symbol_rate", "dup_line_rate", "repeat_rate", "upper_rate", "digit_rate")
 FLOORS = (0.12, 0.15, 0.2, 0.15, 0.1, 0.1)
+WIDTH = 0.005  # of the bins in which quantiles of statistics, and of log(1 + distance), are taken
 
 
 def repeated_words(words: list[bytes]) -> int:
@@ -122,20 +122,34 @@ def _moments(d: int) -> list[Column]:
 def _solve(d: int, floors: tuple[float, ...], scale: float):
     """From sums of a pool to its mean and the inverse of its floored covariance."""
 
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for x in frames:
-            n = x["n"].to_numpy(float)
-            mean = np.stack([x[f"s{i}"].to_numpy() / n for i in range(d)], 1)
-            cov = np.empty((len(x), d, d))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for x in batches:
+            of = {name: x.column(name).to_numpy() for name in x.schema.names if name != "pool"}
+            n = of["n"].astype(float)
+            mean = np.stack([of[f"s{i}"] / n for i in range(d)], 1)
+            cov = np.empty((len(n), d, d))
             for i in range(d):
                 for j in range(i, d):
-                    cov[:, i, j] = cov[:, j, i] = x[f"s{i}_{j}"].to_numpy() / n - mean[:, i] * mean[:, j]
+                    cov[:, i, j] = cov[:, j, i] = of[f"s{i}_{j}"] / n - mean[:, i] * mean[:, j]
             inv = np.linalg.inv(cov * scale + np.diag(np.square(floors))[None])
-            yield pd.DataFrame({"pool": x["pool"], "mean": list(mean), "inv": list(inv.reshape(len(x), -1))})
+            lists = [pa.array(list(m.reshape(len(n), -1)), pa.list_(pa.float64())) for m in (mean, inv)]
+            yield pa.RecordBatch.from_arrays([x.column("pool"), *lists], ["pool", "mean", "inv"])
 
     return run
 
 
+def _quantile(bins: DataFrame, keys: list[str], share: float) -> DataFrame:
+    """Columns keys..., at: the first bin up to which ``share`` of the rows (keys..., bin) lie.
+
+    Rows are counted by bin with map-side combine; what a pool then holds is bounded by its bins.
+    """
+    counted = bins.groupBy(*keys, "bin").agg(F.count("*").alias("n"))
+    whole = Window.partitionBy(*keys)
+    run = F.sum("n").over(whole.orderBy("bin").rowsBetween(Window.unboundedPreceding, 0))
+    placed = counted.select(*keys, "bin", run.alias("run"), F.sum("n").over(whole).alias("all"))
+    return placed.where(F.col("run") >= share * F.col("all")).groupBy(*keys).agg(F.min("bin").alias("at"))
+
+
 PARAMS = "pool string, mean array<double>, inv array<double>"
 
 
@@ -155,23 +169,32 @@ def robust_estimates(rows: DataFrame, pools: int, support: float, steps: int, fl
     d = len(floors)
     xs = [f"x{i}" for i in range(d)]
     small = lambda df: bounded_broadcast(df, pools, 100_000)
-    centre = stage(rows.groupBy("pool").agg(F.array(*[F.percentile_approx(x, 0.5, 1000) for x in xs]).alias("mean")), "centres")
-    spread = rows.join(small(centre), "pool").groupBy("pool", "mean").agg(F.array(*[F.percentile_approx(F.abs(F.col(x) - F.col("mean")[i]), 0.5, 1000) for i, x in enumerate(xs)]).alias("mad"))
+    every = lambda of: F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.floor(of(i) / WIDTH).alias("bin")) for i in range(d)]))
+
+    def medians(bins: DataFrame, name: str) -> DataFrame:
+        found = _quantile(bins.select("pool", "x.i", "x.bin"), ["pool", "i"], 0.5)
+        one = [F.max(F.when(F.col("i") == i, (F.col("at") + 0.5) * WIDTH)) for i in range(d)]
+        return found.groupBy("pool").agg(F.array(*one).alias(name))
+
+    centre = stage(medians(rows.select("pool", every(lambda i: F.col(f"x{i}")).alias("x")), "mean"), "centres")
+    off = rows.join(small(centre), "pool").select("pool", every(lambda i: F.abs(F.col(f"x{i}") - F.col("mean")[i])).alias("x"))
+    spread = centre.join(small(medians(off, "mad")), "pool")
     zero = F.lit(0.0)
     inverse = [1 / (F.pow(1.4826 * F.col("mad")[i], 2) + floors[i] ** 2) if i == j else zero for i in range(d) for j in range(d)]
     now = stage(spread.select("pool", "mean", F.array(*inverse).alias("inv")), "estimates")
     q = chi2_quantile(support, d)
     shrunk = support / chi2_cdf(q, d + 2)  # the covariance of the nearest rows is too small by this factor
     last = chi2_quantile(0.975, d)
+    bin_of = F.floor(F.log1p("d2") / WIDTH)
     for step in range(steps + 1):
         near = rows.join(small(now), "pool").withColumn("d2", _distance(d))
         if step < steps:
-            bound = near.groupBy("pool").agg(F.percentile_approx("d2", support, 2000).alias("bound"))
-            kept = near.join(small(bound), "pool").where("d2 <= bound")
+            bound = _quantile(near.select("pool", bin_of.alias("bin")), ["pool"], support)
+            kept = near.withColumn("bin", bin_of).join(small(bound), "pool").where("bin <= at")
         else:  # the reweighted estimate
             kept = near.where(F.col("d2") <= last)
         scale = shrunk if step < steps else 0.975 / chi2_cdf(last, d + 2)
-        now = stage(kept.groupBy("pool").agg(*_moments(d)).mapInPandas(_solve(d, floors, scale), PARAMS), "estimates")
+        now = stage(kept.groupBy("pool").agg(*_moments(d)).mapInArrow(_solve(d, floors, scale), PARAMS), "estimates")
     return now
 
 
