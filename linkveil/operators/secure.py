@@ -208,8 +208,8 @@ def invocations(pairs: DataFrame) -> Column:
 def session_matches(pairs: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchRule) -> DataFrame:
     """One session for each pair of regions, by cogrouped pandas batches; small data, for protocols that need both sides."""
     names = rule.names
-    t = pairs.select("part_t", "part_v").join(pt.withColumnRenamed("part_id", "part_t"), "part_t").select("part_t", "part_v", "rid", *names)
-    v = pairs.select("part_t", "part_v").join(pv.withColumnRenamed("part_id", "part_v"), "part_v").select("part_t", "part_v", "rid", *names)
+    side = lambda p, s: pairs.select("part_t", "part_v").join(p.withColumnRenamed("part_id", f"part_{s}"), f"part_{s}").select(F.concat_ws("|", "part_t", "part_v").alias(f"session_{s}"), "rid", *names)
+    t, v = side(pt, "t"), side(pv, "v")
     specs = [(a.name, a.numeric, a.threshold) for a in rule]
 
     def run(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
@@ -222,7 +222,7 @@ def session_matches(pairs: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchR
         i, j = np.nonzero(ok)
         return pd.DataFrame({"rid_t": a["rid"].to_numpy()[i], "rid_v": b["rid"].to_numpy()[j]})
 
-    return t.groupBy("part_t", "part_v").cogroup(v.groupBy("part_t", "part_v")).applyInPandas(run, "rid_t long, rid_v long")
+    return t.groupBy("session_t").cogroup(v.groupBy("session_v")).applyInPandas(run, "rid_t long, rid_v long")
 
 
 __all__ = ["CircuitCostModel", "CommutativeEvaluator", "HomomorphicEvaluator", "IdealEvaluator", "Paillier", "candidate_pairs", "granted_match", "secure_match", "session_matches"]
