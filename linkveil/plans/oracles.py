@@ -23,6 +23,8 @@ PROFILE_SQL = {
   FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey""",
     "C": """SELECT c_custkey AS rid, greatest(0.0, least(1.0, (c_acctbal + 1000) / 11000.0)) AS q1, n_regionkey AS q2,
   list_position(['AUTOMOBILE', 'BUILDING', 'FURNITURE', 'HOUSEHOLD', 'MACHINERY'], c_mktsegment) - 1 AS q3 FROM customer JOIN nation ON c_nationkey = n_nationkey""",
+    "P": """SELECT p_partkey AS rid, greatest(0.0, least(1.0, (p_retailprice - 900) / 100.0)) AS q1, (p_size - 1) / 49.0 AS q2,
+  list_position(['ECONOMY', 'LARGE', 'MEDIUM', 'PROMO', 'SMALL', 'STANDARD'], p_type) - 1 AS q3, CAST(regexp_extract(p_brand, '([0-9]+)$', 1) AS INTEGER) - 1 AS q4 FROM part""",
     "D": """SELECT documents.doc_id AS rid, greatest(0.0, least(1.0, log2(greatest(1, n_chars)) / 18.0)) AS q1, list_position(['de', 'en', 'es', 'fr'], lang) - 1 AS q2,
   CAST(regexp_extract(source, '([0-9]+)$', 1) AS INTEGER) AS q3, quality AS q4, toxic AS q5 FROM documents JOIN labels ON documents.doc_id = labels.doc_id""",
 }

@@ -23,6 +23,7 @@ SEGMENTS = ["AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY"]
 RETURN_FLAGS = ["A", "N", "R"]
 LINE_STATUS = ["F", "O"]
 ORDER_STATUS = ["F", "O", "P"]
+PART_TYPES = ["ECONOMY", "LARGE", "MEDIUM", "PROMO", "SMALL", "STANDARD"]
 LANGUAGES = ["de", "en", "es", "fr"]
 
 
@@ -93,13 +94,12 @@ def _customer(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _part(spark: SparkSession, sf_dir: str) -> DataFrame:
     kinds = table(spark, sf_dir, "part")
-    brand = F.regexp_extract("p_brand", r"(\d)(\d)$", 1).cast("int"), F.regexp_extract("p_brand", r"(\d)(\d)$", 2).cast("int")
     return kinds.select(
         F.col("p_partkey").alias("rid"),
         normalise(F.col("p_retailprice"), 900, 1000).alias("q1"),
         normalise(F.col("p_size"), 1, 50).alias("q2"),
-        F.pmod(F.hash("p_type"), F.lit(6)).alias("q3"),
-        ((brand[0] - 1) * 5 + brand[1] - 1).alias("q4"),
+        encode(F.col("p_type"), PART_TYPES).alias("q3"),
+        (F.regexp_extract("p_brand", r"(\d+)$", 1).try_cast("int") - 1).alias("q4"),
     )
 
 
