@@ -65,91 +65,162 @@ class PieceTable:
         return self.normalise(text) if self.normalise else (META if self.dummy_prefix else "") + text.replace(" ", META)
 
 
-def suffix_array(codes: np.ndarray, depth: int) -> np.ndarray:
-    """Positions ordered by the first ``depth`` codes from each on (ties in any order)."""
-    rank = np.unique(codes, return_inverse=True)[1].astype(np.int64)
-    order, k = np.argsort(rank, kind="stable"), 1
-    while k < depth:
-        key = rank * (len(codes) + 1)
-        key[:-k] += rank[k:] + 1
-        order = np.argsort(key, kind="stable")
-        ordered = key[order]
-        rank = np.empty_like(rank)
-        rank[order] = np.concatenate([[0], np.cumsum(ordered[1:] != ordered[:-1])])
-        k *= 2
-    return order
+class SuffixArray:
+    """Suffixes of a text, sorted as deep as ``depth`` characters, and the ranges of those that begin with given strings.
+
+    Characters are ranked by the text's own alphabet and packed into 64-bit keys, eight to a key for up to 254 of them.
+    """
+
+    def __init__(self, text: str, depth: int):
+        codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
+        self.alphabet = np.unique(codes)
+        self.bits = next(b for b in (8, 16, 21) if len(self.alphabet) < (1 << b) - 1)
+        self.a_key = 64 // self.bits
+        rank = (np.searchsorted(self.alphabet, codes) + 1).astype(np.uint64)
+        rank[codes == 0] = 0
+        self.keys = self._pack(np.concatenate([rank, np.zeros(depth + self.a_key, np.uint64)]), len(codes), depth)
+        self.order = np.lexsort(self.keys[::-1])
+        self.sorted = [k[self.order] for k in self.keys]
+
+    def _pack(self, rank: np.ndarray, n: int, depth: int) -> list[np.ndarray]:
+        keys = []
+        for first in range(0, depth, self.a_key):
+            key = np.zeros(n, np.uint64)
+            for k in range(self.a_key):
+                key = (key << np.uint64(self.bits)) | rank[first + k : first + k + n]
+            keys.append(key)
+        return keys
+
+    def _bound(self, values: np.ndarray, wanted: np.ndarray, low: np.ndarray, high: np.ndarray, after: bool) -> np.ndarray:
+        """By binary search in [low, high): the first place not below (or, with ``after``, above) the wanted value."""
+        low, high = low.copy(), high.copy()
+        while (open_ := np.flatnonzero(low < high)).size:
+            middle = (low[open_] + high[open_]) // 2
+            seen = values[middle]
+            right = seen <= wanted[open_] if after else seen < wanted[open_]
+            low[open_[right]] = middle[right] + 1
+            high[open_[~right]] = middle[~right]
+        return low
+
+    def ranges(self, pieces: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """First and last place of the suffixes that begin with each piece (rows of codes, padded with zeros)."""
+        n, depth = pieces.shape
+        place = np.searchsorted(self.alphabet, pieces)
+        known = self.alphabet[np.minimum(place, len(self.alphabet) - 1)] == pieces
+        pad = np.arange(depth)[None] >= lengths[:, None]
+        usable = (known | pad).all(axis=1)
+        low, high = np.zeros(n, np.int64), np.where(usable, len(self.order), 0)
+        rank = np.where(pad, 0, place + 1).astype(np.uint64)
+        top = np.uint64((1 << self.bits) - 1)
+        for j, values in enumerate(self.sorted):
+            least, most = np.zeros(n, np.uint64), np.zeros(n, np.uint64)
+            for k in range(j * self.a_key, (j + 1) * self.a_key):
+                own = rank[:, k] if k < depth else np.zeros(n, np.uint64)
+                free = pad[:, k] if k < depth else np.ones(n, bool)
+                least = (least << np.uint64(self.bits)) | own
+                most = (most << np.uint64(self.bits)) | np.where(free, top, own)
+            low, high = self._bound(values, least, low, high, False), self._bound(values, most, low, high, True)
+        return low, high
 
 
 class PieceEncoder:
-    def __init__(self, table: PieceTable, memo: int = 400_000):
-        self.table, self.memo = table, memo
+    """Encodes texts; new words are indexed together, ``chunk`` characters at a time."""
+
+    def __init__(self, table: PieceTable, memo: int = 350_000, chunk: int = 250_000):
+        self.table, self.memo, self.chunk = table, memo, chunk
         self.dtype = np.dtype("<u2" if len(table.pieces) <= 65536 else "<u4")
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         own = [table.pieces[i] for i in table.normal]
-        self.width, self.ids = table.longest + 1, np.array(table.normal, np.int64)  # one more, so that no piece fills its key
-        self.lengths = np.array([len(x) for x in own], np.int64)
-        low, high = np.zeros((len(own), self.width), ">u4"), np.full((len(own), self.width), 0xFFFFFFFF, ">u4")
+        self.ids, self.lengths = np.array(table.normal, np.int64), np.array([len(x) for x in own], np.int64)
+        self.places = {x: i for x, i in zip(own, table.normal, strict=True)}
+        self.codes = np.zeros((len(own), table.longest), "<u4")
         for i, x in enumerate(own):
-            low[i, : len(x)] = high[i, : len(x)] = np.frombuffer(x.encode("utf-32-le"), "<u4")
-        self.low, self.high = (x.reshape(-1).view(f"S{4 * self.width}") for x in (low, high))
-        self.single = {x: i for i, x in zip(table.normal, own, strict=True) if len(x) == 1}
-
-    def _bounds(self, codes: np.ndarray, order: np.ndarray, wanted: np.ndarray) -> np.ndarray:
-        """By binary search: how many suffixes come before each wanted key."""
-        low, high = np.zeros(len(wanted), np.int64), np.full(len(wanted), len(order), np.int64)
-        reach = np.arange(self.width)
-        while (open_ := low < high).any():
-            middle = (low + high) // 2
-            at = order[np.minimum(middle, len(order) - 1)]
-            seen = codes[at[:, None] + reach].reshape(-1).view(f"S{4 * self.width}")
-            less = seen < wanted
-            low, high = np.where(open_ & less, middle + 1, low), np.where(open_ & ~less, middle, high)
-        return low
-
-    def edges(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """All occurrences of all pieces in ``words``: position, length and piece id by position; and each word's first position."""
-        text = "\0".join(words) + "\0"
-        codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
-        starts = np.concatenate([[0], np.cumsum([len(w) + 1 for w in words])[:-1]])
-        order = suffix_array(codes, self.width)
-        padded = np.concatenate([codes, np.zeros(self.width, "<u4")]).astype(">u4")
-        first, last = self._bounds(padded, order, self.low), self._bounds(padded, order, self.high)
+            self.codes[i, : len(x)] = np.frombuffer(x.encode("utf-32-le"), "<u4")
+        self.lone_feed = not any("\n" in x for x in own)  # then no piece crosses a line feed
+        # order of scores; equal scores share a rank
+        self.rank = np.zeros(len(table.pieces), np.int64)
+        scores = np.array(table.scores)
+        self.rank[self.ids] = np.unique(scores[self.ids], return_inverse=True)[1] + 1
+
+    def edges(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """All occurrences of all pieces in the words, joined by a separator: position, length and piece id, by position."""
+        index = SuffixArray("\0".join(words) + "\0", self.table.longest)
+        first, last = index.ranges(self.codes, self.lengths)
         n = np.maximum(last - first, 0)
         within = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        position = order[np.repeat(first, n) + within]
-        by = np.argsort(position, kind="stable")
-        return position[by], np.repeat(self.lengths, n)[by], np.repeat(self.ids, n)[by], starts
+        position = index.order[np.repeat(first, n) + within]
+        length, piece = np.repeat(self.lengths, n), np.repeat(self.ids, n)
+        by = np.argsort(position * (self.table.longest + 1) + length)
+        return position[by], length[by], piece[by]
 
     def learn(self, words: set[str]) -> None:
         if len(self.young) > self.memo:
             self.old, self.young = self.young, {}
-        unknown = []
+        chunk, size = [], 0
         for word in words.difference(self.young):
             if word in self.old:
                 self.young[word] = self.old[word]
-            elif "\0" in word:  # the separator of the index; such words are relaxed on their own
-                self.young[word] = self._relax(word, [(i, k, self.table.normal[j]) for i in range(len(word)) for k in range(1, self.width + 1) if (j := self._find(word[i : i + k])) is not None and i + k <= len(word)])
+            elif "\0" in word or len(word) > 1000 or self.table.kind != MERGE:  # holds the separator, or is relaxed on its own
+                self.young[word] = self._relax(word)
+            elif word:
+                chunk.append(word)
+                size += len(word)
+                if size > self.chunk:
+                    self._relax_all(chunk)
+                    chunk, size = [], 0
             else:
-                unknown.append(word)
-        if not unknown:
-            return
-        position, length, piece, starts = self.edges(unknown)
-        cut = np.searchsorted(position, np.append(starts, 2**62))
-        position = position - np.repeat(starts, np.diff(cut))
-        position, length, piece = position.tolist(), length.tolist(), piece.tolist()
-        for word, a, b in zip(unknown, cut.tolist(), cut[1:].tolist(), strict=False):
-            self.young[word] = self._relax(word, zip(position[a:b], length[a:b], piece[a:b], strict=True))
-
-    @lru_cache(maxsize=1)  # noqa: B019
-    def _places(self) -> dict[str, int]:
-        return {self.table.pieces[x]: i for i, x in enumerate(self.table.normal)}
-
-    def _find(self, text: str) -> int | None:
-        return self._places().get(text)
-
-    def _relax(self, word: str, edges) -> bytes:
-        known = {(a, a + n): i for a, n, i in edges}
+                self.young[word] = b""
+        if chunk:
+            self._relax_all(chunk)
+
+    def _relax_all(self, words: list[str]) -> None:
+        """Merge the symbols of all words at once: in each round every word applies its best edge, leftmost first."""
+        longest = self.table.longest
+        position, length, piece = self.edges(words)
+        lengths = np.array([len(w) for w in words])
+        starts = np.concatenate([[0], np.cumsum(lengths + 1)[:-1]])
+        at = np.full((int(starts[-1] + lengths[-1]) + 1, longest + 1), -1, np.int32)  # piece id by position and length
+        at[position, length] = piece
+        word = np.repeat(np.arange(len(words)), lengths)
+        begin = np.arange(len(word)) + word  # one separator behind each word
+        end, live = begin + 1, np.arange(len(word))
+        done: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        while len(live):
+            b, e, w = begin[live], end[live], word[live]
+            follows = np.append(w[1:] == w[:-1], False)
+            reach = np.append(e[1:], 0) - b
+            joined = np.where(follows & (reach <= longest), at[b, np.minimum(np.maximum(reach, 0), longest)], -1)
+            score = np.where(joined >= 0, self.rank[joined], 0)
+            heads = np.flatnonzero(np.append(True, w[1:] != w[:-1]))
+            best = np.maximum.reduceat(score, heads)
+            own = np.repeat(np.arange(len(heads)), np.diff(np.append(heads, len(w))))
+            ended = best[own] == 0
+            if ended.any():
+                done.append((w[ended], b[ended], e[ended]))
+            hit = np.flatnonzero((score == best[own]) & ~ended)
+            left = hit[np.append(True, own[hit][1:] != own[hit][:-1])] if len(hit) else hit  # the leftmost of each word
+            end[live[left]] = end[live[left + 1]]
+            stay = ~ended
+            stay[left + 1] = False
+            live = live[stay]
+        w, b, e = (np.concatenate(x) for x in zip(*done, strict=True))
+        by = np.argsort(b, kind="stable")
+        w, b, e = w[by], b[by], e[by]
+        size = e - b
+        ids = np.where(size <= longest, at[b, np.minimum(size, longest)], -1)
+        bare = np.zeros(len(words), bool)
+        bare[w[ids < 0]] = True
+        raw, step = ids.astype(self.dtype).tobytes(), self.dtype.itemsize
+        cut = (np.searchsorted(w, np.arange(len(words) + 1)) * step).tolist()
+        self.young.update((word, raw[i:j]) for word, i, j in zip(words, cut, cut[1:], strict=False))
+        for i in np.flatnonzero(bare):  # characters that only byte pieces cover
+            self.young[words[i]] = self._relax(words[i])
+
+    def _relax(self, word: str) -> bytes:
+        """One word on its own."""
+        longest, places = self.table.longest, self.places
+        known = {(a, a + n): i for a in range(len(word)) for n in range(1, min(longest, len(word) - a) + 1) if (i := places.get(word[a : a + n])) is not None}
         path = self._merged(word, known) if self.table.kind == MERGE else self._best_path(word, known)
         ids: list[int] = []
         for a, b in path:
@@ -214,7 +285,11 @@ class PieceEncoder:
         cut = []
         for text in texts:
             plain = self.table.normalised(text)
-            cut.append(WORD.findall(plain) if META * 2 in plain or "\0" in plain else plain.replace(META, "\0" + META).split("\0"))
+            if META * 2 in plain or "\0" in plain:
+                cut.append(WORD.findall(plain))
+            else:
+                lines = plain.replace("\n", "\0\n\0") if self.lone_feed else plain
+                cut.append(lines.replace(META, "\0" + META).split("\0"))
         self.learn(set().union(*cut))
         get = self.young.__getitem__
         return [b"".join(map(get, words)) for words in cut]
@@ -249,7 +324,7 @@ def encode_pieces(docs: DataFrame, model: str | None = None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = _encoder(path)
-        for batch in slices(batches, limit=8 << 20):
+        for batch in slices(batches, limit=2 << 20):
             texts = [x or "" for x in batch.column("text").to_pylist()]
             ids = [np.frombuffer(x, own.dtype).astype("<u4").tobytes() for x in own.encode(texts)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array([zlib.crc32(x.encode()) for x in texts], pa.int64())], ["doc_id", "n_tokens", "ids", "text_crc32"])
