@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linkveil.functions.hierarchy import generalisation_penalty, generalise, lattice, node_end
+from linkveil.functions.hierarchy import generalisation_penalty, generalise, lattice, node_end, width
 from linkveil.functions.rules import MatchRule
 from linkveil.operators.trees import MAX_HEIGHT, Tree
 
@@ -110,6 +110,33 @@ def lattice_full_domain(cells: DataFrame, rule: MatchRule, k: int, choose: str =
     return choose_node([(tuple(r[:d]), r["classes"]) for r in rows], rule, choose, level)
 
 
+class LocalLattice:
+    """All entries of a lattice from cells on the driver, for domains whose cells are few: class sizes and distinct values."""
+
+    def __init__(self, cells: list[tuple], rule: MatchRule):
+        self.rule = rule
+        self.entries: dict[tuple[int, ...], tuple[list[int], list[int]]] = {}
+        for levels in lattice(rule):
+            widths = [width(a, x) for a, x in zip(rule, levels, strict=True)]
+            sizes: dict[tuple, int] = {}
+            for *codes, n in cells:
+                key = tuple(c // w for c, w in zip(codes, widths, strict=True))
+                sizes[key] = sizes.get(key, 0) + n
+            self.entries[levels] = (list(sizes.values()), [len({k[i] for k in sizes}) for i in range(len(rule))])
+
+    def greedy(self, k: int, max_suppressed: int = 0) -> tuple[int, ...]:
+        levels = [0] * len(self.rule)
+        while True:
+            sizes, distinct = self.entries[tuple(levels)]
+            if sum(n for n in sizes if n < k) <= max_suppressed:
+                return tuple(levels)
+            free = [i for i in range(len(self.rule)) if levels[i] < self.rule[i].depth - 1]
+            levels[max(free, key=lambda i: (distinct[i], -i))] += 1
+
+    def choose(self, k: int, choose: str = "height") -> tuple[int, ...]:
+        return choose_node([(x, len(sizes)) for x, (sizes, _) in self.entries.items() if min(sizes) >= k], self.rule, choose)
+
+
 def axis_counts(cells: DataFrame, rule: MatchRule, tree: Tree, depth: int) -> dict[tuple[int, int], dict[int, int]]:
     """Counts by code of every axis of every node of a depth, in one aggregation; bounded by nodes times domain."""
     unpivoted = F.explode(F.array(*[F.struct(F.lit(i).alias("axis"), F.col(c).alias("code")) for i, c in enumerate(rule.codes)]))
@@ -143,13 +170,16 @@ def cut_at(counts: dict[int, int], k: int) -> int | None:
     return above if above is not None else below
 
 
-def median_cut(cells: DataFrame, rule: MatchRule, k: int, local_cells: int = 50_000) -> Tree:
+def median_cut(cells: DataFrame | list[tuple], rule: MatchRule, k: int, local_cells: int = 50_000) -> Tree:
     """Split every class on its widest axis that leaves k records on both sides, until none can be split.
 
     Level by level with all classes of a level at once; few cells (a bound of the public domain) come to the driver once.
     """
-    few = cells.select(*rule.codes, "cnt").limit(local_cells + 1).collect()
-    local = [tuple(r) for r in few] if len(few) <= local_cells else None
+    if isinstance(cells, list):
+        local = cells
+    else:
+        few = cells.select(*rule.codes, "cnt").limit(local_cells + 1).collect()
+        local = [tuple(r) for r in few] if len(few) <= local_cells else None
     at = {r[:-1]: 1 for r in local or []}
     axis, split = [-1], [0]
     boxes = {1: tuple((0, a.size - 1) for a in rule)}

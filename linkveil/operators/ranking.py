@@ -15,8 +15,8 @@ HEURISTICS = ("H0", "H1", "H2", "H3")
 
 
 def _width(rule: MatchRule, i: int, lo: Column, hi: Column) -> Column:
-    """Extent on an axis as a share of the domain: codes of a discrete axis, length of a continuous one."""
-    return F.greatest(F.lit(0), hi - lo + 1) / float(rule[i].size)
+    """Extent on an axis as a share of the domain, by codes; null for the suppressed set, which has no box."""
+    return F.when(lo.isNotNull() & hi.isNotNull(), F.greatest(F.lit(0), hi - lo + 1) / float(rule[i].size))
 
 
 def volume(rule: MatchRule, side: str) -> Column:
@@ -30,7 +30,9 @@ def overlap(rule: MatchRule, normalise: str = "union") -> Column:
     """Shared volume of the two boxes, by the volume of their union, the lesser box, the product, or nothing."""
     shared = F.lit(1.0)
     for i in range(1, len(rule) + 1):
-        shared = shared * _width(rule, i - 1, F.greatest(f"lo{i}_t", f"lo{i}_v"), F.least(f"hi{i}_t", f"hi{i}_v"))
+        ends = [F.col(f"{e}{i}_{s}") for e in ("lo", "hi") for s in "tv"]
+        both = ends[0].isNotNull() & ends[1].isNotNull()
+        shared = shared * F.when(both, _width(rule, i - 1, F.greatest(*ends[:2]), F.least(*ends[2:])))
     t, v = volume(rule, "t"), volume(rule, "v")
     by = {"union": t + v - shared, "min": F.least(t, v), "product": t * v, "none": F.lit(1.0)}[normalise]
     return shared / by

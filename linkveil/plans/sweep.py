@@ -60,18 +60,19 @@ def records(spark: SparkSession, sf_dir: str, name: str, d: int | None) -> tuple
     return coded.select("party", "rid", "tenth", *rule.codes), rule
 
 
-def _partition(c: Config, rule: MatchRule, own: DataFrame, local: list[tuple], party: str):
-    """The part_id of cells under a configuration: a tree, or levels of a full-domain generalisation."""
+def _partition(c: Config, rule: MatchRule, local: list[tuple], known: dict, party: str):
+    """The part_id of cells under a configuration: a tree, or levels of a full-domain generalisation. The cells are on the
+    driver, as the public domain bounds them."""
     if c.method == "bsp":
         return trees.bsp_tree(rule, c.h), ""
     if c.method == "kd":
         return trees.kd_tree(rule, c.h, trees.local_histograms(local), c.scale(rule), party=party), ""
     if c.method == "median_cut":
-        return kanon.median_cut(own, rule, c.k), ""
-    if c.method == "greedy":
-        levels, _ = kanon.greedy_full_domain(own, rule, c.k)
-    else:
-        levels = kanon.lattice_full_domain(own, rule, c.k, "penalty" if c.method == "lattice_penalty" else "height")
+        return kanon.median_cut(local, rule, c.k), ""
+    if "lattice" not in known:
+        known["lattice"] = kanon.LocalLattice(local, rule)
+    own = known["lattice"]
+    levels = own.greedy(c.k) if c.method == "greedy" else own.choose(c.k, "penalty" if c.method == "lattice_penalty" else "height")
     return levels, ",".join(map(str, levels))
 
 
@@ -87,8 +88,9 @@ def sweep(spark: SparkSession, sf_dir: str, configs: list[Config], name: str = "
             small = frame[(frame.party == party) & (frame.tenth < tenths)].groupby(codes, as_index=False)["cnt"].sum()
             local = [tuple(int(x) for x in r) for r in small[[*codes, "cnt"]].itertuples(index=False)]
             own = spark.createDataFrame(small.astype({c: "int32" for c in codes})) if len(small) else counted.limit(0).select(*codes, "cnt")
+            known: dict = {}
             for c in (x for x in configs if x.tenths == tenths):
-                part, note = _partition(c, rule, own, local, party)
+                part, note = _partition(c, rule, local, known, party)
                 notes[c.key, party] = note
                 tagged = own.withColumns({"key": F.lit(c.key), "party": F.lit(party)})
                 if isinstance(part, trees.Tree):
