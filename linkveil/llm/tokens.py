@@ -33,7 +33,7 @@ class WordEncoder:
     integers of ``dtype``.
     """
 
-    def __init__(self, path: str, mode: str, memo: int = 350_000):
+    def __init__(self, path: str, mode: str, memo: int = 260_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
