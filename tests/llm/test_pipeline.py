@@ -1,0 +1,53 @@
+"""The stages in a row, each against what it should do with its own input, and the registry."""
+
+from collections import Counter
+
+import __spark_entry__ as entry
+import corpus_pipeline
+from linkveil.llm.queries import ORACLE_SQL, QUERIES
+from tests.llm.test_texts import plain_lines
+
+
+def test_stages(spark, docs):
+    now, sf_dir = docs, ""
+    seen = {}
+    for name, step in corpus_pipeline.STAGES:
+        out = step(spark, now, sf_dir)
+        if name != "pack_windows":
+            assert out.columns == docs.columns, name
+        seen[name] = (now.collect(), out.collect())
+        now = out
+    ids = lambda rows: Counter(r["doc_id"] for r in rows)
+    before, after = seen["language_id"]
+    assert set(ids(before)) - set(ids(after)) <= {2, 4, 8} and {2, 4} <= set(ids(before)) - set(ids(after))
+    before, after = seen["line_dedup"]
+    want = plain_lines([(r["doc_id"], r["text"]) for r in before])
+    assert Counter((r["doc_id"], r["text"]) for r in after) == Counter({(k[0], k[1]): v for k, v in want.items()})
+    before, after = seen["simhash_dedup"]
+    assert set(ids(after)) <= set(ids(before)) and None in ids(after)
+    before, after = seen["secret_scan"]
+    assert ids(before) == ids(after) and not any("24be64439e3e" in (r["text"] or "") for r in after)
+    before, after = seen["pack_windows"]
+    assert sum(r["length"] for r in after) == sum(n for n in {(r["doc_id"], r["doc_tokens"], r["sequence_id"] * 1024 + r["offset"] - r["start"]): r["doc_tokens"] for r in after}.values())
+
+
+def test_empty(spark, none):
+    now = none
+    for _, step in corpus_pipeline.STAGES:
+        now = step(spark, now, "")
+    assert now.count() == 0
+
+
+def test_run_on_given_table(spark, sf):
+    got = corpus_pipeline.run(spark, sf)
+    rows = sorted((r["sequence_id"], r["offset"], r["length"]) for r in got.collect())
+    at = 0
+    for s, o, n in rows:
+        assert s * 1024 + o == at
+        at += n
+
+
+def test_registry():
+    names = set(entry.queries())
+    assert all(any(n.startswith(f"op{i}_") for n in names) for i in range(1, 11)) and "pipeline" in names
+    assert set(ORACLE_SQL) <= set(QUERIES) and set(entry.oracle_sql()) <= names
