@@ -41,10 +41,12 @@ def laplace_value(seed: str, party: str, query: str, scale: float) -> float:
 def geometric(seed: Column | str, party: Column | str, query: Column, scale: Column | float) -> Column:
     """Two-sided geometric noise, an integer: the discrete form, which floating-point attacks don't reach."""
     scale = F.lit(float(scale)) if isinstance(scale, int | float) else scale
-    u = uniform(seed, party, query) + 0.5
+    u = uniform(seed, party, query)
     alpha = F.exp(-1 / scale)
-    size = F.floor(F.log(F.when(u < 0.5, u * 2).otherwise((1 - u) * 2) * (1 + alpha) / 2) / F.log(alpha)) + 1
-    return F.when(F.abs(u - 0.5) < (1 - alpha) / (2 * (1 + alpha)), 0).otherwise(F.when(u < 0.5, -size).otherwise(size)).cast("long")
+    # abs(noise) >= n has probability 2 * alpha^n / (1 + alpha)
+    tail = (1 - 2 * F.abs(u)) * (1 + alpha) / 2
+    size = F.greatest(F.lit(0), F.floor(F.log(tail) / F.log(alpha)))
+    return (F.signum(u) * size).cast("long")
 
 
 def bsp_sensitivity() -> int:

@@ -52,7 +52,7 @@ class AttributeSpec:
         if not self.numeric:
             return value.cast("int")
         steps = F.round(value * (self.size - 1)) if self.grid else F.floor(value * self.size)
-        return F.greatest(F.lit(0), F.least(F.lit(self.size - 1), steps)).cast("int")
+        return F.when(steps.isNotNull(), F.greatest(F.lit(0), F.least(F.lit(self.size - 1), steps))).cast("int")
 
     @property
     def reach(self) -> int:
@@ -120,8 +120,9 @@ def drop_incomplete(df: DataFrame, rule: MatchRule) -> DataFrame:
 
 
 def normalise(value: Column, low: float, high: float) -> Column:
-    """To [0, 1] by a public range; what lies outside is clamped. Never by the data's own range, which would leak."""
-    return F.greatest(F.lit(0.0), F.least(F.lit(1.0), (value.cast("double") - low) / (high - low)))
+    """To [0, 1] by a public range; what lies outside is clamped, null stays null. Never by the data's own range, which would leak."""
+    share = (value.cast("double") - low) / (high - low)
+    return F.when(share.isNotNull(), F.greatest(F.lit(0.0), F.least(F.lit(1.0), share)))
 
 
 def encode(value: Column, categories: list[str]) -> Column:

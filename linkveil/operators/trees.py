@@ -83,8 +83,10 @@ def _grow(rule: MatchRule, h: int, exhausted: str, cheaper: bool, choose: Callab
         raise ValueError(f"height {h} isn't in 0..{MAX_HEIGHT}")
     axis, split = [-1] * (1 << h), [0] * (1 << h)
     level: dict[int, Box] = {1: tuple((0, a.size - 1) for a in rule)}
+    final: set[int] = set()  # with 'stop', a node whose turn was exhausted stays a leaf
     for depth in range(h):
-        plan = {node: (_axis(rule, depth, box, exhausted, cheaper), box) for node, box in level.items()}
+        plan = {node: (-1 if node in final else _axis(rule, depth, box, exhausted, cheaper), box) for node, box in level.items()}
+        final = {2 * node for node, (a, _) in plan.items() if a < 0 and exhausted == "stop"}
         cuts = choose(depth, {n: (a, b) for n, (a, b) in plan.items() if a >= 0})
         below: dict[int, Box] = {}
         for node, (a, box) in plan.items():
