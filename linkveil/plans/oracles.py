@@ -140,3 +140,19 @@ def lattice_rows(rule: MatchRule, k: str, table: str = "own") -> str:
         named = ", ".join(f"{x} AS l{i}" for i, x in enumerate(levels, 1))
         parts.append(f"SELECT {named}, {sum(w * x for w, x in zip(weights, levels, strict=True))} AS weighted, count(*) AS classes, min(n) AS smallest FROM (SELECT {class_id(rule, levels)} AS p, count(*) AS n FROM {table} GROUP BY 1)")
     return f"nodes_ok AS (SELECT * FROM ({' UNION ALL '.join(parts)}) WHERE smallest >= {k})"
+
+
+def bsp_measures(name: str, d: int, h: int, eps: float | None) -> str:
+    """One row: n, m, ratios with suppressed sets withheld and released, greatest recall with them withheld."""
+    rule = PROFILES[name].rule.first(d)
+    part = lambda x, p: f"(SELECT CAST(coalesce(sum({x}), 0) AS DOUBLE) FROM sizes WHERE party = '{p}')"
+    st, sv, zt, zv = part("moved + deficit", "A"), part("moved + deficit", "B"), part("size", "A"), part("size", "B")
+    nm = "((SELECT count(*) FROM t) * CAST((SELECT count(*) FROM v) AS DOUBLE))"
+    return f"""WITH RECURSIVE {bsp_run(name, d, h, eps)}, {pairs(rule)}, {hits(rule)}, {hits(rule, 'placed').replace('hits AS (', 'whole AS (', 1)},
+smc AS (SELECT coalesce(sum(CAST(size_t AS DOUBLE) * size_v), 0) AS x FROM pairs WHERE label = 'U')
+SELECT {h} AS h, CAST({eps if eps else 'NULL'} AS DOUBLE) AS eps, (SELECT count(*) FROM t) AS n, (SELECT count(*) FROM v) AS m, round(1 - x / {nm}, 6) AS rr_no,
+round(1 - (x + {st} * {zv} + {sv} * {zt} + {st} * {sv}) / {nm}, 6) AS rr_with, round((SELECT sum(hits) FROM hits) / CAST((SELECT sum(hits) FROM whole) AS DOUBLE), 6) AS max_recall_no FROM smc"""
+
+
+def union(parts: list[str]) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({x})" for x in parts)

@@ -13,6 +13,7 @@ from linkveil.functions.rules import abs_distance, hamming, with_codes
 from linkveil.operators import anonymity as kanon
 from linkveil.operators import audit, baselines, blocking, joins, measures, perturb, ranking, release, secure, trees
 from linkveil.plans import experiments, oracles
+from linkveil.plans import sweep as sweeps
 from linkveil.plans.job import LinkageJob
 from linkveil.sources import profiles
 from linkveil.sources.profiles import PROFILES, parties, profile
@@ -650,6 +651,19 @@ def crypto_costs(spark, sf_dir):
 
 # ---- experiments
 
+
+def _sweep(configs):
+    def run(spark, sf_dir):
+        got = sweeps.measures(sweeps.sweep(spark, sf_dir, [sweeps.Config(i, "bsp", e, h) for i, (h, e) in enumerate(configs)]))
+        return got.select("h", "eps", "n", "m", *[F.round(c, 6).alias(c) for c in ("rr_no", "rr_with", "max_recall_no")])
+
+    return run
+
+
+for _name, _configs in {"sweep_bsp_eps": [(H, e) for e in experiments.EPS_GRID], "sweep_bsp_height": [(h, EPS) for h in range(1, 11)], "sweep_bsp_exact": [(h, None) for h in (2, 5, 9)]}.items():
+    QUERIES[_name] = _sweep(_configs)
+    ORACLE_SQL[_name] = oracles.union([oracles.bsp_measures("L", 3, h, e) for h, e in _configs])
+
 for _name in ("rr_vs_k", "lattice_choice", "rr_vs_eps", "recall_vs_eps", "rr_vs_height", "recall_vs_height", "rr_vs_size", "recall_vs_size", "storage_vs_size", "attributes", "heuristics", "heuristic_auc", "default_params", "supp_policy", "series_crossover"):
     QUERIES[f"exp_{_name}"] = getattr(experiments, _name)
 QUERIES["exp_baselines"] = experiments.compare_baselines
