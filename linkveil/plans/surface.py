@@ -9,7 +9,7 @@ from pyspark.sql.functions import udtf
 
 from linkveil.functions import hierarchy
 from linkveil.functions.rules import array_label, blocking_label, with_codes
-from linkveil.operators import joins, release, trees
+from linkveil.operators import blocking, joins, release, trees
 from linkveil.plans import experiments, oracles
 from linkveil.plans.queries import C3, EXACT, L3, ORACLE_SQL, QUERIES, query
 from linkveil.runtime import new_path
@@ -30,7 +30,7 @@ def scan_all_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query("SELECT 'parquet' AS kind, n_nationkey, n_name, n_regionkey FROM nation" + "".join(f" UNION ALL SELECT '{k}', n_nationkey, n_name, n_regionkey FROM nation" for k in ("orc", "json", "csv", "text")))
-def roundtrip_formats(spark, sf_dir):
+def roundtrip_csv_json_orc(spark, sf_dir):
     rows, out = table(spark, sf_dir, "nation"), None
     for kind in formats.FORMATS:
         one = formats.round_trip(rows, kind).withColumn("kind", F.lit(kind))
@@ -87,6 +87,47 @@ def band_join_o(spark, sf_dir):
     return joins.band_join(t, v, "q1", 0.01, ["q2", "q3"]).groupBy(F.col("t.q2").alias("q2")).agg(F.count("*").alias("n"))
 
 
+@query(f"WITH {oracles.prof('L')} SELECT t.q4, count(*) AS n FROM t JOIN v ON t.q2 = v.q2 AND t.q3 = v.q3 AND t.q4 = v.q4 AND t.q5 = v.q5 AND abs(t.q1 - v.q1) <= 0.05 GROUP BY t.q4")
+def band_join_l(spark, sf_dir):
+    """All record pairs of the five-attribute rule, by a bucketed band join."""
+    t, v, rule = parties(spark, sf_dir, "L", 5)
+    return joins.match_join(t, v, rule, [F.col("t.q4").alias("q4")]).groupBy("q4").agg(F.count("*").alias("n"))
+
+
+PAIRS = f"{EXACT}, {oracles.pairs(L3)}"
+
+
+def _labelled(spark, sf_dir):
+    t, v, rule = parties(spark, sf_dir, "L")
+    tree = trees.bsp_tree(rule, 8)
+    sides = [trees.leaf_table(spark, tree).join(trees.assign_leaf(trees.cells(df, rule), tree).groupBy("part_id").agg(F.sum("cnt").alias("size")), "part_id", "left").fillna(0, ["size"]) for df in (t, v)]
+    return blocking.block_pairs(*sides, rule, "nested")
+
+
+@query(f"{PAIRS} SELECT part_t, count(*) FILTER (label = 'N') AS n, count(*) FILTER (label = 'M') AS m, count(*) FILTER (label = 'U') AS u, coalesce(CAST(sum(CAST(size_t AS BIGINT) * size_v) FILTER (label = 'U') AS BIGINT), 0) AS work FROM pairs GROUP BY part_t")
+def label_mix(spark, sf_dir):
+    """Labels and secure work of each region of T, by conditional aggregates."""
+    counts = [F.count_if(F.col("label") == x).alias(x.lower()) for x in "NMU"]
+    work = F.coalesce(F.sum(F.when(F.col("label") == "U", blocking.evals())), F.lit(0)).cast("long")
+    return _labelled(spark, sf_dir).groupBy("part_t").agg(*counts, work.alias("work"))
+
+
+@query(f"{PAIRS} SELECT part_t, part_v, CAST(size_t AS BIGINT) * size_v AS evals FROM pairs WHERE label = 'U' ORDER BY evals DESC, part_t, part_v LIMIT 20")
+def topk_pairs(spark, sf_dir):
+    """The twenty most costly unknown pairs."""
+    rows = _labelled(spark, sf_dir).where("label = 'U'").select("part_t", "part_v", blocking.evals().cast("long").alias("evals"))
+    return rows.orderBy(F.desc("evals"), "part_t", "part_v").limit(20)
+
+
+@query(f"WITH {oracles.prof('C')}, m AS (SELECT t.rid AS rid_t, v.rid AS rid_v FROM t JOIN v ON {oracles.dr(C3)}) SELECT round((SELECT count(*) FROM m WHERE EXISTS (SELECT 1 FROM v WHERE v.rid = m.rid_t)) / CAST((SELECT count(*) FROM m) AS DOUBLE), 6) AS recall")
+def subquery_recall(spark, sf_dir):
+    """Share of the matches whose T record is also in V, by scalar subqueries and EXISTS."""
+    t, v, rule = parties(spark, sf_dir, "C")
+    joins.match_join(t, v, rule).createOrReplaceTempView("lv_matches")
+    v.createOrReplaceTempView("lv_v")
+    return spark.sql("SELECT round((SELECT count(*) FROM lv_matches m WHERE EXISTS (SELECT 1 FROM lv_v WHERE lv_v.rid = m.rid_t)) / CAST((SELECT count(*) FROM lv_matches) AS DOUBLE), 6) AS recall")
+
+
 @query(f"WITH {oracles.prof('O')} SELECT t.q2, count(*) AS n FROM t JOIN v ON t.q2 = v.q2 AND t.bucket = v.bucket AND t.q3 = v.q3 GROUP BY t.q2")
 def salted_join(spark, sf_dir):
     """Join of few, skewed keys with salts."""
@@ -207,7 +248,7 @@ def unpivot_columns(spark, sf_dir):
 
 
 @query("SELECT c_mktsegment, count(*) FILTER (c_acctbal > 0) AS positive, round(stddev_samp(c_acctbal), 4) AS spread, round(corr(c_acctbal, c_nationkey), 6) AS rho, max_by(c_custkey, c_acctbal) AS richest FROM customer GROUP BY 1")
-def conditional_aggregates(spark, sf_dir):
+def filtered_aggregates(spark, sf_dir):
     return table(spark, sf_dir, "customer").groupBy("c_mktsegment").agg(F.count_if(F.col("c_acctbal") > 0).alias("positive"), F.round(F.stddev("c_acctbal"), 4).alias("spread"), F.round(F.corr("c_acctbal", "c_nationkey"), 6).alias("rho"), F.max_by("c_custkey", "c_acctbal").alias("richest"))
 
 
@@ -255,7 +296,7 @@ def setops_parties(spark, sf_dir):
 
 
 @query("SELECT c_custkey, (SELECT count(*) FROM orders WHERE o_custkey = c_custkey) AS orders FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > (SELECT avg(o_totalprice) FROM orders)) AND c_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey = 1)")
-def subqueries(spark, sf_dir):
+def subquery_exists(spark, sf_dir):
     for name in ("customer", "orders", "nation"):
         table(spark, sf_dir, name).createOrReplaceTempView(f"lv_{name}")
     return spark.sql("SELECT c_custkey, (SELECT count(*) FROM lv_orders WHERE o_custkey = c_custkey) AS orders FROM lv_customer WHERE EXISTS (SELECT 1 FROM lv_orders WHERE o_custkey = c_custkey AND o_totalprice > (SELECT avg(o_totalprice) FROM lv_orders)) AND c_nationkey IN (SELECT n_nationkey FROM lv_nation WHERE n_regionkey = 1)")
