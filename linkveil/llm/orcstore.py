@@ -31,15 +31,12 @@ SCHEMA = "doc_id long, n_tokens long, part int, offset long, ids array<int>"
 def _encode(path: str, mode: str, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, part, offset = encoder(path, mode), TaskContext.get().partitionId(), 0
-        end = np.array([end_id], own.dtype).tobytes()
-        for batch in slices(batches, limit=2 << 20):
-            ids = [x + end for x in own.encode([x or "" for x in batch.column("text").to_pylist()])]
-            n = np.array([len(x) // own.dtype.itemsize for x in ids], np.int64)
-            bounds = np.concatenate([[0], np.cumsum(n)])
-            flat = np.frombuffer(b"".join(ids), own.dtype).astype(np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(flat))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n), pa.array(np.full(len(n), part, np.int32)), pa.array(offset + bounds[:-1]), lists], ["doc_id", "n_tokens", "part", "offset", "ids"])
-            offset += int(bounds[-1])
+        for batch in slices(batches, limit=4 << 20):
+            flat, n = own.encode_array(batch.column("text"), end_id)
+            upto = np.concatenate([[0], np.cumsum(n)])
+            lists = pa.ListArray.from_arrays(pa.array(upto.astype(np.int32)), pa.array(flat.astype(np.int32)))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n), pa.array(np.full(len(n), part, np.int32)), pa.array(offset + upto[:-1]), lists], ["doc_id", "n_tokens", "part", "offset", "ids"])
+            offset += int(upto[-1])
 
     return run
 

@@ -32,14 +32,14 @@ PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, seq
 def _encode(path: str, mode: str, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, part, offset = encoder(path, mode), TaskContext.get().partitionId(), 0
-        width, end = own.dtype.itemsize, np.array([end_id], own.dtype).tobytes()
-        for batch in slices(batches, limit=2 << 20):
-            ids = [x + end for x in own.encode([x or "" for x in batch.column("text").to_pylist()])]
-            n = [len(x) // width for x in ids]
-            starts = list(accumulate(n, initial=offset))
-            offset = starts.pop()
-            k = len(n)
-            yield pa.RecordBatch.from_arrays([pa.array([part] * k, pa.int32()), pa.array(starts, pa.int64()), batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids, pa.binary()), pa.array([width] * k, pa.int32())], ["part", "offset", "doc_id", "n", "ids", "width"])
+        width = own.dtype.itemsize
+        for batch in slices(batches, limit=4 << 20):
+            flat, n = own.encode_array(batch.column("text"), end_id)
+            upto = np.concatenate([[0], np.cumsum(n)])
+            ids = pa.Array.from_buffers(pa.binary(), len(n), [None, pa.py_buffer((upto * width).astype(np.int32)), pa.py_buffer(flat)])
+            same = [pa.array(np.full(len(n), x, np.int32)) for x in (part, width)]
+            yield pa.RecordBatch.from_arrays([same[0], pa.array(offset + upto[:-1]), batch.column("doc_id"), pa.array(n), ids, same[1]], ["part", "offset", "doc_id", "n", "ids", "width"])
+            offset += int(upto[-1])
 
     return run
 

@@ -8,6 +8,8 @@ from array import array
 from functools import lru_cache
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 
 def default_path(name: str) -> str:
@@ -17,6 +19,7 @@ def default_path(name: str) -> str:
 
 
 # Words of these letters are one piece for the splitters of both vocabularies, and have no other normal form.
+LONG = 8 << 20  # bytes; longer texts are encoded in chunks
 LETTERS = "A-Za-zÀ-ÖØ-öø-ÿ"
 
 
@@ -26,9 +29,9 @@ class WordEncoder:
     ``mode='byte'`` (byte-level vocabularies that keep white space): a text is cut before a single blank and
     around a single line feed, each between two characters that aren't white space; the library's own
     splitting never looks across such a place. A text with any other white space goes to the library in
-    long chunks cut at such blanks only. ``mode='word'`` (vocabularies that drop white space): cut at each
-    blank and line feed. A word of plain letters, with a comma or full stop behind it or not, goes straight to the
-    library's model; any other word goes through all of its steps. The memo holds the ids of at most ``2 * memo``
+    long chunks cut at such blanks only. ``mode='word'`` (vocabularies that drop white space and lower-case): cut at
+    each blank and line feed. A comma or full stop between a letter and white space is a word of its own. A word of plain
+    letters goes straight to the library's model; any other word goes through all of its steps. The memo holds the ids of at most ``2 * memo``
     words in two generations, so memory is bounded however many words there are. Ids come as little-endian unsigned
     integers of ``dtype``.
     """
@@ -69,18 +72,57 @@ class WordEncoder:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text; '' gives none."""
+        flat, counts = self.encode_array(pa.array(texts, pa.string()))
+        raw, ends = flat.tobytes(), np.cumsum(counts) * self.dtype.itemsize
+        return [raw[a:b] for a, b in zip([0, *ends[:-1].tolist()], ends.tolist(), strict=True)] if texts else []
+
+    def encode_array(self, texts: pa.Array, end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all texts in one array, and how many each has, with ``end_id`` behind each if it is given.
+
+        Cutting, and finding the distinct words, is left to Arrow; only distinct words are looked up here.
+        """
         if len(self.memo) > self.limit:
             self.memo = _Memo(self._word, self.memo)
-        get, out = self.memo.__getitem__, []
-        for text in texts:
-            if self.mode == "word":
-                out.append(b"".join(map(get, text.replace("\n", " ").split(" "))) if text else b"")
-                continue
-            try:  # "\0" marks the cuts; a text that holds one itself isn't cut here
-                out.append(self._long(text) if "\0" in text else b"".join(map(get, text.replace(" ", "\0 ").replace("\n", "\0\n\0").split("\0"))) if text else b"")
-            except TypeError:
-                out.append(self._long(text))
-        return out
+        texts = pc.fill_null(texts, "")
+        # texts that aren't cut into words: very long ones, those with a special token's name (which must not be lower-cased),
+        # and those that hold "\0", which marks the cuts
+        name = "<|" if self.mode == "word" else "\0"
+        whole = pc.or_(pc.match_substring(texts, name), pc.greater(pc.binary_length(texts), LONG)).to_numpy(zero_copy_only=False)
+        short = pc.if_else(pa.array(whole), "", texts) if whole.any() else texts
+        if self.mode == "word":
+            plain = pc.replace_substring(pc.ascii_lower(short), "\n", " ")
+            cut = pc.split_pattern(pc.replace_substring_regex(plain, "([a-z])([.,])( |$)", r"\1 \2\3"), " ")
+        else:
+            plain = pc.replace_substring_regex(short, "([A-Za-z])([.,])([ \n]|$)", "\\1\0\\2\\3")
+            cut = pc.split_pattern(pc.replace_substring(pc.replace_substring(plain, " ", "\0 "), "\n", "\0\n\0"), "\0")
+        bounds = cut.offsets.to_numpy() - cut.offsets[0].as_py()
+        coded = cut.flatten().dictionary_encode()
+        known = list(map(self.memo.__getitem__, coded.dictionary.to_numpy(zero_copy_only=False)))
+        if self.mode == "byte" and None in known:
+            unsafe = np.array([x is None for x in known])[coded.indices.to_numpy()]
+            whole = whole | (np.add.reduceat(np.append(unsafe, False), bounds[:-1]) * (np.diff(bounds) > 0) > 0)
+            known = [x or b"" for x in known]
+        size = self.dtype.itemsize
+        values = np.frombuffer(b"".join(known), self.dtype)
+        lengths = np.fromiter(map(len, known), np.int64, len(known)) // size
+        index = coded.indices.to_numpy().astype(np.int64)
+        if end_id is not None:
+            values = np.append(values, self.dtype.type(end_id))
+            lengths = np.append(lengths, 1)
+            index = np.insert(index, bounds[1:], len(known))
+            bounds = bounds + np.arange(len(bounds))
+        starts = np.cumsum(lengths) - lengths
+        n = lengths[index]
+        upto = np.concatenate([[0], np.cumsum(n)])
+        flat = values[np.repeat(starts[index] - upto[:-1], n) + np.arange(upto[-1])] if len(index) else values[:0]
+        counts = np.diff(upto[bounds])
+        if whole.any():
+            tail = b"" if end_id is None else np.array([end_id], self.dtype).tobytes()
+            parts = np.split(flat, np.cumsum(counts)[:-1])
+            for i in np.flatnonzero(whole).tolist():
+                parts[i] = np.frombuffer(self._long(texts[i].as_py()) + tail, self.dtype)
+            flat, counts = np.concatenate(parts), np.array([len(x) for x in parts])
+        return flat, counts
 
     def _long(self, text: str, step: int = 20_000) -> bytes:
         """Whole text by the library, in chunks of about ``step`` characters cut at safe blanks."""
