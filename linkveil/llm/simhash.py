@@ -3,7 +3,7 @@
 1. Each text gives one fingerprint: A-Z lower-cased, words between ASCII white space, shingles of ``words`` words
    joined by one blank, hashed with XXH64 (seed 42); a bit is set if more than half the hashes set it.
 2. Only distinct fingerprints go on, so copies cost nothing. A vantage-point tree over a bounded sample of them
-   (``sample`` rows, in the order of a hash) deals all of them to shards: a fingerprint lives in the leaf that its
+   (262144 at most, in the order of a hash) deals all of them to shards: a fingerprint lives in the leaf that its
    distances lead to, and also visits every leaf that the triangle inequality can't rule out within the radius.
 3. In each shard a local tree over the residents answers all visitors exactly. Shards are cut to blocks of bounded size,
    residents by visitors, so no task holds an unbounded group. Each block emits a forest, not its pairs.
@@ -112,15 +112,18 @@ class VantageTree:
                     open_.append((to, ours))
 
 
-def _route(tree: VantageTree, radius: int):
+def _route(shared, radius: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tree = shared.value
         for batch in batches:
             fp = batch.column("fp").to_numpy().view(np.uint64)
             home = np.zeros(len(fp), np.int64)
             for shard, own in tree.visit(fp, 0):
                 home[own] = shard
-            for shard, own in tree.visit(fp, radius):
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), shard, np.int32)), pa.array(fp[own].view(np.int64)), pa.array(home[own] == shard)], ["shard", "fp", "home"])
+            seen = list(tree.visit(fp, radius))
+            shard = np.repeat(np.array([s for s, _ in seen], np.int64), [len(own) for _, own in seen])
+            own = np.concatenate([own for _, own in seen]) if seen else np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(shard.astype(np.int32)), pa.array(fp[own].view(np.int64)), pa.array(home[own] == shard)], ["shard", "fp", "home"])
 
     return run
 
@@ -145,15 +148,20 @@ def _match(radius: int):
     return run
 
 
-def near_edges(fps: DataFrame, radius: int = 2, sample: int = 8192, shard_size: int = 4000, block: int = 20_000) -> DataFrame:
-    """Edges (u, v) whose components are those of all pairs of distinct ``fp`` within ``radius`` bits."""
+def near_edges(fps: DataFrame, radius: int = 2, sample: int | None = None, shard_size: int = 4000, block: int = 20_000) -> DataFrame:
+    """Edges (u, v) whose components are those of all pairs of distinct ``fp`` within ``radius`` bits.
+
+    ``sample``: fingerprints that the tree over shards is grown on; by default 32 a shard, 8192 at least and 262144 (2 MB) at most.
+    The tree only steers: all fingerprints are matched.
+    """
     spark = fps.sparkSession
     total = fps.count()
-    points = fps.orderBy(F.xxhash64("fp"), "fp").limit(sample)  # bounded: the tree only steers, all fingerprints are matched
+    sample = sample or min(262_144, max(8192, 32 * -(-total // shard_size)))
+    points = fps.orderBy(F.xxhash64("fp"), "fp").limit(sample)
     points = np.array([r[0] for r in points.collect()], np.int64).view(np.uint64)
     shards = min(max(1, len(points) // 4), max(1, -(-total // shard_size)))
     tree = VantageTree(points, max(1, -(-len(points) // shards)))
-    routed = stage(fps.select("fp").mapInArrow(_route(tree, radius), "shard int, fp long, home boolean"), "routed")
+    routed = stage(fps.select("fp").mapInArrow(_route(spark.sparkContext.broadcast(tree), radius), "shard int, fp long, home boolean"), "routed")
     sizes = routed.groupBy("shard").agg(F.count("*").alias("visitors"), F.count_if("home").alias("residents"))  # a row a leaf, bounded by the sample
     parts = F.broadcast(sizes.select("shard", F.ceil(F.col("residents") / block).cast("int").alias("a"), F.ceil(F.col("visitors") / block).cast("int").alias("b")))
     dealt = routed.join(parts, "shard").where("a > 0")
