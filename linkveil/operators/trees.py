@@ -9,7 +9,9 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from math import prod
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -57,9 +59,22 @@ class Tree:
         right = lambda n: (F.get(axis, n) >= 0) & (F.get(codes, F.get(axis, n)) > F.get(split, n))
         return F.aggregate(F.sequence(F.lit(1), F.lit(depth)), F.lit(1), lambda n, _: 2 * n + F.when(right(n), 1).otherwise(0)).cast("long")
 
-    def leaf(self) -> Column:
-        """part_id of the leaf that holds a row's codes."""
-        return self.node_at(self.height) - (1 << self.height)
+    def leaf(self, lookup_cells: int = 50_000) -> Column:
+        """part_id of the leaf that holds a row's codes.
+
+        Where the domain has few cells a constant array gives it by the number of the cell, which is one indexed read in
+        generated code; else the tree is walked.
+        """
+        sizes = [a.size for a in self.rule]
+        if prod(sizes) > lookup_cells:
+            return self.node_at(self.height) - (1 << self.height)
+        part = np.zeros(sizes, np.int64)
+        for leaf, box in self.boxes().items():
+            part[tuple(slice(lo, hi + 1) for lo, hi in box)] = leaf
+        cell = F.lit(0)
+        for c, n in zip(self.rule.codes, sizes, strict=True):
+            cell = cell * n + F.col(c).cast("int")
+        return F.get(F.from_json(F.lit(str(part.ravel().tolist())), "array<int>"), cell).cast("long")
 
 
 def _axis(rule: MatchRule, depth: int, box: Box, exhausted: str, cheaper: bool) -> int:

@@ -107,6 +107,8 @@ def test_native_leaf_is_in_its_box(spark):
         inside = [F.col(c).between(F.col(f"lo{i}"), F.col(f"hi{i}")) for i, c in enumerate(rule.codes, 1)]
         assert placed.where(~(inside[0] & inside[1] & inside[2]) | F.col("lo1").isNull()).count() == 0
         assert placed.count() == t.count()
+        walked = with_codes(t, rule).select(tree.leaf().alias("a"), tree.leaf(lookup_cells=0).alias("b"))
+        assert walked.where("a != b or a is null").count() == 0
 
 
 def test_adaptive_tree_is_the_same_from_cells_and_from_spark(spark):
