@@ -126,7 +126,7 @@ class SuffixArray:
 class PieceEncoder:
     """Encodes texts; new words are indexed together, ``chunk`` characters at a time."""
 
-    def __init__(self, table: PieceTable, memo: int = 350_000, chunk: int = 250_000):
+    def __init__(self, table: PieceTable, memo: int = 200_000, chunk: int = 250_000):
         self.table, self.memo, self.chunk = table, memo, chunk
         self.dtype = np.dtype("<u2" if len(table.pieces) <= 65536 else "<u4")
         self.young: dict[str, bytes] = {}
