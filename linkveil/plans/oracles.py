@@ -156,3 +156,14 @@ round(1 - (x + {st} * {zv} + {sv} * {zt} + {st} * {sv}) / {nm}, 6) AS rr_with, r
 
 def union(parts: list[str]) -> str:
     return " UNION ALL ".join(f"SELECT * FROM ({x})" for x in parts)
+
+
+def lattice_levels(rule: MatchRule, k_of: list[int]) -> str:
+    """Chosen levels of both parties for every k and choice, over CTE own (party, c1, ...)."""
+    parts, weights = [], penalty_weights(rule)
+    names = ", ".join(f"l{i}" for i in range(1, len(rule) + 1))
+    for levels in product(*[range(a.depth) for a in rule]):
+        named = ", ".join(f"{x} AS l{i}" for i, x in enumerate(levels, 1))
+        parts.append(f"SELECT party, {named}, {sum(w * x for w, x in zip(weights, levels, strict=True))} AS weighted, {sum(levels)} AS height, count(*) AS classes, min(n) AS smallest FROM (SELECT party, {class_id(rule, levels)} AS p, count(*) AS n FROM own GROUP BY 1, 2) GROUP BY party")
+    picks = [f"SELECT party, k, '{c}' AS choice, {names}, row_number() OVER (PARTITION BY party, k ORDER BY {order}, {names}) AS r FROM entries, (SELECT unnest({k_of}) AS k) WHERE smallest >= k" for c, order in (("height", "height, classes DESC"), ("penalty", "weighted"))]
+    return f"entries AS ({' UNION ALL '.join(parts)}) SELECT party, k, choice, {names} FROM ({' UNION ALL '.join(picks)}) WHERE r = 1"

@@ -296,6 +296,22 @@ def lattice_pick_height(spark, sf_dir):
     return spark.createDataFrame([kanon.lattice_full_domain(trees.cells(t, rule), rule, max(2, t.count() // 46))], "l1 int, l2 int, l3 int")
 
 
+LEVEL_KS = [8, 32, 128, 256, 512]
+
+
+@query(f"WITH {oracles.prof('L')}, own AS (SELECT 'A' AS party, {oracles.codes(L3)} FROM t UNION ALL SELECT 'B', {oracles.codes(L3)} FROM v), {oracles.lattice_levels(L3, LEVEL_KS)}")
+def lattice_levels_by_k(spark, sf_dir):
+    """Both choices of both parties over class sizes: where the parties end at different levels."""
+    t, v, rule = parties(spark, sf_dir, "L")
+    rows = []
+    for party, df in (("A", t), ("B", v)):
+        nodes = kanon.anonymous_nodes(trees.cells(df, rule), rule, 1).collect()  # the whole lattice
+        for k in LEVEL_KS:
+            good = [(tuple(r[:3]), r["classes"]) for r in nodes if r["smallest"] >= k]
+            rows += [(party, k, choice, *kanon.choose_node(good, rule, choice)) for choice in ("height", "penalty")]
+    return spark.createDataFrame(rows, "party string, k int, choice string, l1 int, l2 int, l3 int")
+
+
 @query(f"{OWN}, {oracles.lattice_rows(L3, 'greatest(2, (SELECT count(*) FROM own) // 46)')} SELECT l1, l2, l3 FROM nodes_ok ORDER BY weighted, l1, l2, l3 LIMIT 1")
 def lattice_pick_penalty(spark, sf_dir):
     t, _, rule = parties(spark, sf_dir, "L")

@@ -331,6 +331,38 @@ def fn_cond(spark, sf_dir):
     return joined.select("doc_id", F.when(F.col("quality").isNull(), "unknown").when(F.col("quality") == 1, "good").otherwise("bad").alias("q"), F.coalesce("toxic", F.lit(-1)).alias("t"), F.nullif("quality", F.lit(0)).alias("n"))
 
 
+@query("SELECT c_custkey, list_sum(list_transform(range(1, c_nationkey + 2), lambda x: x * x))::BIGINT AS squares, c_nationkey IN (1, 3, 5) AS odd, len(list_filter(range(c_nationkey), lambda x: x % 2 = 0)) AS evens, CAST(map_extract_value(MAP {1: 'one', 2: 'two'}, c_nationkey) AS VARCHAR) AS word FROM customer")
+def fn_array(spark, sf_dir):
+    """Higher-order functions over arrays and maps."""
+    n = F.col("c_nationkey")
+    squares = F.aggregate(F.transform(F.sequence(F.lit(1), n + 1), lambda x: (x * x).cast("long")), F.lit(0).cast("long"), lambda a, x: a + x)
+    below = F.when(n > 0, F.sequence(F.lit(0), n - 1)).otherwise(F.array().cast("array<int>"))
+    words = F.map_from_arrays(F.array(F.lit(1), F.lit(2)), F.array(F.lit("one"), F.lit("two")))
+    return table(spark, sf_dir, "customer").select("c_custkey", squares.alias("squares"), F.exists(F.array(*[F.lit(i) for i in (1, 3, 5)]), lambda x: x == n).alias("odd"), F.size(F.filter(below, lambda x: x % 2 == 0)).cast("long").alias("evens"), F.try_element_at(words, n).alias("word"))
+
+
+@query("SELECT l_returnflag, quantile_cont(l_extendedprice, 0.25) AS low, quantile_cont(l_extendedprice, 0.75) AS high FROM lineitem GROUP BY 1")
+def quantiles_exact(spark, sf_dir):
+    return table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.percentile("l_extendedprice", 0.25).alias("low"), F.percentile("l_extendedprice", 0.75).alias("high"))
+
+
+@query()
+def quantiles_sketched(spark, sf_dir):
+    return table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.approx_percentile("l_extendedprice", [0.25, 0.5, 0.75], 1000).alias("quartiles"))
+
+
+@query()
+def sampled_rows(spark, sf_dir):
+    """Built-in sampling: by fraction, by stratum, by random split."""
+    rows = table(spark, sf_dir, "orders")
+    kinds = {"fraction": rows.sample(0.1, 42), "stratum": rows.sampleBy("o_orderstatus", {"F": 0.1, "O": 0.2}, 42), "split": rows.randomSplit([0.3, 0.7], 42)[0]}
+    out = None
+    for name, df in kinds.items():
+        one = df.agg(F.count("*").alias("n")).select(F.lit(name).alias("kind"), "n")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS VARCHAR) AS k FROM events")
 def fn_json(spark, sf_dir):
     rows = table(spark, sf_dir, "events")

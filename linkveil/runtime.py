@@ -10,6 +10,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+_made: list[str] = []
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir``.
 
@@ -23,7 +26,9 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/linkveil-{uuid.uuid4().hex}/{name}"
+    top = f"{shared_dir(spark)}/linkveil-{uuid.uuid4().hex}"
+    _made.append(top)
+    return f"{top}/{name}"
 
 
 def stage(df: DataFrame, name: str) -> DataFrame:
@@ -38,13 +43,11 @@ def stage(df: DataFrame, name: str) -> DataFrame:
 
 
 def drop_staged(spark: SparkSession) -> None:
-    """Delete every table that stage() wrote in this shared folder; results not yet read are lost."""
+    """Delete the tables that this process has staged; results that still read them are lost."""
     jvm = spark.sparkContext._jvm
-    top = jvm.org.apache.hadoop.fs.Path(shared_dir(spark))
-    fs = top.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
-    for status in fs.listStatus(top):
-        if status.getPath().getName().startswith("linkveil-"):
-            fs.delete(status.getPath(), True)
+    while _made:
+        path = jvm.org.apache.hadoop.fs.Path(_made.pop())
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def ship(spark: SparkSession) -> None:

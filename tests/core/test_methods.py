@@ -388,3 +388,40 @@ def test_ordered_ids_are_row_numbers(spark):
     df = spark.range(1000).select((F.lit(7) * F.col("id") % 1000).alias("k")).repartition(5)
     assert all(r["k"] == r["rid"] for r in profiles.ordered_ids(df, ["k"]).collect())
     assert profiles.ordered_ids(df.limit(0), ["k"]).count() == 0
+
+
+def test_bucketed_tables_join_without_a_shuffle(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "C")
+    tree = trees.bsp_tree(rule, 4)
+    try:
+        for name, df in (("lv_points_t", t), ("lv_points_v", v)):
+            release.save_bucketed(trees.assign_leaf(df, tree).select("part_id", "rid"), name, 4)
+        a, b = spark.table("lv_points_t"), spark.table("lv_points_v")
+        joined = a.hint("merge").join(b, "part_id")
+        assert "Exchange hashpartitioning" not in joined._jdf.queryExecution().executedPlan().toString()
+        assert joined.count() > 0
+    finally:
+        for name in ("lv_points_t", "lv_points_v"):
+            spark.sql(f"DROP TABLE IF EXISTS {name}")
+
+
+def test_plans_hold_no_random_draws_and_no_whole_windows(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "L")
+    tree = trees.bsp_tree(rule, 8)
+    placed = with_codes(t, rule).withColumn("part_id", tree.leaf())
+    sizes = perturb.noisy_counts(trees.leaf_table(spark, tree), placed, 8, 20.0)
+    for df in (placed, sizes, perturb.perturb(placed, sizes, rule)):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "rand(" not in plan and "BroadcastNestedLoopJoin" not in plan and "CartesianProduct" not in plan
+    assert "SinglePartition" not in perturb.perturb(placed, sizes, rule)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_partitioning_does_not_change_results(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "C")
+    seen = set()
+    for parts in ("1", "8", "50"):
+        spark.conf.set("spark.sql.shuffle.partitions", parts)
+        run = LinkageJob(rule, "bsp", h=4, eps=0.5, suppressed="withhold", heuristic="H3", budget=0.1).run(t.repartition(int(parts)), v)
+        seen.add(tuple(sorted(map(tuple, run.matches.collect()))))
+    spark.conf.set("spark.sql.shuffle.partitions", "4")
+    assert len(seen) == 1
