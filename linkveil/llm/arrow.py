@@ -14,7 +14,7 @@ WHITE = " \t\n\x0b\x0c\r"
 WHITE_BYTES = WHITE.encode()
 
 
-def slices(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int = 2 << 20) -> Iterator[pa.RecordBatch]:
     """Cut batches into slices of about ``limit`` bytes of ``column``; a single longer row stays whole."""
     for batch in batches:
         if not batch.num_rows:
