@@ -59,8 +59,8 @@ def ship(spark: SparkSession) -> None:
 
     Long texts make the default number of rows a batch large on both sides; the bound of this session is only ever lowered.
     """
-    now = spark.conf.get(BATCH, "-1").rstrip("b")
-    if not now.lstrip("-").isdigit() or not 0 < int(now) <= BATCH_BYTES:
+    now = spark.conf.get(BATCH).rstrip("b")  # a number of bytes, or one with another unit
+    if not now.isdigit() or int(now) > BATCH_BYTES:
         spark.conf.set(BATCH, str(BATCH_BYTES))
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
     env = spark.sparkContext.environment
