@@ -27,6 +27,7 @@ def slices(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int =
                 first, held = i, 0
             held += size
         yield batch.slice(first)
+    pa.default_memory_pool().release_unused()  # idle workers stay, their buffers needn't
 
 
 def carried(docs: DataFrame) -> DataFrame:

@@ -36,7 +36,7 @@ class WordEncoder:
     integers of ``dtype``.
     """
 
-    def __init__(self, path: str, mode: str, memo: int = 200_000):
+    def __init__(self, path: str, mode: str, memo: int = 120_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
