@@ -198,7 +198,7 @@ def robust_estimates(rows: DataFrame, pools: int, support: float, steps: int, fl
     return now
 
 
-def judge(docs: DataFrame, cutoff: float = 0.999999, support: float = 0.75, steps: int = 3, min_pool: int = 200, floors: tuple[float, ...] = FLOORS) -> DataFrame:
+def judge(docs: DataFrame, cutoff: float = 1 - 1e-9, support: float = 0.75, steps: int = 3, min_pool: int = 200, floors: tuple[float, ...] = FLOORS) -> DataFrame:
     """The five counts, base_failed, distance (squared, null if base_failed) and kept, for every row."""
     base = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     stats = stage(document_stats(docs), "document_stats").withColumn("base_failed", base)
