@@ -178,7 +178,7 @@ def heuristics(spark: SparkSession, sf_dir: str) -> DataFrame:
     asked = series.crossJoin(F.broadcast(grid)).withColumn("cap", cap)
     points = measures.curve(prefix, asked, ["key", "policy", "heuristic"], F.col("g.known"), F.col("g.truth").cast("double"))
     names = spark.createDataFrame([(c.key, c.method) for c in s.configs], "key int, method string")
-    return points.join(F.broadcast(names), "key").select("method", F.when(F.col("method").isin("bsp", "kd"), F.col("policy")).otherwise("none").alias("suppressed"), "heuristic", "budget", r6("recall_smc"), r6("recall_total"))
+    return points.join(F.broadcast(names), "key").select("method", F.when(F.col("method").isin("bsp", "kd"), F.col("policy")).otherwise("none").alias("suppressed"), "heuristic", "budget", *[F.round(F.least(F.lit(1.0), F.col(c)), 6).alias(c) for c in ("recall_smc", "recall_total")])
 
 
 def heuristic_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
