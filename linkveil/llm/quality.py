@@ -4,7 +4,7 @@ Each document gives counts and a vector of transformed statistics. Documents tha
 language and source; pools of fewer than ``min_pool`` rows fall back to their language, then to all. Per pool the
 estimate starts at the medians and median deviations and takes concentration steps: the ``support`` share of rows with the
 smallest Mahalanobis distance gives the next mean and covariance. A last step reweights. A document is rejected if its
-distance exceeds the chi-square quantile ``cutoff``. Every step covers all rows of all pools in two aggregations with
+distance exceeds the chi-square quantile ``cutoff``; the floors below let each statistic exceed the default by itself. Every step covers all rows of all pools in two aggregations with
 map-side combine (counts by bin for the quantile, then sums), so a pool of any size is never collected; the distance is
 a built-in expression. Each statistic's variance has a floor (``floors``), as many are zero for most documents.
 
@@ -198,7 +198,7 @@ def robust_estimates(rows: DataFrame, pools: int, support: float, steps: int, fl
     return now
 
 
-def judge(docs: DataFrame, cutoff: float = 1 - 1e-9, support: float = 0.75, steps: int = 3, min_pool: int = 200, floors: tuple[float, ...] = FLOORS) -> DataFrame:
+def judge(docs: DataFrame, cutoff: float = 0.975, support: float = 0.75, steps: int = 3, min_pool: int = 200, floors: tuple[float, ...] = FLOORS) -> DataFrame:
     """The five counts, base_failed, distance (squared, null if base_failed) and kept, for every row."""
     base = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     stats = stage(document_stats(docs), "document_stats").withColumn("base_failed", base)

@@ -329,6 +329,30 @@ def test_quality_rejects_outliers_only(spark):
     assert len(kept & set(range(300))) >= 297 and not kept & set(range(300, 380))
 
 
+def clean_rows(n, lang="en", source="a", first=0):
+    rng = np.random.default_rng(5)
+    vocabulary = ["".join(rng.choice(list("abcdefgh"), rng.integers(2, 9))) for _ in range(3000)]
+    return [(first + i, "\n".join(" ".join(rng.choice(vocabulary, 10)) for _ in range(20)), lang, source) for i in range(n)]
+
+
+def test_quality_one_statistic_rejects_alone(spark):
+    """Lists with a pipe after every second word, digits, capitals, and lines that are nearly all repeats."""
+    rng = np.random.default_rng(7)
+    words = clean_rows(1)[0][1].split()
+    odd = [
+        " | ".join(" ".join(words[i : i + 2]) for i in range(0, 200, 2)),
+        " ".join(w if i % 2 else "0123456789"[: len(w)] for i, w in enumerate(words)),
+        " ".join(w if i % 2 else w.upper() for i, w in enumerate(words)),
+        "\n".join(rng.choice(words[:20], 300)),
+        "\n".join(" ".join(words[i : i + 10]) for i in range(0, 110, 10)) + "\n" + "\n".join(" ".join(words[i : i + 10]) for i in range(150, 190, 10)) + "\n" + "\n".join(" ".join(words[i : i + 10]) for i in range(150, 190, 10)),
+    ]
+    docs = spark.createDataFrame(clean_rows(300) + [(1000 + i, t, "en", "a") for i, t in enumerate(odd)], "doc_id long, text string, lang string, source string")
+    found = {r["doc_id"]: r for r in quality.judge(docs).collect()}
+    assert sum(found[i]["kept"] for i in range(300)) >= 297
+    for i in range(1000, 1000 + len(odd)):
+        assert not found[i]["base_failed"] and not found[i]["kept"], (i, found[i])
+
+
 def test_robust_estimate_against_plain(spark):
     """Concentration steps on one pool end near the plain minimum-covariance-determinant estimate."""
     rng = np.random.default_rng(6)
