@@ -1,7 +1,8 @@
 """Quality rules: two fixed rules, then robust multivariate outliers by the minimum covariance determinant.
 
 Each document gives counts and a vector of transformed statistics. Documents that pass the fixed rules are pooled by
-language and source; pools of fewer than ``min_pool`` rows fall back to their language, then to all. Per pool the
+language and source; where these are fewer than ``min_pool`` rows, they are judged by an estimate from all such documents
+of their language, or of the table if those are too few as well. Only a table that is smaller still is judged by itself. Per pool the
 estimate starts at the medians and median deviations and takes concentration steps: the ``support`` share of rows with the
 smallest Mahalanobis distance gives the next mean and covariance. A last step reweights. A document is rejected if its
 distance exceeds the chi-square quantile ``cutoff``; the floors below let each statistic exceed the default by itself. Every step covers all rows of all pools in two aggregations with
@@ -154,13 +155,22 @@ PARAMS = "pool string, mean array<double>, inv array<double>"
 
 
 def assign_pools(stats: DataFrame, min_pool: int) -> tuple[DataFrame, int]:
-    """Adds ``pool``: language and source where enough rows pass the fixed rules, else the language, else all; and how many."""
+    """Adds ``pool``, by which a row is judged, and ``member``, the pools in use that it is part of; and how many pools there are at most.
+
+    ``pool`` is language and source where enough rows pass the fixed rules, else the language, else all rows.
+    """
     key = lambda *names: F.to_json(F.struct(*[F.coalesce(F.to_json(F.struct(c)), F.lit("")).alias(c) for c in names]))
     keyed = stats.withColumns({"fine": key("lang", "source"), "coarse": key("lang")})
     sizes = stage(keyed.groupBy("fine", "coarse").agg(F.count_if(~F.col("base_failed")).alias("n")), "pool_sizes")
-    by_lang = sizes.groupBy("coarse").agg(F.sum(F.when(F.col("n") < min_pool, F.col("n")).otherwise(0)).alias("m"))
+    by_lang = sizes.groupBy("coarse").agg(F.sum("n").alias("m"))
     many = sizes.count()
-    named = sizes.join(bounded_broadcast(by_lang, many, 100_000), "coarse").select("fine", F.when(F.col("n") >= min_pool, F.col("fine")).when(F.col("m") >= min_pool, F.col("coarse")).otherwise("all").alias("pool"))
+    placed = sizes.join(bounded_broadcast(by_lang, many, 100_000), "coarse")
+    placed = stage(placed.select("fine", "coarse", F.when(F.col("n") >= min_pool, F.col("fine")).when(F.col("m") >= min_pool, F.col("coarse")).otherwise("all").alias("pool")), "pools")
+    langs = placed.where("pool = coarse").select("coarse", F.col("coarse").alias("lang_pool")).distinct()
+    every = F.lit("all" if placed.where("pool = 'all'").limit(1).count() else None).cast("string")
+    own = F.when(F.col("pool") == F.col("fine"), F.col("fine"))
+    named = placed.join(bounded_broadcast(langs, many, 100_000), "coarse", "left")
+    named = named.select("fine", "pool", F.array_compact(F.array(own, "lang_pool", every)).alias("member"))
     return keyed.join(bounded_broadcast(named, many, 100_000), "fine").drop("fine", "coarse"), many
 
 
@@ -204,7 +214,7 @@ def judge(docs: DataFrame, cutoff: float = 0.975, support: float = 0.75, steps:
     stats = stage(document_stats(docs), "document_stats").withColumn("base_failed", base)
     pooled, many = assign_pools(stats, min_pool)
     d = len(floors)
-    rows = stage(pooled.where("not base_failed").select("pool", *[f"x{i}" for i in range(d)]), "pooled")
+    rows = stage(pooled.where("not base_failed").select(F.explode("member").alias("pool"), *[f"x{i}" for i in range(d)]), "pooled")
     estimates = robust_estimates(rows, many, support, steps, floors)
     judged = pooled.join(bounded_broadcast(estimates, many, 100_000), "pool", "left").withColumn("distance", F.when(~F.col("base_failed"), _distance(d)))
     kept = ~F.col("base_failed") & (F.coalesce("distance", F.lit(0.0)) <= chi2_quantile(cutoff, d))

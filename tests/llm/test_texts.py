@@ -353,6 +353,18 @@ def test_quality_one_statistic_rejects_alone(spark):
         assert not found[i]["base_failed"] and not found[i]["kept"], (i, found[i])
 
 
+def test_quality_small_groups_are_not_judged_by_themselves(spark):
+    """One junk row of its own language, a null one, and a small junk source of a large language; the verdict of the clean ones stays."""
+    words = clean_rows(1)[0][1].split()
+    junk = " ".join(w + "###$$$" for w in words)
+    rows = clean_rows(300) + [(1000, junk, "xx", "a"), (1001, junk, None, "a")] + [(1100 + i, junk, "en", "small") for i in range(60)] + [(2000, clean_rows(2)[1][1], "yy", "b")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    found = {r["doc_id"]: r for r in quality.judge(docs).collect()}
+    assert len(found) == len(rows) and not any(found[i]["kept"] for i in [1000, 1001, *range(1100, 1160)])
+    assert found[2000]["kept"] and sum(found[i]["kept"] for i in range(300)) >= 297
+    assert found[1000]["distance"] == pytest.approx(found[1001]["distance"])
+
+
 def test_robust_estimate_against_plain(spark):
     """Concentration steps on one pool end near the plain minimum-covariance-determinant estimate."""
     rng = np.random.default_rng(6)
