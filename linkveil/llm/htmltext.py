@@ -4,8 +4,13 @@ A tolerant scanner builds the element tree of each page: comments, declarations,
 are left out, end tags that may be omitted are implied, unknown end tags are ignored, and inline elements stay part of
 the block around them. Boilerplate elements (by tag, role, class or id) are cut off first. Every block node then has
 its characters per tag, adjusted by the share of link characters and link tags; a node's density sum is the sum over its
-children. The node of greatest density sum is the main content. The least density on its path to the body is the threshold:
-further subtrees at or above it that lie outside the main content are searched in the same way.
+children. The node of greatest density sum is the core. Further text is added in page order:
+
+- subtrees whose density reaches the least on the core's path to the body, and that aren't mostly links;
+- under the outermost article or main element around the core, all blocks that aren't links only;
+- without such an element, paragraphs, other blocks as dense as the least dense text block of the core, and headings directly before text that is kept.
+
+Links only: more than two thirds of the characters lie in links.
 
 Defined results: a null, empty or text-free page gives ''. Character references are decoded, white space in a block becomes
 one blank, blocks are joined by one line feed in page order. Repeated rows and null ids give rows; other columns are ignored.
@@ -36,6 +41,9 @@ ENDS_P = frozenset("address article aside blockquote details div dl fieldset fig
 SCOPE = frozenset("ul ol table dl article section div body main td th".split())
 NOISE = re.compile(r"(?:^|[\s_-])(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|cookies?|consent|notice|popup|modal|newsletter|subscribe|nav\w*|menu\w*|breadcrumbs?|sidebar\w*|side|related|recommend\w*|share|sharing|social|comments?|disqus|respond|replies|footer\w*|header|masthead|login|signup|search)(?:$|[\s_-])", re.IGNORECASE)
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+PARAGRAPHS = frozenset("p blockquote pre".split())
+BARE = "#text"  # text that stands directly in the body
 TOKEN = re.compile(r"<!--.*?(?:-->|$)|<[!?][^>]*(?:>|$)|</([A-Za-z][^\s/>]*)[^>]*(?:>|$)|<([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|$)|[^<]+|<", re.DOTALL)
 ATTRIBUTE = re.compile(r"""(class|id|role|hidden|aria-hidden)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?(?=[\s/]|$)""", re.IGNORECASE)
 
@@ -155,23 +163,64 @@ def measure(root: Node) -> Node:
             up.links += node.links
             up.tags += node.tags + 1
     body = next((n for n in nodes if n.name == "body"), root)
-    share = body.link_chars / body.chars if body.chars else 0.0
+    share = _share(body)
     for node in reversed(nodes):
         if not node.chars:
             continue
-        c, t, lc, lt = node.chars, max(1, node.tags), max(1, node.link_chars), max(1, node.links)
-        base = log(c / max(1, c - node.link_chars) * node.link_chars + share * c + e)
-        node.density = c / t * max(0.0, log(max(1.0, c / lc * t / lt)) + 1.0) / max(1.0, base)
+        node.density = _density(node.chars, node.tags, node.link_chars, node.links, share)
         node.sum = sum(x.density for x in node.children)
     return body
 
 
+def _share(body: Node) -> float:
+    return body.link_chars / body.chars if body.chars else 0.0
+
+
+def _density(c: int, tags: int, link_chars: int, links: int, share: float) -> float:
+    t, lc, lt = max(1, tags), max(1, link_chars), max(1, links)
+    base = log(c / max(1, c - link_chars) * link_chars + share * c + e)
+    return c / t * max(0.0, log(max(1.0, c / lc * t / lt)) + 1.0) / max(1.0, base)
+
+
 def _best(node: Node) -> Node:
     return max(_order(node), key=lambda n: (n.sum, n.density))
 
 
+def _block(parts: list, name: str) -> Node:
+    """A run of text of an element called ``name``, as a node of its own."""
+    node = Node(name, None)
+    node.parts = parts
+    for text, flag in parts:
+        n = len("".join(text.split()))
+        node.chars += n
+        node.link_chars += n * flag
+    return node
+
+
+def _runs(node: Node) -> list[Node]:
+    """The text blocks of a subtree, in page order; children of ``node`` cut the text around them."""
+    out: list[Node] = []
+    todo: list = [(node, 0)]
+    while todo:
+        node, at = todo.pop()
+        run: list = []
+        while at < len(node.parts) and not isinstance(node.parts[at], Node):
+            run.append(node.parts[at])
+            at += 1
+        block = _block(run, node.name)
+        if block.chars:
+            out.append(block)
+        if at < len(node.parts):
+            todo += [(node, at + 1), (node.parts[at], 0)]
+    return out
+
+
+def _links_only(block: Node) -> bool:
+    return block.link_chars * 3 > block.chars * 2
+
+
 def content(root: Node) -> list[Node]:
-    """The subtrees of the main text, in page order."""
+    """The subtrees and blocks of the main text, in page order."""
     body = measure(root)
     best = _best(body)
     if best.sum == 0.0:
@@ -181,20 +230,44 @@ def content(root: Node) -> list[Node]:
         node = node.parent
         path.append(node)
     threshold = min(n.density for n in path)
-    on_path, found = set(map(id, path)), []
-
-    todo = [body]
+    on_path = set(map(id, path))
+    scope = next((n for n in reversed(path) if n.name in ("article", "main")), None)
+    inside = set(map(id, path[: path.index(scope) + 1])) if scope else set()
+    share = _share(body)
+    dense = lambda block: _density(block.chars, 1, block.link_chars, 1, share)
+    own = [dense(x) for x in _runs(best) if x.name not in HEADINGS and not _links_only(x)]
+    least = min(own, default=threshold)
+
+    found: list[Node] = []
+    todo: list[tuple[Node, bool]] = [(body, False)]  # with whether it lies in the article or main element
     while todo:
-        node = todo.pop()
+        node, within = todo.pop()
         if node is best:
             found.append(node)
         elif id(node) in on_path:
             if node is not body and any(not isinstance(x, Node) and x[0].strip() for x in node.parts):
                 found.append(node)  # its own text belongs to the content that it holds
             else:
-                todo += reversed(node.children)
+                parts: list[Node] = []
+                run: list = []
+                for part in [*node.parts, None]:
+                    if part is not None and not isinstance(part, Node):
+                        run.append(part)
+                        continue
+                    block = _block(run, BARE)
+                    run = []
+                    parts += [x for x in (block, part) if x is not None and (x is part or x.chars)]
+                todo += reversed([(x, id(node) in inside) for x in parts])
+        elif node.name == BARE:
+            continue
         elif node.chars and node.density >= threshold and node.link_chars * 3 < node.chars:
             found.append(node)
+        elif within:
+            found += [x for x in _runs(node) if not _links_only(x)]
+        elif scope is None:
+            found += [x for x in _runs(node) if not _links_only(x) and (x.name in HEADINGS or x.name in PARAGRAPHS or dense(x) >= least)]
+    if scope is None:  # headings that stand before nothing that is kept are left out, as are those of other parts of the page
+        return [x for x, after in zip(found, [*found[1:], None], strict=True) if x.parent is not None or x.name not in HEADINGS or after is not None and (after.name not in HEADINGS or after.parent is not None)]
     return found
 
 

@@ -50,6 +50,34 @@ def test_odd_markup(html, text):
     assert main_text(html) == text
 
 
+def para(n, mark):
+    return (mark + " " + "some words of a text " * 100)[:n]
+
+
+def lost(html, marks):
+    got = main_text(html)
+    return [m for m in marks if f"{m} " not in got]
+
+
+@pytest.mark.parametrize("outer", ["<article>{}</article>", "<main><div>{}</div></main>", "<div class='content'>{}</div>", "{}"])
+def test_text_outside_the_densest_container(outer):
+    ps = lambda first, n: "".join(f"<p>{para(300, f'm{i}x')}</p>" for i in range(first, first + n))
+    page = f"<h1>{para(40, 'headx')}</h1><p>{para(250, 'leadx')}</p><div>{ps(0, 10)}</div><p>{para(350, 'closex')}</p>"
+    marks = ["headx", "leadx", "closex", *(f"m{i}x" for i in range(10))]
+    assert lost("<html><body>" + outer.format(page) + "</body></html>", marks) == []
+    sections, at = "", 0
+    for n in (6, 3, 3, 1):
+        sections += f"<section><h2>{para(40, f'h{at}x')}</h2>{ps(at, n)}</section>"
+        at += n
+    marks = [f"m{i}x" for i in range(13)] + [f"h{i}x" for i in (0, 6, 9, 12)]
+    assert lost("<html><body>" + outer.format(sections) + "</body></html>", marks) == []
+
+
+def test_links_in_an_article_outside_the_densest_container_go():
+    page = "<article><ul><li><a href=x>Elsewhere</a></li></ul><p>" + para(90, "leadx") + "</p><div>" + f"<p>{para(300, 'mx')}</p>" * 10 + "</div></article>"
+    assert "Elsewhere" not in main_text(page) and "leadx" in main_text(page)
+
+
 def test_very_deep_and_very_long():
     assert main_text("<div>" * 5000 + "deep" + "</div>" * 5000) == "deep"
     assert main_text("<article>" + "<p>word</p>" * 30000 + "</article>").count("\n") == 29999
