@@ -8,9 +8,8 @@ children. The node of greatest density sum is the core. Further text is added in
 
 - subtrees whose density reaches the least on the core's path to the body, and that aren't mostly links;
 - under the outermost article or main element around the core, all blocks that aren't links only;
-- without such an element, paragraphs, other blocks as dense as the least dense text block of the core, and headings directly before text that is kept.
-
-Links only: more than two thirds of the characters lie in links.
+- without such an element, paragraphs, other blocks as dense as the least dense text block of the core, and headings directly before text that is kept;
+- text that stands directly in the body, unless it is links only (more than two thirds of its characters).
 
 Defined results: a null, empty or text-free page gives ''. Character references are decoded, white space in a block becomes
 one blank, blocks are joined by one line feed in page order. Repeated rows and null ids give rows; other columns are ignored.
@@ -259,7 +258,8 @@ def content(root: Node) -> list[Node]:
                     parts += [x for x in (block, part) if x is not None and (x is part or x.chars)]
                 todo += reversed([(x, id(node) in inside) for x in parts])
         elif node.name == BARE:
-            continue
+            if not _links_only(node):
+                found.append(node)
         elif node.chars and node.density >= threshold and node.link_chars * 3 < node.chars:
             found.append(node)
         elif within:

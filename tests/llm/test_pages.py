@@ -78,6 +78,13 @@ def test_links_in_an_article_outside_the_densest_container_go():
     assert "Elsewhere" not in main_text(page) and "leadx" in main_text(page)
 
 
+@pytest.mark.parametrize("page", ["<body>{}</body>", "{}", "<html><body>{}"])
+def test_text_directly_in_the_body(page):
+    inner = para(400, "introx") + "<br>more <i>text</i><div>" + f"<p>{para(300, 'mx')}</p>" * 10 + "</div>closing text<div><a href=a>Home</a></div><a href=b>Next page</a>"
+    got = main_text(page.format(inner))
+    assert lost(page.format(inner), ["introx", "more"]) == [] and "more text" in got and got.endswith("\nclosing text")
+
+
 def test_very_deep_and_very_long():
     assert main_text("<div>" * 5000 + "deep" + "</div>" * 5000) == "deep"
     assert main_text("<article>" + "<p>word</p>" * 30000 + "</article>").count("\n") == 29999
