@@ -4,7 +4,9 @@ Base kinds, leftmost and non-overlapping each: ``assign`` (a key word, a separat
 more), ``access`` (AKIA and capitals or digits, 20 or more) and ``hex`` (24 or more of 0-9a-f).
 Added kinds: in every run of ``window`` or more characters of one class the Shannon entropy of each window is
 kept up to date by the counts of the character that enters and the one that leaves; windows at or above the
-class's threshold are joined to spans, unless the run is on the allow-list. The list only holds back added spans.
+class's threshold are joined to spans. The allow-list only holds back added spans, and of a run no more than it names:
+the whole stretch, a segment between separators, or the matched characters; what is left is searched on. In addresses plain
+parts of host and path are held back, and whole paths of hosts reserved for examples; user-info, queries and random parts are searched.
 
 Defined results: a null text is empty; positions are code points, end exclusive; spans are ordered by start, then kind.
 Every row gives a row, repeated ones too; an empty table gives an empty table; other columns are ignored.
@@ -13,8 +15,9 @@ Every row gives a row, repeated ones too; an empty table gives an empty table; o
 from __future__ import annotations
 
 import re
+from bisect import bisect_right
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from math import log2
 
 import pyarrow as pa
@@ -46,22 +49,58 @@ class CharClass:
 
 @dataclass(frozen=True)
 class EntropyRules:
-    """Character classes and the allow-list: patterns that, found in a run or around it, hold back its spans."""
+    """Character classes and the allow-list.
+
+    ``allow_run``: patterns of a whole stretch; ``allow_part``: found in a segment, hold it back; ``allow_match``: hold back what they
+    match; ``allow_before``: hold back a run behind them, and are given the ``before`` characters that stand there.
+    """
 
     classes: tuple[CharClass, ...] = (CharClass("entropy_hex", "0-9a-fA-F", 24, 3.0), CharClass("entropy_base64", "A-Za-z0-9+/_=-", 24, 4.0))
     allow_run: tuple[str, ...] = (
         r"^[A-Za-z_-]+$",  # words and names
         r"^\d+$",
-        r"(?i)example|placeholder|dummy|changeme",
         r"^[0-9a-fA-F]{8}-(?:[0-9a-fA-F]{4}-){3}[0-9a-fA-F]{12}$",  # identifiers
-        r"(?i)0123456789abcdef|abcdefghijklmnop",  # alphabets
-        r"(.)\1{9}",
     )
-    allow_before: tuple[str, ...] = (r"://\S*$", r"(?i)(?:sha\d+|md5|commit|integrity|checksum|digest)\W{0,3}$")
-    before: int = 200
+    allow_part: tuple[str, ...] = (r"(?i)example|placeholder|dummy|changeme",)
+    allow_match: tuple[str, ...] = (r"(?i)0123456789abcdef|abcdefghijklmnop", r"(.)\1{9,}")  # alphabets, one character again and again
+    allow_before: tuple[str, ...] = (r"(?i)(?:sha\d{1,4}|md5|commit|integrity|checksum|digest)\W{0,3}$",)
+    before: int = 20  # what these can match at most
     compiled: dict = field(default_factory=dict, compare=False, repr=False)
 
 
+TOKEN = re.compile(r"\S+")
+SEGMENT = re.compile(r"[^/_=+-]+")
+PART = re.compile(r"[^/]+")
+PLAIN = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
+EXAMPLE_HOST = re.compile(r"(?i)(?:^|\.)example\.(?:com|org|net)(?::\d*)?$")
+
+
+def plain_part(part: str) -> bool:
+    """Whether most characters of a part of a path stand in words or numbers between separators."""
+    words = SEGMENT.findall(part)
+    return 2 * sum(len(w) for w in words if PLAIN.fullmatch(w)) > sum(map(len, words)) or not words
+
+
+class Address:
+    """The borders of one address: user-info, host and path, and where its query begins."""
+
+    def __init__(self, token: str, start: int, end: int):
+        cut = lambda chars, first: min((i for c in chars if (i := token.find(c, first, end)) >= 0), default=end)
+        self.query = cut("?#", start)
+        path = cut("/", start) if cut("/", start) < self.query else self.query
+        at = token.rfind("@", start, path)
+        self.host = start if at < 0 else at + 1
+        self.path = path
+        self.example = bool(EXAMPLE_HOST.search(token[self.host : path]))
+
+    def plain(self, run: str, at: int) -> list[tuple[int, int]]:
+        """Stretches of ``run``, which stands at ``at``, that are plain parts of host or path."""
+        first, last = max(0, self.host - at), min(len(run), self.query - at)
+        if self.example and at + len(run) > self.path:
+            return [(first, last)] if first < last else []
+        return [m.span() for m in PART.finditer(run, first, max(first, last)) if plain_part(m[0])]
+
+
 def windows(run: str, width: int, bits: float) -> list[tuple[int, int]]:
     """Joined spans of all windows of ``width`` characters whose entropy is at least ``bits``."""
     cost = [0.0, *(c * log2(c) for c in range(1, width + 1))]
@@ -108,13 +147,38 @@ def added_spans(text: str, rules: EntropyRules) -> list[Span]:
     known = rules.compiled
     if not known:
         known |= {c.kind: re.compile(f"[{c.run}]{{{c.window},}}") for c in rules.classes}
-        known |= {"run": [re.compile(p) for p in rules.allow_run], "before": [re.compile(p) for p in rules.allow_before]}
+        known |= {name: [re.compile(p) for p in getattr(rules, f"allow_{name}")] for name in ("run", "part", "match", "before")}
     spans: list[Span] = []
-    for kind in rules.classes:
-        for m in known[kind.kind].finditer(text):
-            if any(p.search(m[0]) for p in known["run"]) or any(p.search(text[max(0, m.start() - rules.before) : m.start()]) for p in known["before"]):
-                continue
-            spans += [(kind.kind, m.start() + a, m.start() + b) for a, b in windows(m[0], kind.window, kind.bits)]
+    width = min(c.window for c in rules.classes)
+    for t in TOKEN.finditer(text):
+        token = t[0]
+        if len(token) < width:
+            continue
+        schemes = [m.end() for m in re.finditer("://", token)]
+        ends = [*schemes[1:], len(token)]
+        addresses: dict[int, Address] = {}
+        for kind in rules.classes:
+            for m in known[kind.kind].finditer(token):
+                start = t.start() + m.start()
+                if any(p.search(text[max(0, start - rules.before) : start]) for p in known["before"]):
+                    continue
+                held = []
+                near = bisect_right(schemes, m.start()) - 1
+                if near >= 0:
+                    if near not in addresses:
+                        addresses[near] = Address(token, schemes[near], ends[near])
+                    held += addresses[near].plain(m[0], m.start())
+                held += [s.span() for s in SEGMENT.finditer(m[0]) if any(p.search(s[0]) for p in known["part"])]
+                held += [x.span() for p in known["match"] for x in p.finditer(m[0])]
+                at = 0
+                for a, b in sorted([*held, (len(m[0]), len(m[0]))]):
+                    stretch = m[0][at:a] if a > at else ""
+                    lead = len(stretch) - len(stretch.lstrip("/")) if held else 0
+                    bare = stretch.strip("/") if held else stretch
+                    if len(bare) >= kind.window and not any(p.search(bare) for p in known["run"]):
+                        first = start + at + lead
+                        spans += [(kind.kind, first + x, first + y) for x, y in windows(bare, kind.window, kind.bits)]
+                    at = max(at, b)
     return spans
 
 
@@ -161,7 +225,7 @@ def _scan(rows: DataFrame, rules: EntropyRules | None) -> DataFrame:
         schema = T.StructType([*schema.fields, T.StructField("redacted", T.StringType()), *rest])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = EntropyRules(rules.classes, rules.allow_run, rules.allow_before, rules.before)
+        own = replace(rules, compiled={})
         for batch in slices(batches):
             n, base_text, all_text, clean = [[], [], []], [], [], []
             for text in batch.column("text").to_pylist():

@@ -122,6 +122,32 @@ def test_secret_allow_list():
         assert secrets.find_secrets(harmless, rules)[1] == secrets.find_secrets(harmless, rules)[0]
 
 
+def test_secret_allow_list_holds_back_no_more_than_it_names():
+    rules = secrets.EntropyRules()
+    secret = "q8ZrT2vLx0Kp9WmYb4Nc7Hd1Sf"
+
+    def hidden(text):
+        return secret not in secrets.redact(text, secrets.find_secrets(text, rules)[1])
+
+    for text in (
+        f"postgres://user:{secret}@db.host/name",
+        f"https://{secret}@git.host/x",
+        f"https://hooks.host/services/{secret}",
+        f"https://api.host/v1/list?key={secret}",
+        f"https://example.org/list?key={secret}",
+        f"https://u:{secret}@example.org/",
+        f"example/{secret}",
+        f"dummy_{secret}",
+        f"{'A' * 12}/{secret}",
+        f"{secret}{'=' * 12}",
+        f"https://api.host/{'part/' * 60}?key={secret}",
+        f"https://api.host/{'part/' * 60}{secret}",
+    ):
+        assert hidden(text), text
+    for text in ("https://host.org/2024/11/how-to-read-Long-Names-of-17-tables_and_more/index", f"https://example.org/{'part/' * 60}{secret}", "wJalrXUtnFEMI/K7MDENG/bPxRfiCYEXAMPLEKEY"):
+        assert secrets.find_secrets(text, rules)[1] == [], text
+
+
 def plain_print(text):
     words = (text or "").encode().lower().split()
     grams = [b" ".join(words[i : i + 3]) for i in range(len(words) - 2)] or ([b" ".join(words)] if words else [])
