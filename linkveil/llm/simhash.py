@@ -9,6 +9,9 @@
    residents by visitors, so no task holds an unbounded group. Each block emits a forest, not its pairs.
 4. Components over these edges; the smallest doc_id of a component stays.
 
+The pipeline's stage links by the exact overlap of shingle sets instead (``similar_documents``): texts with a Jaccard similarity of
+0.8 differ in up to a dozen bits, a radius at which a tree over 64 bits rules out next to nothing.
+
 Defined results: a null or empty text has fingerprint zero, linked like any other. Rows of equal doc_id are all kept
 or all dropped together; a null doc_id gets a component only if another document of the group has an id. An empty
 table gives an empty table. Other columns are ignored.
@@ -22,12 +25,12 @@ from itertools import repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkveil.llm.arrow import narrow, slices
 from linkveil.llm.graph import connected_components, local_labels
-from linkveil.runtime import ship, stage
+from linkveil.runtime import bounded_broadcast, ship, stage
 
 LANES = np.uint64(0x0101010101010101)
 
@@ -46,15 +49,21 @@ def majority(h: np.ndarray) -> int:
     return int(np.packbits((2 * counts > len(h)).ravel(), bitorder="little").view("<u8")[0])
 
 
-def fingerprint(text: str | None, words: int = 3) -> int:
-    """The unsigned fingerprint of one text."""
+def shingle_hashes(text: str | None, words: int) -> np.ndarray:
+    """Hashes of all shingles of a text, in order; of the whole text if it has fewer words."""
     plain = b" ".join((text or "").encode().lower().split())
     if not plain:
-        return 0
+        return np.zeros(0, np.uint64)
     blanks = np.flatnonzero(np.frombuffer(plain, np.uint8) == 32).tolist()
     starts, ends = [0, *(x + 1 for x in blanks)], [*blanks, len(plain)]
     shingles = [plain[a:b] for a, b in zip(starts, ends[words - 1 :], strict=False)] or [plain]
-    return majority(np.array(list(map(xxhash.xxh64_intdigest, shingles, repeat(42))), np.uint64))
+    return np.array(list(map(xxhash.xxh64_intdigest, shingles, repeat(42))), np.uint64)
+
+
+def fingerprint(text: str | None, words: int = 3) -> int:
+    """The unsigned fingerprint of one text."""
+    h = shingle_hashes(text, words)
+    return majority(h) if len(h) else 0
 
 
 def fingerprints(docs: DataFrame, words: int = 3) -> DataFrame:
@@ -183,5 +192,71 @@ def near_duplicates(docs: DataFrame, radius: int = 2, words: int = 3, **options)
     return prints.join(by_print, "fp").select("doc_id", "fp", "component_id")
 
 
+BANDS, ROWS = 24, 4  # of minima; a pair of similarity 0.8 shares no band with a chance of 3e-6
+_DRAWN = np.random.default_rng(64).integers(0, 2**64, (3, BANDS * ROWS), np.uint64)
+
+
+def band_keys(grams: np.ndarray) -> np.ndarray:
+    """One key a band of the set's minima; equal sets, and mostly similar ones, share keys."""
+    low = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
+    for first in range(0, len(grams), 1024):
+        mixed = (grams[first : first + 1024, None] ^ _DRAWN[0]) * (_DRAWN[1] | np.uint64(1))
+        np.minimum(low, mixed.min(axis=0), out=low)
+    low = ((low ^ (low >> np.uint64(31))) * (_DRAWN[2] | np.uint64(1))).reshape(BANDS, ROWS)
+    return low.sum(axis=1, dtype=np.uint64)
+
+
+def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
+    """Columns doc_id, set (an id of the set of shingles), grams (its sorted hashes), keys, for every row."""
+    ship(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            sets = [np.unique(shingle_hashes(x, words)) for x in batch.column("text").to_pylist()]
+            raw = [x.tobytes() for x in sets]
+            ids = np.array([xxhash.xxh64_intdigest(x, 42) for x in raw], np.uint64)
+            keys = [band_keys(x).view(np.int64) if len(x) else np.zeros(0, np.int64) for x in sets]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(ids.view(np.int64)), pa.array(raw, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "set", "grams", "keys"])
+
+    return narrow(docs, doc_id="doc_id", text="text").mapInArrow(run, "doc_id long, set long, grams binary, keys array<long>")
+
+
+def _overlap(similarity: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            near = []
+            for a, b in zip(batch.column("a"), batch.column("b"), strict=True):
+                x, y = (np.frombuffer(g.as_buffer(), np.uint64) for g in (a, b))
+                both = len(np.intersect1d(x, y, assume_unique=True)) if min(len(x), len(y)) >= similarity * max(len(x), len(y)) - 1e-9 else 0
+                near.append(both >= similarity * (len(x) + len(y) - both) - 1e-9)
+            yield batch.select(["u", "v"]).filter(pa.array(near, pa.bool_()))
+
+    return run
+
+
+def similar_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, neighbours: int = 3) -> DataFrame:
+    """Columns doc_id, component_id (the smallest doc_id reachable by links), for every row of ``docs``.
+
+    Linked are texts whose sets of shingles have at least this Jaccard similarity. Equal sets are one node. Sets that share a key
+    are candidates: each with its next ``neighbours`` in an order that differs by key, so small groups are compared pair by pair, and large
+    ones, of which no task holds more than one key, by up to 24 orders. Every candidate pair is then checked on the sets themselves.
+    """
+    sets = stage(shingle_sets(docs, words), "shingle_sets")
+    distinct = stage(sets.groupBy("set").agg(F.min("doc_id").alias("first")), "distinct_sets")
+    keyed = sets.select("set", F.explode("keys").alias("key")).distinct()
+    order = Window.partitionBy("key").orderBy(F.xxhash64("key", "set"), "set")
+    ahead = keyed.select("set", F.array_compact(F.array(*[F.lead("set", i + 1).over(order) for i in range(neighbours)])).alias("next")).select("set", F.explode("next").alias("other"))
+    pairs = stage(ahead.select(F.least("set", "other").alias("u"), F.greatest("set", "other").alias("v")).distinct(), "candidates")
+    wanted = stage(pairs.select(F.explode(F.array("u", "v")).alias("set")).distinct(), "candidate_sets")
+    held = sets.select("set", "grams").join(bounded_broadcast(wanted, wanted.count(), 1_000_000), "set", "left_semi").dropDuplicates(["set"])
+    held = stage(held, "candidate_grams")
+    joined = pairs.join(held.select(F.col("set").alias("u"), F.col("grams").alias("a")), "u").join(held.select(F.col("set").alias("v"), F.col("grams").alias("b")), "v")
+    edges = stage(joined.select("u", "v", "a", "b").mapInArrow(_overlap(similarity), "u long, v long"), "similar")
+    members = connected_components(edges).withColumnRenamed("node", "set")
+    found = distinct.join(members, "set", "left").withColumn("component", F.coalesce("component", "set"))
+    smallest = found.groupBy("component").agg(F.min("first").alias("component_id"))
+    return sets.select("doc_id", "set").join(found.join(smallest, "component").select("set", "component_id"), "set").select("doc_id", "component_id")
+
+
 def hex_digits(fp):
     return F.lpad(F.lower(F.hex(fp)), 16, "0")

@@ -1,6 +1,9 @@
 """The stages in a row, each against what it should do with its own input, and the registry."""
 
 from collections import Counter
+from itertools import combinations
+
+import numpy as np
 
 import __spark_entry__ as entry
 import corpus_pipeline
@@ -31,6 +34,39 @@ def test_stages(spark, docs):
     assert sum(r["length"] for r in after) == sum(n for n in {(r["doc_id"], r["doc_tokens"], r["sequence_id"] * 1024 + r["offset"] - r["start"]): r["doc_tokens"] for r in after}.values())
 
 
+def test_near_copies_by_overlap(spark):
+    """The stage against all pairs by plain means: texts with words replaced here and there, a large group, and chains."""
+    rng = np.random.default_rng(3)
+    words = [f"w{i}" for i in range(5000)]
+    texts = []
+    for n in (30, 60, 120, 240, 400):
+        for _ in range(8):
+            base = list(rng.choice(words, n))
+            texts.append(" ".join(base))
+            for changes in (1, 2, n // 60 + 1, n // 40 + 1):
+                other = list(base)
+                for i in rng.integers(0, n, changes):
+                    other[i] = "new" + str(rng.integers(10**9))
+                texts.append(" ".join(other))
+    crowd = list(rng.choice(words, 200))
+    texts += [" ".join([*crowd[:i], "odd" + str(i), *crowd[i + 1 :]]) for i in range(150)] + ["", "  ", "One two", "one  TWO"]
+    grams = [{" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.lower().split() for t in texts)]
+    top = list(range(len(texts)))
+
+    def root(i):
+        while top[i] != i:
+            i = top[i]
+        return i
+
+    for i, j in combinations(range(len(texts)), 2):
+        if 5 * len(grams[i] & grams[j]) >= 4 * len(grams[i] | grams[j]):
+            a, b = sorted((root(i), root(j)))
+            top[b] = a
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    kept = {r["doc_id"] for r in corpus_pipeline.simhash_dedup(spark, docs, "").collect()}
+    assert kept == {i for i in range(len(texts)) if root(i) == i}
+
+
 def test_empty(spark, none):
     now = none
     for _, step in corpus_pipeline.STAGES:
