@@ -158,11 +158,19 @@ class PieceEncoder:
         if len(self.young) > self.memo:
             self.old, self.young = self.young, {}
         chunk, size = [], 0
+        single, held = [], 0  # hold the separator, are long, or need a best path
         for word in words.difference(self.young):
             if word in self.old:
                 self.young[word] = self.old[word]
-            elif "\0" in word or len(word) > 1000 or self.table.kind != MERGE:  # holds the separator, or is relaxed on its own
-                self.young[word] = self._relax(word)
+            elif "\0" in word or len(word) > 1000 or self.table.kind != MERGE:
+                if not word:
+                    self.young[word] = b""
+                    continue
+                single.append(word)
+                held += len(word)
+                if held > self.chunk:
+                    self._relax_each(single)
+                    single, held = [], 0
             elif word:
                 chunk.append(word)
                 size += len(word)
@@ -173,6 +181,8 @@ class PieceEncoder:
                 self.young[word] = b""
         if chunk:
             self._relax_all(chunk)
+        if single:
+            self._relax_each(single)
 
     def _relax_all(self, words: list[str]) -> None:
         """Merge the symbols of all words at once: in each round every word applies its best edge, leftmost first."""
@@ -214,13 +224,24 @@ class PieceEncoder:
         raw, step = ids.astype(self.dtype).tobytes(), self.dtype.itemsize
         cut = (np.searchsorted(w, np.arange(len(words) + 1)) * step).tolist()
         self.young.update((word, raw[i:j]) for word, i, j in zip(words, cut, cut[1:], strict=False))
-        for i in np.flatnonzero(bare):  # characters that only byte pieces cover
-            self.young[words[i]] = self._relax(words[i])
+        if bare.any():  # characters that only byte pieces cover
+            self._relax_each([words[i] for i in np.flatnonzero(bare)])
 
-    def _relax(self, word: str) -> bytes:
-        """One word on its own."""
-        longest, places = self.table.longest, self.places
-        known = {(a, a + n): i for a in range(len(word)) for n in range(1, min(longest, len(word) - a) + 1) if (i := places.get(word[a : a + n])) is not None}
+    def _relax_each(self, words: list[str]) -> None:
+        """Words one by one, by the edges of all of them."""
+        position, length, piece = self.edges(words)
+        lengths = np.array([len(w) for w in words])
+        starts = np.concatenate([[0], np.cumsum(lengths + 1)[:-1]])
+        bounds = np.searchsorted(position, np.append(starts, starts[-1] + lengths[-1] + 1))
+        for i, word in enumerate(words):
+            own = slice(bounds[i], bounds[i + 1])
+            first = position[own] - starts[i]
+            last = first + length[own]
+            within = zip(first.tolist(), last.tolist(), piece[own].tolist(), strict=True)
+            self.young[word] = self._relax(word, {(a, b): k for a, b, k in within if b <= len(word)})  # a piece may hold the separator
+
+    def _relax(self, word: str, known: dict[tuple[int, int], int]) -> bytes:
+        """One word, by its edges."""
         path = self._merged(word, known) if self.table.kind == MERGE else self._best_path(word, known)
         ids: list[int] = []
         for a, b in path:

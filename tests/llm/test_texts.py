@@ -318,6 +318,24 @@ def test_suffix_array_finds_every_piece():
     assert list(zip(position.tolist(), length.tolist(), piece.tolist(), strict=True)) == want
 
 
+def test_all_words_are_relaxed_by_edges_of_the_suffix_array():
+    """Long words, words with the separator, words with byte pieces and unigram words need no dictionary of pieces."""
+    import sentencepiece
+
+    path = tokens.default_path("piece_bpe_32k.model")
+    whole, own = sentencepiece.SentencePieceProcessor(model_file=path), pieces.PieceEncoder(pieces.PieceTable.load(path))
+    own.places = {}
+    texts_ = ["the" * 500 + " and more", "x" * 1200 + " y", "\U0001f9ffthe word", "the words"]
+    for text, raw in zip(texts_, own.encode(texts_), strict=True):
+        assert np.frombuffer(raw, own.dtype).tolist() == whole.encode(text)
+    parts = [np.frombuffer(x, own.dtype).tolist() for x in own.encode(["a\0the words"])]
+    assert pieces.PieceDecoder(own.table).decode(np.array(parts[0], own.dtype)) == "a\0the words" and len(parts[0]) < 8
+    names = ["<unk>", "a", "b", "ab", "b\0a", pieces.META]
+    one = pieces.PieceEncoder(pieces.PieceTable(names, [0.0, -3.0, -3.0, -4.0, -5.0, -2.0], pieces.UNIGRAM, {}, 0, True, None, frozenset([0])))
+    one.places = {}
+    assert [np.frombuffer(x, one.dtype).tolist() for x in one.encode(["ab ab", "b a"])] == [[5, 3, 5, 3], [5, 2, 5, 1]]
+
+
 def plain_counts(text):
     words = re.findall(r"[^\x20\x09-\x0D]+", text or "")
     grams = [tuple(words[i : i + 3]) for i in range(len(words) - 2)]
