@@ -410,14 +410,125 @@ def test_quality_small_groups_are_not_judged_by_themselves(spark):
 
 
 def test_robust_estimate_against_plain(spark):
-    """Concentration steps on one pool end near the plain minimum-covariance-determinant estimate."""
+    """Concentration steps on one pool end near the mean and covariance of the rows that weren't planted."""
     rng = np.random.default_rng(6)
-    x = rng.multivariate_normal([1.0, 2.0], [[0.2, 0.1], [0.1, 0.3]], 1200)
-    x[:200] = rng.normal(9, 0.1, (200, 2))
-    rows = spark.createDataFrame([("p", *map(float, r)) for r in x], "pool string, x0 double, x1 double")
-    got = quality.robust_estimates(rows, 1, 0.75, 4, (1e-6, 1e-6)).first()
+    cov = np.full((quality.D, quality.D), 0.1) + 0.2 * np.eye(quality.D)
+    x = rng.multivariate_normal(np.arange(quality.D), cov, 1500)
+    x[:200] = rng.normal(9, 0.1, (200, quality.D))
+    rows = spark.createDataFrame([("p", *map(float, r), *[1e-6] * quality.D) for r in x], "pool string, " + ", ".join(f"{c} double" for c in quality.XS + quality.VS))
+    got = quality.robust_estimates(rows, 1, 0.75, 4).first()
     assert np.allclose(got["mean"], x[200:].mean(0), atol=0.05)
-    assert np.allclose(np.linalg.inv(np.array(got["inv"]).reshape(2, 2)), np.cov(x[200:].T), atol=0.06)
+    assert np.allclose(np.array(got["cov"]).reshape(cov.shape), np.cov(x[200:].T), atol=0.06)
+
+
+def plain_estimate(x, v, support=0.75, steps=3):
+    """One pool in numpy: four starts, concentration steps, the least determinant, one reweighting."""
+    n, d = x.shape
+    bin_of = lambda a: np.floor(a / quality.WIDTH)
+    nth = lambda b, share: np.sort(b, axis=0)[int(np.ceil(share * n)) - 1]
+    least = v.mean(0)
+    centre = (nth(bin_of(x), 0.5) + 0.5) * quality.WIDTH
+    mad = (nth(bin_of(abs(x - centre)), 0.5) + 0.5) * quality.WIDTH
+    sd = np.sqrt(np.maximum((1.4826 * mad) ** 2, least))
+
+    def regular(cov, m):
+        out = cov * m / (m + d)
+        out[range(d), range(d)] = np.maximum(np.diag(cov), least)
+        return out
+
+    def distance(mean, cov):
+        return np.array([o @ np.linalg.solve(cov, o) for o in x - mean])
+
+    z = (x - centre) / sd
+    norm = np.sqrt((z**2).sum(1))
+    half = z[bin_of(np.log1p(norm)) <= nth(bin_of(np.log1p(norm)), 0.5)]
+    sign = z / np.maximum(norm, 1e-12)[:, None]
+    shapes = [(np.eye(d), n, 0), (np.cov(np.tanh(z).T, bias=True), n, 0), (d * sign.T @ sign / n, n, 0), (np.cov(half.T, bias=True), len(half), half.mean(0))]
+    q = quality.chi2_quantile(support, d)
+    found = []
+    for shape, m, off in shapes:
+        mean, cov = centre + sd * off, regular(shape * np.outer(sd, sd), m)
+        for _ in range(steps):
+            b = bin_of(np.log1p(distance(mean, cov)))
+            near = x[b <= nth(b, support)]
+            mean, cov = near.mean(0), regular(np.cov(near.T, bias=True) * support / quality.chi2_cdf(q, d + 2), len(near))
+        found.append((np.linalg.slogdet(cov)[1], mean, cov))
+    _, mean, cov = min(found, key=lambda f: f[0])
+    last = quality.chi2_quantile(0.975, d)
+    near = x[distance(mean, cov) <= last]
+    return near.mean(0), regular(np.cov(near.T, bias=True) * 0.975 / quality.chi2_cdf(last, d + 2), len(near)), len(near)
+
+
+def plain_distances(rows, diagonal=False):
+    """doc_id to squared distance, for rows (doc_id, text, lang, source) that pass the fixed rules."""
+    stats = [(i, quality.counts(t), lang, source) for i, t, lang, source in rows]
+    stats = [s for s in stats if s[1][0] >= 50 and 2 * s[1][4] <= s[1][0]]
+    both = np.array([quality.features(s[1]) for s in stats])
+    x, v = both[:, : quality.D], both[:, quality.D :]
+    pools = {}
+    for at, s in enumerate(stats):
+        for pool in ((), s[2:3], s[2:]):
+            pools.setdefault(pool, []).append(at)
+    fits = {}
+    for pool in sorted(pools, key=len):
+        mean, cov, n = plain_estimate(x[pools[pool]], v[pools[pool]])
+        if pool:
+            up, w = fits[pool[:-1]], n / (n + 200)
+            mean, cov = w * mean + (1 - w) * up[0], w * cov + (1 - w) * up[1]
+        fits[pool] = mean, cov
+    out = {}
+    for at, s in enumerate(stats):
+        mean, cov = fits[s[2:]]
+        own = np.diag(np.diag(cov)) if diagonal else cov.copy()
+        own[range(quality.D), range(quality.D)] = np.maximum(np.diag(cov), v[at])
+        out[s[0]] = (x[at] - mean) @ np.linalg.solve(own, x[at] - mean)
+    return out
+
+
+LIMIT = quality.chi2_quantile(0.999, quality.D)
+
+
+def test_quality_against_plain(spark, sf):
+    """The verdict of every given document, and of planted ones, against the whole method in numpy."""
+    words = clean_rows(1)[0][1].split()
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang", "source")
+    odd = [(9000, " ".join(w + "###$$$" for w in words), "xx", "a"), (9001, None, None, None), (9002, " | ".join(words), "en", "src1"), (9003, " ".join(words), None, None), (9004, " ".join(words[:49]), "en", "src1")]
+    docs = docs.unionByName(spark.createDataFrame(odd, docs.schema))
+    got = {r["doc_id"]: r for r in quality.judge(docs).collect()}
+    want = plain_distances([tuple(r) for r in docs.collect()])
+    assert len(got) == docs.count()
+    for i, r in got.items():
+        assert r["base_failed"] == (i not in want)
+        if i in want:
+            assert r["distance"] == pytest.approx(want[i], rel=1e-6, abs=1e-9) and r["kept"] == (want[i] <= LIMIT)
+        else:
+            assert r["distance"] is None and not r["kept"]
+
+
+def test_quality_covariance_decides(spark):
+    """Capitals and marks rise and fall together: many capitals with few marks is odd, though each alone is common."""
+    rng = np.random.default_rng(8)
+    words = clean_rows(1)[0][1].split()
+
+    def text(capitals, marks):
+        return " ".join((w.upper() if rng.random() < capitals else w) + ("." if rng.random() < marks else "") for w in rng.choice(words, 400))
+
+    rows = [(i, text(a, a), "en", "a") for i, a in enumerate(rng.uniform(0.1, 0.6, 400))] + [(1000, text(0.55, 0.15), "en", "a"), (1001, text(0.5, 0.5), "en", "a")]
+    got = {r["doc_id"]: r for r in quality.judge(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert not got[1000]["kept"] and got[1001]["kept"]
+    assert plain_distances(rows, diagonal=True)[1000] < LIMIT < plain_distances(rows)[1000]
+
+
+def test_quality_start_of_least_determinant(spark):
+    """A tight crowd of a fifth of the rows pulls some starts; the chosen one ends with the least determinant of all."""
+    rng = np.random.default_rng(9)
+    x = np.concatenate([rng.normal(0, 1, (600, quality.D)), rng.normal(4, 0.5, (150, quality.D))])
+    names = ", ".join(f"{c} double" for c in quality.XS + quality.VS)
+    rows = spark.createDataFrame([("p", *map(float, r), *[1e-6] * quality.D) for r in x], "pool string, " + names)
+    got = quality.robust_estimates(rows, 1, 0.75, 3).first()
+    mean, cov, _ = plain_estimate(x, np.full(x.shape, 1e-6))
+    assert np.allclose(got["mean"], mean, atol=1e-6) and np.allclose(np.array(got["cov"]).reshape(cov.shape), cov, atol=1e-6)
+    assert np.linalg.norm(mean) < 0.3
 
 
 def test_language_held_out(spark):
