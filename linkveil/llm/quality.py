@@ -7,7 +7,7 @@ and source, by language, and all together. Per pool:
 - four starts: medians with median deviations; the covariance of the tanh of the scaled statistics; of their spatial signs; of
   the half of the rows nearest to the medians;
 - from each start, concentration steps: the ``support`` share of rows with the smallest Mahalanobis distance gives the next mean
-  and covariance;
+  and covariance; after the first step the two starts of least determinant go on;
 - the start whose covariance ends with the least determinant is taken, and reweighted once.
 
 A variance is never taken below the mean sampling variance of the pool's own documents, as most documents have no symbols or
@@ -221,6 +221,12 @@ def _bin(of: Column) -> Column:
     return F.floor(of / WIDTH)
 
 
+def _best(estimates: DataFrame, many: int) -> DataFrame:
+    """The ``many`` starts of least determinant of each pool."""
+    order = Window.partitionBy("pool").orderBy("logdet", "start")
+    return estimates.withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= many).drop("_n")
+
+
 def robust_estimates(rows: DataFrame, pools: int, support: float, steps: int) -> DataFrame:
     """Columns of ``ESTIMATE`` for every pool of ``rows`` (pool, x0, ..., v0, ...), of which there are ``pools`` at most."""
     small = lambda df: bounded_broadcast(df, pools * STARTS, 100_000)
@@ -250,14 +256,12 @@ def robust_estimates(rows: DataFrame, pools: int, support: float, steps: int) ->
     shrunk = support / chi2_cdf(q, D + 2)  # the covariance of the nearest rows is too small by this factor
     bin_of = _bin(F.log1p("d2"))
     key = ["pool", "start"]
-    for _ in range(steps):
+    for step in range(steps):
         near = rows.join(small(now.select(*key, "mean", "inv")), "pool").withColumn("d2", _distance())
         limit = _quantile(near.select(*key, bin_of.alias("bin")), key, support)
         kept = near.withColumn("bin", bin_of).join(small(limit), key).where("bin <= at")
         sums = kept.groupBy(*key).agg(*_moments([F.col(x) for x in XS])).join(small(now.select(*key, "least")), key)
-        now = stage(sums.mapInArrow(_next(shrunk), ESTIMATE), "estimates")
-    best = now.groupBy("pool").agg(F.min_by("start", F.struct("logdet", "start")).alias("start"))
-    now = now.join(small(best), key)
+        now = _best(stage(sums.mapInArrow(_next(shrunk), ESTIMATE), "estimates"), 1 if step == steps - 1 else 2)
     last = chi2_quantile(REWEIGHT, D)
     near = rows.join(small(now.select(*key, "mean", "inv")), "pool").where(_distance() <= last)
     sums = near.groupBy(*key).agg(*_moments([F.col(x) for x in XS])).join(small(now.select(*key, "least")), key)

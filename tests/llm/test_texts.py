@@ -445,15 +445,16 @@ def plain_estimate(x, v, support=0.75, steps=3):
     sign = z / np.maximum(norm, 1e-12)[:, None]
     shapes = [(np.eye(d), n, 0), (np.cov(np.tanh(z).T, bias=True), n, 0), (d * sign.T @ sign / n, n, 0), (np.cov(half.T, bias=True), len(half), half.mean(0))]
     q = quality.chi2_quantile(support, d)
-    found = []
-    for shape, m, off in shapes:
-        mean, cov = centre + sd * off, regular(shape * np.outer(sd, sd), m)
-        for _ in range(steps):
+    now = [(0.0, centre + sd * off, regular(shape * np.outer(sd, sd), m)) for shape, m, off in shapes]
+    for step in range(steps):
+        found = []
+        for _, mean, cov in now:
             b = bin_of(np.log1p(distance(mean, cov)))
             near = x[b <= nth(b, support)]
-            mean, cov = near.mean(0), regular(np.cov(near.T, bias=True) * support / quality.chi2_cdf(q, d + 2), len(near))
-        found.append((np.linalg.slogdet(cov)[1], mean, cov))
-    _, mean, cov = min(found, key=lambda f: f[0])
+            cov = regular(np.cov(near.T, bias=True) * support / quality.chi2_cdf(q, d + 2), len(near))
+            found.append((np.linalg.slogdet(cov)[1], near.mean(0), cov))
+        now = sorted(found, key=lambda f: f[0])[: 1 if step == steps - 1 else 2]
+    _, mean, cov = now[0]
     last = quality.chi2_quantile(0.975, d)
     near = x[distance(mean, cov) <= last]
     return near.mean(0), regular(np.cov(near.T, bias=True) * 0.975 / quality.chi2_cdf(last, d + 2), len(near)), len(near)
