@@ -32,16 +32,17 @@ def laplace(seed: Column | str, party: Column | str, query: Column, scale: Colum
     return -scale * F.signum(u) * F.log(1 - 2 * F.abs(u))
 
 
-def laplace_value(seed: str, party: str, query: str, scale: float) -> float:
+def laplace_value(seed: str, party: str, query: str, scale: float, keyed: bool = False) -> float:
     """The same draw on the driver, for the few split queries of a tree level."""
-    u = (int(hashlib.md5(f"{seed}|{party}|{query}".encode()).hexdigest()[:13], 16) + 0.5) / STEPS - 0.5
+    digest = (hashlib.sha256 if keyed else hashlib.md5)(f"{seed}|{party}|{query}".encode()).hexdigest()
+    u = (int(digest[:13], 16) + 0.5) / STEPS - 0.5
     return -scale * (1 if u > 0 else -1) * log(1 - 2 * abs(u))
 
 
-def geometric(seed: Column | str, party: Column | str, query: Column, scale: Column | float) -> Column:
+def geometric(seed: Column | str, party: Column | str, query: Column, scale: Column | float, keyed: bool = False) -> Column:
     """Two-sided geometric noise, an integer: the discrete form, which floating-point attacks don't reach."""
     scale = F.lit(float(scale)) if isinstance(scale, int | float) else scale
-    u = uniform(seed, party, query)
+    u = uniform(seed, party, query, keyed)
     alpha = F.exp(-1 / scale)
     # abs(noise) >= n has probability 2 * alpha^n / (1 + alpha)
     tail = (1 - 2 * F.abs(u)) * (1 + alpha) / 2

@@ -56,7 +56,7 @@ def greedy_full_domain(cells: DataFrame, rule: MatchRule, k: int, max_suppressed
         levels[max(free, key=lambda i: (row[i + 1], -i))] += 1
 
 
-def anonymous_nodes(cells: DataFrame, rule: MatchRule, k: int) -> DataFrame:
+def anonymous_nodes(cells: DataFrame, rule: MatchRule, k: int, only: list[tuple[int, ...]] | None = None) -> DataFrame:
     """Columns l1, ..., classes, smallest: the lattice entries whose classes all hold k records or more.
 
     Cells meet all entries in one broadcast of the lattice (public, bounded by the hierarchies) and are aggregated once for
@@ -64,7 +64,7 @@ def anonymous_nodes(cells: DataFrame, rule: MatchRule, k: int) -> DataFrame:
     """
     spark = cells.sparkSession
     names = [f"l{i + 1}" for i in range(len(rule))]
-    entries = spark.createDataFrame(lattice(rule), ", ".join(f"{n} int" for n in names))
+    entries = spark.createDataFrame(only or lattice(rule), ", ".join(f"{n} int" for n in names))
     general = []
     for a, c, name in zip(rule, rule.codes, names, strict=True):
         g = F.col(c)
@@ -76,17 +76,17 @@ def anonymous_nodes(cells: DataFrame, rule: MatchRule, k: int) -> DataFrame:
 
 
 def anonymous_nodes_pruned(cells: DataFrame, rule: MatchRule, k: int) -> set[tuple[int, ...]]:
-    """The same entries by roll-up: if an entry is anonymous so are all that generalise it, so they aren't counted."""
+    """The same entries by roll-up: if an entry is anonymous so are all that generalise it, so they aren't counted. The entries
+    of one height that are left to count are one aggregation."""
     found: set[tuple[int, ...]] = set()
     for height in range(sum(a.depth - 1 for a in rule) + 1):
-        for levels in (x for x in lattice(rule) if sum(x) == height):
-            below = [(*levels[:i], levels[i] - 1, *levels[i + 1 :]) for i in range(len(rule)) if levels[i]]
-            if any(x in found for x in below):
-                found.add(levels)
-                continue
-            least = cells.groupBy(class_id(rule, levels).alias("p")).agg(F.sum("cnt").alias("n")).agg(F.min("n")).first()[0]
-            if least is not None and least >= k:
-                found.add(levels)
+        level = [x for x in lattice(rule) if sum(x) == height]
+        below = lambda x: [(*x[:i], x[i] - 1, *x[i + 1 :]) for i in range(len(rule)) if x[i]]
+        known = {x for x in level if any(y in found for y in below(x))}
+        rest = [x for x in level if x not in known]
+        found |= known
+        if rest:
+            found |= {tuple(r[: len(rule)]) for r in anonymous_nodes(cells, rule, k, rest).collect()}  # at most the lattice
     return found
 
 

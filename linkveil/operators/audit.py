@@ -12,9 +12,11 @@ from linkveil.operators.trees import Tree, assign_leaf, leaf_table
 
 def party_view(result, party: str) -> dict[str, DataFrame]:
     """Tables that a party sees of a linkage run: holders their own input and the public parameters; the querying party the
-    regions, released sizes and matches. Holders get no output."""
+    regions with their boxes and released sizes, the noisy answers and the matches, but no true count, noise or number of suppressed
+    records. Holders get no output."""
     if party == "QP":
-        return {"regions_t": result.regions_t, "regions_v": result.regions_v, "transcript": result.transcript, "matches": result.matches}
+        public = lambda r: r.select("part_id", *[c for c in r.columns if c[:2] in ("lo", "hi")], "size")
+        return {"regions_t": public(result.regions_t), "regions_v": public(result.regions_v), "transcript": result.transcript, "matches": result.matches}
     if party not in ("A", "B"):
         raise ValueError(party)
     return {"input": result.t if party == "A" else result.v}

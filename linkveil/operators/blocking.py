@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from linkveil.functions.rules import MatchRule, blocking_label
 from linkveil.operators.perturb import SUPPRESSED
+from linkveil.runtime import bounded_broadcast
 
 WIDE = "decimal(38,0)"
 
@@ -90,10 +91,38 @@ def blocking_summary(pairs: DataFrame) -> DataFrame:
     return pairs.groupBy("label").agg(F.count("*").alias("region_pairs"), F.sum(evals()).cast("long").alias("record_pairs"))
 
 
+BLOCK_KEYS = ["part_t", "block_t", "part_v", "block_v"]
+
+
+def block_sides(pairs: DataFrame, pt: DataFrame, pv: DataFrame, columns: list[str], block: int = 4096, broadcast_rows: int = 100_000) -> tuple[DataFrame, DataFrame]:
+    """The records of pairs of regions (part_t, part_v, size_t, size_v), once for every pair of blocks that they are part of.
+
+    Large regions are cut to blocks of about ``block`` records by a hash of their id. Both sides (BLOCK_KEYS, rid_t, t_q1, ... and
+    rid_v, v_q1, ...) carry the regions and the blocks, which are the key of all that follows: one key stands for
+    ``block`` squared record pairs or so, however large a region is. A record is copied once for every block of a partner, which is
+    little next to the record pairs.
+    """
+    number = lambda size: F.greatest(F.lit(1), F.ceil(F.col(size) / block)).cast("int")
+    cut = pairs.select("part_t", "part_v", number("size_t").alias("n_t"), number("size_v").alias("n_v"))
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    blocks = cut.withColumn("block_t", every("n_t")).withColumn("block_v", every("n_v")).select(*BLOCK_KEYS)
+    regions, many = pairs.agg(F.count_distinct("part_t") + F.count_distinct("part_v"), F.coalesce(F.sum(number("size_t").cast("long") * number("size_v")), F.lit(0))).first()
+
+    def side(points: DataFrame, s: str) -> DataFrame:
+        own = points.select(F.col("part_id").alias(f"part_{s}"), F.col("rid").alias(f"rid_{s}"), *[F.col(c).alias(f"{s}_{c}") for c in columns])
+        of = cut.select(f"part_{s}", f"n_{s}").distinct()
+        placed = own.join(bounded_broadcast(of, regions, broadcast_rows), f"part_{s}")
+        placed = placed.withColumn(f"block_{s}", F.pmod(F.xxhash64(f"rid_{s}"), F.col(f"n_{s}")).cast("int")).drop(f"n_{s}")
+        return placed.join(bounded_broadcast(blocks, many, broadcast_rows), [f"part_{s}", f"block_{s}"])
+
+    return side(pt, "t"), side(pv, "v")
+
+
 def expand_matches(pairs: DataFrame, pt: DataFrame, pv: DataFrame) -> DataFrame:
     """Record pairs of the surely matching regions, without the fakes, which their holders strip."""
-    real = lambda p, s: p.where("kind = 'real'").select(F.col("part_id").alias(f"part_{s}"), F.col("rid").alias(f"rid_{s}"))
-    return pairs.where("label = 'M'").select("part_t", "part_v").join(real(pt, "t"), "part_t").join(real(pv, "v"), "part_v").select("rid_t", "rid_v")
+    real = lambda p: p.where("kind = 'real'")
+    t, v = block_sides(pairs.where("label = 'M'"), real(pt), real(pv), [])
+    return t.join(v, BLOCK_KEYS).select("rid_t", "rid_v")
 
 
 def cell_matches(ct: DataFrame, cv: DataFrame, rule: MatchRule, by: list[str] | None = None) -> DataFrame:

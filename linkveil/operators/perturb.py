@@ -22,11 +22,14 @@ def leaf_query(h: int) -> Column:
     return F.concat(F.lit("leaf:"), F.lpad(F.bin("part_id"), h, "0") if h else F.lit(""))
 
 
-def noisy_counts(regions: DataFrame, points: DataFrame, h: int, scale: float | None, seed: str = "42", party: str = "A", discrete: bool = False) -> DataFrame:
-    """Adds to every region, empty ones too: cnt, noise (an integer), size (what is released, never negative), suppressed."""
+def noisy_counts(regions: DataFrame, points: DataFrame, h: int, scale: float | None, seed: str = "42", party: str = "A", discrete: bool = False, keyed: bool = False) -> DataFrame:
+    """Adds to every region, empty ones too: cnt, noise (an integer), size (what is released, never negative), suppressed.
+
+    ``keyed``: draw by a keyed hash, with a ``seed`` that only the holder knows.
+    """
     counts = points.groupBy("part_id").agg(F.count("*").alias("cnt"))
     draw = geometric if discrete else laplace
-    noise = F.round(draw(F.lit(seed), F.lit(party), leaf_query(h), scale)).cast("long") if scale else F.lit(0).cast("long")
+    noise = F.round(draw(F.lit(seed), F.lit(party), leaf_query(h), scale, keyed)).cast("long") if scale else F.lit(0).cast("long")
     joined = regions.join(counts, "part_id", "left").withColumn("cnt", F.coalesce("cnt", F.lit(0))).withColumn("noise", noise)
     return with_sizes(joined)
 
@@ -66,12 +69,22 @@ def fake_rows(sizes: DataFrame, rule: MatchRule, party: str) -> DataFrame:
     return every.select("part_id", rid.alias("rid"), *values, F.lit("fake").alias("kind"))
 
 
-def perturb(points: DataFrame, sizes: DataFrame, rule: MatchRule, seed: str = "42", party: str = "A") -> DataFrame:
-    """Columns part_id, rid, q1, ..., kind: real records in their region or the suppressed set, and fakes."""
+def suppression_cuts(points: DataFrame, sizes: DataFrame, seed: str = "42") -> DataFrame:
+    """Columns part_id, cut: the greatest (hash, rid) that is suppressed in each region that suppresses any."""
     down = F.broadcast(sizes.where("moved > 0").select("part_id", "cnt", "moved"))  # 2^h rows at most
-    gone = choose_suppressed(points.join(down, "part_id").select("part_id", "rid", "cnt", "moved"), ["part_id"], seed).select("rid", F.lit(True).alias("_gone"))
-    real = points.join(gone, "rid", "left").withColumn("part_id", F.when(F.col("_gone"), SUPPRESSED).otherwise(F.col("part_id")).cast("long"))
-    real = real.select("part_id", "rid", *rule.names, F.lit("real").alias("kind"))
+    gone = choose_suppressed(points.join(down, "part_id").select("part_id", "rid", "cnt", "moved"), ["part_id"], seed)
+    return gone.groupBy("part_id").agg(F.max(F.struct(suppression_key(seed, F.col("rid")).alias("h"), "rid")).alias("cut"))
+
+
+def perturb(points: DataFrame, sizes: DataFrame, rule: MatchRule, seed: str = "42", party: str = "A") -> DataFrame:
+    """Columns part_id, rid, q1, ..., kind: real records in their region or the suppressed set, and fakes.
+
+    What a region suppresses are its records up to a cut in the order of hashes; the cuts go to every task, and no record is shuffled.
+    """
+    cut = points.join(F.broadcast(suppression_cuts(points, sizes, seed)), "part_id", "left")  # 2^h rows at most
+    own = F.struct(suppression_key(seed, F.col("rid")).alias("h"), "rid")
+    part = F.when(F.col("cut").isNotNull() & (own <= F.col("cut")), SUPPRESSED).otherwise(F.col("part_id")).cast("long")
+    real = cut.select(part.alias("part_id"), "rid", *rule.names, F.lit("real").alias("kind"))
     return real.unionByName(fake_rows(sizes, rule, party))
 
 

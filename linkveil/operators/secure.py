@@ -1,21 +1,25 @@
 """Secure evaluation of record pairs in unknown pairs of regions.
 
 The protocol is a black box to the rest: an evaluator gets record pairs and gives those that satisfy the rule. The ideal
-one is a trusted stand-in that counts; the commutative and the homomorphic one run real arithmetic on small data.
+one is a trusted stand-in that counts; the commutative and the homomorphic one run the arithmetic of their protocols, both sides in
+one worker, to check and to cost them. Their keys and randomness are drawn afresh; the key sizes here are for tests, not for use.
 """
 
 from __future__ import annotations
 
 import hashlib
+import secrets
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from linkveil.functions.rules import MatchRule
-from linkveil.operators.blocking import WIDE, evals
+from linkveil.operators.blocking import BLOCK_KEYS, WIDE, block_sides, evals
+from linkveil.sources.profiles import ordered_ids
 
 # A published safe prime (1024 bits, RFC 2409, group 2) and its order's generator base.
 PRIME = int(
@@ -24,18 +28,9 @@ PRIME = int(
 
 
 def candidate_pairs(pairs: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchRule, block: int = 4096) -> DataFrame:
-    """Record pairs (columns rid_t, rid_v, t_q1, v_q1, ...) of pairs of regions.
-
-    Large regions are cut to blocks of records by a hash, and a pair of regions to pairs of blocks, so the work of one pair of
-    large regions spreads over many tasks.
-    """
-    blocks = lambda size: F.greatest(F.lit(1), F.ceil(F.col(size) / block)).cast("int")
-    cut = pairs.select("part_t", "part_v", blocks("size_t").alias("nt"), blocks("size_v").alias("nv"))
-    cut = cut.withColumn("bt", F.explode(F.sequence(F.lit(0), F.col("nt") - 1))).withColumn("bv", F.explode(F.sequence(F.lit(0), F.col("nv") - 1)))
-    side = lambda p, s: p.select(F.col("part_id").alias(f"part_{s}"), F.col("rid").alias(f"rid_{s}"), *[F.col(a.name).alias(f"{s}_{a.name}") for a in rule])
-    t = cut.join(side(pt, "t"), "part_t").where(F.pmod(F.xxhash64("rid_t"), F.col("nt")) == F.col("bt"))
-    v = side(pv, "v")
-    return t.join(v, "part_v").where(F.pmod(F.xxhash64("rid_v"), F.col("nv")) == F.col("bv")).drop("nt", "nv", "bt", "bv")
+    """Record pairs (columns part_t, part_v, rid_t, rid_v, t_q1, v_q1, ...) of pairs of regions, joined on pairs of blocks."""
+    t, v = block_sides(pairs, pt, pv, rule.names, block)
+    return t.join(v, BLOCK_KEYS).drop("block_t", "block_v")
 
 
 def _rule_on(rule: MatchRule) -> Column:
@@ -60,56 +55,38 @@ class IdealEvaluator:
         return {"exponentiations": 0, "bytes": 0}
 
 
-@dataclass(frozen=True)
-class CommutativeEvaluator:
-    """Equality on encrypted values: both parties raise hashed values to secret powers modulo a prime, in either order.
-
-    For categorical attributes and numeric ones with threshold 0; others are left to the rule. Two exponentiations a value.
-    """
-
-    key_a: int = 0x5DEECE66D1234567
-    key_b: int = 0x2545F4914F6CDD1D
-    name: str = "commutative"
-
-    def matches(self, candidates: DataFrame, rule: MatchRule) -> DataFrame:
-        names = [a.name for a in rule if not a.numeric or a.threshold == 0]
-        rest = MatchRule(tuple(a for a in rule if a.name not in names))
-        key_a, key_b = self.key_a | 1, self.key_b | 1
-
-        def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            known: dict[tuple, int] = {}
-
-            def seal(name: str, value, first: int, second: int) -> int:
-                k = (name, value, first)
-                if k not in known:
-                    h = pow(int.from_bytes(hashlib.sha256(f"{name}|{value}".encode()).digest(), "big"), 2, PRIME)
-                    known[k] = pow(pow(h, first, PRIME), second, PRIME)
-                return known[k]
-
-            for x in frames:
-                same = pd.Series(True, index=x.index)
-                for n in names:
-                    a = [seal(n, v, key_a, key_b) for v in x[f"t_{n}"]]
-                    b = [seal(n, v, key_b, key_a) for v in x[f"v_{n}"]]
-                    same &= [p == q for p, q in zip(a, b, strict=True)]
-                yield x[same]
-
-        found = candidates.mapInPandas(run, candidates.schema)
-        return (found.where(_rule_on(rest)) if len(rest) else found).select("rid_t", "rid_v")
-
-    def cost(self, rule: MatchRule) -> dict[str, int]:
-        return {"exponentiations": 4 * len(rule), "bytes": 4 * 128 * len(rule)}
+def random_prime(bits: int) -> int:
+    """A prime of so many bits, by 40 rounds of Miller and Rabin."""
+    while True:
+        n = secrets.randbits(bits) | 1 << (bits - 1) | 1
+        d, s = n - 1, 0
+        while d % 2 == 0:
+            d, s = d // 2, s + 1
+        for _ in range(40):
+            x = pow(secrets.randbelow(n - 3) + 2, d, n)
+            if x in (1, n - 1):
+                continue
+            for _ in range(s - 1):
+                x = x * x % n
+                if x == n - 1:
+                    break
+            else:
+                break
+        else:
+            return n
 
 
 class Paillier:
-    """Additively homomorphic encryption; keys from two given primes."""
+    """Additively homomorphic encryption; keys from two primes."""
 
     def __init__(self, p: int, q: int):
         self.n, self.n2 = p * q, (p * q) ** 2
         self.lam = (p - 1) * (q - 1)
         self.mu = pow(self.lam, -1, self.n)
 
-    def encrypt(self, m: int, r: int) -> int:
+    def encrypt(self, m: int, r: int | None = None) -> int:
+        """Of ``m`` with the randomness ``r``, fresh if none is given: equal values don't look equal."""
+        r = secrets.randbelow(self.n - 1) + 1 if r is None else r
         return (1 + (m % self.n) * self.n) * pow(r, self.n, self.n2) % self.n2
 
     def decrypt(self, c: int) -> int:
@@ -119,57 +96,109 @@ class Paillier:
     def add(self, a: int, b: int) -> int:
         return a * b % self.n2
 
+    def add_plain(self, a: int, m: int) -> int:
+        return a * (1 + (m % self.n) * self.n) % self.n2
+
     def scale(self, a: int, k: int) -> int:
-        return pow(a, k % self.n, self.n2)
+        return pow(a, k, self.n2)  # a negative power is one of the inverse
 
 
 @dataclass(frozen=True)
 class HomomorphicEvaluator:
     """Distances under additively homomorphic encryption.
 
-    One party sends encryptions of its value and square; the other forms the squared distance blinded by a random factor and
-    compared with the threshold by its sign. ``scale``: values are rounded to that many steps, then decided as the rule does.
+    One party sends encryptions of each record's value and square, each with randomness of its own; the other forms the squared
+    distance less the squared threshold, blinded by a random positive factor, whose sign the first one reads. ``scale``: values are
+    rounded to that many steps, then decided as the rule does. ``primes``: of the key, drawn afresh by default.
     """
 
-    p: int = 1000000000000000003
-    q: int = 1000000000000000009
     scale: int = 10_000_000
+    blind_bits: int = 40
+    primes: tuple[int, int] = field(default_factory=lambda: (random_prime(96), random_prime(97)), repr=False)
     name: str = "homomorphic"
 
     def matches(self, candidates: DataFrame, rule: MatchRule) -> DataFrame:
-        p, q, steps = self.p, self.q, self.scale
+        return self.decide(candidates, rule).select("rid_t", "rid_v")
+
+    def decide(self, candidates: DataFrame, rule: MatchRule) -> DataFrame:
+        primes, steps, blind_bits = self.primes, self.scale, self.blind_bits
         specs = [(a.name, a.numeric, a.threshold) for a in rule]
 
         def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            keys, sealed = Paillier(p, q), {}
+            keys = Paillier(*primes)
+            sent: dict[tuple, tuple[int, int]] = {}
 
-            def seal(m: int) -> int:
-                if m not in sealed:
-                    r = int.from_bytes(hashlib.sha256(str(m).encode()).digest()[:7], "big") | 1
-                    sealed[m] = keys.encrypt(m, r)
-                return sealed[m]
+            def of_record(name: str, rid: int, a: int) -> tuple[int, int]:
+                """What the first party sends for a record, once: its value, inverted, and its square."""
+                if (name, rid) not in sent:
+                    sent[name, rid] = pow(keys.encrypt(a), -1, keys.n2), keys.encrypt(a * a)
+                return sent[name, rid]
 
-            def near(t: float, v: float, numeric: bool, theta: float) -> bool:
+            def near(name: str, rid: int, t: float, v: float, numeric: bool, theta: float) -> bool:
                 a, b = (round(t * steps), round(v * steps)) if numeric else (int(t), int(v))
                 limit = round(theta * steps) if numeric else int(theta)
-                # Enc(a^2) * Enc(a)^(-2b) * Enc(b^2 - limit^2) = Enc((a - b)^2 - limit^2), blinded by a factor
-                c = keys.add(keys.add(seal(a * a), keys.scale(seal(a), -2 * b)), seal(b * b - limit * limit))
-                blind = 1 + int.from_bytes(hashlib.sha256(f"{a}|{b}".encode()).digest()[:2], "big")
-                return keys.decrypt(keys.scale(c, blind)) <= 0
+                minus, square = of_record(name, rid, a)
+                # the encryption of (a - b)^2 - limit^2
+                c = keys.add_plain(keys.add(square, keys.scale(minus, 2 * b)), b * b - limit * limit)
+                return keys.decrypt(keys.scale(c, 1 + secrets.randbits(blind_bits))) <= 0
 
             for x in frames:
+                sent.clear()  # bounded by a batch
                 ok = pd.Series(True, index=x.index)
                 for name, numeric, theta in specs:
                     at = x.index[ok]
-                    ok.loc[at] = [near(t, v, numeric, theta) for t, v in zip(x.loc[at, f"t_{name}"], x.loc[at, f"v_{name}"], strict=True)]
+                    ok.loc[at] = [near(name, i, t, v, numeric, theta) for i, t, v in zip(x.loc[at, "rid_t"], x.loc[at, f"t_{name}"], x.loc[at, f"v_{name}"], strict=True)]
                 yield x[ok]
 
-        return candidates.mapInPandas(run, candidates.schema).select("rid_t", "rid_v")
+        return candidates.mapInPandas(run, candidates.schema)
 
     def cost(self, rule: MatchRule) -> dict[str, int]:
         return {"exponentiations": 5 * len(rule), "bytes": 3 * 256 * len(rule)}
 
 
+@dataclass(frozen=True)
+class CommutativeEvaluator:
+    """Equality on encrypted values: both parties raise hashed values to secret powers modulo a prime, in either order.
+
+    For categorical attributes and numeric ones with threshold 0; the others go to ``distances``, another evaluator, so nothing is
+    decided in clear. Two exponentiations a value. Equal values of one party look equal, which is the protocol's leak.
+    """
+
+    key_a: int = field(default_factory=lambda: secrets.randbits(256) | 1, repr=False)
+    key_b: int = field(default_factory=lambda: secrets.randbits(256) | 1, repr=False)
+    distances: HomomorphicEvaluator = field(default_factory=HomomorphicEvaluator)
+    name: str = "commutative"
+
+    def matches(self, candidates: DataFrame, rule: MatchRule) -> DataFrame:
+        names = [a.name for a in rule if not a.numeric or a.threshold == 0]
+        rest = MatchRule(tuple(a for a in rule if a.name not in names))
+        key_a, key_b = self.key_a, self.key_b
+
+        def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            known: dict[tuple, int] = {}
+
+            def seal(name: str, value, first: int, second: int) -> int:
+                k = (name, value, first)
+                if k not in known:
+                    h = pow(int.from_bytes(hashlib.sha256(f"{name}|{value}".encode()).digest(), "big"), 2, PRIME)
+                    known[k] = pow(pow(h, first, PRIME), second, PRIME)
+                return known[k]
+
+            for x in frames:
+                same = pd.Series(True, index=x.index)
+                for n in names:
+                    a = [seal(n, v, key_a, key_b) for v in x[f"t_{n}"]]
+                    b = [seal(n, v, key_b, key_a) for v in x[f"v_{n}"]]
+                    same &= [p == q for p, q in zip(a, b, strict=True)]
+                yield x[same]
+
+        found = candidates.mapInPandas(run, candidates.schema) if names else candidates
+        return (self.distances.decide(found, rest) if len(rest) else found).select("rid_t", "rid_v")
+
+    def cost(self, rule: MatchRule) -> dict[str, int]:
+        return {"exponentiations": 4 * len(rule), "bytes": 4 * 128 * len(rule)}
+
+
 @dataclass(frozen=True)
 class CircuitCostModel:
     """Gates and bytes of a generic circuit for one evaluation; a model only."""
@@ -187,42 +216,49 @@ def secure_match(pairs: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchRule
     return (evaluator or IdealEvaluator()).matches(candidate_pairs(pairs, pt, pv, rule, block), rule)
 
 
-def granted_match(allocated: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchRule) -> DataFrame:
-    """Matches within the granted evaluations of each pair; a pair granted in part is evaluated in the order of hashed ids."""
-    whole = allocated.where((F.col("granted") > 0) & (F.col("granted") == evals()))
-    part = allocated.where((F.col("granted") > 0) & (F.col("granted") < evals()))
-    found = secure_match(whole, pt, pv, rule)
-    from pyspark.sql import Window
+def granted_match(allocated: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchRule, evaluator=None, block: int = 4096) -> DataFrame:
+    """Matches within the granted evaluations of each pair, by ``evaluator``.
 
-    order = Window.partitionBy("part_t", "part_v").orderBy(F.md5(F.col("rid_t").cast("string")), F.md5(F.col("rid_v").cast("string")))
-    # the boundary of a ranking is one pair of regions
-    some = candidate_pairs(part, pt, pv, rule).join(F.broadcast(part.select("part_t", "part_v", "granted")), ["part_t", "part_v"])
-    some = some.withColumn("_n", F.row_number().over(order)).where("_n <= granted").where(_rule_on(rule)).select("rid_t", "rid_v")
-    return found.unionByName(some)
+    A pair granted in part, the one at the boundary of the ranking, is evaluated in the order of hashed ids: so many whole records
+    of T as the grant covers, each against all of V, then one more against the first of V. Nothing beyond the grant is formed.
+    """
+    found = secure_match(allocated.where((F.col("granted") > 0) & (F.col("granted") == evals())), pt, pv, rule, evaluator, block)
+    boundary = allocated.where((F.col("granted") > 0) & (F.col("granted") < evals())).select("part_t", "part_v", "size_t", "size_v", "granted").take(2)
+    if not boundary:
+        return found
+    if len(boundary) > 1:
+        raise ValueError("more than one pair is granted in part")
+    part_t, part_v, _, size_v, granted = boundary[0]
+    whole, rest = divmod(granted, size_v)
+    schema = "part_t long, part_v long, size_t long, size_v long"
+    placed = lambda p, part: ordered_ids(p.where(F.col("part_id") == part).withColumns({"_rid": F.col("rid"), "_h": F.md5(F.col("rid").cast("string"))}).drop("rid"), ["_h", "_rid"]).withColumnRenamed("rid", "_n").withColumnRenamed("_rid", "rid")
+    own = placed(pt, part_t)
+    for t, v, size in ((own.where(F.col("_n") < whole), pv, (whole, size_v)), (own.where(F.col("_n") == whole), placed(pv, part_v).where(F.col("_n") < rest), (1, rest))):
+        if min(size):
+            one = allocated.sparkSession.createDataFrame([(part_t, part_v, *size)], schema)
+            found = found.unionByName(secure_match(one, t, v, rule, evaluator, block))
+    return found
 
 
 def invocations(pairs: DataFrame) -> Column:
     return F.sum(evals()).cast(WIDE)
 
 
-def session_matches(pairs: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchRule) -> DataFrame:
-    """One session for each pair of regions, by cogrouped pandas batches; small data, for protocols that need both sides."""
-    names = rule.names
-    side = lambda p, s: pairs.select("part_t", "part_v").join(p.withColumnRenamed("part_id", f"part_{s}"), f"part_{s}").select(F.concat_ws("|", "part_t", "part_v").alias(f"session_{s}"), "rid", *names)
-    t, v = side(pt, "t"), side(pv, "v")
+def session_matches(pairs: DataFrame, pt: DataFrame, pv: DataFrame, rule: MatchRule, block: int = 2048) -> DataFrame:
+    """One session for each pair of blocks of a pair of regions, by cogrouped pandas batches, for protocols that need both sides;
+    a session holds ``block`` records of a side or so, however large a region is."""
     specs = [(a.name, a.numeric, a.threshold) for a in rule]
+    t, v = block_sides(pairs, pt, pv, rule.names, block)
 
     def run(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
-        import numpy as np
-
         ok = np.ones((len(a), len(b)), bool)
         for name, numeric, theta in specs:
-            x, y = a[name].to_numpy()[:, None], b[name].to_numpy()[None]
+            x, y = a[f"t_{name}"].to_numpy()[:, None], b[f"v_{name}"].to_numpy()[None]
             ok &= (np.abs(x - y) if numeric else (x != y).astype(int)) <= theta
         i, j = np.nonzero(ok)
-        return pd.DataFrame({"rid_t": a["rid"].to_numpy()[i], "rid_v": b["rid"].to_numpy()[j]})
+        return pd.DataFrame({"rid_t": a["rid_t"].to_numpy()[i], "rid_v": b["rid_v"].to_numpy()[j]})
 
-    return t.groupBy("session_t").cogroup(v.groupBy("session_v")).applyInPandas(run, "rid_t long, rid_v long")
+    return t.groupBy(*BLOCK_KEYS).cogroup(v.groupBy(*BLOCK_KEYS)).applyInPandas(run, "rid_t long, rid_v long")
 
 
 __all__ = ["CircuitCostModel", "CommutativeEvaluator", "HomomorphicEvaluator", "IdealEvaluator", "Paillier", "candidate_pairs", "granted_match", "secure_match", "session_matches"]

@@ -162,7 +162,7 @@ def local_histograms(cells: list[tuple]) -> Histograms:
     return counts
 
 
-def kd_tree(rule: MatchRule, h: int, histograms: Histograms, scale: float | None, seed: str = "42", party: str = "A", exhausted_axis: str = "next", numeric_split: str = "mean") -> Tree:
+def kd_tree(rule: MatchRule, h: int, histograms: Histograms, scale: float | None, seed: str = "42", party: str = "A", exhausted_axis: str = "next", numeric_split: str = "mean", keyed: bool = False) -> Tree:
     """Split where the data suggest: numeric axes at the noisy mean, categorical ones at the noisy median.
 
     All nodes of a level are answered by one aggregation. ``scale`` is that of the Laplace noise of every answer (None:
@@ -172,7 +172,7 @@ def kd_tree(rule: MatchRule, h: int, histograms: Histograms, scale: float | None
     axis, split = [-1] * (1 << h), [0] * (1 << h)
 
     def noisy(value: float, kind: str, query: str) -> float:
-        value = value + (laplace_value(seed, party, query, scale) if scale else 0.0)
+        value = value + (laplace_value(seed, party, query, scale, keyed) if scale else 0.0)
         answers.append((query, kind, value, scale or 0.0))
         return value
 
@@ -209,12 +209,12 @@ def kd_tree(rule: MatchRule, h: int, histograms: Histograms, scale: float | None
     return Tree(rule, h, tuple(axis_), tuple(split_), tuple(answers))
 
 
-def adaptive_kd_tree(cells: DataFrame, rule: MatchRule, h: int, scale: float | None, seed: str = "42", party: str = "A", numeric_split: str = "mean", local_cells: int = 50_000) -> Tree:
+def adaptive_kd_tree(cells: DataFrame, rule: MatchRule, h: int, scale: float | None, seed: str = "42", party: str = "A", numeric_split: str = "mean", local_cells: int = 50_000, keyed: bool = False) -> Tree:
     """The kd-tree of a table of cells (c1, ..., cnt). Few cells (at most ``local_cells``, a bound of the public domain,
     counted here) come to the driver once; more are aggregated at each level."""
     few = cells.select(*rule.codes, "cnt").limit(local_cells + 1).collect()
     own = local_histograms([tuple(r) for r in few]) if len(few) <= local_cells else spark_histograms(cells, rule)
-    return kd_tree(rule, h, own, scale, seed, party, numeric_split=numeric_split)
+    return kd_tree(rule, h, own, scale, seed, party, numeric_split=numeric_split, keyed=keyed)
 
 
 def region_schema(rule: MatchRule) -> str:

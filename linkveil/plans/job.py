@@ -11,8 +11,9 @@ from linkveil.functions.noise import Accountant, bsp_sensitivity, kd_sensitivity
 from linkveil.functions.rules import MatchRule, with_codes
 from linkveil.operators import anonymity as kanon
 from linkveil.operators import blocking, perturb, ranking, secure, trees
-from linkveil.runtime import stage
+from linkveil.runtime import bounded_broadcast, stage
 
+PUBLIC_SEED = "42"
 METHODS = ("none", "bsp", "kd", "greedy", "lattice", "lattice_penalty", "median_cut")
 
 
@@ -38,6 +39,8 @@ class LinkageJob:
     eps: privacy budget of each party (None: no noise); k: least class size; suppressed: 'release' or 'withhold';
     heuristic and budget (a fraction of all record pairs; None: no limit); on_match: 'strip' (holders strip fakes from surely
     matching regions) or 'verify' (those pairs are evaluated too). One whole-domain region ('none') is pure secure evaluation.
+    keyed: draw noise by a keyed hash, whose key is ``seed`` and must then be a secret; without it, noise is reproducible by anyone
+    and for tests. discrete: geometric noise on the counts.
     """
 
     rule: MatchRule
@@ -49,9 +52,17 @@ class LinkageJob:
     heuristic: str = "H1"
     budget: float | None = None
     evaluator: object = secure.IdealEvaluator()
-    seed: str = "42"
+    seed: str = PUBLIC_SEED
     on_match: str = "strip"
     strategy: str = "bucketed"
+    keyed: bool = False
+    discrete: bool = False
+
+    def __post_init__(self):
+        if self.method not in METHODS:
+            raise ValueError(self.method)
+        if self.keyed and self.seed == PUBLIC_SEED:
+            raise ValueError("keyed noise needs a secret seed")
 
     def scale(self) -> float | None:
         if self.eps is None:
@@ -65,19 +76,20 @@ class LinkageJob:
         rows = with_codes(df.select("rid", *rule.names), rule)
         if self.method in ("none", "bsp", "kd"):
             if self.method == "kd":
-                tree = trees.adaptive_kd_tree(trees.cells(df, rule), rule, self.h, self.scale(), self.seed, party)
+                tree = trees.adaptive_kd_tree(trees.cells(df, rule), rule, self.h, self.scale(), self.seed, party, keyed=self.keyed)
             else:
                 tree = trees.bsp_tree(rule, self.h if self.method == "bsp" else 0)
             leaves = trees.leaf_table(spark, tree)
             placed = rows.withColumn("part_id", tree.leaf())
             scale = self.scale() if self.method != "none" else None
-            sizes = stage(perturb.noisy_counts(leaves, placed, tree.height, scale, self.seed, party), "sizes")
+            sizes = stage(perturb.noisy_counts(leaves, placed, tree.height, scale, self.seed, party, self.discrete, self.keyed), "sizes")
             points = perturb.perturb(placed, sizes, rule, self.seed, party) if scale else placed.select("part_id", "rid", *rule.names, F.lit("real").alias("kind"))
             return sizes, stage(points, "points"), tree
         counted = trees.cells(df, rule)
         if self.method == "median_cut":
             tree = kanon.median_cut(counted, rule, self.k)
-            placed = rows.withColumn("part_id", tree.leaf()).join(F.broadcast(trees.leaf_table(spark, tree)), "part_id")
+            leaves = tree.boxes()
+            placed = rows.withColumn("part_id", tree.leaf()).join(bounded_broadcast(trees.leaf_table(spark, tree), len(leaves), 100_000), "part_id")
         else:
             if self.method == "greedy":
                 levels, _ = kanon.greedy_full_domain(counted, rule, self.k)
@@ -98,8 +110,6 @@ class LinkageJob:
         return own
 
     def run(self, t: DataFrame, v: DataFrame) -> LinkageResult:
-        if self.method not in METHODS:
-            raise ValueError(self.method)
         accountant = self.account()
         rt, pt, tree_t = self.partition(t, "A")
         rv, pv, tree_v = self.partition(v, "B")
@@ -120,7 +130,8 @@ class LinkageJob:
         else:
             n, m = t.count(), v.count()
             ranked = ranking.rank(unknown, self.heuristic, self.rule, seed=self.seed)
-            found = secure.granted_match(ranking.allocate(ranked, ranking.budget_pairs(self.budget, n, m)), pt, pv, self.rule)
+            granted = stage(ranking.allocate(ranked, ranking.budget_pairs(self.budget, n, m)).where("granted > 0"), "granted")
+            found = secure.granted_match(granted, pt, pv, self.rule, self.evaluator)
         matches = blocking.expand_matches(pairs, pt, pv).unionByName(found)
         views = None
         if self.eps is not None:
