@@ -40,16 +40,21 @@ def precision(found: DataFrame, truth: DataFrame) -> DataFrame:
 
 
 def curve(prefix: DataFrame, grid: DataFrame, by: list[str], start: Column, truth: Column) -> DataFrame:
-    """Recall at each budget of ``grid`` (by..., budget, cap) from running sums (by..., upto, hits_upto, evals, hits).
+    """Recall at each budget of ``grid`` (by..., budget, cap) from running sums (by..., evals, hits, upto, hits_upto).
 
-    The last pair within the cap counts in full, the next one pro rata. ``start``: matches known without evaluation.
+    A budget is reached within one pair of regions, so a budget meets one row of the running sums; pairs before it count in full, it
+    counts pro rata. ``start``: matches known without evaluation. ``grid`` is small and goes to every task.
     """
-    joined = grid.alias("g").join(prefix.alias("p"), [F.col(f"g.{c}") == F.col(f"p.{c}") for c in by], "left")
-    before = F.col("p.upto") - F.col("p.evals")
-    share = F.greatest(F.lit(0.0), F.least(F.lit(1.0), (F.col("g.cap") - before).cast("double") / F.col("p.evals").cast("double")))
-    got = F.coalesce(F.sum(F.col("p.hits").cast("double") * share), F.lit(0.0))
-    grouped = joined.groupBy(*[F.col(f"g.{c}").alias(c) for c in by], F.col("g.budget").alias("budget"), start.alias("known"), truth.alias("truth")).agg(got.alias("hit"))
-    return grouped.select(*by, "budget", recall(F.col("hit"), F.col("truth")).alias("recall_smc"), recall(F.col("hit") + F.col("known"), F.col("truth")).alias("recall_total"))
+    below = F.col("p.upto") - F.col("p.evals")
+    hit = (F.col("g.cap") > below) & (F.col("g.cap") <= F.col("p.upto")) & (F.col("p.evals") > 0)
+    at = prefix.alias("p").join(F.broadcast(grid.select(*by, "budget", "cap")).alias("g"), [*[F.col(f"g.{c}") == F.col(f"p.{c}") for c in by], hit])
+    share = (F.col("g.cap") - below).cast("double") / F.col("p.evals").cast("double")
+    got = F.col("p.hits_upto").cast("double") - F.col("p.hits").cast("double") * (1 - share)
+    reached = at.select(*[F.col(f"g.{c}").alias(c) for c in by], "budget", got.alias("_hit"))
+    ends = prefix.groupBy(*by).agg(F.max("upto").alias("_end"), F.sum("hits").cast("double").alias("_all"))
+    joined = grid.join(reached, [*by, "budget"], "left").join(ends, by, "left").alias("g")
+    value = F.when(F.col("cap") <= 0, 0.0).when(F.col("cap") > F.coalesce("_end", F.lit(0)), F.coalesce("_all", F.lit(0.0))).otherwise(F.coalesce("_hit", F.lit(0.0)))
+    return joined.select(*by, "budget", recall(value, truth).alias("recall_smc"), recall(value + start, truth).alias("recall_total"))
 
 
 def auc(points: DataFrame, by: list[str], x: str = "budget", y: str = "recall_total") -> DataFrame:

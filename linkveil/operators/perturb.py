@@ -43,17 +43,25 @@ def suppression_key(seed: str, rid: Column) -> Column:
     return F.md5(F.concat_ws("|", F.lit(seed), F.lit("sup"), rid.cast("string")))
 
 
+def hash_share(seed: str, rid: Column) -> Column:
+    """Where the hash of a record lies between 0 and 1."""
+    return F.conv(F.substring(suppression_key(seed, rid), 1, 13), 16, 10).cast("double") / float(1 << 52)
+
+
+def hash_bound() -> Column:
+    """The share of hashes that holds the ``moved`` least of ``cnt``: eight standard deviations above what is expected."""
+    return (F.col("moved") + 8 * F.sqrt(F.col("moved")) + 40) / F.col("cnt")
+
+
 def choose_suppressed(candidates: DataFrame, keys: list[str], seed: str = "42") -> DataFrame:
     """Of rows (keys..., rid, cnt, moved): for each value of ``keys`` the ``moved`` rows of smallest hash.
 
     Only rows whose hash lies below a bound are ranked, so the window sees about ``moved`` rows of a region and not all of
-    them. The bound is eight standard deviations above the expected need; the query fails should a region still come up short.
+    them. The query fails should a region still come up short.
     """
-    hashed = candidates.withColumn("_h", suppression_key(seed, F.col("rid")))
-    share = F.conv(F.substring("_h", 1, 13), 16, 10).cast("double") / float(1 << 52)
-    bound = (F.col("moved") + 8 * F.sqrt(F.col("moved")) + 40) / F.col("cnt")
     order = Window.partitionBy(*keys).orderBy("_h", "rid")
-    ranked = hashed.where(share < bound).withColumns({"_n": F.row_number().over(order), "_m": F.count("*").over(Window.partitionBy(*keys))})
+    near = candidates.where(hash_share(seed, F.col("rid")) < hash_bound()).withColumn("_h", suppression_key(seed, F.col("rid")))
+    ranked = near.withColumns({"_n": F.row_number().over(order), "_m": F.count("*").over(Window.partitionBy(*keys))})
     enough = F.when(F.col("_m") < F.col("moved"), F.raise_error(F.lit("too few candidates to suppress"))).otherwise(F.col("_n") <= F.col("moved"))
     return ranked.where(enough).drop("_h", "_n", "_m")
 

@@ -71,17 +71,18 @@ def budget_pairs(fraction: float, n: int, m: int) -> int:
     return floor(fraction * n * m + 1e-6)
 
 
-def running_sums(ranked: DataFrame, values: dict[str, Column]) -> DataFrame:
-    """Adds sums over all rows up to each one in the order of evaluation, without one window over all rows.
+def running_sums(ranked: DataFrame, values: dict[str, Column], by: list[str] = ()) -> DataFrame:
+    """Adds sums over all rows (of one value of ``by``) up to each one in the order of evaluation, without one window over all rows.
 
     Two passes: rows are dealt by ranges of the order and summed up within each range; totals of the ranges before are added.
     """
-    dealt = stage(ranked.withColumns({f"_{k}": v for k, v in values.items()}).repartitionByRange(*ORDER).withColumn("_part", F.spark_partition_id()), "ranked")
-    totals = dealt.groupBy("_part").agg(*[F.sum(f"_{k}").alias(f"_b_{k}") for k in values])  # a row a partition
-    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
-    bases = totals.select("_part", *[F.coalesce(F.sum(f"_b_{k}").over(before), F.lit(0)).alias(f"_b_{k}") for k in values])
-    within = Window.partitionBy("_part").orderBy(*ORDER).rowsBetween(Window.unboundedPreceding, 0)
-    joined = dealt.join(F.broadcast(bases), "_part")
+    by = list(by)
+    dealt = stage(ranked.withColumns({f"_{k}": v for k, v in values.items()}).repartitionByRange(*by, *ORDER).withColumn("_part", F.spark_partition_id()), "ranked")
+    totals = dealt.groupBy("_part", *by).agg(*[F.sum(f"_{k}").alias(f"_b_{k}") for k in values])  # few rows a partition
+    before = Window.partitionBy(*by).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    bases = totals.select("_part", *by, *[F.coalesce(F.sum(f"_b_{k}").over(before), F.lit(0)).alias(f"_b_{k}") for k in values])
+    within = Window.partitionBy("_part", *by).orderBy(*ORDER).rowsBetween(Window.unboundedPreceding, 0)
+    joined = dealt.join(F.broadcast(bases), ["_part", *by])
     summed = joined.withColumns({k: (F.sum(f"_{k}").over(within) + F.col(f"_b_{k}")).cast(WIDE) for k in values})
     return summed.drop("_part", *[f"_{k}" for k in values], *[f"_b_{k}" for k in values])
 

@@ -11,13 +11,15 @@ from linkveil.operators.joins import match_join
 from linkveil.plans.job import LinkageJob
 from linkveil.plans.sweep import Config, Sweep, sweep
 from linkveil.plans.sweep import measures as sweep_measures
+from linkveil.runtime import stage, staged_once
 from linkveil.sources.profiles import parties
 
 EPS, HEIGHT = 0.1, 8
 EPS_GRID = (0.01, 0.02, 0.05, 0.1, 0.2, 0.5, 1.0)
 HEIGHTS = tuple(range(1, 16))
 K_GRID = (32, 64, 128, 256, 512, 1024, 2048, 4096)
-K_SHARE = 0.0216  # of a party's records: the default class size at other table sizes
+K_OF = 95_014  # records of a party for which the grid is stated; at other sizes the shares are kept
+K_SHARE = 0.0216  # of a party's records: the default class size
 SIZES = tuple(range(1, 11))
 BUDGETS = tuple(round(0.005 * i, 3) for i in range(41))
 
@@ -28,6 +30,12 @@ def default_k(spark: SparkSession, sf_dir: str) -> int:
     return max(2, round(K_SHARE * parties(spark, sf_dir, "L")[0].count()))
 
 
+def k_grid(spark: SparkSession, sf_dir: str) -> dict[int, int]:
+    """The class size that has, in these tables, the share of a party's records that each point of the grid stands for."""
+    n = parties(spark, sf_dir, "L")[0].count()
+    return {k: max(2, round(k / K_OF * n)) for k in K_GRID}
+
+
 def _numbered(makers) -> list[Config]:
     return [Config(key=i, **x) for i, x in enumerate(makers)]
 
@@ -43,22 +51,32 @@ def _policies(df: DataFrame, *names: str) -> DataFrame:
     return one.unionByName(two)
 
 
+def _measured(spark: SparkSession, sf_dir: str, name: str, configs: list[Config], d: int | None = None) -> DataFrame:
+    """The measures of a sweep, which several experiments read."""
+    return staged_once(spark, f"measures_{name}", (sf_dir,), lambda: sweep_measures(sweep(spark, sf_dir, configs, d=d)))
+
+
+def _vs_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    grid = k_grid(spark, sf_dir)
+    made = [(point, {"method": m, "k": k}) for point, k in grid.items() for m in ("greedy", "lattice", "lattice_penalty", "median_cut")]
+    got = _measured(spark, sf_dir, "k", _numbered([c for _, c in made]))
+    return got.join(F.broadcast(spark.createDataFrame([(i, point) for i, (point, _) in enumerate(made)], "key int, point int")), "key")
+
+
 def rr_vs_k(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Reduction ratio by class size for the greedy, lattice and median-cut methods."""
-    n = parties(spark, sf_dir, "L")[0].count()
-    got = sweep_measures(sweep(spark, sf_dir, _numbered([{"method": m, "k": k} for k in K_GRID if k <= n // 4 for m in ("greedy", "lattice", "median_cut")])))
-    return got.select("method", "k", r6("rr_no").alias("rr"), "regions_t", "regions_v")
+    """Reduction ratio by class size for the greedy, lattice and median-cut methods; ``point`` is the class size in a party of K_OF
+    records, ``k`` the one of equal share here."""
+    return _vs_k(spark, sf_dir).where("method != 'lattice_penalty'").select("method", "point", "k", r6("rr_no").alias("rr"), "regions_t", "regions_v")
 
 
 def lattice_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Height and penalty choice of the lattice entry by class size, and whether the parties choose alike."""
-    n = parties(spark, sf_dir, "L")[0].count()
-    got = sweep_measures(sweep(spark, sf_dir, _numbered([{"method": m, "k": k} for k in K_GRID if k <= n // 4 for m in ("lattice", "lattice_penalty")])))
-    return got.select("method", "k", r6("rr_no").alias("rr"), "levels_t", "levels_v", (F.col("levels_t") == F.col("levels_v")).alias("same_levels"))
+    got = _vs_k(spark, sf_dir).where("method in ('lattice', 'lattice_penalty')")
+    return got.select("method", "point", "k", r6("rr_no").alias("rr"), "levels_t", "levels_v", (F.col("levels_t") == F.col("levels_v")).alias("same_levels"))
 
 
 def _vs_eps(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep_measures(sweep(spark, sf_dir, _dp([{"eps": e, "h": HEIGHT} for e in EPS_GRID])))
+    return _measured(spark, sf_dir, "eps", _dp([{"eps": e, "h": HEIGHT} for e in EPS_GRID]))
 
 
 def rr_vs_eps(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -71,7 +89,7 @@ def recall_vs_eps(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _vs_height(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep_measures(sweep(spark, sf_dir, _dp([{"eps": EPS, "h": h} for h in HEIGHTS])))
+    return _measured(spark, sf_dir, "height", _dp([{"eps": EPS, "h": h} for h in HEIGHTS]))
 
 
 def rr_vs_height(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -82,10 +100,10 @@ def recall_vs_height(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _vs_height(spark, sf_dir).select("method", "h", r6("max_recall_no").alias("max_recall"), F.round(1 - F.col("max_recall_no"), 6).alias("recall_loss"))
 
 
-def _vs_size(spark: SparkSession, sf_dir: str, eps: float | None = EPS) -> DataFrame:
-    k = default_k(spark, sf_dir) // 10 or 2  # fixed, and small enough for the smallest size
-    made = [{"method": m, "eps": eps, "h": HEIGHT, "tenths": i} for i in SIZES for m in ("bsp", "kd")]
-    return sweep_measures(sweep(spark, sf_dir, _numbered(made + [{"method": "median_cut", "k": k, "tenths": i} for i in SIZES])))
+def _vs_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    k = max(2, default_k(spark, sf_dir) // 10)  # fixed, and small enough for the smallest size
+    made = [{"method": m, "eps": EPS, "h": HEIGHT, "tenths": i} for i in SIZES for m in ("bsp", "kd")]
+    return _measured(spark, sf_dir, "size", _numbered(made + [{"method": "median_cut", "k": k, "tenths": i} for i in SIZES]))
 
 
 def rr_vs_size(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -99,7 +117,7 @@ def recall_vs_size(spark: SparkSession, sf_dir: str) -> DataFrame:
 def storage_vs_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bytes of party A's index by size of the table, with and without its suppressed set, next to the one without noise."""
     noisy = _vs_size(spark, sf_dir).where("method != 'median_cut'")
-    exact = sweep_measures(sweep(spark, sf_dir, _numbered([{"method": m, "h": HEIGHT, "tenths": i} for i in SIZES for m in ("bsp", "kd")])))
+    exact = _measured(spark, sf_dir, "size_exact", _numbered([{"method": m, "h": HEIGHT, "tenths": i} for i in SIZES for m in ("bsp", "kd")]))
     nodes = 2 * F.col("regions_t") - 1
     rows = [("withhold", noisy, F.col("size_t")), ("release", noisy, F.col("size_t") + F.col("supp_t")), ("no_noise", exact, F.col("size_t"))]
     out = None
@@ -113,7 +131,7 @@ def attributes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One to five attributes in their fixed order, at the default parameters."""
     k, out = default_k(spark, sf_dir), None
     for d in range(1, 6):
-        got = sweep_measures(sweep(spark, sf_dir, _numbered([{"method": "bsp", "eps": EPS, "h": HEIGHT}, {"method": "kd", "eps": EPS, "h": HEIGHT}, {"method": "median_cut", "k": k}]), d=d))
+        got = _measured(spark, sf_dir, f"attributes_{d}", _numbered([{"method": "bsp", "eps": EPS, "h": HEIGHT}, {"method": "kd", "eps": EPS, "h": HEIGHT}, {"method": "median_cut", "k": k}]), d)
         one = got.select("method", F.lit(d).alias("attributes"), r6("rr_no"), r6("rr_with"), r6("max_recall_no"))
         out = one if out is None else out.unionByName(one)
     return out
@@ -138,24 +156,27 @@ def series_configs(spark: SparkSession, sf_dir: str) -> list[Config]:
 
 
 def ranked_pairs(s: Sweep) -> DataFrame:
-    """Unknown pairs of every configuration and policy under every heuristic: series, heuristic, key1, key2, part_t, part_v, evals, hits."""
+    """Unknown pairs of every configuration and policy under every heuristic: series, heuristic, key1, key2, part_t, part_v, evals, hits.
+
+    Where suppressed sets are released, their pairs hold the matches that their own records have.
+    """
     boxes = [c for c in s.pairs.columns if c[:2] in ("lo", "hi")]
-    base = s.pairs.where("label = 'U'").join(s.hits, ["key", "part_t", "part_v"], "left")
-    base = base.select("key", "part_t", "part_v", "size_t", "size_v", *boxes, F.coalesce("hits", F.lit(0).cast(WIDE)).alias("hits"))
-    withheld = base.withColumn("policy", F.lit("withhold"))
+    ids = ["key", "part_t", "part_v"]
+    base = s.pairs.where("label = 'U'").select(*ids, "size_t", "size_v", *boxes)
+    withheld = base.join(s.hits, ids, "left").withColumn("policy", F.lit("withhold"))
     noisy = [c.key for c in s.configs if c.eps is not None]
     sets = s.sizes.where(F.col("key").isin(noisy)).groupBy("key", "party").agg(F.sum(F.col("moved") + F.col("deficit")).alias("size")).withColumn("part_id", F.lit(-1).cast("long"))
     every = s.sizes.where(F.col("key").isin(noisy)).where("size > 0").select("key", "party", "part_id", "size").unionByName(sets.select("key", "party", "part_id", "size"))
     t = every.where("party = 'A'").select("key", F.col("part_id").alias("part_t"), F.col("size").alias("size_t"))
     v = every.where("party = 'B'").select("key", F.col("part_id").alias("part_v"), F.col("size").alias("size_v"))
-    extra = t.join(F.broadcast(v.where("part_v < 0")), "key").unionByName(t.where("part_t < 0").join(v.where("part_v >= 0"), "key"))
-    # matches of suppressed records: what the cells of all records give beyond those of the released ones
-    extra = extra.where("size_t > 0 and size_v > 0").withColumn("policy", F.lit("release")).withColumn("hits", F.lit(0).cast(WIDE))
-    lost = s.totals.join(s.hits.groupBy("key").agg(F.sum("hits").alias("k")), "key").select("key", (F.col("truth") - F.col("k")).alias("lost"))
-    weight = extra.withColumn("_w", F.sum(blocking.evals()).over(Window.partitionBy("key")))
-    extra = weight.join(lost, "key").withColumn("hits", (F.col("lost") * (F.col("size_t").cast("double") * F.col("size_v")) / F.col("_w").cast("double")).cast("decimal(38,6)")).drop("_w", "lost")
-    release = base.where(F.col("key").isin(noisy)).withColumn("policy", F.lit("release")).unionByName(extra, allowMissingColumns=True)
-    both = withheld.withColumn("hits", F.col("hits").cast("decimal(38,6)")).unionByName(release.withColumn("hits", F.col("hits").cast("decimal(38,6)")))
+    extra = t.join(F.broadcast(v.where("part_v < 0")), "key").unionByName(t.where("part_t < 0").join(v.where("part_v >= 0"), "key")).where("size_t > 0 and size_v > 0")
+    cell = lambda df, party: df.where(F.col("party") == party).select("key", "part_id", *s.rule.codes, "n")
+    moved, kept = s.gone, s.kept.where(F.col("key").isin(noisy))
+    of_t = blocking.cell_matches(cell(moved, "A"), cell(kept.unionByName(moved), "B"), s.rule, ["key"])
+    lost = of_t.unionByName(blocking.cell_matches(cell(kept, "A"), cell(moved, "B"), s.rule, ["key"]))
+    release = base.where(F.col("key").isin(noisy)).join(s.hits, ids, "left").unionByName(extra.join(lost, ids, "left"), allowMissingColumns=True).withColumn("policy", F.lit("release"))
+    both = withheld.unionByName(release).withColumn("hits", F.coalesce("hits", F.lit(0).cast(WIDE)))
+    both = stage(both, "series_pairs")
     out = None
     for h in ranking.HEURISTICS:
         one = ranking.rank(both, h, s.rule, by=["key", "policy"]).withColumn("heuristic", F.lit(h))
@@ -163,22 +184,25 @@ def ranked_pairs(s: Sweep) -> DataFrame:
     return out.select("key", "policy", "heuristic", "key1", "key2", "part_t", "part_v", blocking.evals().alias("evals"), "hits")
 
 
-def heuristics(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Recall by budget for every method and heuristic, all series in one plan.
+SERIES = ["key", "policy", "heuristic"]
 
-    Matches of suppressed records are spread over the suppressed pairs by their evaluations, as their order within a pair isn't known.
-    """
+
+def _heuristics(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = sweep(spark, sf_dir, series_configs(spark, sf_dir))
-    order = Window.partitionBy("key", "policy", "heuristic").orderBy(*ranking.ORDER).rowsBetween(Window.unboundedPreceding, 0)
-    prefix = ranked_pairs(s).withColumn("upto", F.sum("evals").over(order).cast(WIDE))
+    prefix = stage(ranking.running_sums(ranked_pairs(s), {"upto": F.col("evals"), "hits_upto": F.col("hits")}, SERIES), "prefix")
     grid = spark.createDataFrame([(b,) for b in BUDGETS], "budget double")
     sure = s.hits.join(s.pairs.where("label = 'M'").select("key", "part_t", "part_v"), ["key", "part_t", "part_v"]).groupBy("key").agg(F.sum("hits").cast("double").alias("known"))
-    series = prefix.select("key", "policy", "heuristic").distinct().join(s.totals, "key").join(sure, "key", "left").fillna(0.0, ["known"])
-    cap = F.floor(F.col("budget") * F.col("n").cast("double") * F.col("m").cast("double")).cast(WIDE)
-    asked = series.crossJoin(F.broadcast(grid)).withColumn("cap", cap)
-    points = measures.curve(prefix, asked, ["key", "policy", "heuristic"], F.col("g.known"), F.col("g.truth").cast("double"))
+    series = prefix.select(*SERIES).distinct().join(s.totals, "key").join(sure, "key", "left").fillna(0.0, ["known"])
+    cap = F.floor(F.col("budget") * F.col("n").cast("double") * F.col("m").cast("double") + 1e-6).cast(WIDE)
+    asked = stage(series.crossJoin(F.broadcast(grid)).withColumn("cap", cap), "asked")  # series by budgets
+    points = measures.curve(prefix, asked, SERIES, F.col("g.known"), F.col("g.truth").cast("double"))
     names = spark.createDataFrame([(c.key, c.method) for c in s.configs], "key int, method string")
-    return points.join(F.broadcast(names), "key").select("method", F.when(F.col("method").isin("bsp", "kd"), F.col("policy")).otherwise("none").alias("suppressed"), "heuristic", "budget", *[F.round(F.least(F.lit(1.0), F.col(c)), 6).alias(c) for c in ("recall_smc", "recall_total")])
+    return points.join(F.broadcast(names), "key").select("method", F.when(F.col("method").isin("bsp", "kd"), F.col("policy")).otherwise("none").alias("suppressed"), "heuristic", "budget", r6("recall_smc"), r6("recall_total"))
+
+
+def heuristics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Recall by budget for every method and heuristic, all series in one plan."""
+    return staged_once(spark, "curves", (sf_dir,), lambda: _heuristics(spark, sf_dir))
 
 
 def heuristic_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -201,18 +225,44 @@ def series_crossover(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def compare_baselines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Three phases against secure evaluation alone and sanitised data alone: cost, precision, recall on profile C."""
+    """Three phases against secure evaluation alone, sanitised data alone, noisy and hashed values: cost, precision, recall on profile
+    C, where answers are record pairs, and on profile L, where they are counted by cell."""
     t, v, rule = parties(spark, sf_dir, "C")
     truth, cost = baselines.pure_smc(t, v, rule)
+    truth = stage(truth, "truth")
     n, m, total = (int(x) for x in cost.first())
-    run = LinkageJob(rule, "bsp", eps=EPS, h=4).run(t, v)
-    withheld = LinkageJob(rule, "bsp", eps=EPS, h=4, suppressed="withhold").run(t, v)
-    smc = lambda r: int(measures.secure_evaluations(r.pairs).first()[0])
-    rows = [("three_phase_release", run.matches, smc(run)), ("three_phase_withhold", withheld.matches, smc(withheld)), ("pure_secure", truth, total), ("noisy_values", baselines.noisy_value_match(t, v, rule, 1.0), 0), ("hashed_values", baselines.hashed_equijoin(t, v, rule), 0)]
+    rows = [("pure_secure", truth, total), ("noisy_values", baselines.noisy_value_match(t, v, rule, 1.0), 0), ("hashed_values", baselines.hashed_equijoin(t, v, rule), 0)]
+    for policy in ("release", "withhold"):
+        run = LinkageJob(rule, "bsp", eps=EPS, h=4, suppressed=policy).run(t, v)
+        rows.append((f"three_phase_{policy}", run.matches, int(measures.secure_evaluations(run.pairs).first()[0])))
+    run = LinkageJob(rule, "bsp", h=4).run(t, v)
+    for decide in ("centre", "optimistic", "pessimistic"):
+        claimed = baselines.sanitised_match(run.pairs, rule, decide).where("claimed").withColumn("label", F.lit("M"))
+        rows.append((f"sanitised_{decide}", blocking.expand_matches(claimed, run.points_t, run.points_v), 0))
     out = None
     for name, found, work in rows:
-        one = measures.precision(found, truth).select(F.lit(name).alias("method"), F.lit(work).cast("long").alias("secure_evaluations"), F.round(1 - F.lit(work / total), 6).alias("rr"), r6("precision"), r6("recall"))
+        one = measures.precision(found, truth).select(F.lit("C").alias("profile"), F.lit(name).alias("method"), F.lit(work).cast("long").alias("secure_evaluations"), F.round(1 - F.lit(work / total), 6).alias("rr"), r6("precision"), r6("recall"))
         out = one if out is None else out.unionByName(one)
+    return out.unionByName(_baselines_by_cell(spark, sf_dir))
+
+
+def _baselines_by_cell(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same on profile L from counts by cell, for all partition methods."""
+    s = sweep(spark, sf_dir, series_configs(spark, sf_dir))
+    names = spark.createDataFrame([(c.key, c.method) for c in s.configs], "key int, method string")
+    got = stage(sweep_measures(s), "measures")
+    row = lambda df, method, work, rr, precision, recall: df.select(F.lit("L").alias("profile"), method.alias("method"), work.cast("long").alias("secure_evaluations"), F.round(rr, 6).alias("rr"), F.round(precision, 6).alias("precision"), F.round(recall, 6).alias("recall"))
+    one, none = F.lit(1.0), F.lit(0)
+    total = F.col("n").cast("double") * F.col("m").cast("double")
+    out = row(got.limit(1), F.lit("pure_secure"), total, none, one, one)
+    out = out.unionByName(row(got, F.concat(F.col("method"), F.lit("_withhold")), F.col("smc_no"), F.col("rr_no"), one, F.col("max_recall_no")))
+    out = out.unionByName(row(got.where("eps is not null"), F.concat(F.col("method"), F.lit("_release")), F.col("smc_with"), F.col("rr_with"), one, one))
+    known = s.pairs.join(s.hits, ["key", "part_t", "part_v"], "left").join(s.totals.select("key", "truth"), "key").join(F.broadcast(names), "key")
+    for decide in ("centre", "optimistic", "pessimistic"):
+        claimed = baselines.sanitised_match(known, s.rule, decide).where("claimed")
+        sums = claimed.groupBy("key", "method", "truth").agg(F.sum(blocking.evals()).cast("double").alias("all"), F.sum(F.coalesce("hits", F.lit(0))).cast("double").alias("right"))
+        sums = names.join(s.totals.select("key", "truth"), "key").join(sums.drop("method", "truth"), "key", "left").fillna(0.0, ["all", "right"])
+        out = out.unionByName(row(sums, F.concat(F.col("method"), F.lit(f"_sanitised_{decide}")), none, one, measures.recall(F.col("right"), F.col("all")), measures.recall(F.col("right"), F.col("truth"))))
     return out
 
 

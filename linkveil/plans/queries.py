@@ -505,7 +505,7 @@ def _curve(spark, sf_dir):
     t, v, _ = parties(spark, sf_dir, "L")
     hits = bsp_true_matches_per_pair(spark, sf_dir)
     ranked = ranking.rank(pairs.where("label = 'U' and size_t > 0 and size_v > 0"), "H1", rule).join(hits, ["part_t", "part_v"], "left").fillna(0, ["hits"])
-    prefix = ranking.running_sums(ranked, {"upto": blocking.evals()}).select(F.lit(0).alias("s"), blocking.evals().alias("evals"), "hits", "upto")
+    prefix = ranking.running_sums(ranked, {"upto": blocking.evals(), "hits_upto": F.col("hits")}).select(F.lit(0).alias("s"), blocking.evals().alias("evals"), "hits", "upto", "hits_upto")
     sizes = t.agg(F.count("*").alias("n")).crossJoin(v.agg(F.count("*").alias("m"))).crossJoin(hits.agg(F.sum("hits").alias("truth")))
     grid = spark.createDataFrame([(b,) for b in GRID], "budget double").crossJoin(F.broadcast(sizes)).withColumns({"s": F.lit(0), "cap": F.floor(F.col("budget") * F.col("n") * F.col("m"))})
     return measures.curve(prefix, grid, ["s"], F.lit(0.0), F.col("g.truth").cast("double"))

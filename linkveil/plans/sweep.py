@@ -8,11 +8,13 @@ not 30. Only the choice of suppressed records looks at records.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from math import prod
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from linkveil.functions.hierarchy import width
 from linkveil.functions.noise import kd_overlap, kd_sensitivity, laplace
 from linkveil.functions.rules import MatchRule, with_codes
 from linkveil.operators import anonymity as kanon
@@ -22,6 +24,7 @@ from linkveil.runtime import stage
 from linkveil.sources.profiles import SEED, bucket, parties
 
 SIDES = {"A": "t", "B": "v"}
+LOCAL_CELLS = 50_000  # of a public domain whose cells come to the driver; larger ones stay in Spark
 TREES = ("bsp", "kd")
 
 
@@ -46,6 +49,7 @@ class Sweep:
     configs: list[Config]
     sizes: DataFrame  # key, party, part_id, boxes, cnt, noise, size, moved, deficit
     kept: DataFrame  # key, party, part_id, c1, ..., n: real records that are released, by cell
+    gone: DataFrame  # the same of those that are suppressed, with part_id -1
     pairs: DataFrame  # key, part_t, part_v, size_t, size_v, boxes, label (N left out)
     hits: DataFrame  # key, part_t, part_v, hits among released records
     totals: DataFrame  # key, n, m, truth
@@ -60,66 +64,94 @@ def records(spark: SparkSession, sf_dir: str, name: str, d: int | None) -> tuple
     return coded.select("party", "rid", "tenth", *rule.codes), rule
 
 
-def _partition(c: Config, rule: MatchRule, local: list[tuple], known: dict, party: str):
-    """The part_id of cells under a configuration: a tree, or levels of a full-domain generalisation. The cells are on the
-    driver, as the public domain bounds them."""
+def _partition(c: Config, rule: MatchRule, cells: list[tuple] | DataFrame, known: dict, party: str):
+    """The part_id of cells under a configuration: a tree, or levels of a full-domain generalisation. Cells are on the driver if the
+    public domain is small, else every level or round is an aggregation of them."""
+    local = isinstance(cells, list)
     if c.method == "bsp":
         return trees.bsp_tree(rule, c.h), ""
     if c.method == "kd":
-        return trees.kd_tree(rule, c.h, trees.local_histograms(local), c.scale(rule), party=party), ""
+        counts = trees.local_histograms(cells) if local else trees.spark_histograms(cells, rule)
+        return trees.kd_tree(rule, c.h, counts, c.scale(rule), party=party), ""
     if c.method == "median_cut":
-        return kanon.median_cut(local, rule, c.k), ""
-    if "lattice" not in known:
-        known["lattice"] = kanon.LocalLattice(local, rule)
-    own = known["lattice"]
-    levels = own.greedy(c.k) if c.method == "greedy" else own.choose(c.k, "penalty" if c.method == "lattice_penalty" else "height")
+        return kanon.median_cut(cells, rule, c.k, 0), ""
+    choice = "penalty" if c.method == "lattice_penalty" else "height"
+    if local:
+        if "lattice" not in known:
+            known["lattice"] = kanon.LocalLattice(cells, rule)
+        own = known["lattice"]
+        levels = own.greedy(c.k) if c.method == "greedy" else own.choose(c.k, choice)
+    else:
+        levels = kanon.greedy_full_domain(cells, rule, c.k)[0] if c.method == "greedy" else kanon.lattice_full_domain(cells, rule, c.k, choice)
     return levels, ",".join(map(str, levels))
 
 
-def sweep(spark: SparkSession, sf_dir: str, configs: list[Config], name: str = "L", d: int | None = None) -> Sweep:
-    """Run all ``configs`` on one profile; results are staged tables keyed by the configuration."""
+def _class_boxes(small: pd.DataFrame, rule: MatchRule, levels: tuple[int, ...]) -> list:
+    """part_id, lo1, hi1, ... of the classes of cells on the driver."""
+    ends, at = [], 0
+    for a, code, level in zip(rule, rule.codes, levels, strict=True):
+        w = width(a, level)
+        lo = small[code] - small[code] % w
+        ends += [lo, (lo + w - 1).clip(upper=a.size - 1)]
+        at = at * a.size + lo
+    return [at, *ends]
+
+
+def sweep(spark: SparkSession, sf_dir: str, configs: list[Config], name: str = "L", d: int | None = None, local_cells: int = LOCAL_CELLS) -> Sweep:
+    """Run all ``configs`` on one profile; results are staged tables keyed by the configuration.
+
+    Partitions are found on the driver where the public domain has at most ``local_cells`` cells, else by the Spark operators.
+    """
     rows, rule = records(spark, sf_dir, name, d)
     codes = rule.codes
+    names = ["key", "party", "part_id", "h", "scale", *[f"{e}{i}" for i in range(1, len(rule) + 1) for e in ("lo", "hi")]]
     counted = stage(rows.groupBy("party", "tenth", *codes).agg(F.count("*").alias("cnt")), "cells")
-    frame = counted.toPandas()  # bounded: twenty rows for each cell of the public domain
-    assigned, regions, notes = [], [], {}
+    frame = counted.toPandas() if prod(a.size for a in rule) <= local_cells else None  # twenty rows a cell at most
+    assigned, regions, more, notes = [], [], [], {}
     for tenths in sorted({c.tenths for c in configs}):
         for party in SIDES:
-            small = frame[(frame.party == party) & (frame.tenth < tenths)].groupby(codes, as_index=False)["cnt"].sum()
-            local = [tuple(int(x) for x in r) for r in small[[*codes, "cnt"]].itertuples(index=False)]
-            own = spark.createDataFrame(small.astype({c: "int32" for c in codes})) if len(small) else counted.limit(0).select(*codes, "cnt")
+            if frame is None:
+                own = counted.where((F.col("party") == party) & (F.col("tenth") < tenths)).groupBy(*codes).agg(F.sum("cnt").alias("cnt"))
+                found = own
+            else:
+                small = frame[(frame.party == party) & (frame.tenth < tenths)].groupby(codes, as_index=False)["cnt"].sum()
+                found = [tuple(int(x) for x in r) for r in small[[*codes, "cnt"]].itertuples(index=False)]
+                own = spark.createDataFrame(small.astype({c: "int32" for c in codes})) if len(small) else counted.limit(0).select(*codes, "cnt")
             known: dict = {}
             for c in (x for x in configs if x.tenths == tenths):
-                part, note = _partition(c, rule, local, known, party)
+                part, note = _partition(c, rule, found, known, party)
                 notes[c.key, party] = note
                 tagged = own.withColumns({"key": F.lit(c.key), "party": F.lit(party)})
                 if isinstance(part, trees.Tree):
                     assigned.append(tagged.withColumn("part_id", part.leaf()))
-                    regions.append(pd.DataFrame([(c.key, party, i, c.h if c.method in TREES else 0, c.scale(rule) or 0.0, *[x for side in box for x in side]) for i, box in part.boxes().items()]))
+                    regions.append(pd.DataFrame([(c.key, party, i, c.h if c.method in TREES else 0, c.scale(rule) or 0.0, *[x for side in box for x in side]) for i, box in part.boxes().items()]).set_axis(names, axis=1))
+                    continue
+                assigned.append(tagged.withColumn("part_id", kanon.class_id(rule, part)))
+                if frame is None:
+                    more.append(kanon.full_domain(tagged, rule, part).withColumns({"h": F.lit(0), "scale": F.lit(0.0)}).select(*names).distinct())
                 else:
-                    assigned.append(tagged.withColumn("part_id", kanon.class_id(rule, part)))
-                    boxed = small.copy()
-                    ends, at = [], 0
-                    for a, code, level in zip(rule, codes, part, strict=True):
-                        w = kanon_width(a, level)
-                        lo = boxed[code] - boxed[code] % w
-                        ends += [lo, (lo + w - 1).clip(upper=a.size - 1)]
-                        at = at * a.size + lo
-                    regions.append(pd.concat([pd.Series(c.key, boxed.index), pd.Series(party, boxed.index), at, pd.Series(0, boxed.index), pd.Series(0.0, boxed.index), *ends], axis=1).drop_duplicates().set_axis(range(5 + 2 * len(rule)), axis=1))
+                    part_id, *ends = _class_boxes(small, rule, part)
+                    fixed = [pd.Series(x, small.index) for x in (0, 0.0)]
+                    regions.append(pd.concat([pd.Series(c.key, small.index), pd.Series(party, small.index), part_id, *fixed, *ends], axis=1).drop_duplicates().set_axis(names, axis=1))
     placed = assigned[0]
     for x in assigned[1:]:
         placed = placed.unionByName(x)
     placed = stage(placed.select("key", "party", "part_id", *codes, "cnt"), "placed")
     ends = [f"{e}{i}" for i in range(1, len(rule) + 1) for e in ("lo", "hi")]
-    table = pd.concat(regions, ignore_index=True).set_axis(["key", "party", "part_id", "h", "scale", *ends], axis=1)
     schema = "key int, party string, part_id long, h int, scale double, " + ", ".join(f"{e} int" for e in ends)
-    boxes = spark.createDataFrame(table.astype({"key": "int32", "part_id": "int64", "h": "int32", **{e: "int32" for e in ends}}), schema)
+    table = pd.concat(regions, ignore_index=True).astype({"key": "int32", "part_id": "int64", "h": "int32", **{e: "int32" for e in ends}}) if regions else []
+    boxes = spark.createDataFrame(table, schema)
+    for x in more:
+        boxes = boxes.unionByName(x)
     counts = placed.groupBy("key", "party", "part_id").agg(F.sum("cnt").alias("cnt"))
     query = F.concat(F.lit("leaf:"), F.when(F.col("h") > 0, F.lpad(F.bin("part_id"), F.col("h"), F.lit("0"))).otherwise(""))
     noise = F.when(F.col("scale") > 0, F.round(laplace(F.lit(SEED), F.col("party"), query, F.col("scale")))).otherwise(0.0).cast("long")
     joined = boxes.join(counts, ["key", "party", "part_id"], "left").withColumn("cnt", F.coalesce("cnt", F.lit(0))).withColumn("noise", noise)
     sizes = stage(perturb.with_sizes(joined).drop("h", "scale"), "sizes")
-    kept = stage(_kept(rows, placed, sizes, configs, codes), "kept")
+    gone = stage(_gone(rows, placed, sizes, configs, codes), "gone")
+    left = placed.join(gone, ["key", "party", "part_id", *codes], "left")
+    kept = stage(left.select("key", "party", "part_id", *codes, (F.col("cnt") - F.coalesce("gone", F.lit(0))).alias("n")).where("n > 0"), "kept")
+    gone = gone.groupBy("key", "party", *codes).agg(F.sum("gone").alias("n")).withColumn("part_id", F.lit(perturb.SUPPRESSED).cast("long"))
     side = lambda s: sizes.where(F.col("party") == s).select("key", "part_id", *ends, "size").where("size > 0")
     pairs = stage(blocking.block_pairs(side("A"), side("B"), rule, by=["key"]), "pairs")
     cell = lambda df, s, n: df.where(F.col("party") == s).select("key", "part_id", *codes, F.col(n).alias("n"))
@@ -127,27 +159,24 @@ def sweep(spark: SparkSession, sf_dir: str, configs: list[Config], name: str = "
     original = blocking.cell_matches(cell(placed, "A", "cnt"), cell(placed, "B", "cnt"), rule, ["key"]).groupBy("key").agg(F.sum("hits").alias("truth"))
     by_party = placed.groupBy("key").agg(F.sum(F.when(F.col("party") == "A", F.col("cnt")).otherwise(0)).alias("n"), F.sum(F.when(F.col("party") == "B", F.col("cnt")).otherwise(0)).alias("m"))
     totals = stage(by_party.join(original, "key", "left").withColumn("truth", F.coalesce("truth", F.lit(0).cast(WIDE))), "totals")
-    return Sweep(rule, configs, sizes, kept, pairs, hits, totals, notes)
+    return Sweep(rule, configs, sizes, kept, gone, pairs, hits, totals, notes)
 
 
-def kanon_width(a, level: int) -> int:
-    from linkveil.functions.hierarchy import width
+def _gone(rows: DataFrame, placed: DataFrame, sizes: DataFrame, configs: list[Config], codes: list[str]) -> DataFrame:
+    """Real records that are suppressed, counted by region and cell: key, party, part_id, c1, ..., gone.
 
-    return width(a, level)
-
-
-def _kept(rows: DataFrame, placed: DataFrame, sizes: DataFrame, configs: list[Config], codes: list[str]) -> DataFrame:
-    """Released real records by cell: the counts less those that were suppressed."""
+    A record's hash doesn't depend on the configuration, so a record is first held against the widest bound that any configuration
+    sets in its cell; only what passes, about what the greediest configuration moves, meets the configurations one by one.
+    """
     spark = rows.sparkSession
     down = sizes.where("moved > 0").select("key", "party", "part_id", F.col("cnt").alias("all"), "moved")
     where = placed.join(down, ["key", "party", "part_id"]).select("key", "party", "part_id", *codes, F.col("all").alias("cnt"), "moved")
     tenths = spark.createDataFrame([(c.key, c.tenths) for c in configs], "key int, tenths int")
     asked = where.join(F.broadcast(tenths), "key")
-    # each record goes to the configurations that move records of its region; about what they move passes the hash bound
-    candidates = rows.join(asked, ["party", *codes]).where(F.col("tenth") < F.col("tenths"))
-    gone = perturb.choose_suppressed(candidates, ["key", "party", "part_id"], SEED).groupBy("key", "party", "part_id", *codes).agg(F.count("*").alias("gone"))
-    left = placed.join(gone, ["key", "party", "part_id", *codes], "left")
-    return left.select("key", "party", "part_id", *codes, (F.col("cnt") - F.coalesce("gone", F.lit(0))).alias("n")).where("n > 0")
+    widest = asked.groupBy("party", *codes).agg(F.max(perturb.hash_bound()).alias("_widest"))  # a row a cell of the domain
+    near = rows.join(widest, ["party", *codes]).where(perturb.hash_share(SEED, F.col("rid")) < F.col("_widest")).drop("_widest")
+    candidates = near.join(asked, ["party", *codes]).where(F.col("tenth") < F.col("tenths"))
+    return perturb.choose_suppressed(candidates, ["key", "party", "part_id"], SEED).groupBy("key", "party", "part_id", *codes).agg(F.count("*").alias("gone"))
 
 
 def measures(s: Sweep) -> DataFrame:

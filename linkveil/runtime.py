@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -42,9 +43,22 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+_once: dict[tuple, DataFrame] = {}
+
+
+def staged_once(spark: SparkSession, name: str, about: tuple, build: Callable[[], DataFrame]) -> DataFrame:
+    """The table ``name`` for the inputs ``about``, built and staged on its first use in a session. Inputs are taken not to change
+    while the session lasts."""
+    key = (spark.sparkContext.applicationId, name, *about)
+    if key not in _once:
+        _once[key] = stage(build(), name)
+    return _once[key]
+
+
 def drop_staged(spark: SparkSession) -> None:
-    """Delete the tables that this process has staged; results that still read them are lost."""
+    """Delete the tables that this process has staged; results that still read them are lost. For the end of a job."""
     jvm = spark.sparkContext._jvm
+    _once.clear()
     while _made:
         path = jvm.org.apache.hadoop.fs.Path(_made.pop())
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

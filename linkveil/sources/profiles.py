@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from linkveil.functions.rules import AttributeSpec, MatchRule, drop_incomplete, encode, normalise
-from linkveil.runtime import stage
+from linkveil.runtime import stage, staged_once
 
 SEED = "42"
 
@@ -147,17 +147,11 @@ PROFILES = {
     "V": Profile("V", MatchRule((_num("q1", 256, False), _num("q2", 256, False), _num("q3", 256, False), _cat("q4", 10, 3))), _embeddings, 4),
 }
 
-_staged: dict[tuple[str, str, str], DataFrame] = {}
-
 
 def profile(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """Complete records of a profile with their bucket, staged once a session."""
-    key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _staged:
-        own = PROFILES[name]
-        rows = drop_incomplete(own.build(spark, sf_dir), own.rule)
-        _staged[key] = stage(rows.withColumn("bucket", bucket(F.col("rid"))), f"profile_{name}")
-    return _staged[key]
+    own = PROFILES[name]
+    return staged_once(spark, f"profile_{name}", (sf_dir,), lambda: drop_incomplete(own.build(spark, sf_dir), own.rule).withColumn("bucket", bucket(F.col("rid"))))
 
 
 def to_profile(df: DataFrame, mapping: dict[str, Column]) -> DataFrame:
