@@ -15,6 +15,7 @@ from linkveil.operators import audit, baselines, blocking, joins, measures, pert
 from linkveil.plans import experiments, oracles
 from linkveil.plans import sweep as sweeps
 from linkveil.plans.job import LinkageJob
+from linkveil.plans.run_sql import Run, curves, measure_rows
 from linkveil.sources import profiles
 from linkveil.sources.profiles import PROFILES, parties, profile
 
@@ -680,6 +681,47 @@ for _name, _configs in {"sweep_bsp_eps": [(H, e) for e in experiments.EPS_GRID],
     QUERIES[_name] = _sweep(_configs)
     ORACLE_SQL[_name] = oracles.union([oracles.bsp_measures("L", 3, h, e) for h, e in _configs])
 
-for _name in ("rr_vs_k", "lattice_choice", "rr_vs_eps", "recall_vs_eps", "rr_vs_height", "recall_vs_height", "rr_vs_size", "recall_vs_size", "storage_vs_size", "attributes", "heuristics", "heuristic_auc", "default_params", "supp_policy", "series_crossover"):
+def _rows(runs: list[Run], select: str) -> str:
+    return f"WITH rows AS MATERIALIZED ({measure_rows(runs)}) {select}"
+
+
+GRID_K = {k: f"greatest(2, CAST(round({k} / 95014.0 * (SELECT count(*) FROM t)) AS BIGINT))" for k in experiments.K_GRID}
+DEFAULT_K = f"greatest(2, CAST(round({experiments.K_SHARE} * (SELECT count(*) FROM t)) AS BIGINT))"
+# the size sweep keeps the class size of the whole table
+SIZE_K = f"greatest(2, greatest(2, CAST(round({experiments.K_SHARE} * (SELECT count(*) FROM prof WHERE bucket IN (0, 1))) AS BIGINT)) // 10)"
+BY_K = [Run(m, k=x, depth=15) for x in GRID_K.values() for m in ("greedy", "lattice", "median_cut")]
+BY_CHOICE = [Run(m, k=x) for x in GRID_K.values() for m in ("lattice", "lattice_penalty")]
+BY_EPS = [Run(m, e, H) for e in experiments.EPS_GRID for m in ("bsp", "kd")]
+BY_HEIGHT = [Run(m, EPS, h) for h in experiments.HEIGHTS for m in ("bsp", "kd")]
+BY_SIZE = [Run(m, EPS, H, tenths=i) for i in experiments.SIZES for m in ("bsp", "kd")]
+CUT_BY_SIZE = [Run("median_cut", k=SIZE_K, tenths=i, depth=13) for i in experiments.SIZES]
+EXACT_BY_SIZE = [Run(m, None, H, tenths=i) for i in experiments.SIZES for m in ("bsp", "kd")]
+BY_ATTRIBUTES = [Run(m, e, H, k=DEFAULT_K, d=d, depth=9) for d in range(1, 6) for m, e in (("bsp", EPS), ("kd", EPS), ("median_cut", None))]
+SERIES = [Run("bsp", EPS, H), Run("kd", EPS, H), *(Run(m, k=DEFAULT_K, depth=9) for m in ("greedy", "lattice", "median_cut"))]
+TWO = "SELECT method, {0}, 'withhold' AS suppressed, round(rr_no, 6) AS rr FROM rows UNION ALL SELECT method, {0}, 'release', round(rr_with, 6) FROM rows"
+LOSS = "SELECT method, {0}, round(max_recall_no, 6) AS max_recall, round(1 - max_recall_no, 6) AS recall_loss FROM rows"
+POINT = "(SELECT any_value(p) FROM (VALUES " + ", ".join(f"({k})" for k in experiments.K_GRID) + ") g(p) WHERE greatest(2, CAST(round(p / 95014.0 * n) AS BIGINT)) = k)"
+CURVES = " UNION ALL ".join(f"SELECT * FROM ({curves(r, experiments.BUDGETS)})" for r in SERIES)
+AUC = "SELECT method, suppressed, heuristic, sum((budget - b0) * (recall_total + r0) / 2) / 0.2 AS auc FROM (SELECT *, lag(budget) OVER w AS b0, lag(recall_total) OVER w AS r0 FROM points WINDOW w AS (PARTITION BY method, suppressed, heuristic ORDER BY budget)) GROUP BY ALL"
+AREAS = f"WITH points AS MATERIALIZED ({CURVES}), areas AS (SELECT CASE WHEN method IN ('bsp', 'kd') THEN method || '_' || suppressed ELSE 'k_anonymous' END AS \"group\", method, suppressed, heuristic, round(auc, 6) AS auc FROM ({AUC}))"
+EXPERIMENT_SQL = {
+    "rr_vs_k": _rows(BY_K, f"SELECT method, {POINT} AS point, k, round(rr_no, 6) AS rr, regions_t, regions_v FROM rows"),
+    "lattice_choice": _rows(BY_CHOICE, f"SELECT method, {POINT} AS point, k, round(rr_no, 6) AS rr, levels_t, levels_v, levels_t = levels_v AS same_levels FROM rows"),
+    "rr_vs_eps": _rows(BY_EPS, TWO.format("eps")),
+    "recall_vs_eps": _rows(BY_EPS, LOSS.format("eps")),
+    "rr_vs_height": _rows(BY_HEIGHT, "SELECT method, h, 'withhold' AS suppressed, regions_t, round(rr_no, 6) AS rr FROM rows UNION ALL SELECT method, h, 'release', regions_t, round(rr_with, 6) FROM rows"),
+    "recall_vs_height": _rows(BY_HEIGHT, LOSS.format("h")),
+    "rr_vs_size": _rows(BY_SIZE + CUT_BY_SIZE, "SELECT method, tenths, n, 'withhold' AS suppressed, round(rr_no, 6) AS rr FROM rows UNION ALL SELECT method, tenths, n, 'release', round(rr_with, 6) FROM rows WHERE method <> 'median_cut'"),
+    "recall_vs_size": _rows(BY_SIZE, "SELECT method, tenths, n, round(max_recall_no, 6) AS max_recall FROM rows"),
+    "storage_vs_size": f"WITH rows AS MATERIALIZED ({measure_rows(BY_SIZE)}), exact AS MATERIALIZED ({measure_rows(EXACT_BY_SIZE)}), every AS (SELECT method, tenths, cnt_t, 'withhold' AS suppressed, size_t AS held, regions_t FROM rows UNION ALL SELECT method, tenths, cnt_t, 'release', size_t + supp_t, regions_t FROM rows UNION ALL SELECT method, tenths, cnt_t, 'no_noise', size_t, regions_t FROM exact) SELECT method, tenths, cnt_t AS records, suppressed, held, held * {release.ENCRYPTED_BYTES} + (2 * regions_t - 1) * {measures.NODE_BYTES} AS bytes FROM every",
+    "attributes": _rows(BY_ATTRIBUTES, "SELECT method, attributes, round(rr_no, 6) AS rr_no, round(rr_with, 6) AS rr_with, round(max_recall_no, 6) AS max_recall_no FROM rows"),
+    "heuristics": CURVES,
+    "heuristic_auc": f"{AREAS} SELECT *, row_number() OVER (PARTITION BY \"group\" ORDER BY auc DESC, method, heuristic) = 1 AS best FROM areas",
+    "default_params": f"WITH rows AS MATERIALIZED ({measure_rows(BY_EPS + BY_K)}) SELECT method, 'eps' AS parameter_of, min(eps) AS parameter, round(arg_min(rr_with, eps), 6) AS rr FROM rows WHERE eps IS NOT NULL AND rr_with >= 0.85 GROUP BY method UNION ALL SELECT method, 'k', CAST(max(k) AS DOUBLE), round(arg_max(round(rr_no, 6), k), 6) FROM rows WHERE eps IS NULL AND round(rr_no, 6) >= 0.85 GROUP BY method",
+    "supp_policy": _rows(BY_EPS, "SELECT method, eps, round(rr_no, 6) AS rr_no, round(rr_with, 6) AS rr_with, round(rr_no - rr_with, 6) AS rr_cost, round(1 - max_recall_no, 6) AS recall_loss, rr_with <= rr_no AS holds FROM rows"),
+    "series_crossover": f"WITH points AS MATERIALIZED ({CURVES}), j AS (SELECT budget, a.recall_total AS a, b.recall_total AS b, sign(b.recall_total - a.recall_total) AS s FROM points a JOIN points b USING (budget) WHERE a.method = 'median_cut' AND a.heuristic = 'H3' AND b.method = 'bsp' AND b.suppressed = 'release' AND b.heuristic = 'H1'), w AS (SELECT *, lag(s) OVER (ORDER BY budget) AS before FROM j) SELECT budget, a, b, CASE WHEN s > 0 THEN 'bsp' ELSE 'median_cut' END AS ahead FROM w WHERE s <> before AND s <> 0",
+}
+for _name, _sql in EXPERIMENT_SQL.items():
     QUERIES[f"exp_{_name}"] = getattr(experiments, _name)
+    ORACLE_SQL[f"exp_{_name}"] = _sql
 QUERIES["exp_baselines"] = experiments.compare_baselines
