@@ -189,7 +189,7 @@ class CommutativeEvaluator:
                 for n in names:
                     a = [seal(n, v, key_a, key_b) for v in x[f"t_{n}"]]
                     b = [seal(n, v, key_b, key_a) for v in x[f"v_{n}"]]
-                    same &= [p == q for p, q in zip(a, b, strict=True)]
+                    same &= np.fromiter((p == q for p, q in zip(a, b, strict=True)), bool, len(x))
                 yield x[same]
 
         found = candidates.mapInPandas(run, candidates.schema) if names else candidates

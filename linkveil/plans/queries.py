@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from math import exp
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,6 +16,7 @@ from linkveil.operators import audit, baselines, blocking, joins, measures, pert
 from linkveil.plans import experiments, oracles
 from linkveil.plans import sweep as sweeps
 from linkveil.plans.job import LinkageJob
+from linkveil.plans import run_sql
 from linkveil.plans.run_sql import Run, curves, measure_rows
 from linkveil.sources import profiles
 from linkveil.sources.profiles import PROFILES, parties, profile
@@ -225,7 +227,14 @@ def kd_h3_noisy(spark, sf_dir):
     return _kd(spark, sf_dir, kd_sensitivity(L3, 3) / EPS)
 
 
-@query()
+def _splits_sql(split: str) -> str:
+    r = Run("kd", EPS, 6, split=split)
+    nodes = " UNION ALL ".join(f"SELECT {1 << d} + id AS node, axis - 1 AS axis, CASE WHEN axis > 0 THEN cut ELSE 0 END AS cut FROM y{d} WHERE party = 'A'" for d in range(6))
+    ctes = [*run_sql.parties(r), *run_sql.tree(r), f"own AS MATERIALIZED ({nodes})"]
+    return run_sql.sql(ctes, f"SELECT '{split}' AS variant, CAST(g.node AS BIGINT) AS node, coalesce(axis, -1) AS axis, coalesce(cut, 0) AS cut FROM (SELECT unnest(range(1, 64)) AS node) g LEFT JOIN own USING (node)")
+
+
+@query(" UNION ALL ".join(f"SELECT * FROM ({_splits_sql(x)})" for x in ("mean", "median", "midpoint")))
 def kd_splits_local(spark, sf_dir):
     """The same tree from cells on the driver, median and midpoint variants next to it."""
     t, _, rule = parties(spark, sf_dir, "L")
@@ -237,7 +246,16 @@ def kd_splits_local(spark, sf_dir):
     return spark.createDataFrame(rows, "variant string, node int, axis int, cut int")
 
 
-@query()
+def _packed_sql(h: int) -> str:
+    ctes = [*run_sql.parties(Run("bsp"))[:-1], f"b0 AS (SELECT c1, c2, c3, n, CAST(0 AS BIGINT) AS part_id FROM cells WHERE party = 'A')"]
+    for d in range(h):
+        over = f"PARTITION BY part_id ORDER BY c{d % 3 + 1}, c1, c2, c3"
+        run = f"sum(n) OVER ({over} ROWS UNBOUNDED PRECEDING)"
+        ctes.append(f"b{d + 1} AS MATERIALIZED (SELECT c1, c2, c3, n, part_id * 2 + CAST({run} * 2 > sum(n) OVER (PARTITION BY part_id) AS INTEGER) AS part_id FROM b{d})")
+    return run_sql.sql(ctes, f"SELECT part_id, {D3(f'min(c{i}) AS lo{i}, max(c{i}) AS hi{i}' for i in (1, 2, 3))}, CAST(sum(n) AS BIGINT) AS cnt FROM b{h} GROUP BY part_id")
+
+
+@query(_packed_sql(6))
 def bounding_box_tree(spark, sf_dir):
     t, _, rule = parties(spark, sf_dir, "L")
     packed = trees.bounding_boxes(t, rule, 6)
@@ -341,7 +359,7 @@ def greedy_full_domain_levels(spark, sf_dir):
     return spark.createDataFrame([levels], "l1 int, l2 int, l3 int")
 
 
-@query()
+@query(run_sql.sql(run_sql.run(Run("median_cut", k="greatest(2, (SELECT count(*) FROM t) // 46)", depth=10)), "SELECT part_id, lo1, hi1, lo2, hi2, lo3, hi3, cnt FROM sizes WHERE party = 'A'"))
 def median_cut_l(spark, sf_dir):
     t, _, rule = parties(spark, sf_dir, "L")
     tree = kanon.median_cut(trees.cells(t, rule), rule, max(2, t.count() // 46))
@@ -479,7 +497,7 @@ for _heuristic in ("H1", "H2", "H3"):
     ORACLE_SQL[f"rank_{_heuristic.lower()}"] = f"{_ranked_sql(_heuristic)} SELECT part_t, part_v, row_number() OVER (ORDER BY key1, key2, part_t, part_v) AS place FROM ranked"
 
 
-@query()
+@query(f"{PAIRS} SELECT part_t, part_v, {run_sql.rank_key(L3, 'H0')[0]} AS key1 FROM pairs WHERE label = 'U'")
 def rank_h0(spark, sf_dir):
     pairs, rule, _ = _blocked(spark, sf_dir)
     return ranking.rank(pairs.where("label = 'U'"), "H0", rule).select("part_t", "part_v", "key1")
@@ -537,7 +555,23 @@ def sanitised_match_scores(spark, sf_dir):
     return baselines.sanitised_scores(pairs, hits, rule, truth)
 
 
-@query()
+def _noisy_values_sql(side: str, party: str, eps: float) -> str:
+    """Values of profile C with their own noise."""
+    draw = lambda q: f"(({oracles.HEX.format(f'{chr(39)}42|{party}|{chr(39)} || {q}', 13)} + 0.5) / 4503599627370496.0 - 0.5 + 0.5)"
+    cols = [f"greatest(0.0, least(1.0, q1 + {oracles.laplace(f'{chr(39)}val:q1:{chr(39)} || CAST(rid AS VARCHAR)', f'{chr(39)}{party}{chr(39)}', 1 / eps)})) AS q1"]
+    for a in C3.attributes[1:]:
+        query = f"'val:{a.name}:' || CAST(rid AS VARCHAR)"
+        stay = exp(eps) / (exp(eps) + a.size - 1)
+        other = f"CAST(floor({draw(f'{chr(39)}alt:{chr(39)} || ' + query)} * {a.size - 1}) AS INTEGER)"
+        cols.append(f"CASE WHEN {draw(query)} < {stay!r} THEN {a.name} ELSE {other} + CAST({other} >= {a.name} AS INTEGER) END AS {a.name}")
+    return f"SELECT rid, {D3(cols)} FROM {side}"
+
+
+SCORES = "SELECT (SELECT count(*) FROM found) AS found, (SELECT count(*) FROM good) AS correct, CASE WHEN (SELECT count(*) FROM found) = 0 THEN 1.0 ELSE (SELECT count(*) FROM good) / CAST((SELECT count(*) FROM found) AS DOUBLE) END AS precision, (SELECT count(*) FROM good) / CAST((SELECT count(*) FROM truth) AS DOUBLE) AS recall"
+NOISY_FOUND = f"nt AS MATERIALIZED ({_noisy_values_sql('t', 'A', 1.0)}), nv AS MATERIALIZED ({_noisy_values_sql('v', 'B', 1.0)}), truth AS MATERIALIZED (SELECT t.rid AS rid_t, v.rid AS rid_v FROM t JOIN v ON {oracles.dr(C3)}), found AS MATERIALIZED (SELECT t.rid AS rid_t, v.rid AS rid_v FROM nt t JOIN nv v ON {oracles.dr(C3)}), good AS (SELECT * FROM found JOIN truth USING (rid_t, rid_v))"
+
+
+@query(f"WITH {oracles.prof('C')}, {NOISY_FOUND} {SCORES}")
 def noisy_value_match_scores(spark, sf_dir):
     t, v, rule = parties(spark, sf_dir, "C")
     return measures.precision(baselines.noisy_value_match(t, v, rule, 1.0), joins.match_join(t, v, rule))
@@ -588,12 +622,38 @@ for _label, _options in {
     ORACLE_SQL[_key] = _truth_c()
 
 
-@query()
+def _budgeted_sql(budget: float) -> str:
+    """Sure matches, and matches within the grants; the pair at the boundary is cut in the order of hashed ids."""
+    key1, key2 = run_sql.rank_key(C3, "H3")
+    placed = ", ".join(f"r.c{i} = c.c{i}" for i in (1, 2, 3))
+    at = lambda side, p: f"SELECT r.rid, c.part_id, {D3(f's.q{i}' for i in (1, 2, 3))} FROM rec r JOIN pc c ON r.party = c.party AND {placed.replace(', ', ' AND ')} JOIN {side} s ON s.rid = r.rid WHERE r.party = '{p}'"
+    order = "OVER (PARTITION BY part_t, part_v ORDER BY md5(CAST(t.rid AS VARCHAR)), t.rid, md5(CAST(v.rid AS VARCHAR)), v.rid)"
+    ctes = [*run_sql.run(Run("bsp", None, 4, profile="C")), f"pt AS MATERIALIZED ({at('t', 'A')})", f"pv AS MATERIALIZED ({at('v', 'B')})"]
+    ctes.append(f"ranked AS MATERIALIZED (SELECT part_t, part_v, evals, sum(evals) OVER (ORDER BY key1, key2, part_t, part_v ROWS UNBOUNDED PRECEDING) AS upto FROM (SELECT *, {key1} AS key1, {key2} AS key2 FROM (SELECT *, CAST(size_t AS BIGINT) * size_v AS evals FROM pairs WHERE label = 'U')))")
+    ctes.append(f"granted AS MATERIALIZED (SELECT part_t, part_v, least(evals, greatest(0, CAST(floor({budget} * (SELECT count(*) FROM t) * (SELECT count(*) FROM v) + 1e-6) AS BIGINT) - (upto - evals))) AS granted FROM ranked)")
+    some = f"SELECT t.rid AS rid_t, v.rid AS rid_v, t.q1 AS a1, v.q1 AS b1, t.q2 AS a2, v.q2 AS b2, t.q3 AS a3, v.q3 AS b3, granted, row_number() {order} AS n FROM granted g JOIN pt t ON t.part_id = g.part_t JOIN pv v ON v.part_id = g.part_v WHERE granted > 0"
+    return run_sql.sql(ctes, f"SELECT rid_t, rid_v FROM ({some}) WHERE n <= granted AND abs(a1 - b1) <= 0.05 AND a2 = b2 AND a3 = b3 UNION ALL SELECT t.rid, v.rid FROM pairs JOIN pt t ON t.part_id = part_t JOIN pv v ON v.part_id = part_v WHERE label = 'M'")
+
+
+@query(_budgeted_sql(0.02))
 def job_budgeted(spark, sf_dir):
     """A budget of 2 % of all record pairs, spent by overlap."""
     return _job(method="bsp", h=4, heuristic="H3", budget=0.02)(spark, sf_dir)
 
 
+@query(_budgeted_sql(0.005))
+def job_budgeted_commutative(spark, sf_dir):
+    """The same with a smaller budget and an encrypting evaluator."""
+    return _job(method="bsp", h=4, heuristic="H3", budget=0.005, evaluator=secure.CommutativeEvaluator())(spark, sf_dir)
+
+
+@query(f"{_truth_c()} EXCEPT ALL SELECT * FROM ({_budgeted_sql(0.02)})")
+def missed_by_budget(spark, sf_dir):
+    """Matches that a budget leaves out, by an anti join."""
+    t, v, rule = parties(spark, sf_dir, "C")
+    return joins.match_join(t, v, rule).join(job_budgeted(spark, sf_dir), ["rid_t", "rid_v"], "left_anti")
+
+
 @query(_truth_c())
 def secure_session_cogroup(spark, sf_dir):
     t, v, rule = parties(spark, sf_dir, "C")
@@ -610,14 +670,6 @@ def nonmatch_never_released(spark, sf_dir):
     return audit.lost_matches(joins.match_join(t, v, rule), apart, run.points_t, run.points_v).agg(F.count("*").alias("lost"))
 
 
-@query(_truth_c(" WHERE t.q2 <> 0"))
-def missed_matches(spark, sf_dir):
-    """Matches that a run restricted to one category does not find, by an anti join."""
-    t, v, rule = parties(spark, sf_dir, "C")
-    whole = joins.match_join(t, v, rule)
-    return whole.join(joins.match_join(t.where("q2 = 0"), v, rule), ["rid_t", "rid_v"], "left_anti")
-
-
 @query(f"WITH {oracles.prof('C')} SELECT CAST(0 AS BIGINT) AS differing")
 def view_simulation(spark, sf_dir):
     """The released sizes against those a simulator makes up from public values and matches: no difference."""
@@ -639,7 +691,10 @@ def match_cross_schema(spark, sf_dir):
     return LinkageJob(rule, "bsp", h=5, eps=1.0).run(t, v).matches
 
 
-@query()
+RELEASED = Run("bsp", 0.5, 4, profile="C")
+
+
+@query(run_sql.sql(run_sql.run(RELEASED), f"SELECT part_id, CAST({release.ENCRYPTED_BYTES} AS INTEGER) AS bytes FROM (SELECT part_id, unnest(range(CAST(size AS BIGINT))) AS i FROM (SELECT part_id, size FROM sizes WHERE party = 'A' UNION ALL SELECT -1, sum(moved + deficit) FROM sizes WHERE party = 'A'))"))
 def encrypted_release(spark, sf_dir):
     """Encrypted records by region; opened again they are the holder's own."""
     t, _, rule = parties(spark, sf_dir, "C")
@@ -657,12 +712,15 @@ def release_round_trip(spark, sf_dir):
     return opened.select("rid", F.round("q1", 9).alias("q1"), "q2", "q3")
 
 
-@query()
+COSTED = (secure.CommutativeEvaluator(), secure.HomomorphicEvaluator(), secure.CircuitCostModel())
+
+
+@query(run_sql.sql(run_sql.run(Run("bsp", None, 4, profile="C")), "SELECT evaluator, unit, CAST(each * (SELECT sum(CAST(size_t AS BIGINT) * size_v) FROM pairs WHERE label = 'U') AS BIGINT) AS total FROM (VALUES " + ", ".join(f"('{type(e).__name__}', '{k}', {n})" for e in COSTED for k, n in e.cost(C3).items()) + ") x(evaluator, unit, each)"))
 def crypto_costs(spark, sf_dir):
     """Operations of each evaluator for the unknown pairs of profile C."""
     t, v, rule = parties(spark, sf_dir, "C")
     smc = measures.secure_evaluations(LinkageJob(rule, "bsp", h=4).run(t, v).pairs)
-    rows = [(type(e).__name__, k, n) for e in (secure.CommutativeEvaluator(), secure.HomomorphicEvaluator(), secure.CircuitCostModel()) for k, n in e.cost(rule).items()]
+    rows = [(type(e).__name__, k, n) for e in COSTED for k, n in e.cost(rule).items()]
     return spark.createDataFrame(rows, "evaluator string, unit string, each long").crossJoin(smc).select("evaluator", "unit", (F.col("smc") * F.col("each")).cast("long").alias("total"))
 
 
@@ -724,4 +782,58 @@ EXPERIMENT_SQL = {
 for _name, _sql in EXPERIMENT_SQL.items():
     QUERIES[f"exp_{_name}"] = getattr(experiments, _name)
     ORACLE_SQL[f"exp_{_name}"] = _sql
+
+
+def _baselines_sql() -> str:
+    """On profile C by record pairs, on profile L by cells."""
+    c = Run("bsp", None, 4, profile="C")
+    rule, parts = c.rule, []
+    at = lambda side, p: f"SELECT r.rid, c.part_id FROM rec r JOIN pc c ON r.party = c.party AND {' AND '.join(f'r.c{i} = c.c{i}' for i in (1, 2, 3))} WHERE r.party = '{p}'"
+    centre = " AND ".join(f"abs((lo{i}_t / 1024.0 + (hi{i}_t + 1) / 1024.0) / 2 - (lo{i}_v / 1024.0 + (hi{i}_v + 1) / 1024.0) / 2) <= 0.05" if a.numeric else f"floor((lo{i}_t + hi{i}_t) / 2) = floor((lo{i}_v + hi{i}_v) / 2)" for i, a in enumerate(rule, 1))
+    ctes = [*run_sql.run(c), NOISY_FOUND, "nm AS MATERIALIZED (SELECT CAST((SELECT count(*) FROM t) * (SELECT count(*) FROM v) AS BIGINT) AS nm, (SELECT count(*) FROM truth) AS truth)", f"pt AS MATERIALIZED ({at('t', 'A')})", f"pv AS MATERIALIZED ({at('v', 'B')})"]
+    ctes.append("held AS MATERIALIZED (SELECT pt.part_id AS part_t, pv.part_id AS part_v, count(*) AS hits FROM truth JOIN pt ON pt.rid = rid_t JOIN pv ON pv.rid = rid_v GROUP BY ALL)")
+    ctes.append(f"noise AS MATERIALIZED ({_policies_sql()})")
+    row = lambda name, work, found, good: f"SELECT 'C' AS profile, '{name}' AS method, CAST({work} AS BIGINT) AS secure_evaluations, round(1 - CAST({work} AS DOUBLE) / nm, 6) AS rr, round(CASE WHEN {found} = 0 THEN 1.0 ELSE {good} / CAST({found} AS DOUBLE) END, 6) AS precision, round({good} / CAST(truth AS DOUBLE), 6) AS recall FROM nm"
+    parts.append(row("pure_secure", "nm", "truth", "truth"))
+    parts.append(row("noisy_values", "0", "(SELECT count(*) FROM found)", "(SELECT count(*) FROM good)"))
+    hashed = "(SELECT count(*) FROM t JOIN v ON t.q1 = v.q1 AND t.q2 = v.q2 AND t.q3 = v.q3)"
+    parts.append(row("hashed_values", "0", hashed, hashed))
+    parts.append(row("three_phase_release", "(SELECT work_with FROM noise)", "truth", "truth"))
+    parts.append(row("three_phase_withhold", "(SELECT work_no FROM noise)", "(SELECT kept FROM noise)", "(SELECT kept FROM noise)"))
+    for decide, cond in (("centre", centre), ("optimistic", "true"), ("pessimistic", "false")):
+        claimed = f"FROM pairs LEFT JOIN held USING (part_t, part_v) WHERE label = 'M' OR {cond}"
+        parts.append(row(f"sanitised_{decide}", "0", f"(SELECT coalesce(sum(CAST(size_t AS BIGINT) * size_v), 0) {claimed})", f"(SELECT coalesce(sum(hits), 0) {claimed})"))
+    return run_sql.sql(ctes, " UNION ALL ".join(parts))
+
+
+def _policies_sql() -> str:
+    """Work with suppressed sets withheld and released, and matches among the records that are released, on profile C with noise."""
+    r = Run("bsp", EPS, 4, profile="C")
+    same = " AND ".join(f"r.c{i} = c.c{i}" for i in (1, 2, 3))
+    order = f"SELECT r.party, r.rid, s.moved, row_number() OVER (PARTITION BY r.party, c.part_id ORDER BY md5('42|sup|' || CAST(r.rid AS VARCHAR)), r.rid) AS i FROM rec r JOIN pc c ON r.party = c.party AND {same} JOIN sizes s ON s.party = c.party AND s.part_id = c.part_id"
+    of = lambda x, p: f"(SELECT sum({x}) FROM sizes WHERE party = '{p}')"
+    st, sv, zt, zv = of("moved + deficit", "A"), of("moved + deficit", "B"), of("size", "A"), of("size", "B")
+    work = "(SELECT coalesce(sum(CAST(size_t AS BIGINT) * size_v), 0) FROM pairs WHERE label = 'U')"
+    kept = f"SELECT count(*) FROM t JOIN v ON {oracles.dr(C3)} JOIN held_a ON held_a.rid = t.rid JOIN held_b ON held_b.rid = v.rid"
+    ctes = [*run_sql.run(r), f"places AS MATERIALIZED ({order})", "held_a AS (SELECT rid FROM places WHERE party = 'A' AND i > moved)", "held_b AS (SELECT rid FROM places WHERE party = 'B' AND i > moved)"]
+    return run_sql.sql(ctes, f"SELECT {work} AS work_no, {work} + {st} * {zv} + {sv} * {zt} + {st} * {sv} AS work_with, ({kept}) AS kept")
+
+
+def _baselines_l_sql(r: Run) -> str:
+    rule = r.rule
+    near = run_sql.near(rule)
+    ctes = [*run_sql.run(r), f"hits AS MATERIALIZED (SELECT a.part_id AS part_t, b.part_id AS part_v, CAST(sum(a.n * b.n) AS BIGINT) AS hits FROM kc a JOIN kc b ON a.party = 'A' AND b.party = 'B' AND {near} GROUP BY ALL)"]
+    ctes.append(f"facts AS MATERIALIZED (SELECT {run_sql.total_hits(rule, 'pc')} AS truth)")
+    parts = []
+    for decide, cond in (("centre", CENTRE), ("optimistic", "true"), ("pessimistic", "false")):
+        claimed = f"FROM pairs LEFT JOIN hits USING (part_t, part_v) WHERE label = 'M' OR {cond}"
+        parts.append(f"SELECT '{r.method}_sanitised_{decide}' AS method, CASE WHEN claimed = 0 THEN 1.0 ELSE good / claimed END AS precision, good / truth AS recall FROM facts, (SELECT CAST(coalesce(sum(CAST(size_t AS BIGINT) * size_v), 0) AS DOUBLE) AS claimed, CAST(coalesce(sum(hits), 0) AS DOUBLE) AS good {claimed})")
+    return run_sql.sql(ctes, " UNION ALL ".join(parts))
+
+
 QUERIES["exp_baselines"] = experiments.compare_baselines
+ORACLE_SQL["exp_baselines"] = f"""WITH rows AS MATERIALIZED ({measure_rows(SERIES)}) SELECT * FROM ({_baselines_sql()})
+UNION ALL SELECT 'L', 'pure_secure', n * m, 0.0, 1.0, 1.0 FROM rows WHERE method = 'bsp'
+UNION ALL SELECT 'L', method || '_withhold', CAST(round((1 - rr_no) * n * m) AS BIGINT), round(rr_no, 6), 1.0, round(max_recall_no, 6) FROM rows
+UNION ALL SELECT 'L', method || '_release', CAST(round((1 - rr_with) * n * m) AS BIGINT), round(rr_with, 6), 1.0, 1.0 FROM rows WHERE eps IS NOT NULL
+""" + "".join(f"UNION ALL SELECT 'L', method, 0, 1.0, round(precision, 6), round(recall, 6) FROM ({_baselines_l_sql(r)}) " for r in SERIES)

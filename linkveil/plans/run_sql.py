@@ -30,6 +30,7 @@ class Run:
     profile: str = "L"
     d: int = 3
     depth: int = 12
+    split: str = "mean"  # of numeric axes in a kd-tree
 
     @property
     def rule(self) -> MatchRule:
@@ -79,7 +80,9 @@ def _kd_cuts(r: Run, d: int) -> list[str]:
     rule, parts = r.rule, []
     lap = lambda q: f" + {laplace(q, 'party', r.scale)}" if r.scale else ""
     for i, a in enumerate(rule, 1):
-        if a.numeric:
+        if a.numeric and r.split == "midpoint":
+            parts.append(f"SELECT party, path, CAST((lo{i} + hi{i}) // 2 AS BIGINT) AS cut FROM x{d} WHERE axis = {i}")
+        elif a.numeric and r.split == "mean":
             centre = f"c{i} / {float(a.size - 1)}" if a.grid else f"(c{i} + 0.5) / {float(a.size)}"
             steps = a.size - 1 if a.grid else a.size
             middle = f"({value(a, f'lo{i}', 'lo')} + {value(a, f'hi{i}', 'hi')}) / 2"

@@ -11,7 +11,7 @@ from linkveil.functions import hierarchy
 from linkveil.functions.rules import array_label, blocking_label, with_codes
 from linkveil.operators import blocking, joins, release, trees
 from linkveil.plans import experiments, oracles
-from linkveil.plans.queries import C3, EXACT, L3, ORACLE_SQL, QUERIES, query
+from linkveil.plans.queries import C3, EXACT, EXPERIMENT_SQL, L3, ORACLE_SQL, QUERIES, query
 from linkveil.runtime import new_path
 from linkveil.sources import formats, profiles
 from linkveil.sources.profiles import parties, profile, table
@@ -62,10 +62,10 @@ def filter_logic(spark, sf_dir):
     return rows.where(F.col("l_quantity").between(10, 12) & F.col("l_returnflag").isin("A", "R") & ~(F.col("l_linestatus") == "O") & F.col("l_shipdate").isNotNull() & ((F.col("l_discount") > 0.05) | (F.col("l_tax") < 0.02))).select("l_orderkey", "l_linenumber", "l_partkey")
 
 
-@query("SELECT p_partkey, p_name FROM part WHERE p_name LIKE '%1%' AND regexp_matches(p_brand, '[1-3]$')")
+@query("SELECT p_partkey, p_name, p_brand FROM part WHERE p_type LIKE '%A%' AND regexp_matches(p_brand, '[1-3]$')")
 def filter_patterns(spark, sf_dir):
     rows = table(spark, sf_dir, "part")
-    return rows.where(F.col("p_name").like("%1%") & F.col("p_brand").rlike("[1-3]$")).select("p_partkey", "p_name")
+    return rows.where(F.col("p_type").like("%A%") & F.col("p_brand").rlike("[1-3]$")).select("p_partkey", "p_name", "p_brand")
 
 
 def _hinted(hint):
@@ -195,10 +195,12 @@ def distinct_codes(spark, sf_dir):
     return profile(spark, sf_dir, "L").agg(*[F.countDistinct(f"q{i}").alias(f"d{i}") for i in (1, 2, 3)], F.countDistinct("q1", "q2", "q3").alias("cells"))
 
 
-@query()
+@query(f"WITH {oracles.prof('O')} SELECT count(DISTINCT q1) AS d1, count(DISTINCT (q2, q3, q4, q5)) AS cells, true AS close FROM prof")
 def approx_codes(spark, sf_dir):
-    """Cells of an unknown domain by a sketch, before they are counted."""
-    return profile(spark, sf_dir, "O").agg(F.approx_count_distinct("q1").alias("d1"), F.approx_count_distinct(F.struct("q2", "q3", "q4", "q5")).alias("cells"))
+    """Cells of an unknown domain by a sketch, held against the counts: within 15 %, three of its standard errors."""
+    whole = F.struct("q2", "q3", "q4", "q5")
+    got = profile(spark, sf_dir, "O").agg(F.countDistinct("q1").alias("d1"), F.countDistinct("q2", "q3", "q4", "q5").alias("cells"), F.approx_count_distinct("q1").alias("a"), F.approx_count_distinct(whole).alias("b"))
+    return got.select("d1", "cells", ((F.abs(F.col("a") - F.col("d1")) <= 0.15 * F.col("d1")) & (F.abs(F.col("b") - F.col("cells")) <= 0.15 * F.col("cells"))).alias("close"))
 
 
 @query("WITH c AS (SELECT l_returnflag, CAST(l_quantity AS INTEGER) AS q, count(*) AS n FROM lineitem GROUP BY 1, 2), r AS (SELECT *, sum(n) OVER (PARTITION BY l_returnflag ORDER BY q) AS run, sum(n) OVER (PARTITION BY l_returnflag) AS total FROM c) SELECT l_returnflag, min(q) AS median FROM r WHERE 2 * run >= total GROUP BY 1")
@@ -346,9 +348,15 @@ def quantiles_exact(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.percentile("l_extendedprice", 0.25).alias("low"), F.percentile("l_extendedprice", 0.75).alias("high"))
 
 
-@query()
+@query("SELECT l_returnflag, count(*) AS n, true AS close FROM lineitem GROUP BY 1")
 def quantiles_sketched(spark, sf_dir):
-    return table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.approx_percentile("l_extendedprice", [0.25, 0.5, 0.75], 1000).alias("quartiles"))
+    """Quartiles by a sketch of 1000 points: their ranks are off by a thousandth of the rows at most."""
+    rows = table(spark, sf_dir, "lineitem").select("l_returnflag", "l_extendedprice")
+    got = rows.groupBy("l_returnflag").agg(F.approx_percentile("l_extendedprice", [0.25, 0.5, 0.75], 1000).alias("q"))
+    below = [F.count_if(F.col("l_extendedprice") <= F.col("q")[i]) for i in range(3)]
+    ranks = rows.join(F.broadcast(got), "l_returnflag").groupBy("l_returnflag").agg(F.count("*").alias("n"), *[b.alias(f"r{i}") for i, b in enumerate(below)])
+    near = [F.abs(F.col(f"r{i}") - share * F.col("n")) <= 0.001 * F.col("n") + 1 for i, share in enumerate((0.25, 0.5, 0.75))]
+    return ranks.select("l_returnflag", "n", (near[0] & near[1] & near[2]).alias("close"))
 
 
 @query()
@@ -465,18 +473,26 @@ def window_counts_sliding(spark, sf_dir):
     return _seconds(streams.batch_counts(spark, sf_dir, "2 days", "1 day"))
 
 
-@query()
+EVENTS = """records AS (SELECT event_id AS rid, ts, user_id, greatest(0.0, least(1.0, value / 1000.0)) AS q1, CAST(hour(ts) AS INTEGER) AS q2, CAST(user_id % 10 AS INTEGER) AS q3 FROM events WHERE value IS NOT NULL AND ts IS NOT NULL AND user_id IS NOT NULL),
+closed AS (SELECT max(ts) - INTERVAL 2 DAY AS upto FROM events)"""
+FILE_OF = "CAST(floor((epoch_us(ts) - (SELECT min(epoch_us(ts)) FROM events)) / CAST((SELECT (max(epoch_us(ts)) - min(epoch_us(ts))) // 4 + 1 FROM events) AS DOUBLE)) AS INTEGER)"
+INSIDE = " AND ".join(f"p.c{i} BETWEEN l.lo{i} AND l.hi{i}" for i in (1, 2, 3))
+WINDOWS = f"WITH RECURSIVE {EVENTS}, {oracles.bsp_nodes(streams.EVENT_RULE, 5)}, coded AS (SELECT rid, ts, {oracles.codes(streams.EVENT_RULE)} FROM records), counts AS (SELECT date_trunc('day', ts) AS w, l.part_id, count(*) AS cnt FROM coded p JOIN leaf l ON {INSIDE} GROUP BY ALL), shut AS (SELECT * FROM counts WHERE w + INTERVAL 1 DAY <= (SELECT upto FROM closed))"
+
+
+@query(f"{WINDOWS} SELECT CAST(epoch(w) AS BIGINT) AS window_start, part_id, cnt FROM shut")
 def stream_window_counts(spark, sf_dir):
     """Closed windows of a stream; a subset of the batch counts, which tests compare."""
     return _seconds(streams.stream_counts(spark, sf_dir))
 
 
-@query()
+@query(f"""{WINDOWS}, full_ AS (SELECT w, leaf.part_id FROM (SELECT DISTINCT w FROM shut), leaf) SELECT CAST(epoch(f.w) AS BIGINT) AS window_start, f.part_id, coalesce(cnt, 0) + CAST(round({oracles.laplace("'leaf:' || strftime(f.w, '%Y%m%d%H%M%S') || ':' || CAST(f.part_id AS VARCHAR)", "'A'", 2.0)}) AS BIGINT) AS noisy FROM full_ f LEFT JOIN shut USING (w, part_id)""")
 def stream_noisy_counts(spark, sf_dir):
-    return streams.stream_noisy_counts(spark, sf_dir)
+    got = streams.stream_noisy_counts(spark, sf_dir)
+    return got.select(F.unix_timestamp("window_start").alias("window_start"), "part_id", "noisy")
 
 
-@query()
+@query(f"WITH {EVENTS} SELECT rid, q1 FROM records")
 def stream_distinct(spark, sf_dir):
     """Each record once, though the stream brings it twice."""
     path = streams.split_for_streaming(spark, sf_dir)
@@ -484,13 +500,15 @@ def stream_distinct(spark, sf_dir):
     return streams.run_to_table(streams.once_each(rows.unionByName(rows)).select("rid", "q1"), "distinct", spark)
 
 
-@query()
+@query(f"WITH {EVENTS}, gaps AS (SELECT user_id, ts, CAST(coalesce(ts - lag(ts) OVER w >= INTERVAL 1 DAY, true) AS INTEGER) AS first FROM records WINDOW w AS (PARTITION BY user_id ORDER BY ts)), numbered AS (SELECT user_id, ts, sum(first) OVER (PARTITION BY user_id ORDER BY ts, first DESC ROWS UNBOUNDED PRECEDING) AS i FROM gaps) SELECT epoch_us(min(ts)) AS session_start, user_id, count(*) AS events FROM numbered GROUP BY user_id, i HAVING max(ts) + INTERVAL 1 DAY <= (SELECT upto FROM closed)")
 def stream_sessions(spark, sf_dir):
+    """Sessions that the watermark has closed."""
     rows = streams.event_profile(streams.read_events(spark, streams.split_for_streaming(spark, sf_dir)))
-    return streams.run_to_table(streams.session_activity(rows), "sessions", spark)
+    got = streams.run_to_table(streams.session_activity(rows), "sessions", spark)
+    return got.withColumn("session_start", F.unix_micros("session_start"))
 
 
-@query()
+@query(f"WITH {EVENTS} SELECT t.rid AS rid_t, v.rid AS rid_v FROM records t JOIN records v ON t.rid % 3 <> 2 AND v.rid % 3 <> 0 AND t.q2 = v.q2 AND t.q3 = v.q3 AND abs(t.q1 - v.q1) <= 0.05 AND v.ts BETWEEN t.ts - INTERVAL 1 HOUR AND t.ts + INTERVAL 1 HOUR")
 def stream_stream_matches(spark, sf_dir):
     """Two parties' streams joined within an hour by the rule."""
     rows = streams.event_profile(streams.read_events(spark, streams.split_for_streaming(spark, sf_dir)))
@@ -498,20 +516,27 @@ def stream_stream_matches(spark, sf_dir):
     return streams.run_to_table(streams.stream_matches(t, v, streams.EVENT_RULE), "matches", spark)
 
 
-@query()
+@query(f"WITH {EVENTS}, batches AS (SELECT DISTINCT user_id, {FILE_OF} AS i FROM records), placed AS (SELECT user_id, row_number() OVER (PARTITION BY user_id ORDER BY i) AS n FROM batches) SELECT user_id, n <= 2 AS charged, round(1.0 - 0.4 * least(n, 2), 6) AS remaining FROM placed")
 def stream_budgets(spark, sf_dir):
     """What is left of each user's budget, as state of a stream."""
     rows = streams.event_profile(streams.read_events(spark, streams.split_for_streaming(spark, sf_dir)))
-    return streams.run_to_table(streams.remaining_budget(rows, 1.0, 0.4), "budgets", spark, lambda batch, _: batch, "update").drop("batch")
+    return streams.run_to_table(streams.remaining_budget(rows, 1.0, 0.4), "budgets", spark, lambda batch, _: batch, "update").drop("batch").withColumn("remaining", F.round("remaining", 6))
 
 
-@query()
+@query(f"WITH {EVENTS}, j AS (SELECT {FILE_OF} AS i, epoch_ms(ts) < epoch_ms((SELECT upto FROM closed)) AS late FROM records) SELECT count(*) AS delivered, count(*) FILTER (i >= 2 OR NOT late) AS kept, count(*) FILTER (i < 2 AND late) AS late FROM j")
+def stream_late_records(spark, sf_dir):
+    """Records that come after the watermark has passed them: the newest file is delivered first, and holds from the batch after next."""
+    rows = streams.event_profile(streams.read_events(spark, streams.split_for_streaming(spark, sf_dir, newest_first=True)))
+    return streams.late_records(rows, spark)
+
+
+@query(f"WITH best AS ({EXPERIMENT_SQL['heuristic_auc']}) SELECT \"group\", arg_max(method || '+' || heuristic, auc) AS series, max(auc) AS auc FROM best GROUP BY 1")
 def best_series_by_auc(spark, sf_dir):
     areas = experiments.heuristic_auc(spark, sf_dir)
     return areas.groupBy("group").agg(F.max_by(F.concat_ws("+", "method", "heuristic"), "auc").alias("series"), F.max("auc").alias("auc"))
 
 
-@query()
+@query(f"SELECT eps, max(rr) FILTER (method = 'bsp') AS bsp, max(rr) FILTER (method = 'kd') AS kd FROM ({EXPERIMENT_SQL['rr_vs_eps']}) GROUP BY eps")
 def pivot_rr(spark, sf_dir):
     return experiments.rr_vs_eps(spark, sf_dir).groupBy("eps").pivot("method", ["bsp", "kd"]).agg(F.max("rr"))
 

@@ -34,14 +34,14 @@ def read_events(spark: SparkSession, path: str, files_per_trigger: int = 1) -> D
     return spark.readStream.schema(EVENT_SCHEMA).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", "*.parquet").parquet(path)
 
 
-def split_for_streaming(spark: SparkSession, sf_dir: str, files: int = 4) -> str:
-    """The events table in several files by time, as a stream would bring them."""
+def split_for_streaming(spark: SparkSession, sf_dir: str, files: int = 4, newest_first: bool = False) -> str:
+    """The events table in several files by time, as a stream would bring them, or the newest first, which makes the others late."""
     path = new_path(spark, "events_in")
     rows = spark.read.parquet(f"{sf_dir}/events.parquet")
     rows = rows.select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
     first, last = rows.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
     step = ((last or 0) - (first or 0)) // files + 1
-    for i in range(files):  # one after the other, as a stream reads files in the order of their times
+    for i in sorted(range(files), reverse=newest_first):  # one after the other, as a stream reads files in the order of their times
         part = rows.where(F.floor((F.unix_micros("ts") - F.lit(first or 0)) / step) == i)
         part.coalesce(1).write.mode("append").parquet(path)
     return path
@@ -83,6 +83,21 @@ def run_to_table(stream: DataFrame, name: str, spark: SparkSession, each=None, m
     return spark.read.parquet(out)
 
 
+def late_records(records: DataFrame, spark: SparkSession, late: str = "2 days") -> DataFrame:
+    """One row: records delivered, kept and late, that is, behind the watermark when they came.
+
+    The stateful operator that takes each record once sees single records, so what its progress reports as dropped are records.
+    """
+    out, state = new_path(spark, "late_out"), new_path(spark, "late_state")
+    writer = once_each(records, late).writeStream.outputMode("append").option("checkpointLocation", state).trigger(availableNow=True)
+    query = writer.format("parquet").option("path", out).start()
+    query.awaitTermination()
+    progress = query.recentProgress
+    dropped = sum(o["numRowsDroppedByWatermark"] for p in progress for o in p["stateOperators"])
+    kept = spark.read.schema(records.schema).parquet(out).count()
+    return spark.createDataFrame([(kept + dropped, kept, dropped)], "delivered long, kept long, late long")
+
+
 def stream_noisy_counts(spark: SparkSession, sf_dir: str, eps: float = 1.0, h: int = 5) -> DataFrame:
     """Noisy daily counts of a stream; each window goes out once, when the watermark closes it."""
     tree = bsp_tree(EVENT_RULE, h)

@@ -1,5 +1,6 @@
 """Worked examples, closed forms, invariants and edge cases of the linkage methods."""
 
+import re
 from math import isclose
 
 import numpy as np
@@ -297,7 +298,128 @@ def test_budgets(spark, heuristic):
         last = n
         if budget == 0.0:
             assert n == sure
-    assert last == truth and measures.budget_sufficient is not None
+    assert last == truth
+
+
+def test_budget_is_sufficient_from_one_minus_the_ratio(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "C")
+    truth = joins.match_join(t, v, rule).count()
+    free = LinkageJob(rule, "bsp", h=4).run(t, v)
+    smc = measures.secure_evaluations(free.pairs)
+    sizes = smc.withColumns({"n": F.lit(t.count()), "m": F.lit(v.count())})
+    left = 1 - sizes.select(measures.reduction_ratio(F.col("smc"), F.col("n"), F.col("m"))).first()[0]
+    for budget, enough in ((left - 0.01, False), (left, True), (left + 0.01, True)):
+        assert sizes.select(measures.budget_sufficient(F.col("smc"), F.col("n"), F.col("m"), budget)).first()[0] == enough
+        found = LinkageJob(rule, "bsp", h=4, heuristic="H0", budget=budget).run(t, v).matches.count()
+        assert (found == truth) == enough or not enough
+
+
+class Refuses:
+    name = "refuses"
+
+    def matches(self, candidates, rule):
+        raise RuntimeError("asked")
+
+
+def test_a_budget_keeps_the_evaluator(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "C")
+    want = None
+    for evaluator in (secure.IdealEvaluator(), secure.CommutativeEvaluator(), secure.HomomorphicEvaluator()):
+        got = sorted(map(tuple, LinkageJob(rule, "bsp", h=4, heuristic="H3", budget=0.03, evaluator=evaluator).run(t, v).matches.collect()))
+        want = want or got
+        assert got == want and got
+    with pytest.raises(RuntimeError, match="asked"):
+        LinkageJob(rule, "bsp", h=4, budget=0.03, evaluator=Refuses()).run(t, v)
+
+
+@pytest.mark.parametrize("granted", [1, 7, 40, 41, 63, 80, 399])
+def test_boundary_pair_is_cut_to_its_grant(spark, granted):
+    """Exactly the granted record pairs are formed, whole records of T first."""
+    from hashlib import md5
+
+    rule = MatchRule((AttributeSpec("q1", "num", 50, 1.0),))
+    side = lambda n: spark.createDataFrame([(0, i, 0.5) for i in range(n)], "part_id long, rid long, q1 double")
+    pair = spark.createDataFrame([(0, 0, 20, 20, granted)], "part_t long, part_v long, size_t long, size_v long, granted long")
+    got = {tuple(r) for r in secure.granted_match(pair, side(20), side(20), rule, block=3).collect()}
+    order = sorted(range(20), key=lambda i: md5(str(i).encode()).hexdigest())
+    assert got == {(a, b) for a in order for b in order if order.index(a) * 20 + order.index(b) < granted}
+
+
+def test_blocks_are_join_keys(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "C")
+    run = LinkageJob(rule, "none").run(t, v)
+    pairs = secure.candidate_pairs(run.pairs, run.points_t, run.points_v, rule, block=10)
+    a, b = blocking.block_sides(run.pairs, run.points_t, run.points_v, rule.names, 10)
+    assert max(r[0] for r in a.groupBy(*blocking.BLOCK_KEYS).count().select("count").collect()) < 40  # one region, many keys
+    plan = pairs._jdf.queryExecution().optimizedPlan().toString()
+    last = next(x for x in plan.splitlines() if "Join Inner" in x)
+    assert "block_t" in last and "block_v" in last
+    assert pairs.select("rid_t", "rid_v").distinct().count() == pairs.count() == t.count() * v.count()
+
+
+def test_fresh_randomness(spark):
+    keys = secure.Paillier(secure.random_prime(96), secure.random_prime(97))
+    assert keys.encrypt(5) != keys.encrypt(5) and keys.decrypt(keys.encrypt(-5)) == -5
+    assert keys.decrypt(keys.add_plain(keys.encrypt(7), -9)) == -2
+    assert secure.CommutativeEvaluator().key_a != secure.CommutativeEvaluator().key_a
+
+
+def test_keyed_noise_needs_the_key(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "C")
+    noise = lambda **o: [r["noise"] for r in LinkageJob(rule, "bsp", h=4, eps=0.5, **o).partition(t, "A")[0].orderBy("part_id").collect()]
+    assert noise(keyed=True, seed="a secret") == noise(keyed=True, seed="a secret")
+    assert noise(keyed=True, seed="a secret") != noise(seed="a secret") != noise(keyed=True, seed="another")
+    with pytest.raises(ValueError, match="secret"):
+        LinkageJob(rule, "bsp", eps=0.5, keyed=True)
+    splits = lambda **o: trees.adaptive_kd_tree(trees.cells(t, rule), rule, 4, 20.0, "a secret", **o).answers
+    assert splits(keyed=True) != splits() and len(noise(discrete=True)) == 16
+
+
+def test_views_hold_no_private_columns(spark):
+    t, v, rule = profiles.parties(spark, "/root/testdata/sf0.001", "C")
+    view = audit.party_view(LinkageJob(rule, "bsp", h=3, eps=0.5).run(t, v), "QP")
+    boxes = [f"{e}{i}" for i in range(1, len(rule) + 1) for e in ("lo", "hi")]
+    assert set(view["regions_t"].columns) == set(view["regions_v"].columns) == {"part_id", "size", *boxes}
+    assert set(view["matches"].columns) == {"rid_t", "rid_v"} and set(view["transcript"].columns) == {"party", "query_id", "kind", "answer", "scale"}
+
+
+def test_perturbation_shuffles_no_record(spark):
+    t, _, rule = profiles.parties(spark, "/root/testdata/sf0.001", "L")
+    tree = trees.bsp_tree(rule, 4)
+    placed = with_codes(t, rule).withColumn("part_id", tree.leaf())
+    sizes = perturb.noisy_counts(trees.leaf_table(spark, tree), placed, 4, 20.0)
+    got = perturb.perturb(placed, sizes, rule).where("kind = 'real'")
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert not any(re.search(r"rid#\d+L = ", x) for x in plan.splitlines())  # records meet the cuts by region, not by id
+    moved = {r["part_id"]: r["moved"] for r in sizes.collect()}
+    assert got.count() == t.count() and got.where("part_id = -1").count() == sum(moved.values())
+
+
+def test_density_is_a_bound(spark):
+    """Ranked by true matches first, no heuristic finds more within a budget of the same evaluations, pair by pair."""
+    rows = [(1, 1, 10, 10, 5), (2, 2, 10, 10, 50), (3, 3, 10, 10, 20)]
+    df = spark.createDataFrame(rows, "part_t long, part_v long, size_t long, size_v long, hits long")
+    assert [r["part_t"] for r in ranking.rank(df, "density", L3).orderBy(*ranking.ORDER).collect()] == [2, 3, 1]
+
+
+def test_sweep_in_spark_equals_the_local_one(spark):
+    from linkveil.plans.sweep import Config, measures as measured, sweep
+
+    configs = [Config(0, "bsp", 0.5, 4), Config(1, "kd", 0.5, 4), *(Config(i, m, None, 8, 40) for i, m in enumerate(("greedy", "lattice", "lattice_penalty", "median_cut"), 2))]
+    got = [sorted(map(str, measured(sweep(spark, "/root/testdata/sf0.001", configs, local_cells=n)).collect())) for n in (50_000, 0)]
+    assert got[0] == got[1]
+
+
+def test_released_series_reach_full_recall(spark):
+    """Matches of suppressed records are found among their own pairs: recall is one at a budget of one minus the ratio, never above."""
+    from linkveil.plans import experiments
+
+    got = experiments.heuristics(spark, "/root/testdata/sf0.001").where("suppressed != 'withhold' and method in ('bsp', 'kd')").toPandas()
+    assert got["recall_total"].max() <= 1
+    ratio = {r["method"]: r["rr"] for r in experiments.rr_vs_eps(spark, "/root/testdata/sf0.001").where("eps = 0.1 and suppressed = 'release'").collect()}
+    for (method, _), one in got.groupby(["method", "heuristic"]):
+        full = one[one["budget"] >= 1 - ratio[method]]
+        assert (full["recall_total"] == 1).all()
 
 
 def test_allocation_prefix_and_skip(spark):
