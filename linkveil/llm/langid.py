@@ -7,6 +7,9 @@ share over all rows; the shares are sums of soft decisions by grouped aggregatio
 out again. The posterior is their product; a row is kept if it has text evidence and the best language reaches
 ``min_confidence``.
 
+At most ``max_languages`` labels, the most frequent, are languages; other declared ones say nothing, as null does. Rows hold their
+evidence as arrays by language, so the plan doesn't grow with the number of languages but for one sum a language.
+
 Defined results: a null, empty or letter-free text has no text evidence, its language is the best of the other evidence
 and it isn't kept. A null or unknown declared language says nothing; null hosts and suffixes are a host and a suffix of
 their own. Without any labelled row every language is 'und' and nothing is kept. Every row gives a row, repeated ones too;
@@ -50,11 +53,11 @@ def trigrams(text: str | None) -> np.ndarray:
     return ((code * np.uint32(2654435761)) >> np.uint32(17)).astype(np.int64)
 
 
-def fit(labelled: DataFrame, per_label: int = 1500) -> TextModel:
+def fit(labelled: DataFrame, per_label: int = 1500, max_languages: int = 256) -> TextModel:
     """Model of the columns key, text, label. Rows are drawn by a hash of key: about ``per_label`` of each label."""
     ship(labelled.sparkSession)
     known = labelled.where("label is not null and label != ''")
-    counts = {r[0]: r[1] for r in known.groupBy("label").count().collect()}  # a row a language
+    counts = {r[0]: r[1] for r in known.groupBy("label").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "label").limit(max_languages).collect()}
     languages = tuple(sorted(counts))
     if not languages:
         return TextModel((), np.zeros((BUCKETS, 0), np.float32))
@@ -99,11 +102,10 @@ def text_evidence(rows: DataFrame, model: TextModel, weight: float = 1 / 3) -> D
     return rows.select("key", "host", "suffix", "declared", "text").mapInArrow(run, "key long, host string, suffix string, declared string, grams long, ll array<double>")
 
 
-def _softmax(logs: list[Column]) -> list[Column]:
-    top = F.greatest(*logs) if len(logs) > 1 else logs[0]
-    weights = [F.exp(x - top) for x in logs]
-    total = sum(weights[1:], weights[0])
-    return [w / total for w in weights]
+def _softmax(logs: Column) -> Column:
+    """Shares of an array of logarithms."""
+    weights = F.transform(logs, lambda x: F.exp(x - F.array_max(logs)))
+    return F.transform(weights, lambda w: w / F.aggregate(weights, F.lit(0.0), lambda a, x: a + x))
 
 
 def fuse(evidence: DataFrame, languages: tuple[str, ...], declared_trust: float = 0.9, host_weight: float = 20.0, suffix_weight: float = 50.0, min_confidence: float = 0.5, broadcast_hosts: int = 50_000) -> DataFrame:
@@ -111,27 +113,30 @@ def fuse(evidence: DataFrame, languages: tuple[str, ...], declared_trust: float
     n = len(languages)
     if not n:
         return evidence.select("key", F.lit("und").alias("lang"), F.lit(0.0).alias("confidence"), "grams", F.lit(False).alias("kept"))
-    known = F.col("declared").isin(*languages)
-    wrong = (1 - declared_trust) / max(1, n - 1)
-    said = [F.when(F.coalesce(known, F.lit(False)), F.when(F.col("declared") == x, F.lit(declared_trust)).otherwise(wrong)).otherwise(1.0) for x in languages]
+    known = F.coalesce(F.array_contains(F.lit(list(languages)), F.col("declared")), F.lit(False))
+    right, wrong = F.log(F.lit(declared_trust)), F.log(F.lit((1 - declared_trust) / max(1, n - 1)))
+    said = lambda x: F.when(known, F.when(F.col("declared") == x, right).otherwise(wrong)).otherwise(0.0)
     own = evidence.withColumns({"host": F.coalesce("host", F.lit("")), "suffix": F.coalesce("suffix", F.lit(""))})
-    own = own.withColumns({f"e{i}": F.col("ll")[i] + F.log(said[i]) for i in range(n)})
-    own = own.withColumns({f"r{i}": x for i, x in enumerate(_softmax([F.col(f"e{i}") for i in range(n)]))})
-    sums = [F.sum(f"r{i}").alias(f"s{i}") for i in range(n)]
-    hosts = stage(own.groupBy("suffix", "host").agg(*sums), "hosts")
-    suffixes = hosts.groupBy("suffix").agg(*[F.sum(f"s{i}").alias(f"u{i}") for i in range(n)])
-    every = hosts.agg(*[F.coalesce(F.sum(f"s{i}"), F.lit(0.0)) for i in range(n)], F.count("*")).first()
-    share = [(every[i] + 1.0) / (sum(every[:n]) + n) for i in range(n)]
-    us = sum([F.col(f"u{i}") for i in range(1, n)], F.col("u0"))
-    levels = suffixes.select("suffix", *[((F.col(f"u{i}") + suffix_weight * share[i]) / (us + suffix_weight)).alias(f"q{i}") for i in range(n)])
-    priors = hosts.join(bounded_broadcast(levels, every[n], broadcast_hosts), "suffix")
-    joined = own.join(bounded_broadcast(priors, every[n], broadcast_hosts), ["suffix", "host"])
-    rest = sum([F.col(f"s{i}") for i in range(1, n)], F.col("s0")) - 1.0
-    prior = [(F.greatest(F.lit(0.0), F.col(f"s{i}") - F.col(f"r{i}")) + host_weight * F.col(f"q{i}")) / (F.greatest(F.lit(0.0), rest) + host_weight) for i in range(n)]
-    posterior = _softmax([F.col(f"e{i}") + F.log(prior[i]) for i in range(n)])
-    named = F.array_max(F.array(*[F.struct(p.alias("p"), F.lit(-i).alias("o"), F.lit(x).alias("lang")) for i, (p, x) in enumerate(zip(posterior, languages, strict=True))]))
+    own = own.withColumn("e", F.zip_with("ll", F.lit(list(languages)), lambda a, x: a + said(x))).withColumn("r", _softmax(F.col("e")))
+    add = lambda name, of: F.array(*[F.sum(F.col(of)[i]) for i in range(n)]).alias(name)
+    total = lambda a: F.aggregate(a, F.lit(0.0), lambda x, y: x + y)
+    hosts = stage(own.groupBy("suffix", "host").agg(add("s", "r")), "hosts")
+    suffixes = hosts.groupBy("suffix").agg(add("u", "s"))
+    every = hosts.agg(add("s", "s"), F.count("*").alias("n")).first()
+    sums = [x or 0.0 for x in every["s"]]
+    share = F.lit([(x + 1.0) / (sum(sums) + n) for x in sums])
+    levels = suffixes.withColumn("t", total(F.col("u"))).select("suffix", F.zip_with("u", share, lambda u, x: (u + suffix_weight * x) / (F.col("t") + suffix_weight)).alias("q"))
+    priors = hosts.join(bounded_broadcast(levels, every["n"], broadcast_hosts), "suffix").withColumn("t", total(F.col("s")))
+    joined = own.join(bounded_broadcast(priors, every["n"], broadcast_hosts), ["suffix", "host"])
+    # the row's own share is taken out of its host's
+    zero = F.lit(0.0)
+    counted = F.zip_with("s", "r", lambda s, r: F.greatest(zero, s - r))
+    scale = F.greatest(zero, F.col("t") - 1.0) + host_weight
+    prior = F.zip_with(counted, F.col("q"), lambda c, q: (c + host_weight * q) / scale)
+    posterior = _softmax(F.zip_with("e", prior, lambda e, x: e + F.log(x)))
+    named = F.array_max(F.transform(posterior, lambda x, i: F.struct(x.alias("p"), (-i).alias("o"))))
     kept = (F.col("grams") > 0) & (F.col("best.p") >= min_confidence)
-    return joined.withColumn("best", named).select("key", F.col("best.lang").alias("lang"), F.col("best.p").alias("confidence"), "grams", kept.alias("kept"))
+    return joined.withColumn("best", named).select("key", F.get(F.lit(list(languages)), -F.col("best.o")).alias("lang"), F.col("best.p").alias("confidence"), "grams", kept.alias("kept"))
 
 
 def document_rows(docs: DataFrame) -> DataFrame:
