@@ -1,16 +1,16 @@
-"""Line dedup: a sharded minimal perfect hash over repeated line hashes, probed by the documents.
+"""Line dedup: a sharded minimal perfect hash over all distinct line hashes, probed by the documents.
 
 A line's key is the line without ASCII white space at its ends and with A-Z lower-cased. Every key of at least
 ``min_chars`` code points that stands in two documents or more keeps its lines only in the smallest doc_id.
 
 1. Each document gives the 128-bit hash of each of its distinct keys; one aggregation with map-side combine
-   finds the smallest and largest doc_id and the count of each hash.
-2. Hashes of two documents or more are dealt to shards of bounded size. Each shard becomes one minimal perfect
-   hash (levels of bit arrays) that indexes three arrays: a 64-bit fingerprint, the owner's doc_id, the count.
-   A hash that isn't in the shard is told by its fingerprint. The arrays of all hashes that stand in a single
-   document would only answer "keep", so they aren't built.
-3. Documents probe the arrays. While all shards together stay within ``broadcast_bytes`` every task gets them;
-   beyond that the hashes, never the lines, travel to the shards, shards with many probes being copied to several tasks.
+   gives, for each hash, the smallest doc_id and the number of documents.
+2. Hashes are dealt to shards of bounded size. Each shard becomes one minimal perfect hash (levels of bit arrays) that
+   indexes two compact arrays: a fingerprint of 16 bits and a count of 8 bits, which stops at 255. A third array holds the
+   owner's doc_id for the places whose count is two or more. That is about 4 bytes a line and 8 more for a repeated one.
+3. Documents probe the arrays: a line goes if its count is two or more and it belongs to another document. While all shards together
+   stay within ``broadcast_bytes`` every task gets them; beyond that the hashes, never the lines, travel to the shards, shards
+   with many probes being copied to several tasks. Every hash that is probed is indexed, so the fingerprint is a check only.
 
 Defined results: a null or empty text is one empty line. A null doc_id sorts after all others; rows of equal
 doc_id are one document, so a repeated row loses no line to its twin. An empty table gives an empty table.
@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from linkveil.llm.arrow import WHITE_BYTES, carried, narrow, restored, slices
-from linkveil.runtime import ship, stage
+from linkveil.runtime import bounded_broadcast, ship, stage
 
 NO_ID = 2**63 - 1
 MASK = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -55,10 +55,11 @@ def _mix(x: np.ndarray, salt: int) -> np.ndarray:
 
 
 class LineIndex:
-    """Minimal perfect hash over distinct (h1, h2) with fingerprint, owner and count arrays in its order."""
+    """Minimal perfect hash over distinct (h1, h2) with fingerprint and count arrays in its order, and the owners of repeated ones."""
 
     def __init__(self, sizes: np.ndarray, words: np.ndarray, fingerprint: np.ndarray, owner: np.ndarray, count: np.ndarray):
         self.sizes, self.words, self.fingerprint, self.owner, self.count = sizes, words, fingerprint, owner, count
+        self.repeats = np.cumsum(count > 1, dtype=np.int32)
         self.first = np.concatenate([[0], np.cumsum((sizes + 63) // 64)])
         self.before = np.concatenate([[0], np.cumsum(np.bitwise_count(words), dtype=np.int64)])
 
@@ -82,7 +83,8 @@ class LineIndex:
             raise ValueError("line hashes of a shard aren't distinct")
         order = np.concatenate(order) if order else np.zeros(0, np.int64)
         flat = np.concatenate(words) if words else np.zeros(0, np.uint64)
-        return LineIndex(np.array(sizes, np.int64), flat, u[order, 1], owner[order], np.minimum(count[order], 2**32 - 1).astype(np.uint32))
+        short = np.minimum(count[order], 255).astype(np.uint8)
+        return LineIndex(np.array(sizes, np.int64), flat, u[order, 1].astype(np.uint16), owner[order][short > 1], short)
 
     @staticmethod
     def _slot(u: np.ndarray, level: int, size: int) -> np.ndarray:
@@ -102,9 +104,18 @@ class LineIndex:
             place[open_[hit]] = self.before[word[hit]] + below
             open_ = open_[~hit]
         found = place >= 0
-        place[found] = np.where(self.fingerprint[place[found]] == u[found, 1], place[found], -1)
+        place[found] = np.where(self.fingerprint[place[found]] == u[found, 1].astype(np.uint16), place[found], -1)
         return place
 
+    def foreign(self, h: np.ndarray, doc: np.ndarray) -> np.ndarray:
+        """Whether each hash stands in two documents or more, of which another one is the smallest."""
+        place = self.find(h)
+        gone = np.zeros(len(place), bool)
+        if len(self.owner):
+            again = np.flatnonzero((place >= 0) & (self.count[place] > 1))
+            gone[again] = self.owner[self.repeats[place[again]] - 1] != doc[again]
+        return gone
+
     def to_bytes(self) -> bytes:
         out = io.BytesIO()
         np.savez(out, sizes=self.sizes, words=self.words, fingerprint=self.fingerprint, owner=self.owner, count=self.count)
@@ -117,28 +128,34 @@ class LineIndex:
 
 
 def _key_hashes(min_chars: int):
+    """Hashes of the distinct keys of every row, with its doc_id and, if rows have one, their text_key."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            ids, keys = [], []
-            for doc, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
+            keys, n = [], []
+            for text in batch.column("text").to_pylist():
                 own = {k for k in line_keys(text or "", min_chars) if k is not None}
                 keys += own
-                ids += [NO_ID if doc is None else doc] * len(own)
+                n.append(len(own))
             h = hashes(keys)
-            yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(h[:, 0])), pa.array(np.ascontiguousarray(h[:, 1])), pa.array(ids, pa.int64())], ["h1", "h2", "doc_id"])
+            docs = [NO_ID if x is None else x for x in batch.column("doc_id").to_pylist()]
+            of = {"h1": np.ascontiguousarray(h[:, 0]), "h2": np.ascontiguousarray(h[:, 1]), "doc_id": np.repeat(np.array(docs, np.int64), n)}
+            if "text_key" in batch.schema.names:
+                of["text_key"] = np.repeat(batch.column("text_key").to_numpy(), n)
+            yield pa.RecordBatch.from_pydict({k: pa.array(v, pa.int64()) for k, v in of.items()})
 
     return run
 
 
-def repeated_hashes(docs: DataFrame, min_chars: int = 10) -> DataFrame:
-    """Columns h1, h2, owner, docs: hashes of keys that stand in two documents or more."""
+def distinct_hashes(docs: DataFrame, min_chars: int = 10) -> DataFrame:
+    """Columns h1, h2, owner (smallest doc_id), docs: all distinct keys. Rows of one doc_id are one document."""
     ship(docs.sparkSession)
     own = narrow(docs, doc_id="doc_id", text="text").mapInArrow(_key_hashes(min_chars), "h1 long, h2 long, doc_id long")
-    seen = own.groupBy("h1", "h2").agg(F.min("doc_id").alias("owner"), F.max("doc_id").alias("last"), F.count("*").alias("docs"))
-    return seen.where("owner < last").select("h1", "h2", "owner", "docs")
+    seen = own.groupBy("h1", "h2").agg(F.min("doc_id").alias("owner"), F.max("doc_id").alias("last"), F.count("*").alias("rows"))
+    return seen.select("h1", "h2", "owner", F.when(F.col("owner") < F.col("last"), F.col("rows")).otherwise(1).alias("docs"))
 
 
-def build_shards(repeated: DataFrame, shards: int) -> DataFrame:
+def build_shards(distinct: DataFrame, shards: int) -> DataFrame:
     """Columns shard, probes (at least: how many documents will find something here), index (binary)."""
 
     def build(table: pa.Table) -> pa.Table:
@@ -147,7 +164,7 @@ def build_shards(repeated: DataFrame, shards: int) -> DataFrame:
         index = LineIndex.build(h, table["owner"].to_numpy(), count).to_bytes()
         return pa.table({"shard": pa.array([table["shard"][0].as_py()], pa.int64()), "probes": pa.array([int(count.sum())], pa.int64()), "index": pa.array([index], pa.binary())})
 
-    dealt = repeated.withColumn("shard", F.expr(f"pmod(h1, {shards}L)"))
+    dealt = distinct.withColumn("shard", F.expr(f"pmod(h1, {shards}L)"))
     return dealt.groupBy("shard").applyInArrow(build, "shard long, probes long, index binary")
 
 
@@ -180,12 +197,12 @@ def dedup_table(docs: DataFrame, min_chars: int = 10, **options) -> DataFrame:
     return restored(_dedup(carried(docs), min_chars, **options), docs)
 
 
-def _dedup(rows: DataFrame, min_chars: int, shard_keys: int = 50_000, broadcast_bytes: int = 48 << 20, probes_per_task: int = 200_000) -> DataFrame:
+def _dedup(rows: DataFrame, min_chars: int, shard_keys: int = 200_000, broadcast_bytes: int = 48 << 20, probes_per_task: int = 200_000) -> DataFrame:
     spark = rows.sparkSession
-    repeated = stage(repeated_hashes(rows, min_chars), "repeated_lines")
-    total = repeated.count()
+    distinct = stage(distinct_hashes(rows, min_chars), "distinct_lines")
+    total = distinct.count()
     shards = max(1, -(-total // shard_keys))
-    index = stage(build_shards(repeated, shards), "line_index")
+    index = stage(build_shards(distinct, shards), "line_index")
     size = index.agg(F.coalesce(F.sum(F.length("index")), F.lit(0))).first()[0]
     if size <= broadcast_bytes:
         blobs = spark.sparkContext.broadcast({r["shard"]: bytes(r["index"]) for r in index.select("shard", "index").collect()})
@@ -220,30 +237,33 @@ def _not_owned(index: dict[int, LineIndex], h: np.ndarray, doc: np.ndarray, shar
     order = np.argsort(shard, kind="stable")
     for part in np.split(order, np.flatnonzero(np.diff(shard[order])) + 1):
         if len(part) and (own := index.get(int(shard[part[0]]))) is not None:
-            place = own.find(h[part])
-            gone[part] = (place >= 0) & (own.owner[place] != doc[part]) if len(own.owner) else False
+            gone[part] = own.foreign(h[part], doc[part])
     return gone
 
 
 def _probe_shards(rows: DataFrame, index: DataFrame, shards: int, min_chars: int, probes_per_task: int) -> DataFrame:
-    """Hashes travel to the shards; what each document loses travels back to it."""
+    """Hashes travel to the shards; what each document loses travels back to it.
+
+    What a text loses depends on its doc_id and its lines, so it travels under doc_id and a hash of the text: many rows of one doc_id,
+    or of none, don't meet in one list.
+    """
     hot = index.where(F.col("probes") > probes_per_task).select("shard", F.ceil(F.col("probes") / probes_per_task).alias("copies"))
     copied = index.withColumn("copies", F.greatest(F.lit(1), F.ceil(F.col("probes") / probes_per_task)))
     copied = copied.select("shard", F.explode(F.sequence(F.lit(0), (F.col("copies") - 1).cast("int"))).alias("copy"), "index")
-    probes = rows.select("doc_id", "text").mapInArrow(_key_hashes(min_chars), "h1 long, h2 long, doc_id long")
-    probes = probes.withColumn("shard", F.expr(f"pmod(h1, {shards}L)")).join(F.broadcast(hot), "shard", "left")
-    probes = probes.withColumn("copy", F.pmod(F.xxhash64("doc_id"), F.coalesce("copies", F.lit(1))).cast("int")).drop("copies")
+    named = rows.withColumns({"text_key": F.xxhash64("text"), "key": F.coalesce("doc_id", F.lit(NO_ID))})
+    probes = named.select("doc_id", "text", "text_key").mapInArrow(_key_hashes(min_chars), "h1 long, h2 long, doc_id long, text_key long")
+    probes = probes.distinct().withColumn("shard", F.expr(f"pmod(h1, {shards}L)")).join(bounded_broadcast(hot, shards, 100_000), "shard", "left")
+    probes = probes.withColumn("copy", F.pmod(F.xxhash64("doc_id", "text_key"), F.coalesce("copies", F.lit(1))).cast("int")).drop("copies")
 
     def probe(own: pa.Table, blob: pa.Table) -> pa.Table:
         h = np.column_stack([own["h1"].to_numpy(), own["h2"].to_numpy()]) if own.num_rows else np.zeros((0, 2), np.int64)
         doc = own["doc_id"].to_numpy()
         found = {blob["shard"][0].as_py(): LineIndex.from_bytes(blob["index"][0].as_py())} if blob.num_rows else {}
         keep = pa.array(_not_owned(found, h, doc, shards))
-        return own.select(["doc_id", "h1", "h2"]).filter(keep)
+        return own.select(["doc_id", "text_key", "h1", "h2"]).filter(keep)
 
-    lost = probes.groupBy("shard", "copy").cogroup(copied.groupBy("shard", "copy")).applyInArrow(probe, "doc_id long, h1 long, h2 long")
-    lost = lost.groupBy("doc_id").agg(F.collect_list("h1").alias("h1"), F.collect_list("h2").alias("h2")).withColumnRenamed("doc_id", "key")
-    named = rows.withColumn("key", F.coalesce("doc_id", F.lit(NO_ID)))
+    lost = probes.groupBy("shard", "copy").cogroup(copied.groupBy("shard", "copy")).applyInArrow(probe, "doc_id long, text_key long, h1 long, h2 long")
+    lost = lost.groupBy(F.col("doc_id").alias("key"), "text_key").agg(F.collect_list("h1").alias("h1"), F.collect_list("h2").alias("h2"))
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
@@ -255,4 +275,4 @@ def _probe_shards(rows: DataFrame, index: DataFrame, shards: int, min_chars: int
                 found.append(_strip(text or "", keys, {k for k, h in zip(own, hashes(own).tolist(), strict=True) if tuple(h) in pairs}))
             yield _result(batch, found)
 
-    return named.join(lost, "key", "left").select(*rows.columns, "h1", "h2").mapInArrow(apply, _schema(rows))
+    return named.join(lost, ["key", "text_key"], "left").select(*rows.columns, "h1", "h2").mapInArrow(apply, _schema(rows))

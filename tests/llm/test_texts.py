@@ -62,10 +62,30 @@ def test_minimal_perfect_hash():
     place = index.find(h)
     assert sorted(place) == list(range(5000))  # minimal and perfect
     assert (index.owner[place] == np.arange(5000)).all() and (index.count == 7).all()
-    assert (index.find(h + 1) == -1).all()
+    assert (index.find(h + 1) == -1).mean() > 0.999  # told by 16 bits
     assert (lines.LineIndex.build(h[:0], np.arange(0), np.arange(0)).find(h) == -1).all()
 
 
+def test_counts_decide():
+    """Of equal owners only those lines are foreign whose count says that another document holds them."""
+    h = np.random.default_rng(2).integers(-(2**63), 2**63 - 1, (4000, 2))
+    count = np.random.default_rng(3).integers(1, 4, 4000)
+    index = lines.LineIndex.from_bytes(lines.LineIndex.build(h, np.arange(4000), count).to_bytes())
+    assert len(index.owner) == (count > 1).sum() and len(index.count) == 4000
+    assert (index.foreign(h, np.arange(4000)) == False).all()  # noqa: E712
+    assert (index.foreign(h, np.full(4000, -5)) == (count > 1)).all()
+    ones = lines.LineIndex(index.sizes, index.words, index.fingerprint, index.owner[:0], np.ones_like(index.count))
+    assert not ones.foreign(h, np.full(4000, -5)).any()
+
+
+def test_line_dedup_with_many_rows_of_no_id(spark):
+    rows = [(None if i % 3 else i, f"a line that all rows hold\na line of its own, {i}\na line of some rows, {i % 7}") for i in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for options in ({}, {"broadcast_bytes": 0, "probes_per_task": 50, "shard_keys": 20}):
+        got = Counter((r["doc_id"], r["text"], r["n_lines"], r["n_dropped"]) for r in lines.dedup_lines(docs, **options).collect())
+        assert got == plain_lines(rows)
+
+
 BASE = {
     "assign": re.compile(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""),
     "access": re.compile(r"AKIA[A-Z0-9]+"),
@@ -542,6 +562,88 @@ def test_language_held_out(spark):
     assert right / total > 0.97
 
 
+def plain_language(train, rows, trust=0.9, host_weight=20.0, suffix_weight=50.0):
+    """The whole operator in plain loops: trigram models, declared language, smoothed host priors; rows are (key, host, suffix, declared, text)."""
+
+    def grams(text):
+        letters = bytes(b if b >= 128 or chr(b).isalpha() else 32 for b in (text or "").lower().encode())
+        plain = b" ".join(letters.split())
+        return [((int.from_bytes(plain_[i : i + 3], "big") * 2654435761) % 2**32) >> 17 for plain_ in [b" " + plain + b" "] for i in range(len(plain_) - 2)] if plain else []
+
+    names = sorted({label for label, _ in train if label})
+    counts = {x: Counter(g for label, text in train if label == x for g in grams(text)) for x in names}
+    size = {x: sum(counts[x].values()) + 0.5 * (1 << 15) for x in names}
+    evidence = []
+    for _, _, _, declared, text in rows:
+        found = Counter(grams(text))
+        ll = np.array([sum(n * np.float32(np.log((counts[x][g] + 0.5) / size[x])) for g, n in found.items()) for x in names], float)
+        ll = (ll - ll.max()) / 3
+        said = [1.0 if declared not in names else trust if declared == x else (1 - trust) / (len(names) - 1) for x in names]
+        evidence.append(ll + np.log(said))
+    soft = [np.exp(e - e.max()) / np.exp(e - e.max()).sum() for e in evidence]
+    host = [(s or "", h or "") for _, h, s, _, _ in rows]
+    total = sum(soft)
+    share = (total + 1) / (total.sum() + len(names))
+    out = []
+    for i, e in enumerate(evidence):
+        u = sum(r for r, h in zip(soft, host, strict=True) if h[0] == host[i][0])
+        q = (u + suffix_weight * share) / (u.sum() + suffix_weight)
+        own = sum(r for r, h in zip(soft, host, strict=True) if h == host[i])
+        prior = (np.maximum(0, own - soft[i]) + host_weight * q) / (max(0, own.sum() - 1) + host_weight)
+        post = np.exp(e - e.max()) * prior
+        post /= post.sum()
+        out.append((rows[i][0], names[post.argmax()], post.max(), bool(grams(rows[i][4])) and post.max() >= 0.5))
+    return out
+
+
+def test_documents_against_plain(spark, sf):
+    """op1 on every given document, with some of no text, no language and a wrong one."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang", "source")
+    odd = [(9000, None, "en", "src1"), (9001, "12 34", None, None), (9002, "", "fr", "src1"), (9003, "der die das und", "en", "src2"), (9003, "der die das und", "en", "src2")]
+    docs = docs.unionByName(spark.createDataFrame(odd, docs.schema))
+    rows = [tuple(r) for r in docs.collect()]
+    want = plain_language([(r[2], r[1]) for r in rows], [(r[0], r[3], None, r[2], r[1]) for r in rows])
+    got = langid.identify_documents(docs).collect()
+    close = lambda xs: Counter((k, lang, round(p, 4), kept) for k, lang, p, kept in xs)
+    assert close((r["key"], r["lang"], r["confidence"], r["kept"]) for r in got) == close(want)
+
+
+def test_pages_against_plain(spark, sf):
+    """pages_language_id, addresses and markup read by other means."""
+    from urllib.parse import urlparse
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("lang", "text").collect()
+    pages = spark.read.parquet(f"{sf}/pages.parquet").select("page_id", "url", "html")
+    odd = [(7000, None, None), (7001, "HTTPS://Blog.Example.DE:8080/x", "<html LANG='de-AT'><p>und der die</p>"), (7002, "x", ""), (7003, "http://a.b/fr/1", "<script>the</script>le la les")]
+    pages = pages.unionByName(spark.createDataFrame(odd, pages.schema))
+    rows = []
+    for i, url, html in pages.collect():
+        at = urlparse((url or "").lower())
+        top = (at.hostname or "").rsplit(".", 1)
+        path = re.match(r"/([a-z]{2})(?:[/-]|$)", at.path)
+        suffix = "/".join([top[1] if len(top) == 2 and top[1].isalpha() and len(top[1]) > 1 else "", path[1] if path and at.hostname else ""]) if url is not None else ""
+        said = re.search(r"""(?i)<html[^>]*\slang=["']?([a-z]+)""", html or "")
+        text = re.sub(r"(?is)<(script|style)[ >].*?</\1>|<!--.*?-->|<[^>]*>", " ", html) if html is not None else None
+        host = at.hostname or (re.match(r"[^/?#:]+", (url or "").lower()) or [""])[0]
+        rows.append((i, host, suffix, said[1].lower() if said else None, text))
+    labelled = langid.document_rows(spark.read.parquet(f"{sf}/documents.parquet")).withColumnRenamed("declared", "label")
+    got = langid.identify(langid.page_rows(pages), langid.fit(labelled)).collect()
+    want = plain_language([(r["lang"], r["text"]) for r in docs], rows)
+    close = lambda xs: Counter((k, lang, round(p, 4), kept) for k, lang, p, kept in xs)
+    assert close((r["key"], r["lang"], r["confidence"], r["kept"]) for r in got) == close(want)
+
+
+def test_many_and_dirty_languages(spark):
+    """The plan doesn't grow with the languages, and labels beyond the bound say nothing."""
+    rows = [(i, f"word{i % 60} of language {i % 60} " * 5, f"l{i % 60:02d}", "h") for i in range(600)] + [(1000 + i, "word0 of language 0", f"dirt {i}", "h") for i in range(50)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    labelled = langid.document_rows(docs).withColumnRenamed("declared", "label")
+    model = langid.fit(labelled, max_languages=60)
+    assert len(model.languages) == 60 and "l59" in model.languages
+    found = langid.identify(langid.document_rows(docs), model)
+    assert found.count() == 650 and set(r["lang"] for r in found.select("lang").distinct().collect()) <= set(model.languages)
+
+
 def test_language_evidence_is_fused(spark):
     model = langid.fit(langid.document_rows(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).withColumnRenamed("declared", "label"))
     rows = [(i, "h.de", "de", "de", "heit") for i in range(40)] + [(100, "h.de", "de", None, "12 34"), (101, "h.de", "de", "fr", ""), (102, None, None, None, None), (103, "x.org", "org", "fr", "")]
