@@ -1,11 +1,16 @@
 """Embedding near-dedup: an exact range join in the metric of unit vectors.
 
 Vectors of one label are linked when their cosine is at least ``cosine``, that is when their unit vectors lie within
-r = sqrt(2 - 2 * cosine). Equal vectors are joined to one row first. A bounded sample of each label gives pivots; every
-vector lives in the cell of its nearest pivot and is copied to each other cell that the triangle inequality leaves
-open: the one whose border hyperplane lies within r and whose residents' radius reaches it. Cells join on their own,
-cut to blocks of bounded size (residents by all), so no task holds an unbounded cell. Each block gives link counts and a
-forest of edges, not its pairs. Components over these edges; the smallest vec_id of a component stays.
+r = sqrt(2 - 2 * cosine). Equal vectors are joined to one row first. At the start all vectors of one label and length are one
+cell. Level by level, every cell of more than ``cell_size`` residents draws pivots of its own among them, ``fan`` at most; each
+resident moves to the cell of its nearest pivot, and all rows are copied to the other cells that the triangle inequality leaves
+open: those whose border hyperplane lies within r and whose residents' radius reaches it. So pivots are a tree, whose nodes meet
+their vectors in a co-group cut to batches: what a task holds is one batch and the pivots of one cell, however many labels,
+pivots and vectors there are, and nothing is collected. Where a split would not halve the pairs to be compared, or would copy rows
+more than ``growth`` times, as in a cell whose vectors are all within r, the cell stays whole.
+
+Cells join on their own, cut to blocks of bounded size (residents by all), so no task holds an unbounded cell. Each block gives
+link counts and a forest of edges, not its pairs. Components over these edges; the smallest vec_id of a component stays.
 
 Defined results: a vector that is null, empty, zero or holds a null or non-finite number links with nothing, neither do
 rows with a null label or vectors of different length. Repeated rows count as vectors of their own, a null vec_id is never
@@ -24,7 +29,7 @@ from pyspark.sql import functions as F
 
 from linkveil.llm.arrow import narrow
 from linkveil.llm.graph import connected_components, local_labels
-from linkveil.runtime import ship, stage
+from linkveil.runtime import bounded_broadcast, ship, stage
 
 SLACK = 1e-9
 
@@ -34,56 +39,76 @@ def _unit(column: pa.Array) -> np.ndarray:
     return x / np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
 
 
-class Pivots:
-    """Unit pivot vectors of each group (label, length), and the radius of each pivot's cell once it is known."""
-
-    def __init__(self, of: dict[tuple[int, int], np.ndarray], first: dict[tuple[int, int], int]):
-        self.of, self.first = of, first
-        self.radius: dict[int, float] = {}
-        self.gap = {k: np.sqrt(np.maximum(0.0, 2 - 2 * (p @ p.T))) for k, p in of.items()}
-
-    def homes(self, key: tuple[int, int], x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        d = np.sqrt(np.maximum(0.0, 2 - 2 * (x @ self.of[key].T)))
-        return d, d.argmin(axis=1)
-
-    def open_cells(self, key: tuple[int, int], x: np.ndarray, r: float) -> np.ndarray:
-        """Which cells may hold a resident within r; shape (vectors, pivots)."""
-        d, home = self.homes(key, x)
-        near = d[np.arange(len(x)), home][:, None]
-        gap = np.maximum(self.gap[key][home], 1e-12)
-        border = (d * d - near * near) / (2 * gap)  # distance to the hyperplane between the two pivots
-        radius = np.array([self.radius.get(self.first[key] + i, -1.0) for i in range(d.shape[1])])
-        open_ = (border <= r + SLACK) & (d <= radius[None] + r + SLACK) & (radius[None] >= 0)
-        open_[np.arange(len(x)), home] = True
-        return open_
-
-
-def _groups(batch: pa.RecordBatch) -> Iterator[tuple[tuple[int, int], np.ndarray]]:
-    keys = np.column_stack([batch.column("label").to_numpy(), batch.column("size").to_numpy()])
-    for key in np.unique(keys, axis=0):
-        yield (int(key[0]), int(key[1])), np.flatnonzero((keys == key).all(axis=1))
-
-
-def _assign(pivots, r: float | None):
-    """Each vector with its home cell and distance (r is None), or with each cell it may have links in."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = pivots.value
-        for batch in batches:
-            for key, at in _groups(batch):
-                part = batch.take(pa.array(at))
-                x = _unit(part.column("embedding"))
-                d, home = own.homes(key, x)
-                if r is None:
-                    yield pa.RecordBatch.from_arrays([pa.array(own.first[key] + home), pa.array(d[np.arange(len(x)), home])], ["cell", "distance"])
-                    continue
-                row, cell = np.nonzero(own.open_cells(key, x, r))
-                taken = part.take(pa.array(row))
-                yield pa.RecordBatch.from_arrays([pa.array(own.first[key] + cell), pa.array(home[row] == cell), taken.column("rep"), taken.column("copies"), taken.column("embedding")], ["cell", "home", "rep", "copies", "embedding"])
+ROW = "cell string, home boolean, rep long, copies long, embedding array<double>"
+
+
+def _split(r: float):
+    """Rows of a cell in its children: a resident in the one of its nearest pivot, and every row in each that the border with its
+    nearest pivot leaves open. ``distance`` is that to the child's pivot."""
+
+    def run(rows: pa.Table, pivots: pa.Table) -> pa.Table:
+        if not rows.num_rows or not pivots.num_rows:
+            return pa.table({"cell": pa.array([], pa.string()), "parent": pa.array([], pa.string()), "distance": pa.array([], pa.float64()), "home": pa.array([], pa.bool_()), "rep": pa.array([], pa.int64()), "copies": pa.array([], pa.int64()), "embedding": pa.array([], pa.list_(pa.float64()))})
+        rows = rows.combine_chunks()
+        p = np.array(sorted(set(map(tuple, pivots["pivots"][0].as_py()))))
+        p = p / np.sqrt(np.einsum("ij,ij->i", p, p))[:, None]
+        x = _unit(rows["embedding"].combine_chunks())
+        d = np.sqrt(np.maximum(0.0, 2 - 2 * (x @ p.T)))
+        nearest = d.argmin(axis=1)
+        near = d[np.arange(len(x)), nearest][:, None]
+        gap = np.sqrt(np.maximum(0.0, 2 - 2 * (p @ p.T)))[nearest]
+        open_ = d * d - near * near <= 2 * (r + SLACK) * np.maximum(gap, 1e-12)  # within r of the border
+        open_[np.arange(len(x)), nearest] = True
+        row, child = np.nonzero(open_)
+        parent = rows["cell"][0].as_py()
+        taken = rows.select(["home", "rep", "copies", "embedding"]).take(pa.array(row))
+        names = pa.array([f"{parent}/{i}" for i in range(len(p))])
+        home = taken["home"].to_numpy(zero_copy_only=False) & (nearest[row] == child)
+        return pa.table({"cell": names.take(pa.array(child)), "parent": pa.array([parent] * len(row), pa.string()), "distance": d[row, child], "home": home, "rep": taken["rep"], "copies": taken["copies"], "embedding": taken["embedding"]})
 
     return run
 
 
+def _sizes(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("cell").agg(F.count("*").alias("n"), F.count_if("home").alias("m"))
+
+
+def split_cells(rows: DataFrame, r: float, cell_size: int, fan: int, growth: float, batch: int, levels: int = 30, broadcast_rows: int = 100_000) -> DataFrame:
+    """Rows (``ROW``) in cells of ``cell_size`` residents or so, where splits pay; see above. Ends when no cell is split any more."""
+    done: DataFrame | None = None
+    for level in range(levels):
+        sizes = stage(_sizes(rows), "cells")
+        drawn = F.least(F.lit(fan), F.greatest(F.lit(8), F.ceil(2 * F.col("m") / cell_size))).cast("int")
+        large = sizes.where(F.col("m") > cell_size).withColumn("wanted", drawn)
+        many = large.count()
+        if not many:
+            return rows if done is None else done.unionByName(rows)
+        draw = F.pmod(F.xxhash64("rep", F.lit(level)), F.lit(1 << 30))
+        share = (F.col("wanted") + 8 * F.sqrt("wanted") + 10) / F.col("m")  # holds the wanted smallest draws, and few more
+        large = bounded_broadcast(large, many, broadcast_rows)
+        sample = rows.where("home").join(large, "cell").where(draw / float(1 << 30) < share)
+        pivots = sample.groupBy("cell", "wanted").agg(F.sort_array(F.collect_list(F.struct(draw.alias("draw"), "embedding"))).alias("drawn"))
+        pivots = pivots.select("cell", F.slice("drawn.embedding", F.lit(1), F.col("wanted")).alias("pivots"))
+        pivots = stage(pivots.join(sizes, "cell").withColumn("batches", F.ceil(F.col("n") / batch).cast("int")), "pivots")
+        salt = F.pmod(F.xxhash64("rep"), F.col("batches")).cast("int").alias("salt")
+        mine = rows.join(bounded_broadcast(pivots.select("cell", "batches"), many, broadcast_rows), "cell").select(*rows.columns, salt)
+        each = pivots.select("cell", F.explode(F.sequence(F.lit(0), F.col("batches") - 1)).alias("salt"), "pivots")
+        made = mine.groupBy("cell", "salt").cogroup(each.groupBy("cell", "salt")).applyInArrow(_split(r), f"{ROW}, parent string, distance double")
+        made = stage(made.select("parent", "distance", *rows.columns), "children")
+        radius = made.where("home").groupBy("cell").agg(F.max("distance").alias("radius"))
+        made = made.join(bounded_broadcast(radius, many * fan, broadcast_rows), "cell").where(F.col("home") | (F.col("distance") <= F.col("radius") + r + SLACK))
+        child = made.groupBy("parent", "cell").agg(F.count("*").alias("n"), F.count_if("home").alias("m"))
+        work = lambda c: F.col(c).cast("double")
+        after = child.groupBy(F.col("parent").alias("cell")).agg(F.sum("n").alias("rows_after"), F.sum(work("n") * work("m")).alias("pairs_after"))
+        pays = (F.col("pairs_after") <= 0.5 * work("n") * work("m")) & (F.col("rows_after") <= growth * F.col("n"))
+        cut = stage(after.join(sizes, "cell").where(pays).select("cell"), "cut")
+        small = bounded_broadcast(cut, many, broadcast_rows)
+        whole = rows.join(small, "cell", "left_anti")
+        done = whole if done is None else done.unionByName(whole)
+        rows = made.join(small.select(F.col("cell").alias("parent")), "parent").select(*rows.columns)
+    return done.unionByName(rows)
+
+
 def _block(cosine: float, chunk: int = 2048):
     def run(table: pa.Table) -> pa.Table:
         table = table.combine_chunks()
@@ -106,7 +131,7 @@ def _block(cosine: float, chunk: int = 2048):
     return run
 
 
-def near_vectors(vectors: DataFrame, cosine: float = 0.98, cell_size: int = 1000, max_pivots: int = 4096, block: int = 4000) -> DataFrame:
+def near_vectors(vectors: DataFrame, cosine: float = 0.98, cell_size: int = 1000, fan: int = 64, growth: float = 8.0, block: int = 4000) -> DataFrame:
     """Columns vec_id, n_links, component_id, kept for every row of ``vectors`` (vec_id, embedding, label)."""
     spark = vectors.sparkSession
     ship(spark)
@@ -116,41 +141,16 @@ def near_vectors(vectors: DataFrame, cosine: float = 0.98, cell_size: int = 1000
     usable = F.coalesce(F.col("label").isNotNull() & finite & F.exists("embedding", lambda v: v != 0), F.lit(False))
     valid = rows.where(usable).withColumn("size", F.size("embedding"))
     equal = valid.groupBy("label", "size", "embedding").agg(F.min(F.coalesce("vec_id", F.lit(2**63 - 1))).alias("first"), F.count("*").alias("copies"))
-    equal = stage(equal.withColumn("rep", F.xxhash64("label", "embedding")), "distinct_vectors")
-    if (many := equal.agg(F.count("*"), F.countDistinct("rep")).first())[0] != many[1]:
-        raise ValueError("two different vectors have the same 64-bit hash; give another seed")
-    sizes = {(x["label"], x["size"]): x["n"] for x in equal.groupBy("label", "size").agg(F.count("*").alias("n")).collect()}
-    total = sum(sizes.values())
-    wanted = {k: min(-(-n // cell_size), max(1, max_pivots * n // max(1, total))) for k, n in sizes.items()}
-    # a pivot is a row whose hash falls below the label's share: bounded by max_pivots, spread over the whole table
-    share = spark.createDataFrame([(k[0], k[1], min(1.0, wanted[k] / n)) for k, n in sizes.items()], "label long, size int, share double")
-    low = (F.pmod(F.xxhash64("rep"), F.lit(1 << 30)) / float(1 << 30)) < F.col("share")
-    sample = equal.join(F.broadcast(share), ["label", "size"]).where(low).select("label", "size", "embedding").collect()
-    start = equal.groupBy("label", "size").agg(F.min_by("embedding", "rep").alias("embedding")).collect()
-    of: dict[tuple[int, int], list] = {}
-    for x in [*start, *sample]:
-        of.setdefault((x["label"], x["size"]), []).append(tuple(x["embedding"]))
-    first, at, points = {}, 0, {}
-    for key in sorted(of):
-        p = np.array(sorted(set(of[key])))
-        points[key] = p / np.linalg.norm(p, axis=1, keepdims=True)
-        first[key] = at
-        at += len(p)
-    pivots = Pivots(points, first)
-    column = equal.select("label", "size", "rep", "copies", "embedding")
-    shared = spark.sparkContext.broadcast(pivots)
-    homes = column.mapInArrow(_assign(shared, None), "cell long, distance double").groupBy("cell").agg(F.max("distance").alias("d"), F.count("*").alias("n"))
-    cells = {x["cell"]: (x["d"], x["n"]) for x in homes.collect()}  # a row a pivot
-    pivots.radius = {k: d for k, (d, _) in cells.items()}
-    shared = spark.sparkContext.broadcast(pivots)
-    placed = stage(column.mapInArrow(_assign(shared, r), "cell long, home boolean, rep long, copies long, embedding array<double>"), "cells")
-    counted = placed.groupBy("cell").agg(F.count("*").alias("n"), F.count_if("home").alias("m"))
-    parts = F.broadcast(counted.select("cell", F.ceil(F.col("m") / block).cast("int").alias("a"), F.ceil(F.col("n") / block).cast("int").alias("b")))
-    dealt, salt = placed.join(parts, "cell"), F.pmod(F.xxhash64("rep"), F.lit(1 << 30)).cast("int")
+    equal = stage(equal.withColumn("rep", F.monotonically_increasing_id()), "distinct_vectors")  # unique, and fixed by the table
+    start = F.concat_ws(":", F.col("label").cast("string"), F.col("size").cast("string"))
+    placed = split_cells(equal.select(start.alias("cell"), F.lit(True).alias("home"), "rep", "copies", "embedding"), r, cell_size, fan, growth, block)
+    placed = stage(placed, "placed")
+    counted = stage(_sizes(placed).select("cell", "m", F.ceil(F.col("m") / block).cast("int").alias("a"), F.ceil(F.col("n") / block).cast("int").alias("b")).where("m > 0"), "cells")
+    dealt, salt = placed.join(bounded_broadcast(counted, counted.count(), 100_000), "cell"), F.pmod(F.xxhash64("rep"), F.lit(1 << 30)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     rest = ["rep", "copies", "embedding"]
     left = dealt.where("home").select("cell", (salt % F.col("a")).alias("i"), every("b").alias("j"), F.lit(True).alias("side"), *rest)
-    right = dealt.where("a > 0").select("cell", every("a").alias("i"), (salt % F.col("b")).alias("j"), F.lit(False).alias("side"), *rest)
+    right = dealt.select("cell", every("a").alias("i"), (salt % F.col("b")).alias("j"), F.lit(False).alias("side"), *rest)
     found = stage(left.unionByName(right).groupBy("cell", "i", "j").applyInArrow(_block(cosine), "u long, v long, links long"), "links")
     links = found.groupBy(F.col("u").alias("rep")).agg(F.sum("links").alias("links"))
     members = connected_components(found.select("u", "v")).withColumnRenamed("node", "rep")

@@ -4,8 +4,9 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from linkveil.llm.vectors import near_vectors
+from linkveil.llm.vectors import near_vectors, split_cells
 
 
 def plain(rows, cosine=0.98):
@@ -40,7 +41,7 @@ def result(df, **options):
     return Counter(map(tuple, near_vectors(df, **options).select("vec_id", "n_links", "component_id", "kept").collect()))
 
 
-@pytest.mark.parametrize("options", [{}, {"cell_size": 20}, {"cell_size": 20, "block": 7}, {"max_pivots": 1, "block": 16}])
+@pytest.mark.parametrize("options", [{}, {"cell_size": 20}, {"cell_size": 20, "block": 7}, {"cell_size": 5, "fan": 3, "growth": 100.0}, {"cell_size": 5, "fan": 2, "growth": 1.1, "block": 16}])
 def test_against_all_pairs(spark, options):
     rng = np.random.default_rng(4)
     base = rng.normal(size=(40, 8))
@@ -64,3 +65,39 @@ def test_hot_group_of_copies(spark):
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
     got = near_vectors(df, block=50).collect()
     assert {r["component_id"] for r in got} == {0} and {r["n_links"] for r in got} == {599}
+
+
+def test_levels_of_pivots(spark):
+    """Many vectors in a plane: cells are split over several levels, nothing is lost, and no cell is large."""
+    angle = np.random.default_rng(5).uniform(0, 2 * np.pi, 3000)
+    rows = [(i, [float(np.cos(a)), float(np.sin(a))], 1) for i, a in enumerate(angle)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    cosine = 0.999999
+    got = {r["vec_id"]: r["n_links"] for r in near_vectors(df, cosine, cell_size=40, fan=8).collect()}
+    x = np.column_stack([np.cos(angle), np.sin(angle)])
+    assert got == dict(enumerate(((x @ x.T >= cosine).sum(1) - 1).tolist()))
+    start = df.selectExpr("'1:2' as cell", "true as home", "vec_id as rep", "1L as copies", "embedding")
+    cells = split_cells(start, np.sqrt(2 - 2 * cosine), 40, 8, 8.0, 500).groupBy("cell").agg(F.count_if("home").alias("m"), F.count("*").alias("n")).collect()
+    assert sum(c["m"] for c in cells) == 3000 and max(c["m"] for c in cells) <= 40 and sum(c["n"] for c in cells) < 2 * 3000
+    assert max(c["cell"].count("/") for c in cells) >= 2
+
+
+def test_dense_cells_stay_whole(spark):
+    """Where all vectors are within r of each other a split only copies them."""
+    rng = np.random.default_rng(6)
+    start = spark.createDataFrame([("1:4", True, i, 1, (np.ones(4) + rng.normal(size=4) * 0.01).tolist()) for i in range(500)], "cell string, home boolean, rep long, copies long, embedding array<double>")
+    assert {tuple(r) for r in split_cells(start, 0.2, 50, 8, 8.0, 100).groupBy("cell").count().collect()} == {("1:4", 500)}
+
+
+def test_many_labels(spark):
+    """Labels are cells of a table: their number is bounded by nothing on the driver."""
+    rows = [(i, [1.0, float(i % 3), float(i // 2 % 2)], i // 4) for i in range(4000)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label long")
+    assert result(df) == plain_by_label(rows)
+
+
+def plain_by_label(rows):
+    out = Counter()
+    for label in {r[2] for r in rows}:
+        out += plain([r for r in rows if r[2] == label])
+    return out
