@@ -367,6 +367,33 @@ def median_cut_l(spark, sf_dir):
     return kanon.classes_to_regions(placed, rule)
 
 
+@query(f"{OWN}, {oracles.lattice_rows(L3, 'greatest(2, (SELECT count(*) FROM own) // 46)')} SELECT l1, l2, l3 FROM nodes_ok")
+def lattice_pruned(spark, sf_dir):
+    """The same entries by roll-up, one aggregation for each height."""
+    t, _, rule = parties(spark, sf_dir, "L")
+    return spark.createDataFrame(sorted(kanon.anonymous_nodes_pruned(trees.cells(t, rule), rule, max(2, t.count() // 46))), "l1 int, l2 int, l3 int")
+
+
+def _permuted_sql() -> str:
+    place = lambda a: f"SELECT part_id, q, row_number() OVER (PARTITION BY part_id ORDER BY md5('42|{a}|' || CAST(rid AS VARCHAR)), rid) AS place FROM (SELECT part_id, rid, {a} AS q FROM placed)"
+    return f"WITH {oracles.prof('L')}, own AS (SELECT rid, q1, q2, q3, {oracles.codes(L3)} FROM t), placed AS (SELECT rid, q1, q2, q3, {oracles.class_id(L3, (2, 1, 1))} AS part_id FROM own) SELECT part_id, 0 AS block, place, round(a.q, 9) AS q1, b.q AS q2, c.q AS q3 FROM ({place('q1')}) a JOIN ({place('q2')}) b USING (part_id, place) JOIN ({place('q3')}) c USING (part_id, place)"
+
+
+@query(_permuted_sql())
+def permuted_classes(spark, sf_dir):
+    """Exact values in permuted order within classes, in place of generalised ones."""
+    t, _, rule = parties(spark, sf_dir, "L")
+    placed = kanon.full_domain(with_codes(t, rule), rule, (2, 1, 1)).select("rid", "part_id", *rule.names)
+    return kanon.permuted(placed, rule, 2).withColumn("q1", F.round("q1", 9))
+
+
+@query(" UNION ALL ".join(f"SELECT '{m}' AS method, '{p}' AS party, {spent} AS spent" for m, spent in (("bsp", "0.5"), ("kd", "0.5")) for p in "AB"))
+def privacy_accounts(spark, sf_dir):
+    """What a run of each method charges to a party's budget of 0.5: all of it, and no more."""
+    rows = [(m, party, round(own.spent[party], 9)) for m in ("bsp", "kd") for own in [LinkageJob(L3, m, eps=0.5, h=8).account()] for party in "AB"]
+    return spark.createDataFrame(rows, "method string, party string, spent double")
+
+
 # ---- blocking
 
 
@@ -503,6 +530,22 @@ def rank_h0(spark, sf_dir):
     return ranking.rank(pairs.where("label = 'U'"), "H0", rule).select("part_t", "part_v", "key1")
 
 
+@query(f"{PAIRS}, ranked AS (SELECT part_t, part_v, round(CAST(sum({EV}) OVER (PARTITION BY part_t) AS DOUBLE) / (1 + part_t % 3), 6) AS key1 FROM pairs WHERE label = 'U') SELECT part_t, part_v, row_number() OVER (ORDER BY key1, part_t, part_v) AS place FROM ranked")
+def rank_h1_weighted(spark, sf_dir):
+    """Regions by cost where some are preferred two and three times as much."""
+    pairs, rule, _ = _blocked(spark, sf_dir)
+    ranked = ranking.rank(pairs.where("label = 'U'"), "H1", rule, weight=1 + F.col("part_t") % 3)
+    return ranking.running_sums(ranked, {"place": F.lit(1)}).select("part_t", "part_v", F.col("place").cast("long").alias("place"))
+
+
+@query(f"{PAIRS}, {oracles.hits(L3)}, ranked AS (SELECT part_t, part_v, -(coalesce(hits, 0) / CAST({EV} AS DOUBLE)) AS key1 FROM pairs LEFT JOIN hits USING (part_t, part_v) WHERE label = 'U' AND size_t > 0 AND size_v > 0) SELECT part_t, part_v, row_number() OVER (ORDER BY key1, part_t, part_v) AS place FROM ranked")
+def rank_density(spark, sf_dir):
+    """Pairs by true matches for each evaluation, which no party knows: the bound that heuristics are compared with."""
+    pairs, rule, _ = _blocked(spark, sf_dir)
+    known = pairs.where("label = 'U' and size_t > 0 and size_v > 0").join(bsp_true_matches_per_pair(spark, sf_dir), ["part_t", "part_v"], "left").fillna(0, ["hits"])
+    return ranking.running_sums(ranking.rank(known, "density", rule), {"place": F.lit(1)}).select("part_t", "part_v", F.col("place").cast("long").alias("place"))
+
+
 CAP = "CAST(floor(0.005 * (SELECT count(*) FROM t) * (SELECT count(*) FROM v) + 1e-6) AS BIGINT)"
 
 
