@@ -1,8 +1,8 @@
 """Token-id output: ORC files in ascending doc_id order.
 
 Integer columns are run-length encoded by the format; stripes, row indexes and a Bloom filter on doc_id let readers split a
-file by stripe and skip stripes and row groups by metadata. Texts are range-partitioned by doc_id and a hash of the text, so that rows
-of one doc_id, or of none, spread over partitions, and sorted within each partition before they are encoded; a partition's files hold
+file by stripe and skip stripes and row groups by metadata. Texts are range-partitioned by doc_id, and by a hash of the text too where
+one doc_id, or none, has more than a hundredth of the rows, and sorted within each partition before they are encoded; a partition's files hold
 a range of doc_ids and encoding happens once.
 The ids before a document follow from the totals of the partitions, which are read from a narrow column of the files.
 
@@ -45,8 +45,11 @@ def _encode(path: str, mode: str, end_id: int):
 def write_tokens(docs: DataFrame, path: str, tokenizer: str | None = None, mode: str = "word", end_id: int = 2, stripe_bytes: int = 32 << 20, index_stride: int = 1000, compression: str = "zstd") -> None:
     """Encode every text and write (doc_id, n_tokens, part, offset, ids) to ORC files under ``path``."""
     ship(docs.sparkSession)
-    order = [F.col("doc_id"), F.xxhash64("text")]
-    ordered = narrow(docs, doc_id="doc_id", text="text").repartitionByRange(*order).sortWithinPartitions(*order, "text")
+    rows, order = narrow(docs, doc_id="doc_id", text="text"), [F.col("doc_id"), F.xxhash64("text")]
+    total, most = rows.groupBy("doc_id").count().agg(F.sum("count"), F.max("count")).first()
+    # ranges are found by a sample; it reads the texts only where one doc_id would fill ranges of its own
+    spread = (most or 0) * 100 > (total or 0)
+    ordered = rows.repartitionByRange(*order[: 2 if spread else 1]).sortWithinPartitions(*order, "text")
     encoded = ordered.mapInArrow(_encode(tokenizer or default_path("word_bpe_49k.json"), mode, end_id), SCHEMA)
     options = {"compression": compression, "orc.stripe.size": stripe_bytes, "orc.row.index.stride": index_stride, "orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": 0.01}
     encoded.write.options(**options).orc(path)

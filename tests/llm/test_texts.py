@@ -356,6 +356,59 @@ def test_all_words_are_relaxed_by_edges_of_the_suffix_array():
     assert [np.frombuffer(x, one.dtype).tolist() for x in one.encode(["ab ab", "b a"])] == [[5, 3, 5, 3], [5, 2, 5, 1]]
 
 
+def test_token_files_of_one_id(spark):
+    """Most rows share a doc_id: they spread over partitions, and offsets still follow the order of the files."""
+    rows = [(7 if i % 4 else i, f"text number {i} with some words") for i in range(400)] + [(None, f"no id {i}") for i in range(100)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    path = orcstore.new_path(spark, "one_id")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # small partitions stay apart
+    try:
+        orcstore.write_tokens(docs, path)
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    got = orcstore.read_tokens(spark, path).orderBy("start").collect()
+    at = 0
+    for r in got:
+        assert r["start"] == at and len(r["ids"]) == r["n_tokens"]
+        at += r["n_tokens"]
+    ids = [-1 if r["doc_id"] is None else r["doc_id"] for r in got]
+    assert ids == sorted(ids) and Counter(ids) == Counter(-1 if i is None else i for i, _ in rows)
+    assert spark.read.orc(path).where("doc_id = 7").select("part").distinct().count() > 1
+
+
+def test_token_files_hold_the_metadata(spark, docs):
+    """Stripes, row indexes, Bloom filters on doc_id and run-length encoding, read from a file by the format's own reader."""
+    import glob
+
+    from pyarrow import orc
+
+    many = spark.range(12_000).selectExpr("id as doc_id", "concat('word ', id, ' ', repeat('more words ', 40)) as text").coalesce(1)
+    path = orcstore.new_path(spark, "metadata")
+    orcstore.write_tokens(many, path, stripe_bytes=256 << 10, index_stride=1000)
+    files = sorted(glob.glob(path.removeprefix("file:") + "/*.orc"), key=lambda f: orc.ORCFile(f).nrows)
+    own = orc.ORCFile(files[-1])
+    assert own.row_index_stride == 1000 and own.nstripes >= 1 and own.compression == "ZSTD"
+    jvm = spark.sparkContext._jvm
+    reader = jvm.org.apache.orc.OrcFile.createReader(jvm.org.apache.hadoop.fs.Path(files[-1]), jvm.org.apache.orc.OrcFile.readerOptions(spark.sparkContext._jsc.hadoopConfiguration()))
+    names = list(reader.getSchema().getFieldNames())
+    column = 1 + names.index("doc_id")
+    kinds = {}
+    for stripe in reader.getStripes():
+        rows = reader.rows()
+        footer = rows.readStripeFooter(stripe)
+        for i in range(footer.getStreamsCount()):
+            stream = footer.getStreams(i)
+            kinds.setdefault(stream.getColumn(), set()).add(str(stream.getKind()))
+        kinds.setdefault("encoding", set()).add(str(footer.getColumns(column).getKind()))
+        rows.close()
+    assert {"ROW_INDEX", "BLOOM_FILTER_UTF8"} <= kinds[column] and kinds["encoding"] == {"DIRECT_V2"}
+    assert "BLOOM_FILTER_UTF8" not in kinds[1 + names.index("n_tokens")]
+    found = orcstore.read_tokens(spark, path, [5, 11_999]).select("doc_id").collect()
+    assert sorted(r["doc_id"] for r in found) == [5, 11_999]
+    plan = orcstore.read_tokens(spark, path, [5])._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [In(doc_id, [5])" in plan or "PushedFilters: [IsNotNull(doc_id), EqualTo(doc_id,5)" in plan
+
+
 def plain_counts(text):
     words = re.findall(r"[^\x20\x09-\x0D]+", text or "")
     grams = [tuple(words[i : i + 3]) for i in range(len(words) - 2)]
