@@ -230,7 +230,7 @@ def kd_h3_noisy(spark, sf_dir):
 def _splits_sql(split: str) -> str:
     r = Run("kd", EPS, 6, split=split)
     nodes = " UNION ALL ".join(f"SELECT {1 << d} + id AS node, axis - 1 AS axis, CASE WHEN axis > 0 THEN cut ELSE 0 END AS cut FROM y{d} WHERE party = 'A'" for d in range(6))
-    ctes = [*run_sql.parties(r), *run_sql.tree(r), f"own AS MATERIALIZED ({nodes})"]
+    ctes = [*run_sql.parties([r]), *run_sql.tree([r]), f"own AS MATERIALIZED ({nodes})"]
     return run_sql.sql(ctes, f"SELECT '{split}' AS variant, CAST(g.node AS BIGINT) AS node, coalesce(axis, -1) AS axis, coalesce(cut, 0) AS cut FROM (SELECT unnest(range(1, 64)) AS node) g LEFT JOIN own USING (node)")
 
 
@@ -247,7 +247,7 @@ def kd_splits_local(spark, sf_dir):
 
 
 def _packed_sql(h: int) -> str:
-    ctes = [*run_sql.parties(Run("bsp"))[:-1], f"b0 AS (SELECT c1, c2, c3, n, CAST(0 AS BIGINT) AS part_id FROM cells WHERE party = 'A')"]
+    ctes = [*run_sql.parties([Run("bsp")]), f"b0 AS (SELECT c1, c2, c3, n, CAST(0 AS BIGINT) AS part_id FROM cells WHERE party = 'A')"]
     for d in range(h):
         over = f"PARTITION BY part_id ORDER BY c{d % 3 + 1}, c1, c2, c3"
         run = f"sum(n) OVER ({over} ROWS UNBOUNDED PRECEDING)"
