@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkveil.functions.hierarchy import width
-from linkveil.functions.noise import kd_overlap, kd_sensitivity, laplace
+from linkveil.functions.noise import kd_sensitivity, laplace
 from linkveil.functions.rules import MatchRule, with_codes
 from linkveil.operators import anonymity as kanon
 from linkveil.operators import blocking, perturb, trees
@@ -205,4 +205,4 @@ def measures(s: Sweep) -> DataFrame:
     return joined.withColumns({"rr_no": 1 - F.col("smc_no").cast("double") / total, "rr_with": 1 - F.col("smc_with").cast("double") / total, "max_recall_no": F.when(F.col("truth") == 0, 1.0).otherwise(F.col("kept_hits").cast("double") / F.col("truth").cast("double"))})
 
 
-__all__ = ["Config", "Sweep", "kd_overlap", "measures", "records", "sweep"]
+__all__ = ["Config", "Sweep", "measures", "records", "sweep"]
