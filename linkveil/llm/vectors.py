@@ -19,7 +19,6 @@ the smallest id of a group unless alone. An empty table gives an empty table. Ot
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from math import sqrt
 
 import numpy as np
@@ -131,7 +130,7 @@ def _block(cosine: float, chunk: int = 2048):
     return run
 
 
-def near_vectors(vectors: DataFrame, cosine: float = 0.98, cell_size: int = 1000, fan: int = 64, growth: float = 8.0, block: int = 4000) -> DataFrame:
+def near_vectors(vectors: DataFrame, cosine: float = 0.98, cell_size: int = 4000, fan: int = 64, growth: float = 8.0, block: int = 4000) -> DataFrame:
     """Columns vec_id, n_links, component_id, kept for every row of ``vectors`` (vec_id, embedding, label)."""
     spark = vectors.sparkSession
     ship(spark)
