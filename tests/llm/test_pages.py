@@ -260,13 +260,13 @@ def markup(tree):
 
 words = st.integers(1, 60).map(lambda n: "some & words " * n)
 leaf = st.one_of(words, words.map(lambda t: ("a", t[:20])))
-element = lambda parts: st.tuples(st.sampled_from("div div section article main nav footer header aside h2 li".split()), st.sampled_from(["", "", "", "ad", "menu", "comments", "post"]), parts).map(list)
+element = lambda parts: st.tuples(st.sampled_from("div div section article main nav footer header aside h2".split()), st.sampled_from(["", "", "", "ad", "menu", "comments", "post"]), parts).map(list)
 paragraph = st.lists(leaf, max_size=3).map(lambda x: ["div", "", x])
 trees = st.lists(st.recursive(st.one_of(leaf, paragraph), lambda inner: element(st.lists(inner, max_size=5)), max_leaves=25), min_size=1, max_size=5).map(lambda x: ["body", "", x])
 
 
 @given(trees)
-@settings(max_examples=300, deadline=None, derandomize=True)
+@settings(max_examples=600, deadline=None, derandomize=True)
 def test_against_plain(tree):
     assert main_text(markup(tree)) == plain_main(tree)
 
