@@ -359,14 +359,17 @@ def quantiles_sketched(spark, sf_dir):
     return ranks.select("l_returnflag", "n", (near[0] & near[1] & near[2]).alias("close"))
 
 
-@query()
+@query("SELECT 'fraction' AS kind, count(*) AS total, true AS close FROM orders UNION ALL SELECT 'stratum', count(*), true FROM orders UNION ALL SELECT 'split', count(*), true FROM orders")
 def sampled_rows(spark, sf_dir):
-    """Built-in sampling: by fraction, by stratum, by random split."""
+    """Built-in sampling by fraction, by stratum, by random split: sizes within six standard deviations of what is expected."""
     rows = table(spark, sf_dir, "orders")
-    kinds = {"fraction": rows.sample(0.1, 42), "stratum": rows.sampleBy("o_orderstatus", {"F": 0.1, "O": 0.2}, 42), "split": rows.randomSplit([0.3, 0.7], 42)[0]}
+    rates = {"F": 0.1, "O": 0.2}
+    of_row = F.when(F.col("o_orderstatus") == "F", rates["F"]).when(F.col("o_orderstatus") == "O", rates["O"]).otherwise(0.0)
+    kinds = {"fraction": (rows.sample(0.1, 42), F.lit(0.1)), "stratum": (rows.sampleBy("o_orderstatus", rates, 42), of_row), "split": (rows.randomSplit([0.3, 0.7], 42)[0], F.lit(0.3))}
     out = None
-    for name, df in kinds.items():
-        one = df.agg(F.count("*").alias("n")).select(F.lit(name).alias("kind"), "n")
+    for name, (df, rate) in kinds.items():
+        wanted = rows.agg(F.count("*").alias("total"), F.sum(rate).alias("mean"), F.sum(rate * (1 - rate)).alias("var"))
+        one = df.agg(F.count("*").alias("n")).crossJoin(wanted).select(F.lit(name).alias("kind"), "total", (F.abs(F.col("n") - F.col("mean")) <= 6 * F.sqrt("var") + 1).alias("close"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -441,7 +444,7 @@ def profile_p(spark, sf_dir):
     return profile(spark, sf_dir, "P").select("rid", F.round("q1", 9).alias("q1"), F.round("q2", 9).alias("q2"), "q3", "q4")
 
 
-@query()
+@query("SELECT count(*) AS n, count(DISTINCT (l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate)) AS ids FROM lineitem")
 def hashed_record_ids(spark, sf_dir):
     """Ids of a table without a key at scale: a hash, no sort."""
     keys = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate"]
