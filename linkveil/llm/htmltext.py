@@ -25,6 +25,7 @@ one blank, blocks are joined by one line feed in page order. Repeated rows and n
 from __future__ import annotations
 
 import re
+from collections import Counter
 from collections.abc import Iterator
 from html import unescape
 from math import e, log
@@ -86,7 +87,7 @@ class Run:
 class Node:
     """A block element; ``parts`` holds its own text, as (text, 1 inside a link), and child nodes in page order."""
 
-    __slots__ = ("against", "chars", "children", "density", "header", "heft", "link_chars", "links", "mass", "name", "parent", "parts", "sum", "tags", "weight")
+    __slots__ = ("against", "best", "chars", "children", "density", "header", "heft", "link_chars", "links", "mass", "name", "parent", "parts", "sum", "tags", "weight")
 
     def __init__(self, name: str, parent: Node | None, against: bool = False, header: bool = False):
         self.name, self.parent, self.against, self.header = name, parent, against, header
@@ -95,6 +96,7 @@ class Node:
         self.chars = self.tags = self.link_chars = self.links = 0
         self.density = self.sum = self.mass = self.heft = 0.0
         self.weight = 1.0
+        self.best: tuple[float, int, Node] | None = None  # of the subtree: density sum by fit, place in the order of nodes, node
 
 
 def evidence(name: str, attributes: str) -> tuple[bool, bool]:
@@ -116,8 +118,16 @@ def parse(html: str) -> Node:
     root = Node("#root", None)
     at, end = 0, len(html)
     stack: list[tuple[str, Node, int]] = []  # open elements: name, the block that text goes to, 1 inside a link, -1 in the head
+    opened: Counter[str] = Counter()  # names in the stack, so that an end tag of none isn't searched for
     block, flag = root, 0
     low = None
+
+    def close(i: int) -> tuple[Node, int]:
+        opened.subtract(x[0] for x in stack[i:])
+        _, block, flag = stack[i]
+        del stack[i:]
+        return block, flag
+
     while at < end:
         m = TOKEN.match(html, at)
         at = m.end()
@@ -130,10 +140,9 @@ def parse(html: str) -> Node:
             name = closing.lower()
             if name == "br" and flag >= 0:
                 block.parts.append((" ", flag))
-            for i in range(len(stack) - 1, -1, -1):
+            for i in range(len(stack) - 1, -1, -1) if opened[name] else ():
                 if stack[i][0] == name:
-                    _, block, flag = stack[i]
-                    del stack[i:]
+                    block, flag = close(i)
                     break
                 if name in INLINE and stack[i][0] not in INLINE:
                     break
@@ -154,18 +163,16 @@ def parse(html: str) -> Node:
             if flag >= 0:
                 block.parts.append((" ", flag) if name in ("br", "hr", "wbr") else ("", flag))
             continue
-        closes = CLOSES.get(name, ()) + (("p",) if name in ENDS_P else ())
+        closes = CLOSES.get(name, ()) + (("p",) if name in ENDS_P else ()) + (("head",) if flag < 0 else ())
         for ended in closes:
-            for i in range(len(stack) - 1, -1, -1):
+            for i in range(len(stack) - 1, -1, -1) if opened[ended] else ():
                 if stack[i][0] == ended:
-                    _, block, flag = stack[i]
-                    del stack[i:]
+                    block, flag = close(i)
                     break
                 if stack[i][0] in SCOPE and ended != "body":
                     break
         stack.append((name, block, flag))
-        if flag < 0:
-            continue
+        opened[name] += 1
         if name == "head":
             flag = -1
         elif name in INLINE:
@@ -245,18 +252,17 @@ def measure(root: Node) -> tuple[Node, list[Run]]:
             node.parent.sum += node.density
             node.parent.mass += node.mass
             node.parent.heft += node.heft
+    for at, node in reversed(list(enumerate(nodes))):  # of equal sums the first in the order, so the outermost
+        own = (node.sum * (FIT if node.name in ARTICLES else 1.0), -at, node)
+        node.best = max([own, *(c.best for c in node.children)], key=lambda b: b[:2])
     return body, runs
 
 
-def _best(node: Node) -> Node:
-    return max(_order(node), key=lambda n: n.sum * (FIT if n.name in ARTICLES else 1.0))
-
-
 def find_core(body: Node) -> Node:
     """The subtree of greatest density sum, or what is below it where one container holds nearly all."""
-    core = _best(body)
+    core = body.best[2]
     while core.name not in ARTICLES:
-        below = [x for x in (_best(c) for c in core.children if c.children) if x.children and x.sum >= HELD * core.sum]
+        below = [x for x in (c.best[2] for c in core.children if c.children) if x.children and x.sum >= HELD * core.sum]
         if not below:
             break
         core = max(below, key=lambda n: n.sum)

@@ -48,6 +48,8 @@ def test_short_article_beside_long_noise():
         ("<p>&#233;&#xE9;&eacute;</p>", "ééé"),
         ("<p title='a>b'>t</p>", "t"),
         ("<p>İ<script>x</script>y</p>", "İy"),
+        ("<html><head><title>t</title><meta x><p>no end of the head</p>", "no end of the head"),
+        ("<html><head><title>t</title>gone</head><p>kept</p>", "kept"),
     ],
 )
 def test_odd_markup(html, text):
@@ -91,6 +93,8 @@ def test_text_directly_in_the_body(page):
 
 def test_very_deep_and_very_long():
     assert main_text("<div>" * 5000 + "deep" + "</div>" * 5000) == "deep"
+    assert main_text("<div><p>some words</p>" * 20000).count("\n") == 19999
+    assert main_text("<div>x" * 20000 + "</foo></b>" * 20000).count("\n") == 19999
     assert main_text("<article>" + "<p>word</p>" * 30000 + "</article>").count("\n") == 29999
 
 
