@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
@@ -14,6 +15,14 @@ WHITE = " \t\n\x0b\x0c\r"
 WHITE_BYTES = WHITE.encode()
 
 
+def tidy() -> None:
+    """Give freed memory back to the system: idle workers stay, their buffers needn't."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of the GNU library only
+    if trim:
+        trim(0)
+
+
 def slices(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int = 2 << 20) -> Iterator[pa.RecordBatch]:
     """Cut batches into slices of about ``limit`` bytes of ``column``; a single longer row stays whole."""
     for batch in batches:
@@ -27,7 +36,7 @@ def slices(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int =
                 first, held = i, 0
             held += size
         yield batch.slice(first)
-    pa.default_memory_pool().release_unused()  # idle workers stay, their buffers needn't
+    tidy()
 
 
 def carried(docs: DataFrame) -> DataFrame:

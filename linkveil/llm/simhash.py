@@ -9,8 +9,9 @@
    residents by visitors, so no task holds an unbounded group. Each block emits a forest, not its pairs.
 4. Components over these edges; the smallest doc_id of a component stays.
 
-The pipeline's stage links by the exact overlap of shingle sets instead (``similar_documents``): texts with a Jaccard similarity of
-0.8 differ in up to a dozen bits, a radius at which a tree over 64 bits rules out next to nothing.
+The pipeline's stage (``similar_documents``) links texts by a Jaccard similarity of 0.8, which is a dozen bits and more, a radius at which a
+tree over 64 bits rules out next to nothing. So each set of shingles gets ten fingerprints, whose 16-bit codes are matched within one bit by
+vantage-point trees of their own; pairs found so are compared by fingerprints, then by the sets themselves.
 
 Defined results: a null or empty text has fingerprint zero, linked like any other. Rows of equal doc_id are all kept
 or all dropped together; a null doc_id gets a component only if another document of the group has an id. An empty
@@ -25,10 +26,10 @@ from itertools import repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from linkveil.llm.arrow import narrow, slices
+from linkveil.llm.arrow import narrow, slices, tidy
 from linkveil.llm.graph import connected_components, local_labels
 from linkveil.runtime import bounded_broadcast, ship, stage
 
@@ -192,22 +193,40 @@ def near_duplicates(docs: DataFrame, radius: int = 2, words: int = 3, **options)
     return prints.join(by_print, "fp").select("doc_id", "fp", "component_id")
 
 
-BANDS, ROWS = 24, 4  # of minima; a pair of similarity 0.8 shares no band with a chance of 3e-6
-_DRAWN = np.random.default_rng(64).integers(0, 2**64, (3, BANDS * ROWS), np.uint64)
-
-
-def band_keys(grams: np.ndarray) -> np.ndarray:
-    """One key a band of the set's minima; equal sets, and mostly similar ones, share keys."""
-    low = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
-    for first in range(0, len(grams), 1024):
-        mixed = (grams[first : first + 1024, None] ^ _DRAWN[0]) * (_DRAWN[1] | np.uint64(1))
-        np.minimum(low, mixed.min(axis=0), out=low)
-    low = ((low ^ (low >> np.uint64(31))) * (_DRAWN[2] | np.uint64(1))).reshape(BANDS, ROWS)
-    return low.sum(axis=1, dtype=np.uint64)
+# The pipeline's stage: several independent fingerprints of one set, so that a radius can cover a similarity.
+PRINTS, CODE_BITS = 10, 16
+CODES = PRINTS * 64 // CODE_BITS
+SEEN = 3  # fingerprints that are compared in full
+_DRAWN = np.random.default_rng(64).integers(0, 2**64, PRINTS, np.uint64)
+
+
+def _mixed(h: np.ndarray) -> np.ndarray:
+    """A column of hashes for each fingerprint; the first are the hashes themselves."""
+    x = h[:, None] + _DRAWN
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    x ^= x >> np.uint64(31)
+    x[:, 0] = h
+    return x
+
+
+def wide_print(grams: np.ndarray) -> np.ndarray:
+    """The fingerprints of a set of shingles: ``majority`` of each column of its mixed hashes."""
+    counts = np.zeros((PRINTS, 8, 8), np.int64)  # [fingerprint, byte, bit]
+    for first in range(0, len(grams), 255 * 256):
+        rows = _mixed(grams[first : first + 255 * 256])
+        if len(rows) > 255:
+            rows = np.concatenate([rows, np.zeros((-len(rows) % 255, PRINTS), np.uint64)]).reshape(-1, 255, PRINTS)
+        else:
+            rows = rows[None]
+        for bit in range(8):
+            lanes = ((rows >> np.uint64(bit)) & LANES).sum(axis=1, dtype=np.uint64)
+            counts[:, :, bit] += lanes.view(np.uint8).reshape(-1, PRINTS, 8).sum(axis=0, dtype=np.int64)
+    return np.packbits((2 * counts > len(grams)).reshape(PRINTS, 64), axis=1, bitorder="little").view("<u8").ravel()
 
 
 def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
-    """Columns doc_id, set (an id of the set of shingles), grams (its sorted hashes), keys, for every row."""
+    """Columns doc_id, set (an id of the set of shingles), size, grams (its sorted hashes), print (its fingerprints), for every row."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -215,44 +234,219 @@ def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
             sets = [np.unique(shingle_hashes(x, words)) for x in batch.column("text").to_pylist()]
             raw = [x.tobytes() for x in sets]
             ids = np.array([xxhash.xxh64_intdigest(x, 42) for x in raw], np.uint64)
-            keys = [band_keys(x).view(np.int64) if len(x) else np.zeros(0, np.int64) for x in sets]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(ids.view(np.int64)), pa.array(raw, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "set", "grams", "keys"])
+            prints = [wide_print(x).tobytes() for x in sets]
+            columns = [pa.array(ids.view(np.int64)), pa.array([len(x) for x in sets], pa.int64()), pa.array(raw, pa.binary()), pa.array(prints, pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *columns], ["doc_id", "set", "size", "grams", "print"])
+
+    return narrow(docs, doc_id="doc_id", text="text").mapInArrow(run, "doc_id long, set long, size long, grams binary, print binary")
 
-    return narrow(docs, doc_id="doc_id", text="text").mapInArrow(run, "doc_id long, set long, grams binary, keys array<long>")
 
+def _deal(shared):
+    """Rows of (set, print) as one row a code and leaf that its radius of one bit can reach."""
 
-def _overlap(similarity: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tree = shared.value
         for batch in batches:
-            near = []
-            for a, b in zip(batch.column("a"), batch.column("b"), strict=True):
-                x, y = (np.frombuffer(g.as_buffer(), np.uint64) for g in (a, b))
-                both = len(np.intersect1d(x, y, assume_unique=True)) if min(len(x), len(y)) >= similarity * max(len(x), len(y)) - 1e-9 else 0
-                near.append(both >= similarity * (len(x) + len(y) - both) - 1e-9)
-            yield batch.select(["u", "v"]).filter(pa.array(near, pa.bool_()))
+            for first in range(0, batch.num_rows, 2000):
+                part = batch.slice(first, 2000)
+                prints = np.frombuffer(b"".join(part.column("print").to_pylist()), np.uint64).reshape(-1, PRINTS)
+                codes = prints.view(np.uint16).ravel().astype(np.uint64)  # a row has its CODES codes in a row
+                home = np.zeros(len(codes), np.int64)
+                for shard, own in tree.visit(codes, 0):
+                    home[own] = shard
+                for shard, own in tree.visit(codes, 1):
+                    row = own // CODES
+                    columns = [(own % CODES).astype(np.int32), np.full(len(own), shard, np.int32), home[own] == shard, codes[own].astype(np.int32), part.column("set").to_numpy()[row], *(prints[row, i].view(np.int64) for i in range(SEEN))]
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], DEALT)
+
+    return run
+
+
+DEALT = ["table", "shard", "home", "code", "set", *(f"p{i}" for i in range(SEEN))]
+DEALT_TYPES = ", ".join(f"{c} {'boolean' if c == 'home' else 'int' if c in ('table', 'shard', 'code') else 'long'}" for c in DEALT)
+
+
+def _groups(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The order that sorts values, where each distinct one begins in it, and how many it has."""
+    order = np.argsort(values, kind="stable")
+    starts = np.flatnonzero(np.r_[True, values[order][1:] != values[order][:-1]]) if len(values) else np.zeros(0, np.int64)
+    return order, starts, np.diff(np.r_[starts, len(values)])
+
+
+def _near_sets(radius: int, piece: int = 1024, at_once: int = 1 << 18):
+    """Of one block: a forest over the pairs of sets whose codes differ in one bit at most and whose prints in ``radius`` at most."""
+
+    def run(table: pa.Table) -> pa.Table:
+        role, code = table["role"].to_numpy(), table["code"].to_numpy().astype(np.uint64)
+        nodes, index = np.unique(table["set"].to_numpy(), return_inverse=True)
+        prints = [table[f"p{i}"].to_numpy().view(np.uint64) for i in range(SEEN)]
+        near = lambda u, v: sum(np.bitwise_count(p[u] ^ p[v]).astype(np.int64) for p in prints) <= radius
+        here, there = np.flatnonzero(role & 1), np.flatnonzero(role & 2)
+        r_order, r_start, r_n = _groups(code[here])
+        q_order, q_start, q_n = _groups(code[there])
+        here, there = here[r_order], there[q_order]
+        points, queries = code[here[r_start]], code[there[q_start]]
+        # neighbours of one code first, so that most pairs of a large group are linked already when their turn comes
+        u, v = here[:-1], here[1:]
+        close = (code[u] == code[v]) & near(u, v)
+        label = local_labels(index[u[close]], index[v[close]], len(nodes))
+
+        def link(q: np.ndarray, r: np.ndarray, label: np.ndarray) -> np.ndarray:
+            """Labels after all sets of the near codes (queries[q], points[r]) are compared."""
+            # codes of many sets are cut to pieces, so that no product of two pieces is large
+            many = (-(-q_n[q] // piece)) * (-(-r_n[r] // piece))
+            nth = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
+            q, r = np.repeat(q, many), np.repeat(r, many)
+            across = -(-r_n[r] // piece)
+            q_from, r_from = nth // across * piece, nth % across * piece
+            q_len, r_len = np.minimum(q_n[q] - q_from, piece), np.minimum(r_n[r] - r_from, piece)
+            q_from, r_from, products = q_start[q] + q_from, r_start[r] + r_from, q_len * r_len
+            ends = np.cumsum(products)
+            first = 0
+            while first < len(products):
+                done = ends[first - 1] if first else 0
+                last = max(first + 1, int(np.searchsorted(ends, done + at_once, side="right")))
+                n, own = products[first:last], slice(first, last)
+                k = np.arange(n.sum()) - np.repeat(ends[own] - n - done, n)
+                width = np.repeat(r_len[own], n)
+                u, v = there[np.repeat(q_from[own], n) + k // width], here[np.repeat(r_from[own], n) + k % width]
+                open_ = (index[u] < index[v]) & (label[index[u]] != label[index[v]])  # the other order is met as well, where v visits u
+                u, v = u[open_], v[open_]
+                close = near(u, v)
+                if close.any():
+                    label = local_labels(index[u[close]], index[v[close]], len(nodes), label)
+                first = last
+            return label
+
+        tree, held, q_held, r_held = VantageTree(points, 32), 0, [], []
+        for leaf, own in tree.visit(queries, 1):
+            residents = tree.leaves[leaf]
+            a, b = np.nonzero(np.bitwise_count(queries[own][:, None] ^ points[residents][None, :]) <= 1)
+            q_held.append(own[a])
+            r_held.append(residents[b])
+            held += len(a)
+            if held >= 1 << 16:
+                label, held, q_held, r_held = link(np.concatenate(q_held), np.concatenate(r_held), label), 0, [], []
+        if held:
+            label = link(np.concatenate(q_held), np.concatenate(r_held), label)
+        moved = label != np.arange(len(nodes))
+        tidy()
+        return pa.table({"u": nodes[moved], "v": nodes[label[moved]]})
 
     return run
 
 
-def similar_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, neighbours: int = 3) -> DataFrame:
+def near_sets(nodes: DataFrame, total: int, radius: int = 58, shard_size: int = 500_000, block: int = 500_000) -> DataFrame:
+    """Edges (u, v) whose components are those of all pairs of the ``total`` sets (set, print) that share a code but for one bit at most,
+    and whose first SEEN fingerprints differ in ``radius`` bits at most together.
+
+    A vantage-point tree over a bounded sample of codes deals them to shards, as in ``near_edges``; a local tree matches each shard.
+    """
+    spark = nodes.sparkSession
+    ship(spark)
+    shards = max(1, -(-total // shard_size))
+    some = nodes.orderBy("set").limit(min(8192, 32 * shards)).select("print").collect() if shards > 1 else []
+    points = np.unique(np.frombuffer(b"".join(bytes(r[0]) for r in some), np.uint16)).astype(np.uint64)
+    tree = VantageTree(points, max(1, -(-len(points) // shards)))
+    dealt = nodes.select("set", "print").mapInArrow(_deal(spark.sparkContext.broadcast(tree)), DEALT_TYPES)
+    role = F.when(F.col("home"), 3).otherwise(2)  # 1: resident, 2: visitor
+    rest = ["code", "set", *(f"p{i}" for i in range(SEEN))]
+    if total <= block:
+        blocks = dealt.select("table", "shard", F.lit(0).alias("i"), F.lit(0).alias("j"), role.alias("role"), *rest)
+    else:
+        sizes = stage(dealt.groupBy("table", "shard").agg(F.count("*").alias("visitors"), F.count_if("home").alias("residents")), "sizes")  # bounded by the sample
+        parts = F.broadcast(sizes.select("table", "shard", F.ceil(F.col("residents") / block).cast("int").alias("a"), F.ceil(F.col("visitors") / block).cast("int").alias("b")))
+        own, cut = F.pmod(F.xxhash64("set"), F.lit(1 << 30)).cast("int"), dealt.join(parts, ["table", "shard"]).where("a > 0")
+        every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+        left = cut.where("home").select("table", "shard", (own % F.col("a")).alias("i"), every("b").alias("j"), F.lit(1).alias("role"), *rest)
+        right = cut.select("table", "shard", every("a").alias("i"), (own % F.col("b")).alias("j"), F.lit(2).alias("role"), *rest)
+        blocks = left.unionByName(right)
+    return blocks.groupBy("table", "shard", "i", "j").applyInArrow(_near_sets(radius), "u long, v long")
+
+
+def _alike(grams: list[np.ndarray], one: int, others: np.ndarray, similarity: float) -> np.ndarray:
+    """Which of the other sets have at least this Jaccard similarity with one."""
+    own, flat = grams[one], [grams[i] for i in others]
+    n = np.array([len(x) for x in flat])
+    flat = np.concatenate(flat)
+    both = np.add.reduceat((own[np.minimum(np.searchsorted(own, flat), len(own) - 1)] == flat).astype(np.int64), np.cumsum(n) - n)
+    return both >= similarity * (len(own) + n - both) - 1e-9
+
+
+def _link(similarity: float, radius: int):
+    """Of one block of groups: a forest over the pairs of sets of one group that have this similarity."""
+
+    def run(table: pa.Table) -> pa.Table:
+        group, part, ids = (table[c].to_numpy() for c in ("group", "part", "set"))
+        i, j = (table[c][0].as_py() for c in ("i", "j"))
+        grams = [np.frombuffer(x, np.uint64) for x in table["grams"].to_pylist()]
+        prints = np.frombuffer(b"".join(table["print"].to_pylist()), np.uint64).reshape(-1, PRINTS)
+        size, label = np.array([len(x) for x in grams]), np.arange(len(ids))
+        order, starts, counts = _groups(group)
+        for start, n in zip(starts, counts, strict=True):
+            own = order[start : start + n]
+            left, right = own[part[own] == i], own[part[own] == j]
+            step = max(1, (1 << 18) // max(1, len(right)))
+            for first in range(0, len(left), step):
+                some = left[first : first + step]
+                d = sum(np.bitwise_count(prints[some, k][:, None] ^ prints[right, k][None]).astype(np.int32) for k in range(PRINTS))
+                low, high = np.minimum(size[some][:, None], size[right][None]), np.maximum(size[some][:, None], size[right][None])
+                open_ = (d <= radius) & (low >= similarity * high - 1e-9) & (label[some][:, None] != label[right][None])
+                if i == j:
+                    open_ &= some[:, None] < right[None]
+                for row in np.flatnonzero(open_.any(axis=1)):
+                    others = right[open_[row]]
+                    others = others[label[others] != label[some[row]]]
+                    if len(others):
+                        near = others[_alike(grams, some[row], others, similarity)]
+                        if len(near):  # of the group only: labels are never shared between groups
+                            at = np.concatenate([label[near], label[some[row : row + 1]]])
+                            label[own[np.isin(label[own], at)]] = at.min()
+        moved = label != np.arange(len(ids))
+        tidy()
+        return pa.table({"u": ids[moved], "v": ids[label[moved]]})
+
+    return run
+
+
+def similar_pairs(held: DataFrame, similarity: float, radius: int = 160, block_bytes: int = 16 << 20) -> DataFrame:
+    """Edges (u, v) whose components are those of all pairs of one group, of the staged (set, group, grams, print), that have this Jaccard
+    similarity; pairs are compared by their fingerprints first, which may differ in ``radius`` bits.
+
+    Small groups share a task; large ones are cut to parts, and each two parts are a block.
+    """
+    weight = F.octet_length("grams") + 8 * PRINTS
+    sizes = stage(held.groupBy("group").agg(F.ceil(F.sum(weight) / block_bytes).cast("int").alias("parts"), F.sum(weight).alias("bytes")), "group_sizes")
+    bytes_, many = sizes.agg(F.sum("bytes"), F.count_if(F.col("parts") > 1)).first()
+    large = bounded_broadcast(sizes.where("parts > 1").select("group", "parts"), many, 100_000)
+    bucket = F.pmod(F.xxhash64("group"), F.lit(max(1, -(-(bytes_ or 0) // block_bytes))))
+    cut = held.join(large, "group", "left").withColumns({"bucket": F.when(F.col("parts").isNull(), bucket).otherwise(F.col("group")), "parts": F.coalesce("parts", F.lit(1))})
+    cut = cut.withColumn("part", F.pmod(F.xxhash64("set"), F.col("parts")).cast("int"))
+    met = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    blocks = met.select("bucket", F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"), "group", "part", "set", "grams", "print")
+    return blocks.groupBy("bucket", "i", "j").applyInArrow(_link(similarity, radius), "u long, v long")
+
+
+def similar_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, block_bytes: int = 16 << 20, **options) -> DataFrame:
     """Columns doc_id, component_id (the smallest doc_id reachable by links), for every row of ``docs``.
 
-    Linked are texts whose sets of shingles have at least this Jaccard similarity. Equal sets are one node. Sets that share a key
-    are candidates: each with its next ``neighbours`` in an order that differs by key, so small groups are compared pair by pair, and large
-    ones, of which no task holds more than one key, by up to 24 orders. Every candidate pair is then checked on the sets themselves.
+    Linked are texts whose sets of shingles have at least this Jaccard similarity. Equal sets are one node, and sets of fewer than
+    four shingles are similar to equal ones only. The others have PRINTS independent fingerprints, cut to CODES codes:
+
+    1. ``near_sets`` links sets near by fingerprints, with vantage-point trees; its components are groups that no link leaves.
+    2. ``similar_pairs`` checks all pairs of a group, by all bits and then by the sets themselves.
+
+    At a similarity of 0.8 fingerprints differ in up to 16 % of their bits, so a pair has one of its 40 codes within a bit but for a chance of
+    2e-5, and all of its first 192 bits within 58 but for 1e-6; 6e-4 and 3e-5 for sets of four and five shingles.
     """
     sets = stage(shingle_sets(docs, words), "shingle_sets")
-    distinct = stage(sets.groupBy("set").agg(F.min("doc_id").alias("first")), "distinct_sets")
-    keyed = sets.select("set", F.explode("keys").alias("key")).distinct()
-    order = Window.partitionBy("key").orderBy(F.xxhash64("key", "set"), "set")
-    ahead = keyed.select("set", F.array_compact(F.array(*[F.lead("set", i + 1).over(order) for i in range(neighbours)])).alias("next")).select("set", F.explode("next").alias("other"))
-    pairs = stage(ahead.select(F.least("set", "other").alias("u"), F.greatest("set", "other").alias("v")).distinct(), "candidates")
-    wanted = stage(pairs.select(F.explode(F.array("u", "v")).alias("set")).distinct(), "candidate_sets")
-    held = sets.select("set", "grams").join(bounded_broadcast(wanted, wanted.count(), 1_000_000), "set", "left_semi").dropDuplicates(["set"])
-    held = stage(held, "candidate_grams")
-    joined = pairs.join(held.select(F.col("set").alias("u"), F.col("grams").alias("a")), "u").join(held.select(F.col("set").alias("v"), F.col("grams").alias("b")), "v")
-    edges = stage(joined.select("u", "v", "a", "b").mapInArrow(_overlap(similarity), "u long, v long"), "similar")
-    members = connected_components(edges).withColumnRenamed("node", "set")
+    distinct = stage(sets.groupBy("set", "size", "print").agg(F.min("doc_id").alias("first")), "distinct_sets")
+    nodes = distinct.where("size >= 4").select("set", "print")
+    near = stage(near_sets(nodes, nodes.count(), **options), "near_sets")  # so that no task has two Python workers
+    groups = stage(connected_components(near).select(F.col("node").alias("set"), F.col("component").alias("group")), "groups")
+    held = sets.select("set", "grams", "print").join(bounded_broadcast(groups, groups.count(), 1_000_000), "set").dropDuplicates(["set"])
+    similar = stage(similar_pairs(stage(held, "group_sets"), similarity, block_bytes=block_bytes), "similar_pairs")
+    members = connected_components(similar).withColumnRenamed("node", "set")
     found = distinct.join(members, "set", "left").withColumn("component", F.coalesce("component", "set"))
     smallest = found.groupBy("component").agg(F.min("first").alias("component_id"))
     return sets.select("doc_id", "set").join(found.join(smallest, "component").select("set", "component_id"), "set").select("doc_id", "component_id")

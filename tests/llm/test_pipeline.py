@@ -7,8 +7,9 @@ import numpy as np
 
 import __spark_entry__ as entry
 import corpus_pipeline
+from linkveil.llm import simhash
 from linkveil.llm.queries import ORACLE_SQL, QUERIES
-from tests.llm.test_texts import plain_lines
+from tests.llm.test_texts import components, plain_lines
 
 
 def test_stages(spark, docs):
@@ -67,6 +68,54 @@ def test_near_copies_by_overlap(spark):
     assert kept == {i for i in range(len(texts)) if root(i) == i}
 
 
+def test_near_copies_in_a_crowd(spark):
+    """Many texts too unlike to be linked share most of their shingles; the few near copies among them are all found."""
+    rng = np.random.default_rng(5)
+    words = [f"w{i}" for i in range(5000)]
+    base = list(rng.choice(words, 200))
+
+    def changed(text, n):
+        out = list(text)
+        for i in rng.choice(200, n, replace=False):
+            out[i] = "new" + str(rng.integers(10**9))
+        return out
+
+    crowd = [changed(base, 4) for _ in range(400)]
+    texts = crowd + [changed(x, 3) for x in crowd[:40]]
+    grams = [{" ".join(t[i : i + 5]) for i in range(196)} for t in texts]
+    links = [(i, j) for i, j in combinations(range(len(texts)), 2) if 5 * len(grams[i] & grams[j]) >= 4 * len(grams[i] | grams[j])]
+    label = components(len(texts), links)
+    assert 40 <= len(links) < 5000 and len(set(label)) > 100
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string").repartition(4)
+    for options in ({}, {"block_bytes": 100_000}):  # one block, and a group cut to parts
+        found = {r["doc_id"]: r["component_id"] for r in simhash.similar_documents(docs, **options).collect()}
+        assert found == dict(enumerate(label)), options
+
+
+def test_near_fingerprints(spark):
+    """The trees of the stage against all pairs of fingerprints, in one shard, in many, and with shards cut to blocks."""
+    rng = np.random.default_rng(7)
+    prints = rng.integers(0, 2**64, (40, simhash.PRINTS), np.uint64)
+    near = np.repeat(prints, 6, axis=0)
+    for row in near:
+        for b in rng.choice(640, rng.integers(0, 130), replace=False):
+            row[b // 64] ^= np.uint64(1) << np.uint64(b % 64)
+    prints = np.concatenate([prints, near, near[:9], rng.integers(0, 2**64, (300, simhash.PRINTS), np.uint64)])
+    d = prints[:, None] ^ prints[None]
+    code = np.bitwise_count(d.view(np.uint16)).min(axis=2) <= 1
+    close = np.bitwise_count(d[:, :, : simhash.SEEN]).sum(axis=2) <= 58
+    want = components(len(prints), list(zip(*np.nonzero(code & close), strict=True)))
+    assert 300 < len(set(want)) < 500
+    nodes = spark.createDataFrame([(i, bytearray(p.tobytes())) for i, p in enumerate(prints)], "set long, print binary").repartition(3)
+    for options in ({}, {"shard_size": 100}, {"shard_size": 100, "block": 20}, {"block": 50}):
+        edges = [tuple(r) for r in simhash.near_sets(nodes, len(prints), **options).collect()]
+        assert components(len(prints), edges) == want, options
+    few = simhash._near_sets(58, piece=3, at_once=20)  # the pieces of codes that many sets have; prints alternate, so that neighbours aren't near
+    far = np.where(np.arange(60) % 2, -1, 0)
+    got = few(simhash.pa.table({"role": np.full(60, 3), "code": np.arange(60) // 20 * 3, "set": np.arange(60), **{f"p{i}": far for i in range(simhash.SEEN)}}))
+    assert components(60, list(zip(got["u"].to_pylist(), got["v"].to_pylist(), strict=True))) == [i // 20 * 20 + i % 2 for i in range(60)]
+
+
 def test_empty(spark, none):
     now = none
     for _, step in corpus_pipeline.STAGES:
