@@ -79,6 +79,14 @@ def fit(labelled: DataFrame, per_label: int = 1500, max_languages: int = 256) ->
     return TextModel(languages, np.log(table / table.sum(axis=0)).astype(np.float32))
 
 
+def log_likelihood(code: np.ndarray, logp: np.ndarray, held: int = 1 << 20) -> np.ndarray:
+    """Sum over the trigrams for each language; ``held`` values at a time, however long the text and however many the languages."""
+    total, step = np.zeros(logp.shape[1]), max(1, held // max(1, logp.shape[1]))
+    for a in range(0, len(code), step):
+        total += logp[code[a : a + step]].sum(axis=0, dtype=np.float64)
+    return total
+
+
 def text_evidence(rows: DataFrame, model: TextModel, weight: float = 1 / 3) -> DataFrame:
     """Columns key, host, suffix, declared, grams, ll (log-likelihood of each language, best 0); overlapping trigrams
     count by ``weight``."""
@@ -93,8 +101,7 @@ def text_evidence(rows: DataFrame, model: TextModel, weight: float = 1 / 3) -> D
             for i, text in enumerate(batch.column("text").to_pylist()):
                 code = trigrams(text)
                 grams.append(len(code))
-                for a in range(0, len(code), 1 << 18):
-                    out[i] += logp[code[a : a + (1 << 18)]].sum(axis=0, dtype=np.float64)
+                out[i] = log_likelihood(code, logp)
             out = (out - out.max(axis=1, keepdims=True)) * weight if n else out
             ll = pa.ListArray.from_arrays(pa.array(np.arange(batch.num_rows + 1, dtype=np.int32) * n), pa.array(out.ravel()))
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "host", "suffix", "declared")), pa.array(grams, pa.int64()), ll], ["key", "host", "suffix", "declared", "grams", "ll"])

@@ -697,6 +697,21 @@ def test_many_and_dirty_languages(spark):
     assert found.count() == 650 and set(r["lang"] for r in found.select("lang").distinct().collect()) <= set(model.languages)
 
 
+def test_long_text_of_many_languages_takes_little_memory():
+    import tracemalloc
+
+    rng = np.random.default_rng(2)
+    logp = rng.normal(size=(langid.BUCKETS, 256)).astype(np.float32)
+    code = rng.integers(0, langid.BUCKETS, 300_000)
+    tracemalloc.start()
+    got = langid.log_likelihood(code, logp)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 16 << 20  # all rows of the model that 2^18 trigrams take are 256 MB
+    assert np.allclose(got, np.bincount(code, minlength=langid.BUCKETS) @ logp.astype(float))
+    assert not langid.log_likelihood(code[:0], logp).any() and langid.log_likelihood(code, logp[:, :0]).shape == (0,)
+
+
 def test_language_evidence_is_fused(spark):
     model = langid.fit(langid.document_rows(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).withColumnRenamed("declared", "label"))
     rows = [(i, "h.de", "de", "de", "heit") for i in range(40)] + [(100, "h.de", "de", None, "12 34"), (101, "h.de", "de", "fr", ""), (102, None, None, None, None), (103, "x.org", "org", "fr", "")]
