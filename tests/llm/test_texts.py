@@ -244,6 +244,22 @@ def test_word_encoder(name, mode):
         assert np.frombuffer(own.encode([text])[0], own.dtype).tolist() == whole.encode(text, add_special_tokens=False).ids
 
 
+def test_signs_behind_letters_are_words():
+    from tokenizers import Tokenizer
+
+    path = tokens.default_path("byte_bpe_50k.json")
+    own, whole, asked = tokens.WordEncoder(path, "byte"), Tokenizer.from_file(path), []
+    ids = own._ids
+    own._ids = lambda text: asked.append(text) or ids(text)
+    signs = ["!", "?", ";", ":", ")", "...", "&&&", "%%%", "***", '."']
+    words = [x + y for x in ("stone", "été", "Ber", "ßu") for y in ("a", "le", "ört", "ing", "o")]
+    text = " ".join(word + sign for word in words for sign in signs)
+    assert np.frombuffer(own.encode([text])[0], own.dtype).tolist() == whole.encode(text, add_special_tokens=False).ids
+    assert set(asked) == set(signs)  # each word went to the model alone, and each run of signs through all steps once
+    for text in ("a<|endoftext|>b.", "it isn't.'s x'll! y", "l'été:a", "x.\ty", "a!\u0338b e=\u0338", "a.\u0301 b(c)d[e]", "a.\n\nb!\n", "mail@a-b.org/~c_d#e"):
+        assert np.frombuffer(own.encode([text])[0], own.dtype).tolist() == whole.encode(text, add_special_tokens=False).ids
+
+
 def test_packing(spark, docs, none):
     staged = packing.encode_documents(docs)
     got = sorted(packing.cut(staged, 64).collect(), key=lambda r: (r["sequence_id"], r["offset"]))
