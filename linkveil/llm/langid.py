@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from linkveil.llm.arrow import narrow, slices
-from linkveil.runtime import bounded_broadcast, ship, stage
+from linkveil.runtime import bounded_broadcast, ship, small_batches, stage
 
 BUCKETS = 1 << 15
 LETTERS = bytes(b if b >= 128 or chr(b).isalpha() else 32 for b in range(256))
@@ -73,7 +73,8 @@ def fit(labelled: DataFrame, per_label: int = 1500, max_languages: int = 256) ->
         i, j = np.nonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(i.astype(np.int32)), pa.array(j.astype(np.int32)), pa.array(total[i, j])], ["i", "j", "n"])
 
-    seen = sample.mapInArrow(run, "i int, j int, n long").groupBy("i", "j").agg(F.sum("n").alias("n")).toArrow()  # at most languages x buckets
+    with small_batches(labelled.sparkSession):
+        seen = sample.mapInArrow(run, "i int, j int, n long").groupBy("i", "j").agg(F.sum("n").alias("n")).toArrow()  # at most languages x buckets
     table = np.full((BUCKETS, len(languages)), 0.5)
     table[seen["j"].to_numpy(), seen["i"].to_numpy()] += seen["n"].to_numpy()
     return TextModel(languages, np.log(table / table.sum(axis=0)).astype(np.float32))
@@ -163,7 +164,10 @@ def page_rows(pages: DataFrame) -> DataFrame:
 
 def identify(rows: DataFrame, model: TextModel, **options) -> DataFrame:
     """Language of every row of (key, host, suffix, declared, text)."""
-    return fuse(stage(text_evidence(rows, model), "text_evidence"), model.languages, **options)
+    with small_batches(rows.sparkSession):
+        # dealt to files of the session's size: a task's own share is a small part of the text it reads
+        evidence = stage(text_evidence(rows, model).hint("rebalance", "key"), "text_evidence")
+    return fuse(evidence, model.languages, **options)
 
 
 def identify_documents(docs: DataFrame, per_label: int = 1500, **options) -> DataFrame:

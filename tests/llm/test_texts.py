@@ -728,6 +728,46 @@ def test_long_text_of_many_languages_takes_little_memory():
     assert not langid.log_likelihood(code[:0], logp).any() and langid.log_likelihood(code, logp[:, :0]).shape == (0,)
 
 
+def test_language_reads_few_texts_at_a_time(spark, tmp_path):
+    """By the metrics of every plan that hands texts to Python, over files; the session's number of rows holds again after."""
+    name = "spark.sql.parquet.columnarReaderBatchSize"
+    rows = [(i, f"the text of number {i} " * 20, "en" if i % 2 else "de", "h") for i in range(1000)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").coalesce(1).write.parquet(f"{tmp_path}/docs")
+    bus, store = spark.sparkContext._jsc.sc().listenerBus(), spark._jsparkSession.sharedState().statusStore()
+    listed = lambda xs: [xs.apply(i) for i in range(xs.size())]
+    bus.waitUntilEmpty(30_000)
+    old = {e.executionId() for e in listed(store.executionsList())}
+    try:
+        spark.conf.set(name, "4096")
+        assert langid.identify_documents(spark.read.parquet(f"{tmp_path}/docs")).count() == 1000
+        assert spark.conf.get(name) == "4096"
+        spark.conf.set(name, "100")  # a smaller number stays
+        assert langid.identify_documents(spark.read.parquet(f"{tmp_path}/docs")).count() == 1000
+        assert spark.conf.get(name) == "100"
+    finally:
+        spark.conf.unset(name)
+    bus.waitUntilEmpty(30_000)
+    batches = []
+    for e in listed(store.executionsList()):
+        if e.executionId() not in old and "MapInArrow" in e.physicalPlanDescription():
+            values = store.executionMetrics(e.executionId())
+            for node in listed(store.planGraph(e.executionId()).allNodes()):
+                if node.name() == "ColumnarToRow":
+                    batches += [values.apply(m.accumulatorId()) for m in listed(node.metrics()) if m.name() == "number of input batches"]
+    assert batches == ["4", "4", "10", "10"]  # fit and evidence, twice
+
+
+def test_language_evidence_is_dealt_to_few_files(spark, tmp_path, monkeypatch):
+    """One file a task of the evidence took two processes a file where Hadoop has no native library."""
+    rows = [(i % 900 or None, f"the text of number {i} " * 20, "en" if i % 2 else "de", "h") for i in range(1000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").repartition(8)
+    staged, stage = {}, langid.stage
+    monkeypatch.setattr(langid, "stage", lambda df, name: staged.setdefault(name, stage(df, name)))
+    got = langid.identify_documents(docs).select("key").collect()
+    assert len(staged["text_evidence"].inputFiles()) == 1
+    assert Counter(r[0] for r in got) == Counter(r[0] for r in rows)
+
+
 def test_language_evidence_is_fused(spark):
     model = langid.fit(langid.document_rows(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).withColumnRenamed("declared", "label"))
     rows = [(i, "h.de", "de", "de", "heit") for i in range(40)] + [(100, "h.de", "de", None, "12 34"), (101, "h.de", "de", "fr", ""), (102, None, None, None, None), (103, "x.org", "org", "fr", "")]
