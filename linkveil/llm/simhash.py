@@ -241,29 +241,79 @@ def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
     return narrow(docs, doc_id="doc_id", text="text").mapInArrow(run, "doc_id long, set long, size long, grams binary, print binary")
 
 
-def _deal(shared):
-    """Rows of (set, print) as one row a code and leaf that its radius of one bit can reach."""
-
+#: A set dealt to a block by one of its codes; role is 1 as a resident, 2 as a visitor, 3 as both.
+DEALT = np.dtype([("set", "<i8"), *((f"p{i}", "<u8") for i in range(SEEN)), ("code", "<u2"), ("role", "u1")])
+
+
+def _visits(batch: pa.RecordBatch, tree: VantageTree) -> Iterator[tuple[int, int, np.ndarray]]:
+    """For rows of (set, print): the rows (DEALT) of each table of codes and leaf that a code's radius of one bit can reach."""
+    for first in range(0, batch.num_rows, 2000):
+        part = batch.slice(first, 2000)
+        prints = np.frombuffer(b"".join(part.column("print").to_pylist()), np.uint64).reshape(-1, PRINTS)
+        codes = prints.view(np.uint16).ravel().astype(np.uint64)  # a row has its CODES codes in a row
+        home = np.zeros(len(codes), np.int64)
+        for shard, own in tree.visit(codes, 0):
+            home[own] = shard
+        for shard, own in tree.visit(codes, 1):
+            order, starts, counts = _groups(own % CODES)
+            own = own[order]
+            rows, row = np.empty(len(own), DEALT), own // CODES
+            rows["set"], rows["code"], rows["role"] = part.column("set").to_numpy()[row], codes[own], np.where(home[own] == shard, 3, 2)
+            for i in range(SEEN):
+                rows[f"p{i}"] = prints[row, i]
+            for start, n in zip(starts, counts, strict=True):
+                yield int(own[start] % CODES), shard, rows[start : start + n]
+
+
+def _sizes(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = shared.value
         for batch in batches:
-            for first in range(0, batch.num_rows, 2000):
-                part = batch.slice(first, 2000)
-                prints = np.frombuffer(b"".join(part.column("print").to_pylist()), np.uint64).reshape(-1, PRINTS)
-                codes = prints.view(np.uint16).ravel().astype(np.uint64)  # a row has its CODES codes in a row
-                home = np.zeros(len(codes), np.int64)
-                for shard, own in tree.visit(codes, 0):
-                    home[own] = shard
-                for shard, own in tree.visit(codes, 1):
-                    row = own // CODES
-                    columns = [(own % CODES).astype(np.int32), np.full(len(own), shard, np.int32), home[own] == shard, codes[own].astype(np.int32), part.column("set").to_numpy()[row], *(prints[row, i].view(np.int64) for i in range(SEEN))]
-                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], DEALT)
+            found = np.array([(table, shard, len(rows), (rows["role"] == 3).sum()) for table, shard, rows in _visits(batch, shared.value)], np.int64).reshape(-1, 4)
+            columns = [found[:, k].astype(np.int32 if k < 2 else np.int64) for k in range(4)]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["table", "shard", "visitors", "residents"])
 
     return run
 
 
-DEALT = ["table", "shard", "home", "code", "set", *(f"p{i}" for i in range(SEEN))]
-DEALT_TYPES = ", ".join(f"{c} {'boolean' if c == 'home' else 'int' if c in ('table', 'shard', 'code') else 'long'}" for c in DEALT)
+def _blocks(table: int, shard: int, rows: np.ndarray, parts: np.ndarray | None) -> Iterator[tuple[int, int, int, int, bytes]]:
+    """Rows of one table and leaf by block; ``parts`` has into how many its residents and its visitors are cut, none being one block."""
+    a, b = (1, 1) if parts is None else parts[table, shard].tolist()
+    if a == b == 1:
+        yield table, shard, 0, 0, rows.tobytes()
+        return
+    own = (rows["set"].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)).astype(np.int64)
+    left, right = rows.copy(), rows.copy()
+    left["role"], right["role"] = 1, 2
+    for i in range(a):
+        residents = left[(rows["role"] == 3) & (own % a == i)]
+        for j in range(b):
+            held = np.concatenate([residents, right[own % b == j]])
+            if len(held):
+                yield table, shard, i, j, held.tobytes()
+
+
+def _deal(shared, cut):
+    """Rows of (set, print) as rows of a block each, which hold its sets in bytes (DEALT): the JVM moves these without their numbers."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = cut and cut.value
+        for batch in batches:
+            held, size = [], 0
+            for table, shard, rows in _visits(batch, shared.value):
+                for block in _blocks(table, shard, rows, parts):
+                    held.append(block)
+                    size += len(block[-1])
+                    if size > 1 << 20:
+                        yield dealt(held)
+                        held, size = [], 0
+            if held:
+                yield dealt(held)
+
+    def dealt(held: list[tuple]) -> pa.RecordBatch:
+        kinds = [*[pa.int32()] * 4, pa.binary()]
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*held, strict=True), kinds, strict=True)], ["table", "shard", "i", "j", "sets"])
+
+    return run
 
 
 def _groups(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -348,20 +398,26 @@ def near_sets(nodes: DataFrame, total: int, radius: int = 58, shard_size: int =
     some = nodes.orderBy("set").limit(min(8192, 32 * shards)).select("print").collect() if shards > 1 else []
     points = np.unique(np.frombuffer(b"".join(bytes(r[0]) for r in some), np.uint16)).astype(np.uint64)
     tree = VantageTree(points, max(1, -(-len(points) // shards)))
-    dealt = nodes.select("set", "print").mapInArrow(_deal(spark.sparkContext.broadcast(tree)), DEALT_TYPES)
-    role = F.when(F.col("home"), 3).otherwise(2)  # 1: resident, 2: visitor
-    rest = ["code", "set", *(f"p{i}" for i in range(SEEN))]
-    if total <= block:
-        blocks = dealt.select("table", "shard", F.lit(0).alias("i"), F.lit(0).alias("j"), role.alias("role"), *rest)
-    else:
-        sizes = stage(dealt.groupBy("table", "shard").agg(F.count("*").alias("visitors"), F.count_if("home").alias("residents")), "sizes")  # bounded by the sample
-        parts = F.broadcast(sizes.select("table", "shard", F.ceil(F.col("residents") / block).cast("int").alias("a"), F.ceil(F.col("visitors") / block).cast("int").alias("b")))
-        own, cut = F.pmod(F.xxhash64("set"), F.lit(1 << 30)).cast("int"), dealt.join(parts, ["table", "shard"]).where("a > 0")
-        every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-        left = cut.where("home").select("table", "shard", (own % F.col("a")).alias("i"), every("b").alias("j"), F.lit(1).alias("role"), *rest)
-        right = cut.select("table", "shard", every("a").alias("i"), (own % F.col("b")).alias("j"), F.lit(2).alias("role"), *rest)
-        blocks = left.unionByName(right)
-    return blocks.groupBy("table", "shard", "i", "j").applyInArrow(_near_sets(radius), "u long, v long")
+    shared, nodes, cut = spark.sparkContext.broadcast(tree), nodes.select("set", "print"), None
+    if total > block:
+        counted = nodes.mapInArrow(_sizes(shared), "table int, shard int, visitors long, residents long")
+        counted = counted.groupBy("table", "shard").agg(F.sum("residents").alias("residents"), F.sum("visitors").alias("visitors")).toArrow()  # bounded by the sample
+        parts = np.zeros((CODES, len(tree.leaves), 2), np.int32)
+        for k, c in enumerate(("residents", "visitors")):
+            parts[counted["table"].to_numpy(), counted["shard"].to_numpy(), k] = -(-counted[c].to_numpy() // block)
+        cut = spark.sparkContext.broadcast(parts)
+    blocks = nodes.mapInArrow(_deal(shared, cut), "table int, shard int, i int, j int, sets binary")
+    return blocks.groupBy("table", "shard", "i", "j").applyInArrow(_unpacked(_near_sets(radius)), "u long, v long")
+
+
+def _unpacked(run):
+    """``run`` on the columns of DEALT, of a block whose rows hold them in bytes."""
+
+    def on_bytes(table: pa.Table) -> pa.Table:
+        rows = np.frombuffer(b"".join(table["sets"].to_pylist()), DEALT)
+        return run(pa.table({c: np.ascontiguousarray(rows[c]) for c in DEALT.names}))
+
+    return on_bytes
 
 
 def _alike(grams: list[np.ndarray], one: int, others: np.ndarray, similarity: float) -> np.ndarray:

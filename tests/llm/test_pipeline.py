@@ -116,6 +116,57 @@ def test_near_fingerprints(spark):
     assert components(60, list(zip(got["u"].to_pylist(), got["v"].to_pylist(), strict=True))) == [i // 20 * 20 + i % 2 for i in range(60)]
 
 
+def plan_metrics(spark, action):
+    """Of every node of the plans that ``action`` runs: its name, and its metrics as they are shown."""
+    bus, store = spark.sparkContext._jsc.sc().listenerBus(), spark._jsparkSession.sharedState().statusStore()
+    listed = lambda xs: [xs.apply(i) for i in range(xs.size())]
+    bus.waitUntilEmpty(30_000)
+    old = {e.executionId() for e in listed(store.executionsList())}
+    action()
+    bus.waitUntilEmpty(30_000)
+    found = []
+    for e in listed(store.executionsList()):
+        if e.executionId() not in old:
+            values = store.executionMetrics(e.executionId())
+            for node in listed(store.planGraph(e.executionId()).allNodes()):
+                shown = {m.name(): values.get(m.accumulatorId()) for m in listed(node.metrics())}
+                found.append((node.name(), {k: v.get() for k, v in shown.items() if v.isDefined()}))
+    return found
+
+
+def test_stages_read_few_texts_at_a_time(spark, tmp_path):
+    """Every reader of a table of as many rows, up to the one that runs when a stage's result is written, holds 256 rows at most."""
+    rng = np.random.default_rng(11)
+    rows = [(i, " ".join(f"w{x}" for x in rng.integers(0, 5000, 40)), "en" if i % 2 else "de", "h", 1) for i in range(1000)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").coalesce(1).write.parquet(f"{tmp_path}/docs")
+    docs = spark.read.parquet(f"{tmp_path}/docs")
+    names = ("spark.sql.parquet.columnarReaderBatchSize", "spark.sql.execution.arrow.maxBytesPerBatch")
+    before = [spark.conf.get(k) for k in names]
+    try:
+        for name, step in corpus_pipeline.STAGES:
+            for k in names:
+                spark.conf.unset(k)
+            read = plan_metrics(spark, lambda step=step: step(spark, docs, "").write.format("noop").mode("overwrite").save())
+            batches = [m["number of input batches"] for node, m in read if node == "ColumnarToRow" and m.get("number of output rows") == "1,000"]
+            assert batches and all(int(b) >= 4 for b in batches), (name, batches)
+            assert int(spark.conf.get(names[1]).rstrip("b")) == 1 << 20
+        spark.conf.set(names[0], "100")  # a smaller number stays
+        corpus_pipeline.secret_scan(spark, docs, "")
+        assert spark.conf.get(names[0]) == "100"
+    finally:
+        for k, v in zip(names, before, strict=True):
+            spark.conf.set(k, v)
+
+
+def test_near_sets_are_dealt_by_block(spark):
+    """A row a code of every set went through the JVM; blocks go in bytes now."""
+    prints = np.random.default_rng(13).integers(0, 2**64, (900, simhash.PRINTS), np.uint64)
+    nodes = spark.createDataFrame([(i, bytearray(p.tobytes())) for i, p in enumerate(prints)], "set long, print binary").repartition(3)
+    found = plan_metrics(spark, lambda: simhash.near_sets(nodes, len(prints)).collect())
+    sent = [int(m["shuffle records written"].replace(",", "")) for name, m in found if name == "Exchange"]
+    assert simhash.CODES <= max(sent) <= 900
+
+
 def test_empty(spark, none):
     now = none
     for _, step in corpus_pipeline.STAGES:
