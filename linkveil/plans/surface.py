@@ -89,9 +89,9 @@ def band_join_o(spark, sf_dir):
 
 @query(f"WITH {oracles.prof('L')} SELECT t.q4, count(*) AS n FROM t JOIN v ON t.q2 = v.q2 AND t.q3 = v.q3 AND t.q4 = v.q4 AND t.q5 = v.q5 AND abs(t.q1 - v.q1) <= 0.05 GROUP BY t.q4")
 def band_join_l(spark, sf_dir):
-    """All record pairs of the five-attribute rule, by a bucketed band join."""
+    """All record pairs of the five-attribute rule, counted by a bucketed band join of distinct values."""
     t, v, rule = parties(spark, sf_dir, "L", 5)
-    return joins.match_join(t, v, rule, [F.col("t.q4").alias("q4")]).groupBy("q4").agg(F.count("*").alias("n"))
+    return joins.match_counts(t, v, rule, ["q4"]).withColumn("n", F.col("n").cast("long"))
 
 
 PAIRS = f"{EXACT}, {oracles.pairs(L3)}"

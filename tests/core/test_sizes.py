@@ -6,6 +6,9 @@ from pyspark.sql import functions as F
 
 from linkveil.functions.rules import AttributeSpec, MatchRule
 from linkveil.operators import anonymity as kanon
+from linkveil.operators import joins
+from linkveil.plans import surface  # noqa: F401  registers its queries
+from linkveil.plans.queries import QUERIES
 
 
 def test_a_large_class_is_permuted_as_a_whole(spark):
@@ -16,3 +19,24 @@ def test_a_large_class_is_permuted_as_a_whole(spark):
     order = lambda a: sorted(range(9000), key=lambda i: (md5(f"42|{a}|{i}".encode()).hexdigest(), i))
     want = {(7, n): (i / 9001, j) for n, (i, j) in enumerate(zip(order("q1"), order("q2"), strict=True), 1)}
     assert got == want | {(3, 1): (9000 / 9001, 9000)}
+
+
+def joined_rows(df):
+    """What the joins of a plan read, as the names of the operators right above their inputs."""
+    lines = df._jdf.queryExecution().optimizedPlan().toString().splitlines()
+    return [x for x in lines if "Aggregate" in x], [x for x in lines if "Join " in x]
+
+
+def test_matches_of_equal_records_are_counted_without_their_pairs(spark):
+    """A hundred thousand equal records a side are 1e10 pairs; counts by value agree with the pairs where these are few."""
+    rule = MatchRule((AttributeSpec("q1", "num", 50, 0.05), AttributeSpec("q2", "cat", 3)))
+    many = spark.range(100_000).select(F.col("id").alias("rid"), F.lit(0.5).alias("q1"), F.lit(1).alias("q2"), F.lit("x").alias("of"))
+    assert [tuple(r) for r in joins.match_counts(many, many, rule, ["of", "q2"]).collect()] == [("x", 1, 10**10)]
+    few = spark.range(300).select(F.col("id").alias("rid"), (F.col("id") % 37 / 37).alias("q1"), (F.col("id") % 3).cast("int").alias("q2"))
+    want = joins.match_join(few, few.where("rid < 200"), rule, [F.col("t.q2").alias("q2")]).groupBy("q2").count()
+    assert sorted(map(tuple, joins.match_counts(few, few.where("rid < 200"), rule, ["q2"]).collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_band_join_of_all_records_reads_counted_values(spark, sf):
+    aggregates, joined = joined_rows(QUERIES["band_join_l"](spark, sf))
+    assert len(joined) == 1 and len(aggregates) == 3  # both inputs of the join, and what is made of it
