@@ -130,11 +130,11 @@ def subquery_recall(spark, sf_dir):
 
 @query(f"WITH {oracles.prof('O')} SELECT t.q2, count(*) AS n FROM t JOIN v ON t.q2 = v.q2 AND t.bucket = v.bucket AND t.q3 = v.q3 GROUP BY t.q2")
 def salted_join(spark, sf_dir):
-    """Join of few, skewed keys with salts."""
+    """Join of few, skewed keys with salts; rows of one key and salt are counted before they meet."""
     t, v, _ = parties(spark, sf_dir, "O")
     key = F.concat_ws("|", "q2", "q3", "bucket").alias("k")
     left, right = t.select(key, "q2", "rid"), v.select(key)
-    return joins.salted_join(left, right, "k", 8, "rid").groupBy("q2").agg(F.count("*").alias("n"))
+    return joins.salted_counts(left, right, "k", 8, "rid", ["q2"]).withColumn("n", F.col("n").cast("long"))
 
 
 @query("WITH s AS (SELECT o_orderkey AS id, o_totalprice AS lo, o_totalprice + 500 AS hi FROM orders WHERE o_orderkey % 7 = 0), u AS (SELECT o_orderkey AS id, o_totalprice AS lo, o_totalprice + 300 AS hi FROM orders WHERE o_orderkey % 7 = 1) SELECT a.id AS a, b.id AS b FROM s a JOIN u b ON a.lo <= b.hi AND b.lo <= a.hi")

@@ -40,3 +40,15 @@ def test_matches_of_equal_records_are_counted_without_their_pairs(spark):
 def test_band_join_of_all_records_reads_counted_values(spark, sf):
     aggregates, joined = joined_rows(QUERIES["band_join_l"](spark, sf))
     assert len(joined) == 1 and len(aggregates) == 3  # both inputs of the join, and what is made of it
+
+
+def test_rows_of_a_skewed_key_are_counted_without_their_product(spark, sf):
+    """A key of a hundred thousand rows a side has 1e10 rows in the join; counts agree with the rows where these are few."""
+    many = spark.range(100_000).select(F.lit("x").alias("k"), "id", (F.col("id") % 2).alias("g"))
+    assert sorted(map(tuple, joins.salted_counts(many, many.select("k"), "k", 8, "id", ["g"]).collect())) == [(0, 5 * 10**9), (1, 5 * 10**9)]
+    few = spark.range(90).select((F.col("id") % 7).cast("string").alias("k"), "id", (F.col("id") % 2).alias("g"))
+    other = few.where("id < 50 and k != '3'").select("k")
+    want = joins.salted_join(few, other, "k", 4, "id").groupBy("g").count()
+    assert sorted(map(tuple, joins.salted_counts(few, other, "k", 4, "id", ["g"]).collect())) == sorted(map(tuple, want.collect()))
+    aggregates, joined = joined_rows(QUERIES["salted_join"](spark, sf))
+    assert len(joined) == 1 and len(aggregates) == 3
