@@ -2,13 +2,18 @@
 
 from hashlib import md5
 
+import numpy as np
+import pandas as pd
+from hypothesis import given, settings
+from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from linkveil.functions.rules import AttributeSpec, MatchRule
 from linkveil.operators import anonymity as kanon
-from linkveil.operators import joins
+from linkveil.operators import baselines, joins, measures, paircounts
 from linkveil.plans import surface  # noqa: F401  registers its queries
 from linkveil.plans.queries import QUERIES
+from linkveil.sources import profiles
 
 
 def test_a_large_class_is_permuted_as_a_whole(spark):
@@ -52,3 +57,43 @@ def test_rows_of_a_skewed_key_are_counted_without_their_product(spark, sf):
     assert sorted(map(tuple, joins.salted_counts(few, other, "k", 4, "id", ["g"]).collect())) == sorted(map(tuple, want.collect()))
     aggregates, joined = joined_rows(QUERIES["salted_join"](spark, sf))
     assert len(joined) == 1 and len(aggregates) == 3
+
+
+@given(st.integers(0, 10**6), st.integers(1, 3), st.booleans())
+@settings(max_examples=60, deadline=None)
+def test_sums_of_rectangles(seed, keys, heavy):
+    """The sums of a session equal those of all pairs, with ties, values at exactly the threshold and counts beyond 64 bits."""
+    rng = np.random.default_rng(seed)
+
+    def side(n):
+        at = lambda: np.clip(rng.choice([rng.integers(0, 21, n) * 0.05, rng.normal(0.5, 0.6, n)]), 0, 1)
+        return pd.DataFrame({"k": rng.integers(0, keys, n), "a": at(), "b": at(), "_n": rng.integers(1, 5, n) * (10**10 if heavy else 1)})
+
+    t, v = side(int(rng.integers(0, 40))), side(int(rng.integers(0, 40)))
+    for near in ([("a", 0.05)], [("a", 0.05), ("b", 0.1)], [("a", 0.0)]):
+        both = t.merge(v, "inner", "k", suffixes=("", "_v"))
+        ok = np.ones(len(both), bool)
+        for c, theta in near:
+            ok &= (both[c] - both[f"{c}_v"]).abs() <= theta
+        assert paircounts._session(t, v, ["k"], near) == sum(int(x) * int(y) for x, y in zip(both["_n"][ok], both["_n_v"][ok], strict=True))
+
+
+def test_near_pairs_are_counted_whatever_the_lanes(spark):
+    """A cell of more rows than a lane is cut to pieces that all meet; a million records of one key are 1e12 pairs."""
+    t = spark.range(600).select((F.col("id") % 2).alias("k"), (F.col("id") % 101 / 101).alias("a"), (F.col("id") % 97 / 97).alias("b"))
+    v = t.where("k = 0 or a < 0.4")
+    want = t.alias("t").join(v.alias("v"), F.expr("t.k = v.k and abs(t.a - v.a) <= 0.05 and abs(t.b - v.b) <= 0.1")).count()
+    for rows in (10, 1 << 17):
+        assert paircounts.near_pairs(t, v, ["k"], [("a", 0.05), ("b", 0.1)], rows).first()[0] == want
+    many = spark.range(1_000_000).select(F.lit(1).alias("k"), F.lit(0.3).alias("a"))
+    assert paircounts.near_pairs(many, many, ["k"], [("a", 0.05)]).first()[0] == 10**12
+    assert paircounts.near_pairs(many.limit(0), many, ["k"], [("a", 0.05)]).first()[0] == 0
+
+
+def test_scores_of_noisy_values_come_from_counts(spark, sf):
+    """The same as from the pairs, which the query's plan doesn't hold."""
+    t, v, rule = profiles.parties(spark, sf, "C")
+    got = baselines.noisy_value_scores(t, v, rule, 1.0).first()
+    assert got == measures.precision(baselines.noisy_value_match(t, v, rule, 1.0), joins.match_join(t, v, rule)).first() and got["correct"]
+    plan = QUERIES["noisy_value_match_scores"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "rid" not in plan
