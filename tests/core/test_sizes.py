@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 from linkveil.functions.rules import AttributeSpec, MatchRule
 from linkveil.operators import anonymity as kanon
 from linkveil.operators import baselines, joins, measures, paircounts
-from linkveil.plans import surface  # noqa: F401  registers its queries
+from linkveil.plans import experiments, surface  # noqa: F401  registers its queries
+from linkveil.plans.job import LinkageJob
 from linkveil.plans.queries import QUERIES
 from linkveil.sources import profiles
 
@@ -75,7 +76,7 @@ def test_sums_of_rectangles(seed, keys, heavy):
         ok = np.ones(len(both), bool)
         for c, theta in near:
             ok &= (both[c] - both[f"{c}_v"]).abs() <= theta
-        assert paircounts._session(t, v, ["k"], near) == sum(int(x) * int(y) for x, y in zip(both["_n"][ok], both["_n_v"][ok], strict=True))
+        assert paircounts._session(t, v, ["k"], near).sum() == sum(int(x) * int(y) for x, y in zip(both["_n"][ok], both["_n_v"][ok], strict=True))
 
 
 def test_near_pairs_are_counted_whatever_the_lanes(spark):
@@ -84,7 +85,7 @@ def test_near_pairs_are_counted_whatever_the_lanes(spark):
     v = t.where("k = 0 or a < 0.4")
     want = t.alias("t").join(v.alias("v"), F.expr("t.k = v.k and abs(t.a - v.a) <= 0.05 and abs(t.b - v.b) <= 0.1")).count()
     for rows in (10, 1 << 17):
-        assert paircounts.near_pairs(t, v, ["k"], [("a", 0.05), ("b", 0.1)], rows).first()[0] == want
+        assert paircounts.near_pairs(t, v, ["k"], [("a", 0.05), ("b", 0.1)], lane_rows=rows).first()[0] == want
     many = spark.range(1_000_000).select(F.lit(1).alias("k"), F.lit(0.3).alias("a"))
     assert paircounts.near_pairs(many, many, ["k"], [("a", 0.05)]).first()[0] == 10**12
     assert paircounts.near_pairs(many.limit(0), many, ["k"], [("a", 0.05)]).first()[0] == 0
@@ -97,3 +98,15 @@ def test_scores_of_noisy_values_come_from_counts(spark, sf):
     assert got == measures.precision(baselines.noisy_value_match(t, v, rule, 1.0), joins.match_join(t, v, rule)).first() and got["correct"]
     plan = QUERIES["noisy_value_match_scores"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "rid" not in plan
+
+
+def test_baselines_count_what_the_runs_find(spark, sf):
+    """The counts of the experiment are those of the pairs of each run, fakes, suppressed records and policies included."""
+    t, v, rule = profiles.parties(spark, sf, "C")
+    truth = joins.match_join(t, v, rule)
+    for options in ({}, {"eps": 0.1}, {"eps": 0.1, "suppressed": "withhold"}):
+        run = LinkageJob(rule, "bsp", h=4, **options).run(t, v)
+        want = measures.precision(run.matches, truth).first()
+        assert experiments.counted_run(run, rule) == (want["found"], want["correct"])
+    want = baselines.hashed_equijoin(t, v, rule)
+    assert baselines.hashed_counts(t, v, rule) == (want.count(), want.join(truth, ["rid_t", "rid_v"], "left_semi").count())
