@@ -128,11 +128,19 @@ def session_activity(records: DataFrame, gap: str = "1 day", late: str = "2 days
 
 
 def stream_matches(t: DataFrame, v: DataFrame, rule: MatchRule, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
-    """Record pairs of two streams that satisfy the rule and lie within a time of each other."""
+    """Record pairs of two streams that satisfy the rule and lie within a time of each other.
+
+    Spans of twice that time are a join key, so a record meets what is held of one or two spans and not all that has its categories: V is
+    in one span, T in those that its partners can be in.
+    """
     side = lambda df, s: df.select(F.col("rid").alias(f"rid_{s}"), F.col("ts").alias(f"ts_{s}"), *[F.col(n).alias(f"{n}_{s}") for n in rule.names]).withWatermark(f"ts_{s}", late)
     near = every((F.abs(F.col(f"{a.name}_t") - F.col(f"{a.name}_v")) <= a.threshold) if a.numeric else (F.col(f"{a.name}_t") == F.col(f"{a.name}_v")) for a in rule)
     span = F.expr(f"ts_v between ts_t - interval {within} and ts_t + interval {within}")
-    return side(t, "t").join(side(v, "v"), near & span).select("rid_t", "rid_v")
+    width = F.expr(f"greatest(1L, 2 * unix_micros(timestamp'1970-01-01 00:00:00Z' + interval {within}))")
+    at = lambda c: F.floor(F.unix_micros(c) / width)
+    left = side(t, "t").withColumn("_span_t", F.explode(F.sequence(at(F.expr(f"ts_t - interval {within}")), at(F.expr(f"ts_t + interval {within}")))))
+    right = side(v, "v").withColumn("_span_v", at(F.col("ts_v")))
+    return left.join(right, (F.col("_span_t") == F.col("_span_v")) & near & span).select("rid_t", "rid_v")
 
 
 def remaining_budget(events: DataFrame, budget: float, cost: float) -> DataFrame:

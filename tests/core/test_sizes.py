@@ -15,6 +15,7 @@ from linkveil.plans import experiments, surface  # noqa: F401  registers its que
 from linkveil.plans.job import LinkageJob
 from linkveil.plans.queries import QUERIES
 from linkveil.sources import profiles
+from linkveil.streaming import counts as streams
 
 
 def test_a_large_class_is_permuted_as_a_whole(spark):
@@ -110,3 +111,12 @@ def test_baselines_count_what_the_runs_find(spark, sf):
         assert experiments.counted_run(run, rule) == (want["found"], want["correct"])
     want = baselines.hashed_equijoin(t, v, rule)
     assert baselines.hashed_counts(t, v, rule) == (want.count(), want.join(truth, ["rid_t", "rid_v"], "left_semi").count())
+
+
+def test_streams_meet_on_spans_of_time(spark):
+    """Pairs at and beyond the time on both sides of spans, each once; the join reads a span and not a category."""
+    rows = spark.range(0, 240).select(F.col("id").alias("rid"), F.timestamp_seconds(F.col("id") * 600 - 7200).alias("ts"), F.lit(0.5).alias("q1"), F.lit(1).alias("q2"), F.lit(2).alias("q3"))
+    found = streams.stream_matches(rows, rows, streams.EVENT_RULE)
+    assert sorted(map(tuple, found.collect())) == [(a, b) for a in range(240) for b in range(240) if abs(a - b) <= 6]
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "_span_t" in next(x for x in plan.splitlines() if "Join Inner" in x)
