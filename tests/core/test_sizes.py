@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from linkveil.functions.rules import AttributeSpec, MatchRule
 from linkveil.operators import anonymity as kanon
-from linkveil.operators import baselines, joins, measures, paircounts
+from linkveil.operators import baselines, joins, measures, paircounts, secure
 from linkveil.plans import experiments, surface  # noqa: F401  registers its queries
 from linkveil.plans.job import LinkageJob
 from linkveil.plans.queries import QUERIES
@@ -120,3 +120,34 @@ def test_streams_meet_on_spans_of_time(spark):
     assert sorted(map(tuple, found.collect())) == [(a, b) for a in range(240) for b in range(240) if abs(a - b) <= 6]
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "_span_t" in next(x for x in plan.splitlines() if "Join Inner" in x)
+
+
+@given(st.integers(0, 10**6))
+@settings(max_examples=25, deadline=None)
+def test_opened_signs_give_all_pairs(seed):
+    """Both encrypting evaluators find the pairs of the rule, with ties, negative and far values (fakes), by few openings."""
+    rng = np.random.default_rng(seed)
+    rule = MatchRule((AttributeSpec("q1", "num", 64, 0.0625, False), AttributeSpec("q2", "cat", 3), AttributeSpec("q3", "num", 8, 0.25)))
+
+    def side(s, n):
+        return pd.DataFrame({f"{s}_q1": rng.integers(-3, 64, n) / 64, f"{s}_q2": rng.integers(0, 3, n), f"{s}_q3": rng.choice([0.0, 0.25, 0.5, 1.0, 4.0], n)})
+
+    t, v = side("t", int(rng.integers(0, 40))), side("v", int(rng.integers(0, 12)))
+    ok = [(i, j) for i, x in enumerate(t.itertuples()) for j, y in enumerate(v.itertuples()) if abs(x.t_q1 - y.v_q1) <= 0.0625 and x.t_q2 == y.v_q2 and abs(x.t_q3 - y.v_q3) <= 0.25]
+    exact = secure.HomomorphicEvaluator(scale=1 << 10)
+    for evaluator in (exact, secure.CommutativeEvaluator(distances=exact)):
+        assert sorted(zip(*map(np.ndarray.tolist, evaluator.session(t, v, rule)), strict=True)) == ok
+
+
+def test_a_block_opens_few_of_its_pairs(monkeypatch):
+    """400 x 20 pairs: at most 30 ciphertexts are opened for a record, and plaintexts of any size come back."""
+    opened = []
+    decrypt = secure.Paillier.decrypt
+    monkeypatch.setattr(secure.Paillier, "decrypt", lambda self, *a: opened.append(1) or decrypt(self, *a))
+    t, v = pd.DataFrame({"t_q1": np.linspace(0, 1, 400)}), pd.DataFrame({"v_q1": np.linspace(0.01, 0.99, 20)})
+    i, j = secure.HomomorphicEvaluator().session(t, v, MatchRule((AttributeSpec("q1", "num", 64, 0.05),)))
+    assert len(i) == sum(abs(round(a * 10**7) - round(b * 10**7)) <= 500_000 for a in t["t_q1"] for b in v["v_q1"])
+    assert 0 < len(opened) <= 20 * 30
+    keys = secure.Paillier(secure.random_prime(96), secure.random_prime(97))
+    for m in (0, 1, -1, 2**90, -(2**94) + 5, 2**180, -(2**180)):
+        assert keys.decrypt(keys.encrypt(m)) == m and (abs(m) > 2**90 or keys.decrypt(keys.encrypt(m), 91) == m)
