@@ -146,8 +146,17 @@ def test_a_block_opens_few_of_its_pairs(monkeypatch):
     monkeypatch.setattr(secure.Paillier, "decrypt", lambda self, *a: opened.append(1) or decrypt(self, *a))
     t, v = pd.DataFrame({"t_q1": np.linspace(0, 1, 400)}), pd.DataFrame({"v_q1": np.linspace(0.01, 0.99, 20)})
     i, j = secure.HomomorphicEvaluator().session(t, v, MatchRule((AttributeSpec("q1", "num", 64, 0.05),)))
-    assert len(i) == sum(abs(round(a * 10**7) - round(b * 10**7)) <= 500_000 for a in t["t_q1"] for b in v["v_q1"])
+    assert len(i) == sum(abs(a - b) <= 0.05 for a in t["t_q1"] for b in v["v_q1"])
     assert 0 < len(opened) <= 20 * 30
     keys = secure.Paillier(secure.random_prime(96), secure.random_prime(97))
     for m in (0, 1, -1, 2**90, -(2**94) + 5, 2**180, -(2**180)):
         assert keys.decrypt(keys.encrypt(m)) == m and (abs(m) > 2**90 or keys.decrypt(keys.encrypt(m), 91) == m)
+
+
+def test_distances_of_just_the_threshold_are_decided_as_by_the_rule():
+    """Values of whole cents 550 apart: 0.05 in decimals, and above or not as doubles; rounding to 1e-7 took all of them."""
+    cents = np.arange(-99_900, 900_000, 9973)
+    t, v = pd.DataFrame({"t_q1": (cents / 100 + 1000) / 11000}), pd.DataFrame({"v_q1": ((cents + 55_000) / 100 + 1000) / 11000})
+    i, j = secure.HomomorphicEvaluator().session(t, v, MatchRule((AttributeSpec("q1", "num", 1024, 0.05, False),)))
+    want = {(a, b) for a, x in enumerate(t["t_q1"]) for b, y in enumerate(v["v_q1"]) if abs(x - y) <= 0.05}
+    assert set(zip(i.tolist(), j.tolist(), strict=True)) == want and 0 < sum(a == b for a, b in want) < len(cents)
