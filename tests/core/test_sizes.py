@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from linkveil.functions.rules import AttributeSpec, MatchRule
 from linkveil.operators import anonymity as kanon
-from linkveil.operators import baselines, joins, measures, paircounts, secure
+from linkveil.operators import baselines, joins, measures, paircounts, perturb, secure
 from linkveil.plans import experiments, surface  # noqa: F401  registers its queries
 from linkveil.plans.job import LinkageJob
 from linkveil.plans.queries import QUERIES
@@ -160,3 +160,12 @@ def test_distances_of_just_the_threshold_are_decided_as_by_the_rule():
     i, j = secure.HomomorphicEvaluator().session(t, v, MatchRule((AttributeSpec("q1", "num", 1024, 0.05, False),)))
     want = {(a, b) for a, x in enumerate(t["t_q1"]) for b, y in enumerate(v["v_q1"]) if abs(x - y) <= 0.05}
     assert set(zip(i.tolist(), j.tolist(), strict=True)) == want and 0 < sum(a == b for a, b in want) < len(cents)
+
+
+def test_fakes_match_nothing_under_encryption():
+    """The parties' fakes, far outside the domain, against the domain's ends and each other, for both evaluators and a wide threshold."""
+    t, v = pd.DataFrame({"t_q1": [perturb.REMOTE["A"], 0.0, 1.0]}), pd.DataFrame({"v_q1": [perturb.REMOTE["B"], 1.0, 0.0]})
+    for theta, want in ((0.05, {(1, 2), (2, 1)}), (1.0, {(1, 1), (1, 2), (2, 1), (2, 2)})):
+        for evaluator in (secure.HomomorphicEvaluator(), secure.CommutativeEvaluator()):
+            i, j = evaluator.session(t, v, MatchRule((AttributeSpec("q1", "num", 64, theta, False),)))
+            assert set(zip(i.tolist(), j.tolist(), strict=True)) == want
